@@ -24,6 +24,8 @@ from .common import byte_rows, id_and_text
 
 LONG = 256
 NONE = 1 << 60
+#: Fixed value: the public pattern that splits text before merging.
+PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 
 
 def byte_symbols() -> dict[str, int]:
@@ -55,8 +57,7 @@ class BytePairEncoder:
             self.bytes_of[i] = s
         for s, i in special.items():
             self.bytes_of[i] = s.encode()
-        # Fixed value: the public pattern that splits text before merging.
-        self.split = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+").findall
+        self.split = regex.compile(PATTERN).findall
         self.cut = regex.compile("(" + "|".join(map(regex.escape, sorted(special, key=len, reverse=True))) + ")").split
         self.words = _Remembered(self, max_words)
 
@@ -175,20 +176,22 @@ def encode_and_decode(docs: DataFrame, vocabulary: str) -> DataFrame:
     return id_and_text(docs).mapInArrow(run, SCHEMA)
 
 
-IDS_SCHEMA = "doc_id long, ids array<int>, decoded string"
+IDS_SCHEMA = "doc_id long, n_tokens long, ids array<int>, same_text boolean"
 
 
 def encoded(docs: DataFrame, vocabulary: str) -> DataFrame:
-    """One row per document: doc_id, its ids and the text decoded from them."""
+    """One row per document: doc_id, n_tokens, its ids, and whether decoding them gives the text again."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bpe = encoder_for(vocabulary)
         for ids, texts in byte_rows(batches, 4 << 20):
             got = [np.frombuffer(bpe.encode_packed(t.decode("utf-8", "replace")), "<i4") for t in texts]
-            lists = pa.ListArray.from_arrays(np.cumsum([0, *map(len, got)]).astype(np.int32), np.concatenate(got))
+            sizes = list(map(len, got))
+            lists = pa.ListArray.from_arrays(pa.array(np.cumsum([0, *sizes]), pa.int32()), pa.array(np.concatenate(got)))
+            same = [bpe.decode_bytes(g.tolist()) == t for g, t in zip(got, texts)]
             yield pa.RecordBatch.from_arrays(
-                [pa.array(ids, pa.int64()), lists, pa.array([bpe.decode_bytes(g.tolist()).decode() for g in got])],
-                names=["doc_id", "ids", "decoded"],
+                [pa.array(ids, pa.int64()), pa.array(sizes, pa.int64()), lists, pa.array(same, pa.bool_())],
+                names=["doc_id", "n_tokens", "ids", "same_text"],
             )
 
     return id_and_text(docs).mapInArrow(run, IDS_SCHEMA)

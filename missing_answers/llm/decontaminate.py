@@ -11,7 +11,6 @@ results (no documents) or documents without hits (no items).
 
 from __future__ import annotations
 
-import hashlib
 import re
 from collections.abc import Iterator
 
@@ -158,5 +157,23 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, width: int = 10) -> Dat
     )
 
 
-def items_digest(ids: list[str]) -> str:
-    return hashlib.sha256(",".join(sorted(ids)).encode()).hexdigest()
+def without_contaminated(docs: DataFrame, benchmark: DataFrame, width: int = 10, max_block_bytes: int = 8 << 20) -> DataFrame:
+    """The rows of docs, with all their columns, that hold no window of any item."""
+    spark = docs.sparkSession
+    at = docs.columns.index("text")
+    shared = [spark.sparkContext.broadcast(b) for b in blocks_of(benchmark, max_block_bytes)]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        machines = [automaton(b.value, width) for b in shared if b.value] if len(shared) == 1 else None
+        for batch in batches:
+            texts = batch.column(at).cast(pa.binary()).to_pylist()
+            clean = [True] * len(texts)
+            for machine in machines if machines is not None else (automaton(b.value, width) for b in shared if b.value):
+                if len(machine):
+                    for k, t in enumerate(texts):
+                        if clean[k] and t:
+                            words = normalised(t)
+                            clean[k] = not words or not scan(words, machine)[0]
+            yield batch.filter(pa.array(clean, pa.bool_()))
+
+    return docs.mapInArrow(run, docs.schema)

@@ -13,8 +13,10 @@ from .decontaminate import decontaminate
 from .exact_dedup import exact_dedup
 from .license_scan import license_scan
 from .line_dedup import line_dedup
+from .ngram_join import jaccard_components
 from .oracles import ORACLES
 from .quality import classify, train
+from .sentence_dedup import sentence_dedup
 from .token_store import read_back, write_store
 
 
@@ -39,6 +41,10 @@ def op3_token_store(spark: SparkSession, sf_dir: str) -> DataFrame:
     return read_back(write_store(documents(spark, sf_dir), vocabulary()), spark)
 
 
+def op5_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard_components(documents(spark, sf_dir)).select("doc_id", "n_shingles", "component_id", "class_id")
+
+
 def op6_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate(documents(spark, sf_dir), spark.read.parquet(f"{sf_dir}/benchmark.parquet")).drop("spans")
 
@@ -47,6 +53,10 @@ def op7_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_dedup(documents(spark, sf_dir))
 
 
+def op8_sentence_spans(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return sentence_dedup(documents(spark, sf_dir), with_text=False)
+
+
 def op9_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_dedup(documents(spark, sf_dir)).select("doc_id", "n_lines", "n_dropped", F.sha2("text", 256).alias("kept_sha256"))
 
@@ -61,8 +71,10 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
         op1_license_scan,
         op2_quality_classifier,
         op3_token_store,
+        op5_ngram_jaccard_join,
         op6_decontamination,
         op7_exact_dedup,
+        op8_sentence_spans,
         op9_line_dedup,
         op10_bpe,
     )
