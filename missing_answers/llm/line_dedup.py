@@ -4,7 +4,8 @@ A line's tokens are what spaces and tabs separate; a token that holds a digit, a
 becomes <*>. The tree has a level for the token count and one for each of the first `depth` tokens; its leaves hold
 the distinct masked lines. In a leaf the line that most documents hold (ties: the largest string) seeds the template:
 a line that equals the seed in at least `similarity` of its positions belongs to it and the differing positions are
-variable too; other lines are templates of their own. A template found in `min_docs` documents or more recurs, and its
+variable too; other lines are templates of their own. Lines of more than `max_tokens` tokens, which are prose and not
+log-like, are compared as whole masked lines. A template found in `min_docs` documents or more recurs, and its
 lines are dropped: everywhere, or (keep_first) everywhere but in the smallest doc_id that has it.
 
 Lines of fewer than `min_tokens` tokens stay. Null text counts as empty; an empty text has one empty line. Repeated
@@ -16,52 +17,59 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .common import written
+
 VARIABLE = "[^ \t]*([0-9@]|://)[^ \t]*"
 
 
 def masked(line: Column) -> Column:
-    return F.trim(F.regexp_replace(F.regexp_replace(line, VARIABLE, "<*>"), "[ \t]+", " "))
-
-
-def _line_hash(m: Column) -> Column:
-    return F.xxhash64(m)
+    """Cheap tests first: most lines hold nothing to mask and single spaces only."""
+    variables = F.when(line.rlike("[0-9@]|://"), F.regexp_replace(line, VARIABLE, "<*>")).otherwise(line)
+    return F.trim(F.when(variables.rlike("\t|  "), F.regexp_replace(variables, "[ \t]+", " ")).otherwise(variables))
 
 
 def _lines(text: Column) -> Column:
     return F.split(F.coalesce(text, F.lit("")), "\n")
 
 
-def _masked_lines(docs: DataFrame, min_tokens: int) -> DataFrame:
-    """(doc_id, m): the distinct masked lines of each row that are long enough."""
+def _masked_lines(docs: DataFrame, min_tokens: int, max_tokens: int) -> DataFrame:
+    """(doc_id, line, m): the distinct masked lines of each row that are long enough, as hashes; m is the text of those
+    that go through the tree, else null."""
     lines = F.array_distinct(F.transform(_lines(F.col("text")), masked))
-    long_enough = F.filter(lines, lambda m: (m != "") & (F.size(F.split(m, " ")) >= min_tokens))
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.explode(long_enough).alias("m"))
+    spaces = lambda m: F.length(m) - F.length(F.replace(m, F.lit(" "), F.lit("")))
+    kept = F.filter(lines, lambda m: (m != "") & (spaces(m) >= min_tokens - 1))
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.explode(kept).alias("m"))
+    return rows.select("doc_id", F.xxhash64("m").alias("line"), F.when(spaces(F.col("m")) < max_tokens, F.col("m")).alias("m"))
 
 
 def recurring_lines(
-    docs: DataFrame, depth: int = 3, similarity: float = 0.8, min_docs: int = 5, min_tokens: int = 3, keep_first: bool = False
+    docs: DataFrame,
+    depth: int = 3,
+    similarity: float = 0.8,
+    min_docs: int = 5,
+    min_tokens: int = 3,
+    max_tokens: int = 32,
+    keep_first: bool = False,
 ) -> DataFrame:
     """(doc_id, drop): for each document that loses lines, the hashes of its masked lines that go."""
-    rows = _masked_lines(docs, min_tokens)
+    rows = written(_masked_lines(docs, min_tokens, max_tokens), "lines")  # read twice, so texts are parsed once
     tokens = F.split("m", " ")
     leaf = F.xxhash64(F.size(tokens), F.slice(tokens, 1, depth))
-    distinct = rows.groupBy(leaf.alias("leaf"), "m").agg(F.count("*").alias("n"))
+    distinct = rows.where("m IS NOT NULL").groupBy(leaf.alias("leaf"), "line", "m").agg(F.count("*").alias("n"))
     seeds = (
         distinct.groupBy("leaf")
-        .agg(F.sum("n").alias("total"), F.max(F.struct("n", "m")).alias("top"))
-        .where(F.col("total") >= min_docs)
-        .select("leaf", F.split("top.m", " ").alias("seed"), F.col("top.m").alias("seed_m"))
+        .agg(F.sum("n").alias("total"), F.count("*").alias("lines"), F.max(F.struct("n", "m", "line")).alias("top"))
+        .where((F.col("total") >= min_docs) & (F.col("lines") > 1))
+        .select("leaf", F.split("top.m", " ").alias("seed"), F.col("top.line").alias("template"))
     )
     equal = F.aggregate(
         F.zip_with(tokens, "seed", lambda a, b: F.when(a == b, 1).otherwise(0)), F.lit(0), lambda acc, x: acc + x
     )
-    templates = distinct.join(seeds, "leaf").select(
-        _line_hash(F.col("m")).alias("line"),
-        F.when(equal >= F.ceil(F.lit(similarity) * F.size("seed")), _line_hash(F.col("seed_m")))
-        .otherwise(_line_hash(F.col("m")))
-        .alias("template"),
+    merged = distinct.join(seeds, "leaf").where(equal >= F.ceil(F.lit(similarity) * F.size("seed"))).select("line", "template")
+    hashes = rows.select("doc_id", "line")
+    placed = hashes.join(merged.where("line <> template"), "line", "left").select(
+        "doc_id", "line", F.coalesce("template", "line").alias("template")
     )
-    placed = rows.select("doc_id", _line_hash(F.col("m")).alias("line")).join(templates, "line")
     recurring = (
         placed.groupBy("template", "doc_id").agg(F.lit(1).alias("one")).groupBy("template").agg(
             F.count("*").alias("n"), F.min("doc_id").alias("first_doc")
@@ -78,7 +86,7 @@ def line_dedup(docs: DataFrame, **options) -> DataFrame:
     gone = recurring_lines(docs, **options).withColumnsRenamed({"doc_id": "_id", "drop": "_drop"})
     lines = _lines(F.col("text"))
     kept = F.filter(
-        lines, lambda x: F.col("_drop").isNull() | ~F.array_contains("_drop", _line_hash(masked(x)))
+        lines, lambda x: F.col("_drop").isNull() | ~F.array_contains("_drop", F.xxhash64(masked(x)))
     )
     both = docs.join(gone, docs["doc_id"].cast("long").eqNullSafe(gone["_id"]), "left").withColumn("_kept", kept)
     rest = [F.array_join("_kept", "\n").alias(c) if c == "text" else F.col(c) for c in docs.columns]
