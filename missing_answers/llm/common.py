@@ -66,7 +66,7 @@ def id_and_text(docs: DataFrame) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text"), F.lit("")).alias("text"))
 
 
-def byte_rows(batches: Iterator[pa.RecordBatch], size: int = 8 << 20) -> Iterator[tuple[list, list[bytes]]]:
+def byte_rows(batches: Iterator[pa.RecordBatch], size: int = 2 << 20) -> Iterator[tuple[list, list[bytes]]]:
     """(ids, texts as UTF-8 bytes) of batches of (doc_id, text), cut so that one cut holds about `size` bytes."""
     for batch in batches:
         ids, texts, held = [], [], 0
