@@ -21,15 +21,17 @@ from __future__ import annotations
 import hashlib
 import os
 import zlib
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .bpe import PATTERN, byte_symbols
 from .common import buckets_for, byte_rows, fresh_path, id_and_text
 
 WINDOW = 8
@@ -37,41 +39,94 @@ KEY = 16
 ENTRY = KEY + 4
 
 
+class Generations:
+    """A memory of at most 2 * `most` short strings: when the young generation is full it replaces the old one."""
+
+    def __init__(self, most: int):
+        self.young: dict[str, bytes] = {}
+        self.old: dict[str, bytes] = {}
+        self.most = most
+
+    def get(self, key: str, make: Callable[[str], bytes]) -> bytes:
+        got = self.young.get(key)
+        if got is None:
+            got = self.old.get(key)
+            if got is None:
+                got = make(key)
+            if len(key) <= 64:
+                self.young[key] = got
+                if len(self.young) > self.most:
+                    self.old, self.young = self.young, {}
+        return got
+
+
 class SegmentTokenizer:
-    """The tokenizers library with a memory: texts are cut before single spaces, where this kind of pre-tokenizer
-    always cuts, and each distinct segment is encoded once. Texts with double spaces are encoded whole."""
+    """The tokenizers library with a memory. Texts are cut before single spaces, where this kind of pre-tokenizer
+    always cuts, and a block's distinct segments are found by Arrow. A segment not remembered is split by the
+    pre-tokenizer's pattern into words, and each word not remembered goes to the library's merge model. Texts with
+    double spaces and segments with a special token go to the library whole."""
 
-    def __init__(self, path: str, width: int, most: int = 400_000):
+    def __init__(self, path: str, width: int, most: int = 250_000):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
+        import regex
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
         self.library.no_truncation()
         self.library.no_padding()
+        self.merge = self.library.model.tokenize
+        self.special = [t.content for t in self.library.get_added_tokens_decoder().values()]
+        self.split = regex.compile(PATTERN).findall
+        self.shown = {b: c for c, b in byte_symbols().items()}
         self.kind = f"<u{width}"
-        self.young: dict[str, bytes] = {}
-        self.old: dict[str, bytes] = {}
-        self.most = most
+        self.segments, self.words = Generations(most), Generations(2 * most)
 
     def _pack(self, text: str) -> bytes:
         return np.array(self.library.encode(text, add_special_tokens=False).ids, self.kind).tobytes()
 
-    def encode(self, text: str) -> bytes:
-        if "  " in text:
-            return self._pack(text)
-        young, out = self.young, []
-        for segment in text.replace(" ", "\x00 ").split("\x00") if "\x00" not in text else [text]:
-            got = young.get(segment)
-            if got is None:
-                got = self.old.get(segment)
-                if got is None:
-                    got = self._pack(segment)
-                if len(segment) <= 64:
-                    young[segment] = got
-            out.append(got)
-        if len(young) > self.most:
-            self.old, self.young = young, {}
-        return b"".join(out)
+    def _word(self, word: str) -> bytes:
+        ids = [t.id for t in self.merge(word.encode().decode("latin-1").translate(self.shown))]
+        return np.array(ids, self.kind).tobytes()
+
+    def _segment(self, segment: str) -> bytes:
+        if any(s in segment for s in self.special):
+            return self._pack(segment)
+        return b"".join([self.words.get(w, self._word) for w in self.split(segment)])
+
+    def _known(self, segments: list[str]) -> list[bytes]:
+        get, make = self.segments.get, self._segment
+        return [get(s, make) for s in segments]
+
+    def encode_block(self, texts: list[bytes], end: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all texts end to end, each followed by `end`, and the number of ids of each."""
+        whole = {k: self._pack(t.decode("utf-8", "replace")) for k, t in enumerate(texts) if b"  " in t}
+        column = pa.array([b"" if k in whole else t for k, t in enumerate(texts)], pa.binary()).cast(pa.string())
+        parts = pc.split_pattern(column, " ")
+        offsets = parts.offsets.to_numpy()
+        values = parts.values.slice(offsets[0], offsets[-1] - offsets[0]).dictionary_encode()
+        offsets = offsets - offsets[0]
+        place = values.indices.to_numpy().astype(np.int64)
+        inner = values.dictionary.to_pylist()
+        heads = [inner[i] for i in place[offsets[:-1]].tolist()]
+        seen = np.zeros(len(inner), bool)  # as another than the first segment of its text
+        later = np.ones(len(place), bool)
+        later[offsets[:-1]] = False
+        seen[place[later]] = True
+        found = [b""] * len(inner)
+        wanted = np.flatnonzero(seen).tolist()
+        for i, got in zip(wanted, self._known([" " + inner[i] for i in wanted])):
+            found[i] = got
+        found += [whole.get(k, b) for k, b in enumerate(self._known(heads))] + [end.tobytes()]
+        place[offsets[:-1]] = len(inner) + np.arange(len(texts))
+        place = np.insert(place, offsets[1:], len(found) - 1)
+        width = end.dtype.itemsize
+        lengths = np.fromiter(map(len, found), np.int64, len(found)) // width
+        pool, begins = np.frombuffer(b"".join(found), self.kind), np.cumsum(lengths) - lengths
+        n = lengths[place]
+        ends = np.cumsum(n)
+        flat = pool[np.repeat(begins[place] - (ends - n), n) + np.arange(ends[-1] if len(ends) else 0)]
+        last = offsets[1:] + np.arange(len(texts))
+        return flat, np.diff(np.r_[0, ends[last]])
 
 
 _TOKENIZERS: dict[tuple[str, int], SegmentTokenizer] = {}
@@ -166,13 +221,13 @@ def write_store(
 
     def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tok, seen = tokenizer_for(vocabulary, width), set()
-        end = np.array([end_id], tok.kind).tobytes()
-        for ids, texts in byte_rows(batches, 4 << 20):
-            packed = [tok.encode(t.decode("utf-8", "replace")) + end for t in texts]
-            sizes = np.array([len(p) // width for p in packed])
+        end = np.array([end_id], tok.kind)
+        for ids, texts in byte_rows(batches, 12 << 20):
+            flat, sizes = tok.encode_block(texts, end)
+            stops = np.cumsum(sizes)
             kinds, keys, owners, counts, payloads = [], [], [], [], []
-            for i, p, ends in zip(ids, packed, cut_points(np.frombuffer(b"".join(packed), tok.kind), sizes, mean_bits, max_chunk)):
-                recipe = []
+            for i, n, stop, ends in zip(ids, sizes.tolist(), stops.tolist(), cut_points(flat, sizes, mean_bits, max_chunk)):
+                recipe, p = [], flat[stop - n : stop].tobytes()
                 for a, b in zip([0, *ends], ends):
                     part = p[a * width : b * width]
                     key = hashlib.blake2b(part, digest_size=KEY).digest()
@@ -180,7 +235,7 @@ def write_store(
                     if key not in seen:
                         seen.add(key)
                         kinds.append("chunk"), keys.append(key), owners.append(None), counts.append(b - a), payloads.append(part)
-                kinds.append("recipe"), owners.append(i), counts.append(len(p) // width), payloads.append(b"".join(recipe))
+                kinds.append("recipe"), owners.append(i), counts.append(n), payloads.append(b"".join(recipe))
                 keys.append(hashlib.blake2b(repr(i).encode() + payloads[-1], digest_size=KEY).digest())
             yield pa.RecordBatch.from_arrays(
                 [pa.array(kinds, pa.string()), pa.array(keys, pa.binary()), pa.array(owners, pa.int64()), pa.array(counts, pa.int64()), pa.array(payloads, pa.binary())],
