@@ -2,17 +2,18 @@
 
 1. Each document's distinct word shingles are hashed to a sorted set; documents with equal sets form a class, whose
    smallest doc_id stands for it.
-2. Candidates: with shingles in hash order, two sets that link share `lead(n)` shingles or more in their prefixes of
-   n - ceil(t n) + lead(n) shingles. Prefixes are exchanged by shingle; a set that has too few repeated shingles in its
-   prefix links with nothing and leaves.
-3. Remaining sets that share repeated prefix shingles, directly or through others, form pools.
+2. Sets are exchanged by shingle, packed, and each shingle's frequency among the sets is counted. A set of n links
+   only if ceil(t n) of its shingles or more are held by other sets too; all other sets leave.
+3. With shingles ordered from rare to frequent, two sets that link share one of their first n - ceil(t n) + 1. Sets
+   that share such a shingle, directly or through others, form pools.
 4. Inside a pool an inverted index is searched for each set: the shortest lists are heap-merged, the long ones probed
    by binary search, and sets reaching the required overlap are checked exactly. Lists that hold only sets already
    known to be connected with the searcher are skipped, so a pool of near copies costs no pairs. A pool over
    `pool_sets` sets is searched in pairs of blocks.
 5. Links found become components.
 
-Nothing is capped: every link between different sets is either found or implied by links found. Null, empty and
+Nothing is capped: every link between different sets is either found or implied by links found. Packed shingles keep
+40 bits beside their bucket, so a rare false match can only keep a set too long, never lose a link. Null, empty and
 wordless texts have empty sets and link with nothing. Rows that repeat a doc_id are all returned.
 """
 
@@ -40,19 +41,6 @@ def least_overlap(n: int, percent: int = SIMILARITY) -> int:
     return -(-percent * n // 100)
 
 
-def lead(n: int) -> int:
-    return 1 + n // 10
-
-
-def prefix_length(n: int, percent: int = SIMILARITY) -> int:
-    return min(n, n - least_overlap(n, percent) + lead(n))
-
-
-def needed(n: int, percent: int = SIMILARITY) -> int:
-    """Repeated prefix shingles that a set of n has if it links: the smallest partner decides."""
-    return lead(least_overlap(n, percent))
-
-
 def linked(common: int, a: int, b: int, percent: int = SIMILARITY) -> bool:
     return 100 * common >= percent * (a + b - common) and common > 0
 
@@ -111,10 +99,12 @@ def pool_components(sets: list[np.ndarray], percent: int = SIMILARITY) -> list[i
     forest = Forest(len(sets))
     index: dict[int, list[int]] = {}
     alike: dict[int, int] = {}  # a member if all members of the list are known to be connected, else -1
+    pooled = np.sort(np.concatenate(sets))
+    shared = np.unique(pooled[1:][pooled[1:] == pooled[:-1]])  # what one set alone holds adds to no overlap
     for x, mine in enumerate(sets):
-        tokens = mine.tolist()
+        tokens = mine[np.isin(mine, shared, assume_unique=True)].tolist()
         lists = [(t, index[t]) for t in tokens if t in index]
-        overlap = least_overlap(len(tokens), percent)
+        overlap = least_overlap(len(mine), percent)
         if len(lists) >= overlap > 0:
             checked: set[int] = set()
 
@@ -158,30 +148,27 @@ def _digest(s: np.ndarray) -> bytes:
 
 STAGE_A = "bucket int, doc_id long, n long, digest binary, blob binary"
 ARROW_A = pa.schema([("bucket", pa.int32()), ("doc_id", pa.int64()), ("n", pa.int64()), ("digest", pa.binary()), ("blob", pa.binary())])
-STAGE_B = "doc_id long, n long, digest binary, set_key long, set_n int, tokens array<long>"
+STAGE_B = "doc_id long, n long, digest binary, set_key long, tokens array<long>, frequencies array<int>"
 
 
-def _prefixes(docs: DataFrame, buckets: int, percent: int) -> DataFrame:
-    """A row for each document (doc_id, n, digest), and for each block and bucket the prefix shingles that fall there,
-    packed: number of sets, then their keys, sizes and counts, then the shingles."""
+def _packed_sets(docs: DataFrame, buckets: int) -> DataFrame:
+    """A row for each document (doc_id, n, digest), and for each block and bucket the shingles that fall there, packed:
+    number of sets, their keys and counts, then 40 bits of each shingle. A block holds a set once."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for ids, texts in byte_rows(batches):
             sets = shingle_sets([t.translate(LOWER) for t in texts], WIDTH)
             digests = [_digest(s) for s in sets]
-            sizes = list(map(len, sets))
             seen: dict[bytes, int] = {}
             for k, d in enumerate(digests):
-                if sizes[k]:
+                if len(sets[k]):
                     seen.setdefault(d, k)
             once = list(seen.values())
-            keys = np.array([int.from_bytes(digests[k][:8], "little", signed=True) for k in once], np.int64)
-            heads = [sets[k][: prefix_length(sizes[k], percent)] for k in once]
             yield pa.RecordBatch.from_arrays(
                 [
                     pa.array((np.arange(len(ids)) % buckets).astype(np.int32)),
                     pa.array(ids, pa.int64()),
-                    pa.array(sizes, pa.int64()),
+                    pa.array(list(map(len, sets)), pa.int64()),
                     pa.array(digests, pa.binary()),
                     pa.nulls(len(ids), pa.binary()),
                 ],
@@ -189,79 +176,80 @@ def _prefixes(docs: DataFrame, buckets: int, percent: int) -> DataFrame:
             )
             if not once:
                 continue
-            tokens = np.concatenate(heads)
-            owner = np.repeat(np.arange(len(once)), list(map(len, heads)))
+            keys = np.array([int.from_bytes(digests[k][:8], "little", signed=True) for k in once], np.int64)
+            tokens = np.concatenate([sets[k] for k in once])
+            owner = np.repeat(np.arange(len(once), dtype=np.int32), [len(sets[k]) for k in once])
             bucket = (tokens % U(buckets)).astype(np.int32)
-            order = np.argsort(bucket, kind="stable")
+            order = np.argsort(bucket.astype(np.int16) if buckets < 1 << 15 else bucket, kind="stable")
             tokens, owner, bucket = tokens[order], owner[order], bucket[order]
+            high, low = (tokens >> U(32)).astype(np.uint32), ((tokens >> U(24)) & U(255)).astype(np.uint8)
             at = np.searchsorted(bucket, np.arange(buckets + 1))
-            set_sizes = np.array([sizes[k] for k in once], np.int32)
-            blobs, where = [], []
-            for b in np.flatnonzero(np.diff(at)):
-                part = owner[at[b] : at[b + 1]]
-                sets_here, counts = np.unique(part, return_counts=True)
+            where = np.flatnonzero(np.diff(at))
+            blobs = []
+            for a, b in zip(at[where].tolist(), at[where + 1].tolist()):
+                part = owner[a:b]
+                starts = np.flatnonzero(np.r_[True, part[1:] != part[:-1]])
+                counts = np.diff(np.r_[starts, b - a]).astype(np.int32)
                 blobs.append(
-                    np.int32(len(sets_here)).tobytes()
-                    + keys[sets_here].tobytes()
-                    + set_sizes[sets_here].tobytes()
-                    + counts.astype(np.int32).tobytes()
-                    + tokens[at[b] : at[b + 1]].tobytes()
+                    np.int32(len(starts)).tobytes() + keys[part[starts]].tobytes() + counts.tobytes() + high[a:b].tobytes() + low[a:b].tobytes()
                 )
-                where.append(b)
             none = [None] * len(blobs)
             yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip((where, none, none, none, blobs), ARROW_A)], schema=ARROW_A)
 
     return id_and_text(docs).mapInArrow(run, STAGE_A)
 
 
-def _unpack(blob: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def _unpack(bucket: int, blob: bytes, buckets: int) -> tuple[np.ndarray, np.ndarray]:
     n = int(np.frombuffer(blob, np.int32, 1)[0])
     keys = np.frombuffer(blob, np.int64, n, 4)
-    sizes = np.frombuffer(blob, np.int32, n, 4 + 8 * n)
-    counts = np.frombuffer(blob, np.int32, n, 4 + 12 * n)
-    tokens = np.frombuffer(blob, np.int64, -1, 4 + 16 * n)
-    return np.repeat(keys, counts), np.repeat(sizes, counts), tokens
-
-
-def _repeated(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Passes document rows on; of the packed shingles, keeps those that two different sets hold."""
-    keys, sizes, tokens = [], [], []
-    for b in batches:
-        is_doc = b.column(4).is_null()
-        docs = b.filter(is_doc)
-        if len(docs):
-            none = pa.nulls(len(docs), pa.int64())
-            key = pa.array(np.frombuffer(b"".join(docs.column(3).to_pylist()), np.int64)[::2])
-            yield _rows_b(docs.column(1), docs.column(2), docs.column(3), key, none.cast(pa.int32()), pa.nulls(len(docs), pa.list_(pa.int64())))
-        for blob in b.filter(pa.compute.invert(is_doc)).column(4).to_pylist():
-            k, s, t = _unpack(blob)
-            keys.append(k), sizes.append(s), tokens.append(t)
-    if not tokens:
-        return
-    k, s, t = map(np.concatenate, (keys, sizes, tokens))
-    keys.clear(), sizes.clear(), tokens.clear()
-    order = np.lexsort((k, t))
-    k, s, t = k[order], s[order], t[order]
-    new = np.ones(len(t), bool)
-    new[1:] = (t[1:] != t[:-1]) | (k[1:] != k[:-1])
-    k, s, t = k[new], s[new], t[new]
-    same = np.zeros(len(t) + 1, bool)
-    same[1:-1] = t[1:] == t[:-1]
-    twice = same[1:] | same[:-1]
-    k, s, t = k[twice], s[twice], t[twice]
-    order = np.argsort(k, kind="stable")
-    k, s, t = k[order], s[order], t[order]
-    starts = np.flatnonzero(np.r_[True, k[1:] != k[:-1]]) if len(k) else np.zeros(0, np.int64)
-    for a in range(0, len(starts), 5000):
-        part = starts[a : a + 5000]
-        stop = starts[a + 5000] if a + 5000 < len(starts) else len(k)
-        lists = pa.ListArray.from_arrays(pa.array(np.r_[part, stop] - part[0], pa.int32()), pa.array(t[part[0] : stop]))
-        none = pa.nulls(len(part), pa.int64())
-        yield _rows_b(none, none, pa.nulls(len(part), pa.binary()), pa.array(k[part]), pa.array(s[part]), lists)
+    counts = np.frombuffer(blob, np.int32, n, 4 + 8 * n)
+    m = int(counts.sum())
+    high = np.frombuffer(blob, np.uint32, m, 4 + 12 * n).astype(np.int64)
+    low = np.frombuffer(blob, np.uint8, m, 4 + 12 * n + 4 * m)
+    return np.repeat(keys, counts), ((high << 8) | low) + np.int64(bucket << 40)
+
+
+def _repeated(buckets: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Passes document rows on; of the packed shingles, keeps those that two different sets hold."""
+        by_bucket: dict[int, list[bytes]] = {}
+        for b in batches:
+            is_doc = b.column(4).is_null()
+            docs = b.filter(is_doc)
+            if len(docs):
+                key = pa.array(np.frombuffer(b"".join(docs.column(3).to_pylist()), np.int64)[::2])
+                yield _rows_b(docs.column(1), docs.column(2), docs.column(3), key, *[pa.nulls(len(docs), pa.list_(t)) for t in (pa.int64(), pa.int32())])
+            packed = b.filter(pa.compute.invert(is_doc))
+            for bucket, blob in zip(packed.column(0).to_pylist(), packed.column(4).to_pylist()):
+                by_bucket.setdefault(bucket, []).append(blob)
+        while by_bucket:
+            bucket, blobs = by_bucket.popitem()
+            k, t = (np.concatenate(x) for x in zip(*(_unpack(bucket, blob, buckets) for blob in blobs)))
+            order = np.lexsort((k, t))
+            k, t = k[order], t[order]
+            new = np.ones(len(t), bool)
+            new[1:] = (t[1:] != t[:-1]) | (k[1:] != k[:-1])
+            k, t = k[new], t[new]
+            starts = np.flatnonzero(np.r_[True, t[1:] != t[:-1]])
+            counts = np.diff(np.r_[starts, len(t)])
+            f = np.repeat(counts, counts)
+            k, t, f = k[f > 1], t[f > 1], f[f > 1].astype(np.int32)
+            order = np.argsort(k, kind="stable")
+            k, t, f = k[order], t[order], f[order]
+            starts = np.flatnonzero(np.r_[True, k[1:] != k[:-1]]) if len(k) else np.zeros(0, np.int64)
+            for a in range(0, len(starts), 5000):
+                part = starts[a : a + 5000]
+                stop = int(starts[a + 5000]) if a + 5000 < len(starts) else len(k)
+                edges = pa.array(np.r_[part, stop] - part[0], pa.int32())
+                lists = [pa.ListArray.from_arrays(edges, pa.array(x[part[0] : stop])) for x in (t, f)]
+                none = pa.nulls(len(part), pa.int64())
+                yield _rows_b(none, none, pa.nulls(len(part), pa.binary()), pa.array(k[part]), *lists)
+
+    return run
 
 
 def _rows_b(*columns) -> pa.RecordBatch:
-    return pa.RecordBatch.from_arrays(list(columns), names=["doc_id", "n", "digest", "set_key", "set_n", "tokens"])
+    return pa.RecordBatch.from_arrays(list(columns), names=["doc_id", "n", "digest", "set_key", "tokens", "frequencies"])
 
 
 def _pools(pool_sets: int, percent: int):
@@ -288,20 +276,26 @@ def _pools(pool_sets: int, percent: int):
     return run
 
 
-def jaccard_components(docs: DataFrame, percent: int = SIMILARITY, pool_sets: int = 20_000, max_broadcast_ids: int = 100_000) -> DataFrame:
+def jaccard_components(docs: DataFrame, percent: int = SIMILARITY, pool_sets: int = 5_000, max_broadcast_ids: int = 100_000) -> DataFrame:
     """One row per document: doc_id, n_shingles, class_id (smallest doc_id with the same set), component_id."""
     spark = docs.sparkSession
-    buckets = buckets_for(spark)
-    stage = written(_prefixes(docs, 4 * buckets, percent).repartition(buckets, "bucket").mapInArrow(_repeated, STAGE_B), "ngram-stage")
+    tasks = buckets_for(spark)
+    buckets = 2 * tasks
+    stage = written(_packed_sets(docs, buckets).repartition(tasks, "bucket").mapInArrow(_repeated(buckets), STAGE_B), "ngram-stage")
     meta = stage.where("digest IS NOT NULL").select("doc_id", "n", "digest", "set_key")
-    least = F.lit(1) + F.floor(F.ceil(F.lit(percent) * F.col("set_n") / 100) / 10)
-    postings = (
-        stage.where("digest IS NULL")
-        .groupBy("set_key")
-        .agg(F.max("set_n").alias("set_n"), F.flatten(F.collect_list("tokens")).alias("tokens"))
-        .where(F.size("tokens") >= least)
-        .select("set_key", F.explode("tokens").alias("token"))
+    shingles = stage.where("digest IS NULL").select("set_key", "tokens", "frequencies")
+    least = F.ceil(F.lit(percent) * F.col("set_n") / 100)
+    sizes = meta.where("n > 0").groupBy("set_key").agg(F.max("n").alias("set_n"))
+    repeated = shingles.groupBy("set_key").agg(F.sum(F.size("tokens")).alias("held"))
+    alive = written(repeated.join(sizes, "set_key").where(F.col("held") >= least), "ngram-alive")
+    few = alive.limit(max_broadcast_ids + 1).count() <= max_broadcast_ids
+    ranked = (
+        shingles.join(F.broadcast(alive) if few else alive, "set_key")
+        .groupBy("set_key", "set_n", "held")
+        .agg(F.sort_array(F.flatten(F.collect_list(F.arrays_zip("frequencies", "tokens")))).alias("ranked"))
     )
+    first = F.slice("ranked", 1, (F.col("set_n") - least + 1 - (F.col("set_n") - F.col("held"))).cast("int"))
+    postings = ranked.select("set_key", F.explode(first.getField("tokens")).alias("token"))
     pools = components(postings, "set_key", "token", "ngram-pools")
     classes = meta.where("n > 0").groupBy("digest").agg(F.min("doc_id").alias("class_id"), F.min("set_key").alias("node"))
     wanted = written(
@@ -321,21 +315,22 @@ def jaccard_components(docs: DataFrame, percent: int = SIMILARITY, pool_sets: in
     dealt = rows.select("class_id", "text", F.explode(F.transform(pairs, lambda p: F.concat_ws("/", F.col("pool").cast("string"), p))).alias("pool"))
 
     def sets_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            texts = [t.translate(LOWER) for t in b.column(1).cast(pa.binary()).to_pylist()]
-            packed = [s.tobytes() for s in shingle_sets(texts, WIDTH)]
-            yield pa.RecordBatch.from_arrays([b.column(2), b.column(0), pa.array(packed, pa.binary())], names=["pool", "class_id", "packed"])
+        for whole in batches:
+            for b in (whole.slice(k, 200) for k in range(0, len(whole), 200)):
+                texts = [t.translate(LOWER) for t in b.column(1).cast(pa.binary()).to_pylist()]
+                packed = [s.tobytes() for s in shingle_sets(texts, WIDTH)]
+                yield pa.RecordBatch.from_arrays([b.column(2), b.column(0), pa.array(packed, pa.binary())], names=["pool", "class_id", "packed"])
 
     found = (
         dealt.mapInArrow(sets_of, "pool string, class_id long, packed binary")
         .dropDuplicates(["pool", "class_id"])
-        .repartition(buckets, "pool")
+        .repartition(tasks, "pool")
         .sortWithinPartitions("pool", "class_id")
         .mapInArrow(_pools(pool_sets, percent), "rep long, root long")
     )
     links = written(found, "ngram-links")
     joined = components(links, "rep", "root", "ngram-split") if split else links.select(F.col("rep").alias("node"), F.col("root").alias("component"))
-    discard(pools, wanted)
+    discard(pools, wanted, alive)
     known = meta.join(classes.drop("node"), "digest", "left").join(joined.withColumnRenamed("node", "class_id"), "class_id", "left")
     return known.select(
         "doc_id",
