@@ -1,0 +1 @@
+"""Explaining missing query answers by query refinement, on Spark."""
