@@ -27,7 +27,7 @@ class AggOptions:
     theta: int = THETA
     unselected: str = "cover"  # drop, cover
     canonical: bool = False  # thresholds pulled down to what they admit; saves candidates, may cost edits
-    policy: str = "tight"
+    policy: str = "both"
     containment: str = "rows"  # rows, values
     cascade: str = "free"
 

@@ -83,6 +83,8 @@ def combine(vectors: DataFrame, n: int, n_tuples: int, opts: Options) -> list[tu
     by: dict[int, list[tuple]] = {k: [] for k in range(n_tuples)}
     for r in rows:
         by[r["tuple_id"]].append(tuple(r[f"a{i}"] for i in range(n)))
+    if not all(by.values()) and n:
+        return []
     if n == 0:
         return [()]
     if opts.combine == "product":

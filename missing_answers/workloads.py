@@ -27,7 +27,7 @@ W2 = (
         (Pred("value", ">", 400), Pred("ev_day", ">", 20)),
         (JoinPred("user_id", "=", "c_custkey"), JoinPred("c_nationkey", "=", "n_nationkey")),
     ),
-    WhyNot(((_c(700), "NATION_10"),)),
+    WhyNot(((_c(700), "NATION_13"),)),
 )
 W2B = (
     QuerySpec(
