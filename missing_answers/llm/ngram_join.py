@@ -156,7 +156,7 @@ def _packed_sets(docs: DataFrame, buckets: int) -> DataFrame:
     number of sets, their keys and counts, then 40 bits of each shingle. A block holds a set once."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for ids, texts in byte_rows(batches):
+        for ids, texts in byte_rows(batches, 1 << 20):
             sets = shingle_sets([t.translate(LOWER) for t in texts], WIDTH)
             digests = [_digest(s) for s in sets]
             seen: dict[bytes, int] = {}
@@ -224,26 +224,32 @@ def _repeated(buckets: int):
                 by_bucket.setdefault(bucket, []).append(blob)
         while by_bucket:
             bucket, blobs = by_bucket.popitem()
-            k, t = (np.concatenate(x) for x in zip(*(_unpack(bucket, blob, buckets) for blob in blobs)))
-            order = np.lexsort((k, t))
-            k, t = k[order], t[order]
-            new = np.ones(len(t), bool)
-            new[1:] = (t[1:] != t[:-1]) | (k[1:] != k[:-1])
-            k, t = k[new], t[new]
-            starts = np.flatnonzero(np.r_[True, t[1:] != t[:-1]])
-            counts = np.diff(np.r_[starts, len(t)])
-            f = np.repeat(counts, counts)
-            k, t, f = k[f > 1], t[f > 1], f[f > 1].astype(np.int32)
-            order = np.argsort(k, kind="stable")
-            k, t, f = k[order], t[order], f[order]
-            starts = np.flatnonzero(np.r_[True, k[1:] != k[:-1]]) if len(k) else np.zeros(0, np.int64)
-            for a in range(0, len(starts), 5000):
-                part = starts[a : a + 5000]
-                stop = int(starts[a + 5000]) if a + 5000 < len(starts) else len(k)
-                edges = pa.array(np.r_[part, stop] - part[0], pa.int32())
-                lists = [pa.ListArray.from_arrays(edges, pa.array(x[part[0] : stop])) for x in (t, f)]
-                none = pa.nulls(len(part), pa.int64())
-                yield _rows_b(none, none, pa.nulls(len(part), pa.binary()), pa.array(k[part]), *lists)
+            keys, tokens = (np.concatenate(x) for x in zip(*(_unpack(bucket, blob, buckets) for blob in blobs)))
+            blobs.clear()
+            for quarter in range(4):  # sorts a fourth of a bucket at a time
+                mine = (tokens >> 8) & 3 == quarter
+                k, t = keys[mine], tokens[mine]
+                if not len(t):
+                    continue
+                order = np.lexsort((k, t))
+                k, t = k[order], t[order]
+                new = np.ones(len(t), bool)
+                new[1:] = (t[1:] != t[:-1]) | (k[1:] != k[:-1])
+                k, t = k[new], t[new]
+                starts = np.flatnonzero(np.r_[True, t[1:] != t[:-1]])
+                counts = np.diff(np.r_[starts, len(t)])
+                f = np.repeat(counts, counts)
+                k, t, f = k[f > 1], t[f > 1], f[f > 1].astype(np.int32)
+                order = np.argsort(k, kind="stable")
+                k, t, f = k[order], t[order], f[order]
+                starts = np.flatnonzero(np.r_[True, k[1:] != k[:-1]]) if len(k) else np.zeros(0, np.int64)
+                for a in range(0, len(starts), 5000):
+                    part = starts[a : a + 5000]
+                    stop = int(starts[a + 5000]) if a + 5000 < len(starts) else len(k)
+                    edges = pa.array(np.r_[part, stop] - part[0], pa.int32())
+                    lists = [pa.ListArray.from_arrays(edges, pa.array(x[part[0] : stop])) for x in (t, f)]
+                    none = pa.nulls(len(part), pa.int64())
+                    yield _rows_b(none, none, pa.nulls(len(part), pa.binary()), pa.array(k[part]), *lists)
 
     return run
 

@@ -17,6 +17,7 @@ from .ngram_join import jaccard_components
 from .oracles import ORACLES
 from .quality import classify, train
 from .sentence_dedup import sentence_dedup
+from .suffix_dedup import substring_dedup
 from .token_store import read_back, write_store
 
 
@@ -41,6 +42,10 @@ def op3_token_store(spark: SparkSession, sf_dir: str) -> DataFrame:
     return read_back(write_store(documents(spark, sf_dir), vocabulary()), spark)
 
 
+def op4_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return substring_dedup(documents(spark, sf_dir), with_text=False)
+
+
 def op5_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return jaccard_components(documents(spark, sf_dir)).select("doc_id", "n_shingles", "component_id", "class_id")
 
@@ -71,6 +76,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
         op1_license_scan,
         op2_quality_classifier,
         op3_token_store,
+        op4_suffix_dedup,
         op5_ngram_jaccard_join,
         op6_decontamination,
         op7_exact_dedup,
