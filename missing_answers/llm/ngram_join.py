@@ -226,8 +226,8 @@ def _repeated(buckets: int):
             bucket, blobs = by_bucket.popitem()
             keys, tokens = (np.concatenate(x) for x in zip(*(_unpack(bucket, blob, buckets) for blob in blobs)))
             blobs.clear()
-            for quarter in range(4):  # sorts a fourth of a bucket at a time
-                mine = (tokens >> 8) & 3 == quarter
+            for eighth in range(8):  # sorts an eighth of a bucket at a time
+                mine = (tokens >> 8) & 7 == eighth
                 k, t = keys[mine], tokens[mine]
                 if not len(t):
                     continue
@@ -286,19 +286,20 @@ def jaccard_components(docs: DataFrame, percent: int = SIMILARITY, pool_sets: in
     """One row per document: doc_id, n_shingles, class_id (smallest doc_id with the same set), component_id."""
     spark = docs.sparkSession
     tasks = buckets_for(spark)
-    buckets = 2 * tasks
+    buckets = tasks
     stage = written(_packed_sets(docs, buckets).repartition(tasks, "bucket").mapInArrow(_repeated(buckets), STAGE_B), "ngram-stage")
     meta = stage.where("digest IS NOT NULL").select("doc_id", "n", "digest", "set_key")
     shingles = stage.where("digest IS NULL").select("set_key", "tokens", "frequencies")
     least = F.ceil(F.lit(percent) * F.col("set_n") / 100)
-    sizes = meta.where("n > 0").groupBy("set_key").agg(F.max("n").alias("set_n"))
-    repeated = shingles.groupBy("set_key").agg(F.sum(F.size("tokens")).alias("held"))
-    alive = written(repeated.join(sizes, "set_key").where(F.col("held") >= least), "ngram-alive")
-    few = alive.limit(max_broadcast_ids + 1).count() <= max_broadcast_ids
+    pieces = shingles.withColumn("n", F.lit(None).cast("long")).unionByName(meta.where("n > 0").select("set_key", "n"), allowMissingColumns=True)
     ranked = (
-        shingles.join(F.broadcast(alive) if few else alive, "set_key")
-        .groupBy("set_key", "set_n", "held")
-        .agg(F.sort_array(F.flatten(F.collect_list(F.arrays_zip("frequencies", "tokens")))).alias("ranked"))
+        pieces.groupBy("set_key")
+        .agg(
+            F.max("n").alias("set_n"),
+            F.sum(F.size(F.coalesce("tokens", F.array().cast("array<bigint>")))).alias("held"),
+            F.sort_array(F.flatten(F.collect_list(F.arrays_zip("frequencies", "tokens")))).alias("ranked"),
+        )
+        .where(F.col("held") >= least)
     )
     first = F.slice("ranked", 1, (F.col("set_n") - least + 1 - (F.col("set_n") - F.col("held"))).cast("int"))
     postings = ranked.select("set_key", F.explode(first.getField("tokens")).alias("token"))
@@ -336,7 +337,7 @@ def jaccard_components(docs: DataFrame, percent: int = SIMILARITY, pool_sets: in
     )
     links = written(found, "ngram-links")
     joined = components(links, "rep", "root", "ngram-split") if split else links.select(F.col("rep").alias("node"), F.col("root").alias("component"))
-    discard(pools, wanted, alive)
+    discard(pools, wanted)
     known = meta.join(classes.drop("node"), "digest", "left").join(joined.withColumnRenamed("node", "class_id"), "class_id", "left")
     return known.select(
         "doc_id",
