@@ -193,7 +193,7 @@ class TokenStore:
     root: bytes
 
     def chunks(self, spark: SparkSession) -> DataFrame:
-        return spark.read.schema("key binary, n long, payload binary").parquet(f"{self.path}/body/kind=chunk")
+        return spark.read.schema(BODY).parquet(f"{self.path}/body").where("kind = 'chunk'").select("key", "n", "payload")
 
     def recipes(self, spark: SparkSession) -> DataFrame:
         return spark.read.schema(RECIPES).parquet(f"{self.path}/recipes").where("entry = 'doc'")
