@@ -7,7 +7,6 @@ from dataclasses import dataclass, field, replace
 
 from pyspark.sql import DataFrame, SparkSession
 
-from .functions.metrics import register_owners
 from .operators import aggregate, baselines, relax, schema_search, sharpen, tree
 from .operators.base import answers, is_refinement, unmatched
 from .operators.skyline import pareto
@@ -52,7 +51,6 @@ class Explanation:
 class MissingAnswerEngine:
     def __init__(self, spark: SparkSession, catalog: Catalog):
         self.spark, self.catalog = spark, catalog
-        register_owners(catalog.owner)
 
     def explain(
         self,

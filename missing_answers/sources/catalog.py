@@ -7,6 +7,7 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..functions.metrics import register_owners
 from ..plans.model import JoinPred
 
 #: Attributes computed from stored ones: name to (Spark SQL, DuckDB SQL).
@@ -55,6 +56,7 @@ class Catalog:
             for c in df.columns:
                 if self.owner.setdefault(c, name) != name:
                     raise ValueError(f"attribute {c} is in {self.owner[c]} and {name}")
+        register_owners(self.owner)
 
     def attributes(self, relations) -> list[str]:
         return [c for r in relations for c in self.tables[r].columns]
