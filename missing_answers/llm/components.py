@@ -12,25 +12,30 @@ def components(edges: DataFrame, left: str, right: str, name: str = "components"
     """(node, component): for each value of `left`, the smallest `left` value that it is connected with.
 
     `edges` links left nodes through right nodes (which may be of another kind, such as tokens). Labels travel from
-    left to right and back, and each round also jumps to the label of the own label, until nothing changes. Every
-    aggregation combines on the map side first, so a right node of any degree costs a row per task.
+    left to right and back; every third round they also jump to the label of the own label, so that long chains take
+    few rounds. Labels only fall, so an unchanged sum ends the rounds. Every aggregation combines on the map side
+    first, so a right node of any degree costs a row per task.
     """
     edges = written(edges.select(F.col(left).alias("a"), F.col(right).alias("b")).distinct(), f"{name}-edges")
     labels = written(edges.select("a", F.col("a").alias("c")).distinct(), f"{name}-labels")
+    total, rounds = None, 0
     while True:
-        lows = edges.join(labels, "a").groupBy("b").agg(F.min("c").alias("c"))
-        heard = edges.join(lows, "b").groupBy("a").agg(F.min("c").alias("heard"))
-        stepped = labels.join(heard, "a").select("a", F.col("c").alias("was"), F.least("c", "heard").alias("c"))
-        other = labels.select(F.col("a").alias("c"), F.col("c").alias("jump"))
-        after = written(
-            stepped.join(other, "c", "left").select("a", "was", F.least("c", F.coalesce("jump", "c")).alias("c")), f"{name}-labels"
-        )
-        changed = after.where("c <> was").limit(1).count()
-        discard(labels)
-        labels, path = after.select("a", "c"), after._shared_path
-        labels._shared_path = path
-        if not changed:
+        was, total = total, labels.agg(F.sum(F.col("c").cast("decimal(38,0)"))).first()[0]
+        if total == was:
             discard(edges)
             out = labels.select(F.col("a").alias("node"), F.col("c").alias("component"))
-            out._shared_path = path
+            out._shared_path = labels._shared_path
             return out
+        lows = edges.join(labels, "a").groupBy("b").agg(F.min("c").alias("c"))
+        after = edges.join(lows, "b").groupBy("a").agg(F.min("c").alias("c"))
+        rounds += 1
+        if rounds % 3 == 0:
+            held = written(after, f"{name}-labels")
+            other = held.select(F.col("a").alias("c"), F.col("c").alias("jump"))
+            after = held.join(other, "c", "left").select("a", F.least("c", F.coalesce("jump", "c")).alias("c"))
+            after, before = written(after, f"{name}-labels"), labels
+            discard(held)
+        else:
+            after, before = written(after, f"{name}-labels"), labels
+        discard(before)
+        labels = after
