@@ -66,9 +66,16 @@ def id_and_text(docs: DataFrame) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text"), F.lit("")).alias("text"))
 
 
+def small(batches: Iterator[pa.RecordBatch], rows: int = 500) -> Iterator[pa.RecordBatch]:
+    """The same rows in small batches, so that neither side holds copies of many texts at once."""
+    for whole in batches:
+        for k in range(0, len(whole), rows):
+            yield whole.slice(k, rows)
+
+
 def byte_rows(batches: Iterator[pa.RecordBatch], size: int = 2 << 20) -> Iterator[tuple[list, list[bytes]]]:
     """(ids, texts as UTF-8 bytes) of batches of (doc_id, text), cut so that one cut holds about `size` bytes."""
-    for batch in batches:
+    for batch in small(batches):
         ids, texts, held = [], [], 0
         for i, t in zip(batch.column(0).to_pylist(), batch.column(1).cast(pa.binary()).to_pylist()):
             ids.append(i)

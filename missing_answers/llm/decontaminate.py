@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import WORD_BYTES, byte_rows, id_and_text
+from .common import WORD_BYTES, byte_rows, id_and_text, small
 
 WORD = re.compile(rb"[0-9A-Za-z\x80-\xff]+")
 SCHEMA = "doc_id long, n_words long, hit_words array<int>, item_ids array<string>, spans array<struct<start:int,stop:int>>"
@@ -165,7 +165,7 @@ def without_contaminated(docs: DataFrame, benchmark: DataFrame, width: int = 10,
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         machines = [automaton(b.value, width) for b in shared if b.value] if len(shared) == 1 else None
-        for batch in batches:
+        for batch in small(batches):
             texts = batch.column(at).cast(pa.binary()).to_pylist()
             clean = [True] * len(texts)
             for machine in machines if machines is not None else (automaton(b.value, width) for b in shared if b.value):

@@ -21,6 +21,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from .common import small
+
 UPPER = bytes(range(65, 91))
 DIGITS = bytes(range(48, 58))
 MARKS = bytes(b for b in range(33, 127) if not chr(b).isalnum() and chr(b) not in ".,'-|!")
@@ -108,7 +110,7 @@ def scored(docs: DataFrame, model: QualityModel) -> DataFrame:
     schema = T.StructType([*docs.schema.fields, T.StructField("evidence_micro", T.LongType())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in small(batches):
             texts = b.column(at).cast(pa.binary()).to_pylist()
             x = np.array([features(t or b"") for t in texts]).reshape(-1, N_FEATURES)
             micro = np.rint(model.probability(x) * MILLION).astype(np.int64)
