@@ -20,6 +20,15 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> U(33))
 
 
+def eight_bytes(buf: np.ndarray) -> np.ndarray:
+    """At each position of a byte array, it and the seven bytes after it as a little-endian integer."""
+    n, raw = len(buf), buf.tobytes()
+    out = np.empty(max(0, n - 7), U)
+    for k in range(min(8, len(out))):
+        out[k::8] = np.frombuffer(raw, "<u8", (n - k) // 8, k)
+    return out
+
+
 def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
     """BASE**i and BASE**-i (modulo 2**64) for i < n at least."""
     while len(_POWERS[0]) < n:

@@ -16,7 +16,7 @@ import tempfile
 
 import numpy as np
 
-from .hashing import BASE, INVERSE, U, mix
+from .hashing import BASE, INVERSE, U, eight_bytes, mix
 
 
 class DiskQueue:
@@ -167,19 +167,20 @@ def suffix_array(t: np.ndarray, size: int, memory: int = 32 << 20, folder: str |
 
 
 def common_prefixes(t: np.ndarray, order: np.ndarray, cap: int, block: int = 1 << 20) -> np.ndarray:
-    """For each suffix in order, the bytes it shares with the one before, up to cap."""
-    padded = np.concatenate([t.astype(np.uint8), np.zeros(cap, np.uint8)])
+    """For each suffix in order, the bytes it shares with the one before, up to cap; eight are compared at once."""
     n, out = len(t), np.zeros(len(order), np.int32)
+    words = eight_bytes(np.concatenate([t.astype(np.uint8), np.zeros(cap + 8, np.uint8)]))
     for s in range(1, len(order), block):
         a, b = order[s - 1 : min(len(order), s + block) - 1], order[s : s + block]
         live = np.arange(len(b))
-        got = np.zeros(len(b), np.int32)
-        for k in range(cap):
-            x, y = a[live] + k, b[live] + k
-            same = (padded[np.minimum(x, n)] == padded[np.minimum(y, n)]) & (x < n) & (y < n)
-            live = live[same]
+        got = np.full(len(b), cap, np.int64)
+        for k in range(0, cap, 8):
+            x = words[a[live] + k] ^ words[b[live] + k]
+            differ = x != 0
+            y = x[differ]
+            got[live[differ]] = k + np.log2(y & (~y + U(1))).astype(np.int64) // 8
+            live = live[~differ]
             if not len(live):
                 break
-            got[live] = k + 1
-        out[s : s + block] = got
+        out[s : s + block] = np.minimum(np.minimum(got, cap), n - np.maximum(a, b))
     return out
