@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import buckets_for, byte_rows, discard, id_and_text, written
-from .hashing import U, mix
+from .hashing import U, eight_bytes, mix
 from .induced_sort import common_prefixes, suffix_array
 
 GRAM = 16
@@ -36,14 +36,9 @@ KEPT_BITS = U((1 << 48) - 1)
 
 
 def gram_hashes(buf: np.ndarray) -> np.ndarray:
-    """Hash of the 16 bytes at each position, by doubling."""
-    h = mix(buf.astype(U) + U(1))
-    n = 1
-    while n < GRAM:
-        h = h[:-n] * U(0x9E3779B97F4A7C15) + h[n:]
-        h ^= h >> U(31)
-        n *= 2
-    return mix(h)
+    """Hash of the 16 bytes at each position, from two words of eight."""
+    w = eight_bytes(buf)
+    return mix(w[:-8] * U(0x9E3779B97F4A7C15) + mix(w[8:]))
 
 
 def _sliding(f, x: np.ndarray, w: int) -> np.ndarray:
