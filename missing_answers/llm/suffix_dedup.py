@@ -23,15 +23,15 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
 
 from .common import buckets_for, byte_rows, discard, id_and_text, written
 from .hashing import U, eight_bytes, mix
 from .induced_sort import common_prefixes, suffix_array
 
 GRAM = 16
-MARKS = "bucket int, doc_id long, blob binary"
-ARROW = pa.schema([("bucket", pa.int32()), ("doc_id", pa.int64()), ("blob", pa.binary())])
+MARKS = "kind int, bucket int, blob binary"
+ARROW = pa.schema([("kind", pa.int32()), ("bucket", pa.int32()), ("blob", pa.binary())])
+BY_CONTENT, BY_DOCUMENT = 0, 1
 KEPT_BITS = U((1 << 48) - 1)
 
 
@@ -89,32 +89,83 @@ def _unpack(blob: bytes) -> tuple[np.ndarray, np.ndarray]:
     return (high << U(16)) | low, ids[which]
 
 
+def _rows(kind: int, buckets: list | np.ndarray, blobs: list[bytes]) -> pa.RecordBatch:
+    columns = [pa.array([kind] * len(blobs), pa.int32()), pa.array(buckets, pa.int32()), pa.array(blobs, pa.binary())]
+    return pa.RecordBatch.from_arrays(columns, schema=ARROW)
+
+
+def _runs(x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Where the runs of equal values begin and end."""
+    begins = np.flatnonzero(np.append(True, x[1:] != x[:-1])) if len(x) else np.zeros(0, np.int64)
+    return begins, np.append(begins[1:], len(x)).astype(np.int64) if len(x) else begins
+
+
 def _marks(docs: np.ndarray, values: np.ndarray, buckets: int) -> pa.RecordBatch:
-    """Rows (doc_id, packed values)."""
-    order = np.argsort(docs, kind="stable")
+    """Values by document, packed for each bucket of documents: number of documents, ids, counts, values."""
+    order = np.lexsort((docs, np.mod(docs, buckets)))
     docs, values = docs[order], values[order]
-    starts = np.flatnonzero(np.append(True, docs[1:] != docs[:-1])) if len(docs) else np.zeros(0, np.int64)
-    blobs = [values[a:b].tobytes() for a, b in zip(starts.tolist(), [*starts[1:].tolist(), len(docs)])]
-    ids = docs[starts]
-    return pa.RecordBatch.from_arrays([pa.array(np.mod(ids, buckets).astype(np.int32)), pa.array(ids), pa.array(blobs, pa.binary())], schema=ARROW)
+    home = np.mod(docs, buckets)
+    begins, ends = _runs(home)
+    blobs = []
+    for a, b in zip(begins.tolist(), ends.tolist()):
+        first, stop = _runs(docs[a:b])
+        counts = (stop - first).astype(np.int32)
+        blobs.append(np.int32(len(first)).tobytes() + docs[a:b][first].tobytes() + counts.tobytes() + values[a:b].tobytes())
+    return _rows(BY_DOCUMENT, home[begins].astype(np.int32), blobs)
+
+
+def _anchor_marks(docs: np.ndarray, tokens: np.ndarray, buckets: int) -> pa.RecordBatch:
+    """Marks of anchors by 32 bits of their hashes; one that is equal by chance only adds a snippet."""
+    codes = tokens.astype(np.uint32)
+    order = np.lexsort((codes, docs))
+    docs, codes = docs[order], codes[order]
+    new = np.ones(len(docs), bool)
+    new[1:] = (docs[1:] != docs[:-1]) | (codes[1:] != codes[:-1])
+    return _marks(docs[new], codes[new], buckets)
+
+
+def _gathered(marks: DataFrame, kind) -> DataFrame:
+    """(doc_id, blob): a document's marks from all tasks, one row each."""
+
+    def unpack(blob: bytes) -> tuple[np.ndarray, np.ndarray]:
+        n = int(np.frombuffer(blob, np.int32, 1)[0])
+        ids, counts = np.frombuffer(blob, np.int64, n, 4), np.frombuffer(blob, np.int32, n, 4 + 8 * n)
+        return np.repeat(ids, counts), np.frombuffer(blob, kind, -1, 4 + 12 * n)
+
+    def gather(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        by_bucket: dict[int, list[bytes]] = {}
+        for b in batches:
+            for bucket, blob in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
+                by_bucket.setdefault(bucket, []).append(blob)
+        while by_bucket:
+            docs, values = (np.concatenate(x) for x in zip(*map(unpack, by_bucket.popitem()[1])))
+            order = np.argsort(docs, kind="stable")
+            docs, values = docs[order], values[order]
+            begins, ends = _runs(docs)
+            for k in range(0, len(begins), 1000):
+                part = list(zip(begins[k : k + 1000].tolist(), ends[k : k + 1000].tolist()))
+                blobs = [values[a:b].tobytes() for a, b in part]
+                yield pa.RecordBatch.from_arrays([pa.array(docs[begins[k : k + 1000]], pa.int64()), pa.array(blobs, pa.binary())], names=["doc_id", "blob"])
+
+    dealt = marks.select("bucket", "blob").repartition(buckets_for(marks.sparkSession), "bucket")
+    return dealt.mapInArrow(gather, "doc_id long, blob binary")
 
 
 def _groups(tokens: np.ndarray, docs: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Distinct (token, doc) in order, whether the token has several docs, and the first of each token."""
-    order = np.lexsort((docs, tokens))
+    """Tokens in order with their docs, whether a token has several docs, and the first of each token."""
+    order = np.argsort(tokens)
     tokens, docs = tokens[order], docs[order]
-    new = np.ones(len(tokens), bool)
-    new[1:] = (tokens[1:] != tokens[:-1]) | (docs[1:] != docs[:-1])
-    tokens, docs = tokens[new], docs[new]
-    first = np.ones(len(tokens), bool)
-    first[1:] = tokens[1:] != tokens[:-1]
-    starts = np.flatnonzero(first)
-    counts = np.diff(np.append(starts, len(tokens)))
-    return tokens, docs, np.repeat(counts > 1, counts), first
+    begins, ends = _runs(tokens)
+    first = np.zeros(len(tokens), bool)
+    first[begins] = True
+    if not len(begins):
+        return tokens, docs, first, first
+    several = np.minimum.reduceat(docs, begins) != np.maximum.reduceat(docs, begins)
+    return tokens, docs, np.repeat(several, ends - begins), first
 
 
 def repeated_anchors(docs: DataFrame, width: int) -> DataFrame:
-    """(doc_id, blob): hashes of anchors that another document holds too; several rows per document."""
+    """(doc_id, blob): hashes of anchors that another document holds too, one row per document."""
     spark = docs.sparkSession
     buckets = 2 * buckets_for(spark)
 
@@ -125,24 +176,24 @@ def repeated_anchors(docs: DataFrame, width: int) -> DataFrame:
             owner = np.repeat(np.array([i or 0 for i in ids], np.int64), list(map(len, got)))
             tokens, owner, several, first = _groups(tokens, owner)
             if several.any():
-                yield _marks(owner[several], tokens[several], buckets)
+                yield _anchor_marks(owner[several], tokens[several], buckets)
             where, blobs = _pack(buckets, tokens[first], owner[first])
-            yield pa.RecordBatch.from_arrays([pa.array(where), pa.nulls(len(where), pa.int64()), pa.array(blobs, pa.binary())], schema=ARROW)
+            yield _rows(BY_CONTENT, where, blobs)
 
     def settle(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         by_bucket: dict[int, list[bytes]] = {}
         for b in batches:
-            packed = b.column(1).is_null()
+            packed = pa.compute.equal(b.column(0), BY_CONTENT)
             yield b.filter(pa.compute.invert(packed))
             part = b.filter(packed)
-            for bucket, blob in zip(part.column(0).to_pylist(), part.column(2).to_pylist()):
+            for bucket, blob in zip(part.column(1).to_pylist(), part.column(2).to_pylist()):
                 by_bucket.setdefault(bucket, []).append(blob)
         while by_bucket:
             tokens, owner = (np.concatenate(x) for x in zip(*map(_unpack, by_bucket.popitem()[1])))
             tokens, owner, several, _ = _groups(tokens, owner)
-            yield _marks(owner[several], tokens[several], buckets)
+            yield _anchor_marks(owner[several], tokens[several], buckets)
 
-    return id_and_text(docs).mapInArrow(send, MARKS).repartition(buckets_for(spark), "bucket").mapInArrow(settle, MARKS).select("doc_id", "blob")
+    return _gathered(id_and_text(docs).mapInArrow(send, MARKS).repartition(buckets_for(spark), "bucket").mapInArrow(settle, MARKS), np.uint32)
 
 
 RANGE = np.dtype([("start", "<i4"), ("stop", "<i4")])
@@ -156,11 +207,11 @@ def _ranges(rows: list[tuple[int, int, int]], buckets: int) -> pa.RecordBatch:
 
 
 def covered_ranges(docs: DataFrame, marked: DataFrame, width: int) -> DataFrame:
-    """(doc_id, blob): byte ranges covered by strings that start in a smaller doc_id."""
+    """(doc_id, blob): byte ranges covered by strings that start in a smaller doc_id, one row per document."""
     spark = docs.sparkSession
     buckets = 4 * buckets_for(spark)
     reach = width - GRAM
-    both = id_and_text(docs).join(marked.groupBy("doc_id").agg(F.collect_list("blob").alias("blobs")), "doc_id")
+    both = id_and_text(docs).join(marked, "doc_id")
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         """Snippets by bucket: 16-byte rows (doc_id, position, length) and the contents, after the anchor's hash."""
@@ -168,10 +219,11 @@ def covered_ranges(docs: DataFrame, marked: DataFrame, width: int) -> DataFrame:
             for b in (whole.slice(k, 300) for k in range(0, len(whole), 300)):
                 best: dict[bytes, list[int]] = {}
                 covered: list[tuple[int, int, int]] = []
-                for doc_id, text, blobs in zip(b.column(0).to_pylist(), b.column(1).cast(pa.binary()).to_pylist(), b.column(2).to_pylist()):
-                    wanted = np.unique(np.concatenate([np.frombuffer(x, U) for x in blobs]))
+                for doc_id, text, blob in zip(b.column(0).to_pylist(), b.column(1).cast(pa.binary()).to_pylist(), b.column(2).to_pylist()):
+                    wanted = np.unique(np.frombuffer(blob, np.uint32))
                     at, tokens = anchors(text, width)
-                    inside = np.isin(tokens, wanted)
+                    codes = tokens.astype(np.uint32)
+                    inside = wanted[np.minimum(np.searchsorted(wanted, codes), len(wanted) - 1)] == codes
                     for p, token in zip(at[inside].tolist(), tokens[inside]):
                         start = max(0, p - reach)
                         key = token.tobytes() + (p - start).to_bytes(2, "little") + text[start : p + width]
@@ -180,27 +232,24 @@ def covered_ranges(docs: DataFrame, marked: DataFrame, width: int) -> DataFrame:
                 for key, (d, *starts) in best.items():
                     head = d.to_bytes(8, "little", signed=True) + len(key).to_bytes(4, "little") + len(starts).to_bytes(4, "little")
                     parts.setdefault(int.from_bytes(key[:8], "little") % buckets, []).append(head + np.array(starts, "<i4").tobytes() + key)
-                where = list(parts)
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(where, pa.int32()), pa.nulls(len(where), pa.int64()), pa.array([b"".join(parts[w]) for w in where], pa.binary())], schema=ARROW
-                )
+                yield _rows(BY_CONTENT, list(parts), [b"".join(x) for x in parts.values()])
                 if covered:
                     yield _ranges(covered, buckets)
 
     def shard(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         by_bucket: dict[int, list[bytes]] = {}
         for b in batches:
-            packed = b.column(1).is_null()
+            packed = pa.compute.equal(b.column(0), BY_CONTENT)
             yield b.filter(pa.compute.invert(packed))
             part = b.filter(packed)
-            for bucket, blob in zip(part.column(0).to_pylist(), part.column(2).to_pylist()):
+            for bucket, blob in zip(part.column(1).to_pylist(), part.column(2).to_pylist()):
                 by_bucket.setdefault(bucket, []).append(blob)
         while by_bucket:
             covered = list(shard_ranges(by_bucket.popitem()[1], width))
             for k in range(0, len(covered), 100_000):
                 yield _ranges(covered[k : k + 100_000], buckets)
 
-    return both.mapInArrow(cut, MARKS).repartition(buckets_for(spark), "bucket").mapInArrow(shard, MARKS).select("doc_id", "blob")
+    return _gathered(both.mapInArrow(cut, MARKS).repartition(buckets_for(spark), "bucket").mapInArrow(shard, MARKS), RANGE)
 
 
 def _settle(best: dict[bytes, list[int]], key: bytes, doc_id: int, start: int) -> list[tuple[int, int, int]]:
@@ -267,17 +316,17 @@ def substring_dedup(docs: DataFrame, width: int = 50, with_text: bool = True) ->
     marked = written(repeated_anchors(docs, width), "anchors")
     ranges = written(covered_ranges(docs, marked, width), "ranges")
     discard(marked)
-    both = id_and_text(docs).join(ranges.groupBy("doc_id").agg(F.collect_list("blob").alias("blobs")), "doc_id", "left")
+    both = id_and_text(docs).join(ranges, "doc_id", "left")
     names = ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept"][: 5 + with_text]
     kinds = [pa.int64()] * 4 + [pa.string(), pa.binary()][: 1 + with_text]
 
     def remove(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             rows = []
-            for doc_id, text, blobs in zip(b.column(0).to_pylist(), b.column(1).cast(pa.binary()).to_pylist(), b.column(2).to_pylist()):
+            for doc_id, text, blob in zip(b.column(0).to_pylist(), b.column(1).cast(pa.binary()).to_pylist(), b.column(2).to_pylist()):
                 kept, n_spans = text, 0
-                if blobs:
-                    r = np.concatenate([np.frombuffer(x, RANGE) for x in blobs])
+                if blob:
+                    r = np.frombuffer(blob, RANGE)
                     step = np.zeros(len(text) + 1, np.int32)
                     np.add.at(step, r["start"], 1)
                     np.add.at(step, r["stop"], -1)
