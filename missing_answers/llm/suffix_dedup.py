@@ -3,7 +3,7 @@
 1. Anchors: in every window of 50 bytes, the k-gram with the smallest hash (all of them, if several). Equal windows
    have equal anchors at equal places, so a string that two documents share shows in an anchor that they share.
    Anchors are exchanged, packed; a map task settles what repeats inside a block and sends each anchor once.
-2. Around every anchor that two documents hold, the snippet of all windows that may have it as their anchor is cut.
+2. Around every anchor that two documents hold, the snippet of all windows that have it as their anchor is cut.
    Snippets of one content collapse onto the smallest doc_id, in the block and then in their shard; the others are
    covered whole.
 3. A shard is the anchors of one bucket. Where an anchor has several contents, these are laid end to end and their
@@ -50,17 +50,26 @@ def _sliding(f, x: np.ndarray, w: int) -> np.ndarray:
     return f(x[: len(x) - (w - n)], x[w - n :]) if w > n else x
 
 
-def anchors(text: bytes, width: int) -> tuple[np.ndarray, np.ndarray]:
-    """Positions and hashes (48 bits) of the anchors of all windows."""
+def anchors(text: bytes, width: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Positions and hashes (48 bits) of the anchors of all windows; all k-grams' hashes and all windows' smallest."""
     if len(text) < width:
-        return np.zeros(0, np.int64), np.zeros(0, U)
+        return np.zeros(0, np.int64), np.zeros(0, U), np.zeros(0, U), np.zeros(0, U)
     h = gram_hashes(np.frombuffer(text, np.uint8))
     w = width - GRAM + 1
     low = _sliding(np.minimum, h, w)
     edge = np.zeros(w - 1, U)
     top = _sliding(np.maximum, np.concatenate([edge, low, edge]), w)
     at = np.flatnonzero(h == top)
-    return at, h[at] & KEPT_BITS
+    return at, h[at] & KEPT_BITS, h, low
+
+
+def snippet_edges(at: np.ndarray, h: np.ndarray, low: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]:
+    """Where the first window of each anchor begins and the last one ends: its windows are those that have its hash
+    as their smallest, and they follow one another."""
+    reach = width - GRAM
+    starts = at[:, None] + np.arange(-reach, 1)
+    own = (low[np.clip(starts, 0, len(low) - 1)] == h[at][:, None]) & (starts >= 0) & (starts < len(low))
+    return at - reach + own.argmax(axis=1), at - own[:, ::-1].argmax(axis=1) + width
 
 
 def _pack(buckets: int, tokens: np.ndarray, docs: np.ndarray) -> tuple[np.ndarray, list[bytes]]:
@@ -210,7 +219,6 @@ def covered_ranges(docs: DataFrame, marked: DataFrame, width: int) -> DataFrame:
     """(doc_id, blob): byte ranges covered by strings that start in a smaller doc_id, one row per document."""
     spark = docs.sparkSession
     buckets = 4 * buckets_for(spark)
-    reach = width - GRAM
     both = id_and_text(docs).join(marked, "doc_id")
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -221,12 +229,12 @@ def covered_ranges(docs: DataFrame, marked: DataFrame, width: int) -> DataFrame:
                 covered: list[tuple[int, int, int]] = []
                 for doc_id, text, blob in zip(b.column(0).to_pylist(), b.column(1).cast(pa.binary()).to_pylist(), b.column(2).to_pylist()):
                     wanted = np.unique(np.frombuffer(blob, np.uint32))
-                    at, tokens = anchors(text, width)
+                    at, tokens, h, low = anchors(text, width)
                     codes = tokens.astype(np.uint32)
                     inside = wanted[np.minimum(np.searchsorted(wanted, codes), len(wanted) - 1)] == codes
-                    for p, token in zip(at[inside].tolist(), tokens[inside]):
-                        start = max(0, p - reach)
-                        key = token.tobytes() + (p - start).to_bytes(2, "little") + text[start : p + width]
+                    at, raw = at[inside], tokens[inside].tobytes()
+                    for k, (p, start, stop) in enumerate(zip(at.tolist(), *(x.tolist() for x in snippet_edges(at, h, low, width)))):
+                        key = raw[8 * k : 8 * k + 8] + (p - start).to_bytes(2, "little") + text[start:stop]
                         covered += _settle(best, key, doc_id, start)
                 parts: dict[int, list[bytes]] = {}
                 for key, (d, *starts) in best.items():
