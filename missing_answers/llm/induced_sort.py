@@ -129,13 +129,17 @@ def _by_doubling(names: np.ndarray) -> np.ndarray:
         step *= 2
 
 
-def suffix_array(t: np.ndarray, size: int, memory: int = 32 << 20, folder: str | None = None, most_queues: int = 4096) -> np.ndarray:
-    """Order of the suffixes of t (symbols 0..size-1); a suffix that is a prefix of another comes first."""
+def suffix_array(t: np.ndarray, size: int, memory: int = 32 << 20, folder: str | None = None, most_queues: int = 4096, per_name: int = 64) -> np.ndarray:
+    """Order of the suffixes of t (symbols 0..size-1); a suffix that is a prefix of another comes first.
+
+    Names are induced again while they are few: `most_queues` at most, each standing `per_name` times on average, as
+    every queue costs a step. Otherwise they are ordered by rank doubling.
+    """
     if len(t) == 0:
         return np.zeros(0, np.int64)
     if folder is None:
         with tempfile.TemporaryDirectory(prefix="induced-") as own:
-            return suffix_array(t, size, memory, own, most_queues)
+            return suffix_array(t, size, memory, own, most_queues, per_name)
     right = right_types(t)
     lms = np.flatnonzero(right[1:] & ~right[:-1]) + 1
     per_queue = max(1 << 12, memory // (2 * size))
@@ -159,7 +163,8 @@ def suffix_array(t: np.ndarray, size: int, memory: int = 32 << 20, folder: str |
         names = name[lms]
         k = int(names.max()) + 1
         if k < len(lms):
-            inner = suffix_array(names, k, memory, tempfile.mkdtemp(dir=folder), most_queues) if k <= most_queues else _by_doubling(names)
+            again = k <= min(most_queues, len(names) // per_name)
+            inner = suffix_array(names, k, memory, tempfile.mkdtemp(dir=folder), most_queues, per_name) if again else _by_doubling(names)
             lms = lms[inner]
         else:
             lms = ordered

@@ -122,7 +122,7 @@ def test_suffix_sorting():
     for _ in range(200):
         t = bytes(rng.randrange(rng.randint(1, 4)) for _ in range(rng.randint(1, 80)))
         a = np.frombuffer(t, np.uint8)
-        order = suffix_array(a, 4, memory=64)
+        order = suffix_array(a, 4, memory=64, per_name=rng.choice((1, 64)))
         assert order.tolist() == sorted(range(len(t)), key=lambda i: t[i:])
         for k, n in enumerate(common_prefixes(a, order, 7).tolist()):
             x, y = (t[order[k - 1] :], t[order[k] :]) if k else (b"", b"")
