@@ -32,6 +32,7 @@ GRAM = 16
 MARKS = "kind int, bucket int, blob binary"
 ARROW = pa.schema([("kind", pa.int32()), ("bucket", pa.int32()), ("blob", pa.binary())])
 BY_CONTENT, BY_DOCUMENT = 0, 1
+SHARD_BYTES = 2 << 20
 KEPT_BITS = U((1 << 48) - 1)
 
 
@@ -253,7 +254,10 @@ def covered_ranges(docs: DataFrame, marked: DataFrame, width: int) -> DataFrame:
             for bucket, blob in zip(part.column(1).to_pylist(), part.column(2).to_pylist()):
                 by_bucket.setdefault(bucket, []).append(blob)
         while by_bucket:
-            covered = list(shard_ranges(by_bucket.popitem()[1], width))
+            blobs: list[bytes] = []
+            while by_bucket and sum(map(len, blobs)) < SHARD_BYTES:  # small shards share a sort
+                blobs += by_bucket.popitem()[1]
+            covered = list(shard_ranges(blobs, width))
             for k in range(0, len(covered), 100_000):
                 yield _ranges(covered[k : k + 100_000], buckets)
 
