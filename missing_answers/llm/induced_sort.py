@@ -6,7 +6,7 @@ its predecessors are dealt to their queues by a stable sort on one byte, and a q
 in a temporary folder, which is removed at the end. Left-type suffixes are induced from the sorted LMS suffixes in
 ascending order, right-type ones from these in descending order. The LMS suffixes are sorted by inducing their
 substrings, naming them, and recursing into the string of names. Common prefixes of neighbours, up to `cap` bytes, are
-taken as tuples leave the queues.
+compared once the order is known.
 """
 
 from __future__ import annotations
