@@ -4,9 +4,9 @@ A line's tokens are what spaces and tabs separate; a token that holds a digit, a
 becomes <*>. The tree has a level for the token count and one for each of the first `depth` tokens; its leaves hold
 the distinct masked lines. In a leaf the line that most documents hold (ties: the largest string) seeds the template:
 a line that equals the seed in at least `similarity` of its positions belongs to it and the differing positions are
-variable too; other lines are templates of their own. Lines of more than `max_tokens` tokens, which are prose and not
-log-like, are compared as whole masked lines. A template found in `min_docs` documents or more recurs, and its
-lines are dropped: everywhere, or (keep_first) everywhere but in the smallest doc_id that has it.
+variable too; other lines are templates of their own. A template found in `min_docs` documents or more recurs, and its
+lines are dropped: everywhere, or (keep_first) everywhere but in the smallest doc_id that has it. A template's lines
+share a leaf, so only leaves that hold `min_docs` lines or more are compared; the others have nothing that recurs.
 
 Lines of fewer than `min_tokens` tokens stay. Null text counts as empty; an empty text has one empty line. Repeated
 rows of one doc_id count as one document. Documents never leave; one that loses every line has an empty text.
@@ -17,10 +17,12 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import written
+from .common import discard, written
 
 VARIABLE = "[^ \t]*([0-9@]|://)[^ \t]*"
 
+WORDS = 1 << 20
+
 
 def masked(line: Column) -> Column:
     """Cheap tests first: most lines hold nothing to mask and single spaces only."""
@@ -32,30 +34,37 @@ def _lines(text: Column) -> Column:
     return F.split(F.coalesce(text, F.lit("")), "\n")
 
 
-def _masked_lines(docs: DataFrame, min_tokens: int, max_tokens: int) -> DataFrame:
-    """(doc_id, line, m): the distinct masked lines of each row that are long enough, as hashes; m is the text of those
-    that go through the tree, else null."""
+def _masked_lines(docs: DataFrame, depth: int, min_tokens: int) -> DataFrame:
+    """(doc_id, line, leaf, m): the distinct masked lines of each row that are long enough, and hashes of the line and
+    of its leaf."""
     lines = F.array_distinct(F.transform(_lines(F.col("text")), masked))
     spaces = lambda m: F.length(m) - F.length(F.replace(m, F.lit(" "), F.lit("")))
     kept = F.filter(lines, lambda m: (m != "") & (spaces(m) >= min_tokens - 1))
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.explode(kept).alias("m"))
-    return rows.select("doc_id", F.xxhash64("m").alias("line"), F.when(spaces(F.col("m")) < max_tokens, F.col("m")).alias("m"))
+    leaf = F.xxhash64(spaces(F.col("m")), F.substring_index("m", " ", depth))
+    return rows.select("doc_id", F.xxhash64("m").alias("line"), leaf.alias("leaf"), "m")
+
+
+def _in_full_leaves(rows: DataFrame, min_docs: int) -> DataFrame:
+    """Rows of all leaves with min_docs rows or more, and few others: a map of 64 bits for each of WORDS parts of the
+    hashes is broadcast, whatever the number of leaves, so that no text is exchanged for the rest."""
+    word = F.col("leaf").bitwiseAND(F.lit(WORDS - 1))
+    bit = F.expr(f"shiftleft(1L, cast(shiftright(leaf, {WORDS.bit_length() - 1}) & 63 AS int))")
+    full = rows.groupBy("leaf").agg(F.count("*").alias("n")).where(F.col("n") >= min_docs)
+    bits = full.groupBy(word.alias("word")).agg(F.bit_or(bit).alias("bits"))
+    found = rows.join(F.broadcast(bits), word == F.col("word"))
+    return found.where(F.col("bits").bitwiseAND(bit) != 0).select(rows.columns)
 
 
 def recurring_lines(
-    docs: DataFrame,
-    depth: int = 3,
-    similarity: float = 0.8,
-    min_docs: int = 5,
-    min_tokens: int = 3,
-    max_tokens: int = 32,
-    keep_first: bool = False,
+    docs: DataFrame, depth: int = 3, similarity: float = 0.8, min_docs: int = 5, min_tokens: int = 3, keep_first: bool = False
 ) -> DataFrame:
     """(doc_id, drop): for each document that loses lines, the hashes of its masked lines that go."""
-    rows = written(_masked_lines(docs, min_tokens, max_tokens), "lines")  # read twice, so texts are parsed once
+    parsed = written(_masked_lines(docs, depth, min_tokens), "lines")  # read twice, so texts are parsed once
+    rows = written(_in_full_leaves(parsed, min_docs), "full-leaves")
+    discard(parsed)
     tokens = F.split("m", " ")
-    leaf = F.xxhash64(F.size(tokens), F.slice(tokens, 1, depth))
-    distinct = rows.where("m IS NOT NULL").groupBy(leaf.alias("leaf"), "line", "m").agg(F.count("*").alias("n"))
+    distinct = rows.groupBy("leaf", "line", "m").agg(F.count("*").alias("n"))
     seeds = (
         distinct.groupBy("leaf")
         .agg(F.sum("n").alias("total"), F.count("*").alias("lines"), F.max(F.struct("n", "m", "line")).alias("top"))

@@ -166,6 +166,16 @@ def test_lines(docs):
         assert all(rows[i].text == t for i, t in plain().items() if i not in hit and rows[i].n_dropped == 0)
 
 
+def test_long_lines_share_a_template(spark):
+    rng = random.Random(3)
+    common = [rng.choice(("alpha", "beta", "gamma")) for _ in range(40)]
+    one_off = [" ".join([*common[:20], word, *common[21:]]) for word in ("ash", "birch", "cedar", "elm", "fir")]
+    other = " ".join([*common[:3], *("aaa",) * 37])  # the same leaf, too far from the seed
+    texts = [f"{line}\nown {word}" for line, word in zip(one_off, "abcde")] + [other, " ".join(common[:39])]
+    rows = got(line_dedup.line_dedup(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")))
+    assert [rows[i].text for i in range(7)] == ["own a", "own b", "own c", "own d", "own e", *texts[5:]]
+
+
 def test_decontamination(docs, spark):
     items = [(1, plain()[6]), (2, "cc by"), (3, None), (4, ""), (2, "cc by")]
     bench = spark.createDataFrame(items, "item_id long, text string")
