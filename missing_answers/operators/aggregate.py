@@ -162,17 +162,17 @@ def enumerate_anchored(rows: DataFrame, low, lb, chosen: list[int], q: WhyNot, n
 
 def canonical(vectors: list[tuple], rows: DataFrame, low, chosen: list[int], n: int) -> list[tuple]:
     """Each vector replaced by the largest floor or admitted match value per axis: it admits the same match rows."""
-    import numpy as np
-
-    points = np.array([[r[f"a{i}"] for i in chosen] for r in rows.select(*(f"a{i}" for i in chosen)).distinct().limit(100_001).collect()], float)
-    if len(points) > 100_000:
-        return vectors
-    floor = np.array([-np.inf if low[i] is None else low[i] for i in chosen])
-    out = set()
-    for v in np.array(vectors, float).reshape(-1, len(chosen)):
-        inside = points[np.all(points <= v, axis=1)]
-        out.add(tuple(np.maximum(floor, inside.max(0)).tolist() if len(inside) else floor.tolist()))
-    return sorted(out)
+    if not vectors:
+        return []
+    lists = threshold_lists(vectors, len(chosen))
+    cells = rows.select(*(F.col(f"a{i}").cast("double").alias(f"x{k}") for k, i in enumerate(chosen)))
+    cells = cells.select("*", *(index_column(F.col(f"x{k}"), ts).alias(f"t{k}") for k, ts in enumerate(lists)))
+    tops = [F.max(f"x{k}").alias(f"x{k}") for k in range(len(chosen))]
+    cells = cells.groupBy(*(f"t{k}" for k in range(len(chosen)))).agg(*tops)
+    best = admitted(cells, candidate_frame(rows, vectors, lists), len(chosen)).groupBy("cand_id").agg(*tops)
+    tops_of = {r["cand_id"]: r[1:] for r in best.collect()}  # one row per candidate
+    floor = tuple(float("-inf") if low[i] is None else float(low[i]) for i in chosen)
+    return sorted({tuple(map(max, floor, tops_of.get(c, floor))) for c in range(len(vectors))})
 
 
 def check_pool(rows: DataFrame, spec: QuerySpec, q: WhyNot, vectors: list[tuple], chosen: list[int]) -> list[int]:

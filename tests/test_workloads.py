@@ -77,3 +77,12 @@ def test_plans_push_filters(cat):
     text = kept_rows(cat, W.W6[0], ["s_name"])._jdf.queryExecution().executedPlan().toString()
     assert "PushedFilters: [IsNotNull(s_acctbal), GreaterThan(s_acctbal" in text and "Cartesian" not in text
     assert "s_suppkey" not in text
+
+
+def test_canonical_of_many_points(spark):
+    rows = spark.range(120_000).selectExpr("CAST(id AS double) AS a0", "CAST(120000 - id AS double) AS a1")
+    vectors = [(50.5, 119970.5), (50.25, 119970.0), (10.5, 5.0)]
+    inf = float("inf")
+    assert A.canonical(vectors, rows, [None, 3.0], [0, 1], 2) == [(-inf, 3.0), (50.0, 119970.0)]
+    assert A.canonical(vectors[:1], rows, [60.0, None], [0, 1], 2) == [(60.0, 119970.0)]
+    assert A.canonical([], rows, [None, None], [0, 1], 2) == []
