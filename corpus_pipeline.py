@@ -32,9 +32,11 @@ def line_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def join_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The smallest doc_id of each group of linked documents."""
-    first = jaccard_components(docs).where("doc_id = component_id").select(F.col("doc_id").alias("_first")).distinct()
-    return docs.join(first, docs["doc_id"].cast("long") == first["_first"], "left_semi").select(docs.columns)
+    """The smallest doc_id of each group of linked documents; a row without a doc_id is a group of its own."""
+    number = docs["doc_id"].cast("long")
+    linked = jaccard_components(docs.where(number.isNotNull())).where("doc_id = component_id")
+    first = linked.select(F.col("doc_id").alias("_first")).distinct()
+    return docs.join(first, number == first["_first"], "left").where(number.isNull() | F.col("_first").isNotNull()).select(docs.columns)
 
 
 def benchmark_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -245,3 +245,13 @@ def test_pipeline(spark):
         before, docs = docs, after
     assert before.count() == docs.count() and docs.where("NOT same_text").count() == 0
     assert P.run(spark, d).count() == docs.count()
+
+
+def test_join_stage_keeps_null_ids(spark):
+    import corpus_pipeline as P
+
+    text = "one two three four five six seven eight"
+    rows = [(None, text), (None, text), (7, text), (3, text), (9, "some other words that nobody else has here"), (None, "")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    kept = P.join_stage(spark, docs, "").collect()
+    assert sorted(map(str, kept)) == sorted(map(str, docs.where("doc_id IS NULL OR doc_id IN (3, 9)").collect()))
