@@ -8,7 +8,7 @@ variable too; other lines are templates of their own. A template found in `min_d
 lines are dropped: everywhere, or (keep_first) everywhere but in the smallest doc_id that has it. A template's lines
 share a leaf, so only leaves that hold `min_docs` lines or more are compared; the others have nothing that recurs.
 
-Lines of fewer than `min_tokens` tokens stay. Null text counts as empty; an empty text has one empty line. Repeated
+Empty lines stay, and lines of fewer than `min_tokens` tokens, which is none by default. Null text counts as empty; an empty text has one empty line. Repeated
 rows of one doc_id count as one document. Documents never leave; one that loses every line has an empty text.
 """
 
@@ -57,7 +57,7 @@ def _in_full_leaves(rows: DataFrame, min_docs: int) -> DataFrame:
 
 
 def recurring_lines(
-    docs: DataFrame, depth: int = 3, similarity: float = 0.8, min_docs: int = 5, min_tokens: int = 3, keep_first: bool = False
+    docs: DataFrame, depth: int = 3, similarity: float = 0.8, min_docs: int = 5, min_tokens: int = 1, keep_first: bool = False
 ) -> DataFrame:
     """(doc_id, drop): for each document that loses lines, the hashes of its masked lines that go."""
     parsed = written(_masked_lines(docs, depth, min_tokens), "lines")  # read twice, so texts are parsed once

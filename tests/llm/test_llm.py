@@ -176,6 +176,14 @@ def test_long_lines_share_a_template(spark):
     assert [rows[i].text for i in range(7)] == ["own a", "own b", "own c", "own d", "own e", *texts[5:]]
 
 
+def test_short_lines_recur(spark):
+    texts = [f"Menu\n\nown text {word}\nRead more" for word in ("ash", "birch", "cedar", "elm", "fir")] + ["Rare\n\n"] * 4
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    for first in (False, True):
+        rows = got(line_dedup.line_dedup(docs, keep_first=first))
+        assert [rows[i].text for i in range(9)] == [t if i > 4 or first and i == 0 else "\n".join(t.split("\n")[1:3]) for i, t in enumerate(texts)]
+
+
 def test_decontamination(docs, spark):
     items = [(1, plain()[6]), (2, "cc by"), (3, None), (4, ""), (2, "cc by")]
     bench = spark.createDataFrame(items, "item_id long, text string")
