@@ -9,12 +9,15 @@
 4. Inside a pool an inverted index is searched for each set: the shortest lists are heap-merged, the long ones probed
    by binary search, and sets reaching the required overlap are checked exactly. Lists that hold only sets already
    known to be connected with the searcher are skipped, so a pool of near copies costs no pairs. A pool over
-   `pool_sets` sets is searched in pairs of blocks.
+   `pool_sets` sets is searched in blocks, then what shingles held by several components leave open (_split_links).
 5. Links found become components.
 
+Shingles and survivors travel packed, one row for each block or task and place, and a task holds one place at a time.
 Nothing is capped: every link between different sets is either found or implied by links found. Packed shingles keep
-40 bits beside their bucket, so a rare false match can only keep a set too long, never lose a link. Null, empty and
-wordless texts have empty sets and link with nothing. Rows that repeat a doc_id are all returned.
+40 bits beside their place, so a rare false match can only keep a set too long, never lose a link. Null, empty and
+wordless texts have empty sets and link with nothing. Rows that repeat a doc_id are all returned, each by its own text;
+two texts whose smallest doc_id is the same count as linked. Rows without a doc_id get the component of the rows with
+their text, or none (null) if no such row has an id. Other columns are not read.
 """
 
 from __future__ import annotations
@@ -26,7 +29,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import buckets_for, byte_rows, discard, id_and_text, written
@@ -146,120 +149,172 @@ def _digest(s: np.ndarray) -> bytes:
     return hashlib.blake2b(s.tobytes(), digest_size=16).digest()
 
 
-STAGE_A = "bucket int, doc_id long, n long, digest binary, blob binary"
-ARROW_A = pa.schema([("bucket", pa.int32()), ("doc_id", pa.int64()), ("n", pa.int64()), ("digest", pa.binary()), ("blob", pa.binary())])
-STAGE_B = "doc_id long, n long, digest binary, set_key long, tokens array<long>, frequencies array<int>"
+BY_SHINGLE, DOCUMENTS, BY_SET = 0, 1, 2
+PACKED = "kind int, place int, blob binary"
+ARROW_PACKED = pa.schema([("kind", pa.int32()), ("place", pa.int32()), ("blob", pa.binary())])
+STAGE = "doc_id long, n long, digest binary, set_key long, tokens array<long>"
+DOC = np.dtype([("doc_id", "<i8"), ("known", "u1"), ("n", "<i8"), ("digest", "V16")])
 
 
-def _packed_sets(docs: DataFrame, buckets: int) -> DataFrame:
-    """A row for each document (doc_id, n, digest), and for each block and bucket the shingles that fall there, packed:
-    number of sets, their keys and counts, then 40 bits of each shingle. A block holds a set once."""
+def _packed_rows(kind: int, places: np.ndarray, blobs: list[bytes]) -> pa.RecordBatch:
+    columns = [pa.array([kind] * len(blobs), pa.int32()), pa.array(places, pa.int32()), pa.array(blobs, pa.binary())]
+    return pa.RecordBatch.from_arrays(columns, schema=ARROW_PACKED)
+
+
+def _dealt(packed: DataFrame, tasks: int) -> DataFrame:
+    """Place p goes to task p mod tasks, whole and in order of places, so that a task holds one place at a time."""
+    return packed.repartitionById(tasks, F.pmod("place", F.lit(tasks)).cast("int")).sortWithinPartitions("place")
+
+
+def _by_place(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, list[tuple[int, bytes]]]]:
+    """(place, its (kind, blob) pairs), from rows in order of places."""
+    name, held = None, []
+    for whole in batches:
+        for b in (whole.slice(k, 1000) for k in range(0, len(whole), 1000)):
+            for kind, place, blob in zip(*(c.to_pylist() for c in b.columns)):
+                if place != name and held:
+                    yield name, held
+                    held = []
+                name = place
+                held.append((kind, blob))
+    if held:
+        yield name, held
+
+
+def _runs(x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Where the runs of equal values begin and end."""
+    begins = np.flatnonzero(np.append(True, x[1:] != x[:-1])) if len(x) else np.zeros(0, np.int64)
+    return begins, np.append(begins[1:], len(x)).astype(np.int64)[: len(begins)]
+
+
+def _packed_sets(docs: DataFrame, places: int) -> DataFrame:
+    """Per block of texts and place: the documents (id, n, digest) by set, and the shingles by their hashes as number
+    of sets, keys, counts, then 40 bits of each shingle. A block holds a set once."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for ids, texts in byte_rows(batches, 1 << 20):
             sets = shingle_sets([t.translate(LOWER) for t in texts], WIDTH)
-            digests = [_digest(s) for s in sets]
-            seen: dict[bytes, int] = {}
-            for k, d in enumerate(digests):
-                if len(sets[k]):
-                    seen.setdefault(d, k)
-            once = list(seen.values())
-            yield pa.RecordBatch.from_arrays(
-                [
-                    pa.array((np.arange(len(ids)) % buckets).astype(np.int32)),
-                    pa.array(ids, pa.int64()),
-                    pa.array(list(map(len, sets)), pa.int64()),
-                    pa.array(digests, pa.binary()),
-                    pa.nulls(len(ids), pa.binary()),
-                ],
-                schema=ARROW_A,
-            )
-            if not once:
+            rows = np.zeros(len(ids), DOC)
+            rows["doc_id"], rows["known"] = [i or 0 for i in ids], [i is not None for i in ids]
+            rows["n"] = list(map(len, sets))
+            rows["digest"] = np.frombuffer(b"".join(map(_digest, sets)), "V16")
+            keys = rows["digest"].copy().view("<i8")[::2]
+            home = np.mod(keys, places)
+            order = np.argsort(home, kind="stable")
+            begins, ends = _runs(home[order])
+            blobs = [rows[order[a:b]].tobytes() for a, b in zip(begins.tolist(), ends.tolist())]
+            yield _packed_rows(DOCUMENTS, home[order][begins], blobs)
+            once = np.sort(np.unique(rows["digest"].copy().view("S16"), return_index=True)[1])
+            once = once[rows["n"][once] > 0]
+            if not len(once):
                 continue
-            keys = np.array([int.from_bytes(digests[k][:8], "little", signed=True) for k in once], np.int64)
             tokens = np.concatenate([sets[k] for k in once])
-            owner = np.repeat(np.arange(len(once), dtype=np.int32), [len(sets[k]) for k in once])
-            bucket = (tokens % U(buckets)).astype(np.int32)
-            order = np.argsort(bucket.astype(np.int16) if buckets < 1 << 15 else bucket, kind="stable")
-            tokens, owner, bucket = tokens[order], owner[order], bucket[order]
+            owner = np.repeat(np.arange(len(once), dtype=np.int32), rows["n"][once])
+            place = (tokens % U(places)).astype(np.int32)
+            order = np.argsort(place.astype(np.int16) if places < 1 << 15 else place, kind="stable")
+            tokens, owner, place = tokens[order], owner[order], place[order]
             high, low = (tokens >> U(32)).astype(np.uint32), ((tokens >> U(24)) & U(255)).astype(np.uint8)
-            at = np.searchsorted(bucket, np.arange(buckets + 1))
-            where = np.flatnonzero(np.diff(at))
+            keys = keys[once]
+            begins, ends = _runs(place)
             blobs = []
-            for a, b in zip(at[where].tolist(), at[where + 1].tolist()):
-                part = owner[a:b]
-                starts = np.flatnonzero(np.r_[True, part[1:] != part[:-1]])
-                counts = np.diff(np.r_[starts, b - a]).astype(np.int32)
+            for a, b in zip(begins.tolist(), ends.tolist()):
+                first, stop = _runs(owner[a:b])
                 blobs.append(
-                    np.int32(len(starts)).tobytes() + keys[part[starts]].tobytes() + counts.tobytes() + high[a:b].tobytes() + low[a:b].tobytes()
+                    np.int32(len(first)).tobytes() + keys[owner[a:b][first]].tobytes() + (stop - first).astype(np.int32).tobytes() + high[a:b].tobytes() + low[a:b].tobytes()
                 )
-            none = [None] * len(blobs)
-            yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip((where, none, none, none, blobs), ARROW_A)], schema=ARROW_A)
+            yield _packed_rows(BY_SHINGLE, place[begins], blobs)
 
-    return id_and_text(docs).mapInArrow(run, STAGE_A)
+    return id_and_text(docs).mapInArrow(run, PACKED)
 
 
-def _unpack(bucket: int, blob: bytes, buckets: int) -> tuple[np.ndarray, np.ndarray]:
+def _unpack(place: int, blob: bytes) -> tuple[np.ndarray, np.ndarray]:
     n = int(np.frombuffer(blob, np.int32, 1)[0])
     keys = np.frombuffer(blob, np.int64, n, 4)
     counts = np.frombuffer(blob, np.int32, n, 4 + 8 * n)
     m = int(counts.sum())
     high = np.frombuffer(blob, np.uint32, m, 4 + 12 * n).astype(np.int64)
     low = np.frombuffer(blob, np.uint8, m, 4 + 12 * n + 4 * m)
-    return np.repeat(keys, counts), ((high << 8) | low) + np.int64(bucket << 40)
+    return np.repeat(keys, counts), ((high << 8) | low) + np.int64(place << 40)
 
 
-def _repeated(buckets: int):
+def _repeated(places: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        """Passes document rows on; of the packed shingles, keeps those that two different sets hold."""
-        by_bucket: dict[int, list[bytes]] = {}
-        for b in batches:
-            is_doc = b.column(4).is_null()
-            docs = b.filter(is_doc)
-            if len(docs):
-                key = pa.array(np.frombuffer(b"".join(docs.column(3).to_pylist()), np.int64)[::2])
-                yield _rows_b(docs.column(1), docs.column(2), docs.column(3), key, *[pa.nulls(len(docs), pa.list_(t)) for t in (pa.int64(), pa.int32())])
-            packed = b.filter(pa.compute.invert(is_doc))
-            for bucket, blob in zip(packed.column(0).to_pylist(), packed.column(4).to_pylist()):
-                by_bucket.setdefault(bucket, []).append(blob)
-        while by_bucket:
-            bucket, blobs = by_bucket.popitem()
-            keys, tokens = (np.concatenate(x) for x in zip(*(_unpack(bucket, blob, buckets) for blob in blobs)))
-            blobs.clear()
-            for eighth in range(8):  # sorts an eighth of a bucket at a time
-                mine = (tokens >> 8) & 7 == eighth
-                k, t = keys[mine], tokens[mine]
-                if not len(t):
-                    continue
-                order = np.lexsort((k, t))
-                k, t = k[order], t[order]
-                new = np.ones(len(t), bool)
-                new[1:] = (t[1:] != t[:-1]) | (k[1:] != k[:-1])
-                k, t = k[new], t[new]
-                starts = np.flatnonzero(np.r_[True, t[1:] != t[:-1]])
-                counts = np.diff(np.r_[starts, len(t)])
-                f = np.repeat(counts, counts)
-                k, t, f = k[f > 1], t[f > 1], f[f > 1].astype(np.int32)
-                order = np.argsort(k, kind="stable")
-                k, t, f = k[order], t[order], f[order]
-                starts = np.flatnonzero(np.r_[True, k[1:] != k[:-1]]) if len(k) else np.zeros(0, np.int64)
-                for a in range(0, len(starts), 5000):
-                    part = starts[a : a + 5000]
-                    stop = int(starts[a + 5000]) if a + 5000 < len(starts) else len(k)
-                    edges = pa.array(np.r_[part, stop] - part[0], pa.int32())
-                    lists = [pa.ListArray.from_arrays(edges, pa.array(x[part[0] : stop])) for x in (t, f)]
-                    none = pa.nulls(len(part), pa.int64())
-                    yield _rows_b(none, none, pa.nulls(len(part), pa.binary()), pa.array(k[part]), *lists)
+        """Passes documents on; of a place's shingles, sends those that two different sets hold, with their
+        frequencies, packed by the home of their sets: 8 bytes of key, 8 of shingle, 2 of frequency."""
+        for place, held in _by_place(batches):
+            docs = [blob for kind, blob in held if kind == DOCUMENTS]
+            if docs:
+                yield _packed_rows(DOCUMENTS, np.array([place]), [b"".join(docs)])
+            packed = [blob for kind, blob in held if kind == BY_SHINGLE]
+            held.clear()
+            if not packed:
+                continue
+            k, t = (np.concatenate(x) for x in zip(*(_unpack(place, blob) for blob in packed)))
+            packed.clear()
+            order = np.lexsort((k, t))
+            k, t = k[order], t[order]
+            new = np.ones(len(t), bool)
+            new[1:] = (t[1:] != t[:-1]) | (k[1:] != k[:-1])
+            k, t = k[new], t[new]
+            begins, ends = _runs(t)
+            f = np.repeat(ends - begins, ends - begins)
+            k, t, f = k[f > 1], t[f > 1], np.minimum(f[f > 1], 65_535).astype(np.uint16)
+            home = np.mod(k, places)
+            order = np.argsort(home, kind="stable")
+            k, t, f, home = k[order], t[order], f[order], home[order]
+            begins, ends = _runs(home)
+            for at in range(0, len(begins), 1000):  # the places of sets are many, their blobs small
+                some = list(zip(begins[at : at + 1000].tolist(), ends[at : at + 1000].tolist()))
+                yield _packed_rows(BY_SET, home[begins[at : at + 1000]], [k[a:b].tobytes() + t[a:b].tobytes() + f[a:b].tobytes() for a, b in some])
 
     return run
 
 
-def _rows_b(*columns) -> pa.RecordBatch:
-    return pa.RecordBatch.from_arrays(list(columns), names=["doc_id", "n", "digest", "set_key", "tokens", "frequencies"])
+def _prefixes(percent: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """A row for each document, and one with its prefix for each set that may link with another."""
+        for _, held in _by_place(batches):
+            docs = np.frombuffer(b"".join(blob for kind, blob in held if kind == DOCUMENTS), DOC)
+            keys = docs["digest"].copy().view("<i8")[::2]
+            for a in range(0, len(docs), 10_000):
+                some = docs[a : a + 10_000]
+                ids = pa.array(some["doc_id"].copy(), pa.int64(), mask=some["known"] == 0)
+                digests = pa.array([x.tobytes() for x in some["digest"]], pa.binary())
+                yield _stage_rows(ids, pa.array(some["n"].copy()), digests, pa.array(keys[a : a + 10_000]), pa.nulls(len(some), pa.list_(pa.int64())))
+            packed = [(blob, len(blob) // 18) for kind, blob in held if kind == BY_SET]
+            held.clear()
+            if not packed:
+                continue
+            k, t = (np.concatenate([np.frombuffer(blob, np.int64, n, at * n) for blob, n in packed]) for at in (0, 8))
+            f = np.concatenate([np.frombuffer(blob, np.uint16, n, 16 * n) for blob, n in packed])
+            packed.clear()
+            order = np.lexsort((t, f, k))  # a frequency of 65,535 and more counts as that: any order common to all will do
+            k, t = k[order], t[order]
+            begins, ends = _runs(k)
+            by_key = np.lexsort((docs["n"], keys))
+            size = docs["n"][by_key][np.searchsorted(keys[by_key], k[begins])]  # the smallest, if sets share a key by chance
+            largest = docs["n"][by_key][np.searchsorted(keys[by_key], k[begins], side="right") - 1]
+            there, least = ends - begins, -(-percent * size // 100)
+            length = np.where(size == largest, there - least + 1, there)
+            good = there >= least
+            begins, length, names = begins[good], length[good], k[begins[good]]
+            for a in range(0, len(begins), 2000):
+                starts, sizes = begins[a : a + 2000], length[a : a + 2000]
+                edges = np.cumsum(np.append(0, sizes))
+                values = t[np.repeat(starts - edges[:-1], sizes) + np.arange(edges[-1])]
+                lists = pa.ListArray.from_arrays(pa.array(edges, pa.int32()), pa.array(values))
+                none = pa.nulls(len(starts), pa.int64())
+                yield _stage_rows(none, none, pa.nulls(len(starts), pa.binary()), pa.array(names[a : a + 2000]), lists)
+
+    return run
+
 
+def _stage_rows(*columns) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays(list(columns), names=["doc_id", "n", "digest", "set_key", "tokens"])
 
-def _pools(pool_sets: int, percent: int):
-    """Searches each pool of a task's rows (pool, block, rep, shingles), which come sorted by pool."""
+
+def _pools(percent: int):
+    """Searches each pool of a task's rows (pool, class_id, tokens), which come sorted by pool and class_id."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         name, reps, sets = None, [], []
@@ -269,74 +324,104 @@ def _pools(pool_sets: int, percent: int):
             return pa.RecordBatch.from_arrays([pa.array(reps, pa.int64()), pa.array([reps[r] for r in roots], pa.int64())], names=["rep", "root"])
 
         for b in batches:
-            for pool, rep, packed in zip(*(c.to_pylist() for c in b.columns)):
+            for k, (pool, rep) in enumerate(zip(b.column(0).to_pylist(), b.column(1).to_pylist())):
                 if pool != name and reps:
                     yield search()
                     reps, sets = [], []
-                name = pool
-                reps.append(rep)
-                sets.append(np.frombuffer(packed, U))
+                name, mine = pool, b.column(2)[k].values.to_numpy().copy()
+                if not reps or reps[-1] != rep or not np.array_equal(sets[-1], mine):  # a repeated row is one set
+                    reps.append(rep)
+                    sets.append(mine)
         if reps:
             yield search()
 
     return run
 
 
-def jaccard_components(docs: DataFrame, percent: int = SIMILARITY, pool_sets: int = 5_000, max_broadcast_ids: int = 100_000) -> DataFrame:
+def _searched(sets: DataFrame, tasks: int, percent: int) -> DataFrame:
+    """(rep, root) of sets (pool, class_id, tokens)."""
+    dealt = sets.select("pool", "class_id", "tokens").repartition(tasks, "pool").sortWithinPartitions("pool", "class_id")
+    return dealt.mapInArrow(_pools(percent), "rep long, root long")
+
+
+def _sets_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Shingles of the rows (pool, class_id, digest, text) whose text has the digest."""
+    for whole in batches:
+        for b in (whole.slice(k, 200) for k in range(0, len(whole), 200)):
+            sets = shingle_sets([t.translate(LOWER) for t in b.column(3).cast(pa.binary()).to_pylist()], WIDTH)
+            mine = pa.array([_digest(s) == d for s, d in zip(sets, b.column(2).to_pylist())], pa.bool_())
+            lists = pa.ListArray.from_arrays(pa.array(np.cumsum([0, *map(len, sets)]), pa.int32()), pa.array(np.concatenate(sets).view(np.int64)))
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), lists], names=["pool", "class_id", "tokens"]).filter(mine)
+
+
+def _block(n: Column, pool_sets: int, seed: int) -> Column:
+    """A set's block among as many as hold pool_sets of n sets each."""
+    return F.pmod(F.xxhash64("class_id", F.lit(seed)), F.ceil(n / pool_sets))
+
+
+def _in_pool(*parts) -> Column:
+    return F.concat_ws("/", *[F.col(p) if isinstance(p, str) else p for p in parts])
+
+
+def _split_links(sets: DataFrame, pool_sets: int, percent: int, tasks: int) -> DataFrame:
+    """(rep, root) of pools of any size, from written rows (pool, members, class_id, tokens).
+
+    Blocks of a pool are searched each for itself, then the roots found. What one component alone holds then joins
+    nothing new: a set that has fewer than its least overlap in shingles that several components hold is done, so a
+    pool of near copies costs what its blocks cost. The sets that are left are searched in pairs of blocks.
+    """
+    inside = sets.withColumn("pool", _in_pool("pool", _block(F.col("members"), pool_sets, 1).cast("string")))
+    links = written(_searched(inside, tasks, percent), "ngram-links")
+    labels = components(links, "rep", "root", "ngram-blocks")
+    known = sets.where(F.col("members") > pool_sets).join(labels.withColumnRenamed("node", "class_id"), "class_id")
+    roots = known.where("class_id = component")
+    n_roots = roots.groupBy("pool").agg(F.count("*").alias("n_roots"))
+    again = roots.join(n_roots, "pool").withColumn("pool", _in_pool("pool", _block(F.col("n_roots"), pool_sets, 2).cast("string")))
+    links = written(links.unionByName(_searched(again, tasks, percent)), "ngram-links")
+    joined = components(links, "rep", "root", "ngram-roots")
+    known = sets.where(F.col("members") > pool_sets).join(joined.withColumnRenamed("node", "class_id"), "class_id")
+    tokens = known.select("pool", "class_id", "component", F.explode("tokens").alias("token"))
+    mixed = tokens.groupBy("pool", "token").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low <> high")
+    held = tokens.join(mixed.select("pool", "token"), ["pool", "token"]).groupBy("pool", "class_id").agg(F.count("*").alias("held"))
+    rest = known.join(held, ["pool", "class_id"]).where(F.col("held") >= F.ceil(F.lit(percent) * F.size("tokens") / 100))
+    rest = written(rest.select("pool", "class_id", "tokens"), "ngram-rest")
+    left = rest.groupBy("pool").agg(F.count("*").alias("n"))
+    mine, blocks = _block(F.col("n"), pool_sets, 3), F.ceil(F.col("n") / pool_sets)
+    pairs = F.transform(F.sequence(F.lit(0), blocks - 1), lambda o: F.concat_ws("-", F.least(mine, o).cast("string"), F.greatest(mine, o).cast("string")))
+    dealt = rest.join(left, "pool").withColumn("pair", F.explode(pairs)).withColumn("pool", _in_pool("pool", "pair"))
+    found = written(links.unionByName(_searched(dealt, tasks, percent)), "ngram-links")
+    discard(rest, labels, joined)
+    return found
+
+
+def jaccard_components(docs: DataFrame, percent: int = SIMILARITY, pool_sets: int = 2_000, max_broadcast_ids: int = 100_000) -> DataFrame:
     """One row per document: doc_id, n_shingles, class_id (smallest doc_id with the same set), component_id."""
     spark = docs.sparkSession
     tasks = buckets_for(spark)
-    buckets = tasks
-    stage = written(_packed_sets(docs, buckets).repartition(tasks, "bucket").mapInArrow(_repeated(buckets), STAGE_B), "ngram-stage")
+    places = 2 * tasks
+    counted = _dealt(_packed_sets(docs, places), tasks).mapInArrow(_repeated(places), PACKED)
+    stage = written(_dealt(counted, tasks).mapInArrow(_prefixes(percent), STAGE), "ngram-stage")
     meta = stage.where("digest IS NOT NULL").select("doc_id", "n", "digest", "set_key")
-    shingles = stage.where("digest IS NULL").select("set_key", "tokens", "frequencies")
-    least = F.ceil(F.lit(percent) * F.col("set_n") / 100)
-    pieces = shingles.withColumn("n", F.lit(None).cast("long")).unionByName(meta.where("n > 0").select("set_key", "n"), allowMissingColumns=True)
-    ranked = (
-        pieces.groupBy("set_key")
-        .agg(
-            F.max("n").alias("set_n"),
-            F.sum(F.size(F.coalesce("tokens", F.array().cast("array<bigint>")))).alias("held"),
-            F.sort_array(F.flatten(F.collect_list(F.arrays_zip("frequencies", "tokens")))).alias("ranked"),
-        )
-        .where(F.col("held") >= least)
-    )
-    first = F.slice("ranked", 1, (F.col("set_n") - least + 1 - (F.col("set_n") - F.col("held"))).cast("int"))
-    postings = ranked.select("set_key", F.explode(first.getField("tokens")).alias("token"))
+    postings = stage.where("digest IS NULL").select("set_key", F.explode("tokens").alias("token"))
     pools = components(postings, "set_key", "token", "ngram-pools")
     classes = meta.where("n > 0").groupBy("digest").agg(F.min("doc_id").alias("class_id"), F.min("set_key").alias("node"))
-    wanted = written(
-        classes.join(pools, "node").select("class_id", F.col("component").alias("pool")), "ngram-wanted"
-    )
+    wanted = written(classes.join(pools, "node").select("class_id", "digest", F.col("component").alias("pool")), "ngram-wanted")
     sizes = wanted.groupBy("pool").agg(F.count("*").alias("members")).where("members > 1")
     split = sizes.where(F.col("members") > pool_sets).limit(1).count() > 0
-    wanted_in = wanted.join(sizes, "pool")
     few = wanted.limit(max_broadcast_ids + 1).count() <= max_broadcast_ids
+    wanted_in = wanted.join(sizes, "pool").select("class_id", "digest", F.col("pool").cast("string").alias("pool"), "members")
     texts = id_and_text(docs)
     rows = texts.join(F.broadcast(wanted_in) if few else wanted_in, texts["doc_id"] == wanted_in["class_id"])
-    n_blocks = F.ceil(F.col("members") / pool_sets)
-    mine = F.pmod(F.xxhash64("class_id"), n_blocks)
-    pairs = F.transform(
-        F.sequence(F.lit(0), n_blocks - 1), lambda o: F.concat_ws("-", F.least(mine, o).cast("string"), F.greatest(mine, o).cast("string"))
-    )
-    dealt = rows.select("class_id", "text", F.explode(F.transform(pairs, lambda p: F.concat_ws("/", F.col("pool").cast("string"), p))).alias("pool"))
-
-    def sets_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for whole in batches:
-            for b in (whole.slice(k, 200) for k in range(0, len(whole), 200)):
-                texts = [t.translate(LOWER) for t in b.column(1).cast(pa.binary()).to_pylist()]
-                packed = [s.tobytes() for s in shingle_sets(texts, WIDTH)]
-                yield pa.RecordBatch.from_arrays([b.column(2), b.column(0), pa.array(packed, pa.binary())], names=["pool", "class_id", "packed"])
-
-    found = (
-        dealt.mapInArrow(sets_of, "pool string, class_id long, packed binary")
-        .dropDuplicates(["pool", "class_id"])
-        .repartition(tasks, "pool")
-        .sortWithinPartitions("pool", "class_id")
-        .mapInArrow(_pools(pool_sets, percent), "rep long, root long")
-    )
-    links = written(found, "ngram-links")
-    joined = components(links, "rep", "root", "ngram-split") if split else links.select(F.col("rep").alias("node"), F.col("root").alias("component"))
+    sets = rows.select("pool", "class_id", "digest", "text").mapInArrow(_sets_of, "pool string, class_id long, tokens array<long>")
+    if split:
+        sets = written(sets, "ngram-sets")
+        sized = sets.join(sizes.select(F.col("pool").cast("string").alias("pool"), "members"), "pool")
+        links = _split_links(sized, pool_sets, percent, tasks)
+        discard(sets)
+    else:
+        links = written(_searched(sets, tasks, percent), "ngram-links")
+    several = split or links.groupBy("rep").count().where("count > 1").limit(1).count() > 0  # an id with several texts
+    joined = components(links, "rep", "root", "ngram-split") if several else links.select(F.col("rep").alias("node"), F.col("root").alias("component"))
     discard(pools, wanted)
     known = meta.join(classes.drop("node"), "digest", "left").join(joined.withColumnRenamed("node", "class_id"), "class_id", "left")
     return known.select(
