@@ -20,10 +20,13 @@ _OWN_DIR: list[str] = []
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir, or a temporary one where it is unset."""
+    """The folder that driver and executors share: spark.checkpoint.dir. Only a local master, as in tests, may go
+    without; it gets a temporary one."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if found:
         return found.rstrip("/")
+    if not spark.sparkContext.master.startswith("local") or spark.sparkContext.master.startswith("local-cluster"):
+        raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
     if not _OWN_DIR:
         _OWN_DIR.append(tempfile.mkdtemp(prefix="llm-shared-"))
         atexit.register(_forget, _OWN_DIR[0])
@@ -66,6 +69,14 @@ def id_and_text(docs: DataFrame) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text"), F.lit("")).alias("text"))
 
 
+def free_name(docs: DataFrame, name: str) -> str:
+    """The name, with underscores before it until no column of docs has it (Spark ignores case)."""
+    taken = {c.lower() for c in docs.columns}
+    while name.lower() in taken:
+        name = "_" + name
+    return name
+
+
 def small(batches: Iterator[pa.RecordBatch], rows: int = 500) -> Iterator[pa.RecordBatch]:
     """The same rows in small batches, so that neither side holds copies of many texts at once."""
     for whole in batches:
@@ -75,17 +86,25 @@ def small(batches: Iterator[pa.RecordBatch], rows: int = 500) -> Iterator[pa.Rec
 
 def byte_rows(batches: Iterator[pa.RecordBatch], size: int = 2 << 20) -> Iterator[tuple[list, list[bytes]]]:
     """(ids, texts as UTF-8 bytes) of batches of (doc_id, text), cut so that one cut holds about `size` bytes."""
+    for ids, _, texts in keyed_rows(batches, size):
+        yield ids, texts
+
+
+def keyed_rows(batches: Iterator[pa.RecordBatch], size: int = 2 << 20) -> Iterator[tuple[list, list, list[bytes]]]:
+    """As byte_rows, with a third column's values between ids and texts (None where there is no third column)."""
     for batch in small(batches):
-        ids, texts, held = [], [], 0
-        for i, t in zip(batch.column(0).to_pylist(), batch.column(1).cast(pa.binary()).to_pylist()):
+        others = batch.column(2).to_pylist() if batch.num_columns > 2 else [None] * len(batch)
+        ids, keys, texts, held = [], [], [], 0
+        for i, k, t in zip(batch.column(0).to_pylist(), others, batch.column(1).cast(pa.binary()).to_pylist()):
             ids.append(i)
+            keys.append(k)
             texts.append(t)
             held += len(t)
             if held >= size:
-                yield ids, texts
-                ids, texts, held = [], [], 0
+                yield ids, keys, texts
+                ids, keys, texts, held = [], [], [], 0
         if ids:
-            yield ids, texts
+            yield ids, keys, texts
 
 
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -2,26 +2,34 @@
 
 Every window of ten consecutive words of a normalised test item (or the whole item, if shorter) is a pattern; the
 automaton reads each normalised document once. Match ends are mapped to word numbers and, for documents with hits, to
-character offsets in the original text. Test sets are small and of stated size: `max_block_bytes` bounds the patterns
-of one automaton, and a larger benchmark is scanned in blocks of items whose hits are merged.
+character offsets in the original text. A worker builds the automaton once and keeps it.
 
-Null or wordless texts and items have no words and match nothing. Repeated items all count. Empty tables give empty
-results (no documents) or documents without hits (no items).
+The items are broadcast, and their size is checked first: `max_bytes` bounds the texts of one automaton. A test set
+beyond that is cut into parts of that size; the documents pass the parts' automata one after the other, written in
+between, so that a worker never holds more than one, and each adds its hits to those found before.
+
+Null or wordless texts and items have no words and match nothing. Repeated items all count, as one if they share an
+item_id; items without an id are left out. Repeated rows, and rows without a doc_id, are each reported. Empty tables
+give empty results (no documents) or documents without hits (no items). Other columns of docs are not read by the
+report, and kept as they are by without_contaminated, whatever their names.
 """
 
 from __future__ import annotations
 
 import re
+import uuid
 from collections.abc import Iterator
 
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import WORD_BYTES, byte_rows, id_and_text, small
+from .common import WORD_BYTES, id_and_text, small, written
 
+MAX_BYTES = 64 << 20
 WORD = re.compile(rb"[0-9A-Za-z\x80-\xff]+")
 SCHEMA = "doc_id long, n_words long, hit_words array<int>, item_ids array<string>, spans array<struct<start:int,stop:int>>"
+BETWEEN = "doc_id long, text string, hit_words array<int>, item_ids array<string>"
 ARROW = pa.schema(
     [
         ("doc_id", pa.int64()),
@@ -93,55 +101,68 @@ def original_spans(text: bytes, hit: list[int]) -> list[dict]:
     return spans
 
 
-def blocks_of(benchmark: DataFrame, max_block_bytes: int) -> list[list[tuple[str, bytes]]]:
-    """The items, in blocks of bounded size. A test set is an input of stated size, read by the driver row by row."""
-    blocks: list[list[tuple[str, bytes]]] = [[]]
+def parts_of(benchmark: DataFrame, max_bytes: int) -> list[list[tuple[str, bytes]]]:
+    """The items in parts of bounded size: one part, unless the test set is larger than max_bytes."""
+    parts: list[list[tuple[str, bytes]]] = [[]]
     held = 0
     rows = benchmark.where(F.col("text").isNotNull() & F.col("item_id").isNotNull()).select(
         F.col("item_id").cast("string"), F.encode("text", "utf-8")
     )
-    for item_id, text in rows.orderBy("item_id").toLocalIterator():
-        if held + len(text) > max_block_bytes and blocks[-1]:
-            blocks.append([])
+    for item_id, text in rows.orderBy("item_id").toLocalIterator():  # a test set, part by part of its table
+        if held + len(text) > max_bytes and parts[-1]:
+            parts.append([])
             held = 0
-        blocks[-1].append((item_id, bytes(text)))
+        parts[-1].append((item_id, bytes(text)))
         held += len(text)
-    return blocks
+    return parts
+
+
+_MACHINES: dict[tuple[str, int], object] = {}
+
+
+class SharedItems:
+    """A broadcast part of the items, with a name of its own by which a worker keeps the automaton it has built."""
 
+    def __init__(self, spark: SparkSession, part: list[tuple[str, bytes]], width: int):
+        self.items, self.key = spark.sparkContext.broadcast(part), (uuid.uuid4().hex, width)
 
-def find_hits(docs: DataFrame, benchmark: DataFrame, width: int = 10, max_block_bytes: int = 8 << 20) -> DataFrame:
+    def machine(self):
+        if self.key not in _MACHINES:
+            _MACHINES.clear()
+            _MACHINES[self.key] = automaton(self.items.value, self.key[1])
+        return _MACHINES[self.key]
+
+
+def find_hits(docs: DataFrame, benchmark: DataFrame, width: int = 10, max_bytes: int = MAX_BYTES) -> DataFrame:
     """doc_id, n_words, hit_words, item_ids, spans (in the original text) for every document row."""
     spark = docs.sparkSession
-    shared = [spark.sparkContext.broadcast(b) for b in blocks_of(benchmark, max_block_bytes)]
+    rows = id_and_text(docs)
+    parts = parts_of(benchmark, max_bytes)
+    for k, part in enumerate(parts):
+        last = k == len(parts) - 1
+        rows = rows.mapInArrow(_reader(SharedItems(spark, part, width), last), SCHEMA if last else BETWEEN)
+        rows = rows if last else written(rows, "hits")
+    return rows
+
 
+def _reader(shared: SharedItems, last: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        machines = [automaton(b.value, width) for b in shared if b.value] if len(shared) == 1 else None
-        for ids, texts in byte_rows(batches):
-            words = [normalised(t) for t in texts]
-            hits: list[set[int]] = [set() for _ in ids]
-            items: list[set[str]] = [set() for _ in ids]
-            for machine in machines if machines is not None else (automaton(b.value, width) for b in shared if b.value):
-                if not len(machine):
-                    continue
-                for k, w in enumerate(words):
-                    if w:
-                        h, i = scan(w, machine)
-                        if h:
-                            hits[k] |= h
-                            items[k] |= i
-            rows = [sorted(h) for h in hits]
-            yield pa.RecordBatch.from_arrays(
-                [
-                    pa.array(ids, pa.int64()),
-                    pa.array(map(len, words), pa.int64()),
-                    pa.array(rows, ARROW.field(2).type),
-                    pa.array([sorted(i) for i in items], ARROW.field(3).type),
-                    pa.array([original_spans(t, h) if h else [] for t, h in zip(texts, rows)], ARROW.field(4).type),
-                ],
-                schema=ARROW,
-            )
-
-    return id_and_text(docs).mapInArrow(run, SCHEMA)
+        machine = shared.machine()
+        for whole in batches:
+            for b in small([whole]):
+                ids, texts = b.column(0), b.column(1).cast(pa.binary()).to_pylist()
+                before = [c.to_pylist() for c in b.columns[2:4]] if b.num_columns > 2 else [[()] * len(b)] * 2
+                words = [normalised(t) for t in texts]
+                found = [scan(w, machine) if w and len(machine) else ((), ()) for w in words]
+                hits, items = ([sorted({*old, *new[at]}) for old, new in zip(before[at], found)] for at in (0, 1))
+                columns = [pa.array(hits, ARROW.field(2).type), pa.array(items, ARROW.field(3).type)]
+                if last:
+                    spans = pa.array([original_spans(t, h) if h else [] for t, h in zip(texts, hits)], ARROW.field(4).type)
+                    yield pa.RecordBatch.from_arrays([ids, pa.array(map(len, words), pa.int64()), *columns, spans], schema=ARROW)
+                else:
+                    yield pa.RecordBatch.from_arrays([ids, b.column(1), *columns], names=["doc_id", "text", "hit_words", "item_ids"])
+
+    return run
 
 
 def decontaminate(docs: DataFrame, benchmark: DataFrame, width: int = 10) -> DataFrame:
@@ -157,23 +178,23 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, width: int = 10) -> Dat
     )
 
 
-def without_contaminated(docs: DataFrame, benchmark: DataFrame, width: int = 10, max_block_bytes: int = 8 << 20) -> DataFrame:
+def without_contaminated(docs: DataFrame, benchmark: DataFrame, width: int = 10, max_bytes: int = MAX_BYTES) -> DataFrame:
     """The rows of docs, with all their columns, that hold no window of any item."""
     spark = docs.sparkSession
     at = docs.columns.index("text")
-    shared = [spark.sparkContext.broadcast(b) for b in blocks_of(benchmark, max_block_bytes)]
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        machines = [automaton(b.value, width) for b in shared if b.value] if len(shared) == 1 else None
-        for batch in small(batches):
-            texts = batch.column(at).cast(pa.binary()).to_pylist()
-            clean = [True] * len(texts)
-            for machine in machines if machines is not None else (automaton(b.value, width) for b in shared if b.value):
-                if len(machine):
-                    for k, t in enumerate(texts):
-                        if clean[k] and t:
-                            words = normalised(t)
-                            clean[k] = not words or not scan(words, machine)[0]
-            yield batch.filter(pa.array(clean, pa.bool_()))
-
-    return docs.mapInArrow(run, docs.schema)
+    parts = parts_of(benchmark, max_bytes)
+
+    def filtering(shared: SharedItems):
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            machine = shared.machine()
+            for batch in small(batches):
+                words = (normalised(t or b"") for t in batch.column(at).cast(pa.binary()).to_pylist())
+                clean = [not w or not len(machine) or not scan(w, machine)[0] for w in words]
+                yield batch.filter(pa.array(clean, pa.bool_()))
+
+        return run
+
+    for k, part in enumerate(parts):
+        docs = docs.mapInArrow(filtering(SharedItems(spark, part, width)), docs.schema)
+        docs = docs if k == len(parts) - 1 else written(docs, "clean")
+    return docs

@@ -70,19 +70,29 @@ FROM t JOIN g ON t.text = g.text
 
 _MASK = "trim(regexp_replace(regexp_replace(line, '[^ \\t]*([0-9@]|://)[^ \\t]*', '<*>', 'g'), '[ \\t]+', ' ', 'g'), ' ')"
 
+_SAME = (
+    "list_sum(list_transform(range(1, CAST(c + 1 AS BIGINT)), "
+    "lambda i: CASE WHEN t[i] = string_split(sm, ' ')[i] THEN 1 ELSE 0 END))"
+)
+
 OP9 = f"""
 WITH raw AS (
   SELECT doc_id, k, line, {_MASK} AS m
   FROM (SELECT doc_id, generate_subscripts(ls, 1) AS k, unnest(ls) AS line
         FROM (SELECT doc_id, string_split(coalesce(text, ''), chr(10)) AS ls FROM documents))),
-rows AS (SELECT DISTINCT doc_id, m, string_split(m, ' ') AS t FROM raw WHERE m <> '' AND len(string_split(m, ' ')) >= 3),
-dist AS (SELECT m, t, len(t) AS c, list_slice(t, 1, 3) AS lead, count(*) AS n FROM rows WHERE len(t) <= 32 GROUP BY m, t),
+rows AS (SELECT DISTINCT doc_id, m, string_split(m, ' ') AS t FROM raw WHERE m <> ''),
+dist AS (SELECT m, t, len(t) AS c, list_slice(t, 1, 3) AS lead, list_slice(t, -3, len(t)) AS ending, count(*) AS n FROM rows GROUP BY m, t),
 seed AS (
   SELECT c, lead, arg_max(m, struct_pack(n := n, m := m)) AS sm FROM dist GROUP BY c, lead HAVING sum(n) >= 5 AND count(*) > 1),
-tpl AS (
-  SELECT m, CASE WHEN list_sum(list_transform(range(1, CAST(c + 1 AS BIGINT)), lambda i: CASE WHEN t[i] = string_split(sm, ' ')[i] THEN 1 ELSE 0 END))
-      >= ceil(0.8 * c) THEN sm ELSE m END AS template
-  FROM dist JOIN seed USING (c, lead)),
+fits AS (
+  SELECT m, sm FROM dist JOIN seed USING (c, lead) WHERE {_SAME} >= ceil(0.8 * c)),
+left_over AS (SELECT * FROM dist WHERE m NOT IN (SELECT m FROM fits)),
+seed2 AS (
+  SELECT c, lead, ending, arg_max(m, struct_pack(n := n, m := m)) AS sm FROM left_over
+  GROUP BY c, lead, ending HAVING sum(n) >= 5 AND count(*) > 1),
+fits2 AS (
+  SELECT m, sm FROM left_over JOIN seed2 USING (c, lead, ending) WHERE {_SAME} >= ceil(0.8 * c)),
+tpl AS (SELECT m, sm AS template FROM fits UNION ALL SELECT m, sm AS template FROM fits2),
 placed AS (SELECT doc_id, rows.m, coalesce(template, rows.m) AS template FROM rows LEFT JOIN tpl ON rows.m = tpl.m),
 rec AS (SELECT template FROM placed GROUP BY template HAVING count(DISTINCT doc_id) >= 5),
 gone AS (SELECT DISTINCT doc_id, m FROM placed JOIN rec USING (template))

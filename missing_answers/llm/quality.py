@@ -6,8 +6,13 @@ strengths estimated by moments from the spread of the groups (grouped aggregatio
 document's final probability adds its site's shift in log odds, damped by how much of the site is known.
 
 The model is fitted on at most `max_labelled` labelled rows (those with the smallest hash of doc_id); everything else
-uses all rows. Null text counts as empty, null host or path as an empty name. Evidence is summed in millionths, as
-integers, so results don't depend on the order of rows. Without labels the model falls back to probability 0.5 + 0.
+uses all rows. Texts are read twice: once for the sums of sites, once for the documents themselves. Evidence is summed
+in millionths, as integers, so results don't depend on the order of rows.
+
+Null text counts as empty, null host or path as an empty name; a null doc_id changes nothing. Repeated rows and ties
+count as often as they stand. Without labels of two kinds the model has one probability for all texts. An empty table
+gives an empty result. A column of docs that has the name of a column added here is replaced in classify's result;
+judged() adds a single column, whose name the caller chooses, and keeps all others.
 """
 
 from __future__ import annotations
@@ -21,7 +26,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import small
+from .common import free_name, small, written
 
 UPPER = bytes(range(65, 91))
 DIGITS = bytes(range(48, 58))
@@ -104,44 +109,48 @@ def train(docs: DataFrame, labels: DataFrame, max_labelled: int = 20_000) -> Qua
     return fit(x, np.array(got.column("quality").to_pylist(), float))
 
 
-def scored(docs: DataFrame, model: QualityModel) -> DataFrame:
-    """docs with one more column, evidence_micro: the model's probability in millionths. All other columns stay."""
+def scored(docs: DataFrame, model: QualityModel, name: str = "evidence_micro") -> DataFrame:
+    """docs with one more column: the model's probability in millionths. All other columns stay."""
     at = docs.columns.index("text")
-    schema = T.StructType([*docs.schema.fields, T.StructField("evidence_micro", T.LongType())])
+    schema = T.StructType([*docs.schema.fields, T.StructField(name, T.LongType())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in small(batches):
             texts = b.column(at).cast(pa.binary()).to_pylist()
             x = np.array([features(t or b"") for t in texts]).reshape(-1, N_FEATURES)
             micro = np.rint(model.probability(x) * MILLION).astype(np.int64)
-            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(micro)], names=[*b.schema.names, "evidence_micro"])
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(micro)], names=[*b.schema.names, name])
 
     return docs.mapInArrow(run, schema)
 
 
-def site_posteriors(rows: DataFrame, max_strength: float = 1e4) -> DataFrame:
-    """(host, path, site_posterior, global_mean, host_posterior, n_path) from rows (host, path, evidence_micro)."""
-    paths = rows.groupBy("host", "path").agg(F.count("*").alias("n"), F.sum("evidence_micro").alias("s"))
-    hosts = paths.groupBy("host").agg(F.sum("n").alias("host_n"), F.sum("s").alias("host_s"))
+def site_posteriors(paths: DataFrame, max_strength: float = 1e4) -> DataFrame:
+    """(host, path, site_posterior, global_mean, host_posterior, n_path) from sums (host, path, n, s): n documents with
+    s millionths of evidence.
 
-    def strength(groups: DataFrame, n: str, s: str) -> tuple[float, float]:
-        """Moments: how far group means spread beyond what sampling alone gives; (global mean, prior strength)."""
-        m = F.col(s).cast("decimal(38,0)")
-        got = groups.agg(F.sum(n).alias("n"), F.sum(m).alias("s"), F.count("*").alias("g")).first()
-        if not got["n"]:
-            return 0.5, 1.0
-        mean = min(max(float(got["s"]) / MILLION / got["n"], 1e-6), 1 - 1e-6)
-        spread = (F.col(s) / F.col(n) / MILLION - mean) ** 2
-        seen = groups.agg(F.sum(F.round(spread * F.col(n) * MILLION).cast("long")).alias("v"), F.sum(1 / F.col(n)).alias("h")).first()
-        between = seen["v"] / MILLION / got["n"] - mean * (1 - mean) * got["g"] / got["n"]
+    A strength follows from how far group means spread round the mean above them (a host's round the global one, a
+    path's round its host's own), beyond what sampling alone gives.
+    """
+    hosts = paths.groupBy("host").agg(F.sum("n").alias("host_n"), F.sum("s").alias("host_s"))
+    total = hosts.agg(F.sum("host_n").alias("n"), F.sum(F.col("host_s").cast("decimal(38,0)")).alias("s"), F.count("*").alias("g")).first()
+    n = total["n"] or 0
+    mean = min(max(float(total["s"]) / MILLION / n, 1e-6), 1 - 1e-6) if n else 0.5
+    both = paths.join(hosts, "host")
+
+    def strength(groups: DataFrame, m: str, s: str, centre: Column, free: int) -> float:
+        if not n:
+            return 1.0
+        spread = (F.col(s) / F.col(m) / MILLION - centre) ** 2
+        seen = groups.agg(F.sum(F.round(spread * F.col(m) * MILLION).cast("long")).alias("v"), F.count("*").alias("g")).first()
+        between = seen["v"] / MILLION / n - mean * (1 - mean) * (seen["g"] - free) / n
         if between <= 0:
-            return mean, max_strength
-        return mean, float(round(min(max(mean * (1 - mean) / between - 1, 1.0), max_strength), 6))
+            return max_strength
+        return float(round(min(max(mean * (1 - mean) / between - 1, 1.0), max_strength), 6))
 
-    mean, host_strength = strength(hosts, "host_n", "host_s")
-    _, path_strength = strength(paths, "n", "s")
+    host_strength = strength(hosts, "host_n", "host_s", F.lit(mean), 0)
+    path_strength = strength(both, "n", "s", F.col("host_s") / F.col("host_n") / MILLION, total["g"] or 0)
     host_post = (F.lit(host_strength * mean) + F.col("host_s") / MILLION) / (F.lit(host_strength) + F.col("host_n"))
-    shrunk = paths.join(hosts.withColumn("host_posterior", host_post), "host")
+    shrunk = both.withColumn("host_posterior", host_post)
     post = (F.lit(path_strength) * F.col("host_posterior") + F.col("s") / MILLION) / (F.lit(path_strength) + F.col("n"))
     return shrunk.select(
         "host", "path", post.alias("site_posterior"), F.lit(mean).alias("global_mean"), "host_posterior", F.col("n").alias("n_path")
@@ -153,33 +162,55 @@ def _odds(p: Column) -> Column:
     return F.log(q / (1 - q))
 
 
-def classify(
+def judged(
     docs: DataFrame,
     model: QualityModel,
+    name: str,
     host: Column | str = "source",
     path: Column | str = "lang",
     site_weight: float = 0.25,
     threshold: float = 0.5,
     max_broadcast_sites: int = 100_000,
 ) -> DataFrame:
-    """docs with evidence_micro, host_posterior, site_posterior, quality (probability) and keep.
+    """docs and a column `name` of (evidence_micro, host_posterior, site_posterior, quality, keep).
 
     The table of sites is broadcast only after a count shows at most `max_broadcast_sites` rows; else it is joined by
     shuffle, where skewed sites are split by adaptive execution.
     """
-    h, p = (F.coalesce(c if isinstance(c, Column) else F.col(c), F.lit("")) for c in (host, path))
-    rows = scored(docs, model).withColumns({"_host": h, "_path": p})
-    sites = site_posteriors(rows.select(F.col("_host").alias("host"), F.col("_path").alias("path"), "evidence_micro"))
-    sites = sites.withColumnsRenamed({"host": "_h", "path": "_p"}).persist()
+    h, p = (F.coalesce((c if isinstance(c, Column) else F.col(c)).cast("string"), F.lit("")) for c in (host, path))
+    needed = docs.select(h.alias("host"), p.alias("path"), "text")
+    sums = scored(needed, model).groupBy("host", "path").agg(F.count("*").alias("n"), F.sum("evidence_micro").alias("s"))
+    sites = written(site_posteriors(written(sums, "site-sums")), "sites")
     few = sites.limit(max_broadcast_sites + 1).count() <= max_broadcast_sites
-    joined = rows.join(F.broadcast(sites) if few else sites, (F.col("_host") == F.col("_h")) & (F.col("_path") == F.col("_p")))
-    shift = _odds(F.col("site_posterior")) - _odds(F.col("global_mean"))
-    z = _odds(F.col("evidence_micro") / MILLION) + F.lit(site_weight) * shift
-    return joined.withColumn("quality", 1 / (1 + F.exp(-z))).select(
-        *docs.columns,
-        "evidence_micro",
-        "host_posterior",
-        "site_posterior",
-        "quality",
-        (F.col("quality") >= threshold).alias("keep"),
-    )
+    evidence, of_host, of_path, site = (free_name(docs, c) for c in ("evidence_micro_", "host_", "path_", "site_"))
+    rows = scored(docs.withColumns({of_host: h, of_path: p}), model, evidence)
+    sites = sites.select(F.struct("host", "path", "site_posterior", "global_mean", "host_posterior").alias(site))
+    same = (F.col(of_host) == F.col(f"{site}.host")) & (F.col(of_path) == F.col(f"{site}.path"))
+    joined = rows.join(F.broadcast(sites) if few else sites, same)
+    shift = _odds(F.col(f"{site}.site_posterior")) - _odds(F.col(f"{site}.global_mean"))
+    z = _odds(F.col(evidence) / MILLION) + F.lit(site_weight) * shift
+    quality = 1 / (1 + F.exp(-z))
+    parts = {
+        "evidence_micro": F.col(evidence),
+        "host_posterior": F.col(f"{site}.host_posterior"),
+        "site_posterior": F.col(f"{site}.site_posterior"),
+        "quality": quality,
+        "keep": quality >= threshold,
+    }
+    return joined.select(*[F.col(f"`{c}`") for c in docs.columns], F.struct(*[c.alias(k) for k, c in parts.items()]).alias(name))
+
+
+ADDED = ("evidence_micro", "host_posterior", "site_posterior", "quality", "keep")
+
+
+def classify(docs: DataFrame, model: QualityModel, **options) -> DataFrame:
+    """docs with evidence_micro, host_posterior, site_posterior, quality (probability) and keep; options as in judged."""
+    name = free_name(docs, "judged")
+    own = [F.col(f"`{c}`") for c in docs.columns if c.lower() not in ADDED]
+    return judged(docs, model, name, **options).select(*own, *[F.col(f"{name}.{c}").alias(c) for c in ADDED])
+
+
+def kept(docs: DataFrame, model: QualityModel, **options) -> DataFrame:
+    """The rows of docs that the classifier keeps, with all their columns."""
+    name = free_name(docs, "judged")
+    return judged(docs, model, name, **options).where(F.col(f"{name}.keep")).drop(name)

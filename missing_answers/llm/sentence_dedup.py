@@ -1,12 +1,13 @@
 """Substring dedup over sliding sentence spans.
 
 A text is cut after sentence ends and at line breaks, without losing a byte. Every run of `run` consecutive sentences
-that holds `min_words` words or more is hashed to 64 bits. Occurrences are ordered by (doc_id, sentence number); all but the first of a repeated run lose their
-sentences. Map tasks keep the first occurrence of a run in a block and settle the others at once, so a run of any
-frequency reaches the exchange once per block.
+is hashed to 64 bits. Occurrences are ordered by (doc_id, text hash, sentence number); all but the first of a repeated
+run lose their sentences. Map tasks keep the first occurrence of a run in a block and settle the others at once, so a
+run of any frequency reaches the exchange once per block.
 
-Null counts as empty, and an empty text has no sentences. Repeated rows of one doc_id would be ordered by sentence only
-and so share removals. Documents never leave; extra columns are not read.
+Null counts as empty, and an empty text has no sentences. Rows that repeat a doc_id are documents of their own, told
+apart by their texts; rows that repeat id and text are one document. Rows without a doc_id take no part and lose
+nothing. Documents never leave; other columns are not read, whatever their names.
 """
 
 from __future__ import annotations
@@ -20,12 +21,15 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import buckets_for, byte_rows, id_and_text
+from .common import buckets_for, id_and_text, keyed_rows
 from .hashing import BASE, U, mix
 
+RUN = 2
 CUT = re.compile(rb"[.!?]+[ \t]+|[ \t]*\n\s*")
-SCHEMA = "bucket int, doc_id long, blob binary"
-ARROW = pa.schema([("bucket", pa.int32()), ("doc_id", pa.int64()), ("blob", pa.binary())])
+SCHEMA = "bucket int, doc_id long, text_key long, blob binary"
+ARROW = pa.schema([("bucket", pa.int32()), ("doc_id", pa.int64()), ("text_key", pa.int64()), ("blob", pa.binary())])
+ENTRY = np.dtype([("hash", "<u8"), ("doc_id", "<i8"), ("text_key", "<i8"), ("at", "<i4")])
+PLACE = ["doc_id", "text_key", "at"]
 
 
 def sentences(text: bytes) -> list[bytes]:
@@ -43,89 +47,90 @@ def _sentence_hash(s: bytes) -> int:
     return int.from_bytes(hashlib.blake2b(b" ".join(s.split()), digest_size=8).digest(), "little")
 
 
-def run_hashes(text: bytes, run: int, min_words: int) -> tuple[np.ndarray, np.ndarray]:
-    """Hashes of the runs that count, and the number of the sentence that each begins with."""
+def run_hashes(text: bytes, run: int) -> np.ndarray:
+    """Hash of the run that begins at each sentence but the last few."""
     pieces = sentences(text)
     if len(pieces) < run:
-        return np.zeros(0, U), np.zeros(0, np.int32)
+        return np.zeros(0, U)
     one = np.array([_sentence_hash(p) for p in pieces], U)
-    words = np.array([p.count(b" ") + 1 for p in pieces])
     n = len(pieces) - run + 1
-    total, held = np.zeros(n, U), np.zeros(n, np.int64)
+    total = np.zeros(n, U)
     for k in range(run):
         total += one[k : k + n] * U(pow(BASE, 2 * k + 1, 1 << 64))
-        held += words[k : k + n]
-    good = held >= min_words
-    return mix(total)[good], np.flatnonzero(good).astype(np.int32)
+    return mix(total)
 
 
-def _first_of(hashes: np.ndarray, docs: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Order by (hash, doc, at), and which of the ordered are first of their hash."""
-    order = np.lexsort((at, docs, hashes))
-    h = hashes[order]
-    return order, np.r_[True, h[1:] != h[:-1]] if len(h) else np.zeros(0, bool)
+def _first_of(found: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The occurrences that are first of their run, and the others."""
+    found = found[np.lexsort((found["at"], found["text_key"], found["doc_id"], found["hash"]))]
+    first = np.append(True, found["hash"][1:] != found["hash"][:-1])[: len(found)]
+    return found[first], found[~first]
 
 
-def _marks(docs: np.ndarray, at: np.ndarray, buckets: int) -> pa.RecordBatch:
+def _marks(later: np.ndarray, buckets: int) -> pa.RecordBatch:
     """Settled occurrences as rows: a document and the packed numbers of the sentences that begin a repeated run."""
-    order = np.lexsort((at, docs))
-    docs, at = docs[order], at[order]
-    starts = np.flatnonzero(np.r_[True, docs[1:] != docs[:-1]]) if len(docs) else np.zeros(0, np.int64)
-    stops = np.r_[starts[1:], len(docs)] if len(docs) else starts
-    ids = docs[starts]
+    later = later[np.lexsort((later["at"], later["text_key"], later["doc_id"]))]
+    docs, keys, at = (later[c].copy() for c in PLACE)
+    new = np.ones(len(docs), bool)
+    new[1:] = (docs[1:] != docs[:-1]) | (keys[1:] != keys[:-1])
+    starts = np.flatnonzero(new)
+    stops = np.append(starts[1:], len(docs)).astype(np.int64)[: len(starts)]
     blobs = [at[a:b].tobytes() for a, b in zip(starts.tolist(), stops.tolist())]
-    return pa.RecordBatch.from_arrays([pa.array((ids % buckets).astype(np.int32)), pa.array(ids), pa.array(blobs, pa.binary())], schema=ARROW)
+    columns = [pa.array((docs[starts] % buckets).astype(np.int32)), pa.array(docs[starts]), pa.array(keys[starts]), pa.array(blobs, pa.binary())]
+    return pa.RecordBatch.from_arrays(columns, schema=ARROW)
 
 
-def repeated_runs(docs: DataFrame, run: int = 2, min_words: int = 10) -> DataFrame:
-    """(doc_id, blob): sentence numbers at which a non-first repeated run begins, several rows per document."""
+def _keyed(docs: DataFrame) -> DataFrame:
+    return id_and_text(docs).withColumn("text_key", F.xxhash64("text"))
+
+
+def repeated_runs(docs: DataFrame, run: int = RUN) -> DataFrame:
+    """(doc_id, text_key, blob): sentence numbers at which a non-first repeated run begins, several rows per document."""
     spark = docs.sparkSession
     buckets = 4 * buckets_for(spark)
 
     def spans(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for ids, texts in byte_rows(batches):
-            got = [run_hashes(t, run, min_words) if i is not None else (np.zeros(0, U), np.zeros(0, np.int32)) for i, t in zip(ids, texts)]
-            hashes = np.concatenate([g[0] for g in got])
-            at = np.concatenate([g[1] for g in got])
-            owner = np.repeat(np.array([i or 0 for i in ids], np.int64), [len(g[0]) for g in got])
-            order, first = _first_of(hashes, owner, at)
-            hashes, at, owner = hashes[order], at[order], owner[order]
-            if not first.all():
-                yield _marks(owner[~first], at[~first], buckets)
-            hashes, at, owner = hashes[first], at[first], owner[first]
-            bucket = (hashes % U(buckets)).astype(np.int32)
+        for ids, keys, texts in keyed_rows(batches):
+            got = [run_hashes(t, run) for t in texts]
+            sizes = [len(g) for g in got]
+            found = np.zeros(sum(sizes), ENTRY)
+            found["hash"] = np.concatenate(got)
+            found["doc_id"], found["text_key"] = np.repeat(np.array(ids, np.int64), sizes), np.repeat(np.array(keys, np.int64), sizes)
+            found["at"] = np.concatenate([np.arange(n, dtype=np.int32) for n in sizes])
+            found, later = _first_of(found)
+            if len(later):
+                yield _marks(later, buckets)
+            bucket = (found["hash"] % U(buckets)).astype(np.int32)
             order = np.argsort(bucket, kind="stable")
-            hashes, at, owner, bucket = hashes[order], at[order], owner[order], bucket[order]
+            found, bucket = found[order], bucket[order]
             edge = np.searchsorted(bucket, np.arange(buckets + 1))
             here = np.flatnonzero(np.diff(edge))
-            blobs = [hashes[a:b].tobytes() + owner[a:b].tobytes() + at[a:b].tobytes() for a, b in zip(edge[here], edge[here + 1])]
-            yield pa.RecordBatch.from_arrays([pa.array(here.astype(np.int32)), pa.nulls(len(here), pa.int64()), pa.array(blobs, pa.binary())], schema=ARROW)
+            blobs = [found[a:b].tobytes() for a, b in zip(edge[here], edge[here + 1])]
+            none = pa.nulls(len(here), pa.int64())
+            yield pa.RecordBatch.from_arrays([pa.array(here.astype(np.int32)), none, none, pa.array(blobs, pa.binary())], schema=ARROW)
 
     def settle(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        parts: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
+        parts: list[np.ndarray] = []
         for b in batches:
             packed = b.column(1).is_null()
             settled = b.filter(pa.compute.invert(packed))
             if len(settled):
                 yield settled
-            for blob in b.filter(packed).column(2).to_pylist():
-                n = len(blob) // 20
-                parts.append((np.frombuffer(blob, U, n), np.frombuffer(blob, np.int64, n, 8 * n), np.frombuffer(blob, np.int32, n, 16 * n)))
+            parts += [np.frombuffer(blob, ENTRY) for blob in b.filter(packed).column(3).to_pylist()]
         if parts:
-            hashes, owner, at = (np.concatenate(x) for x in zip(*parts))
-            order, first = _first_of(hashes, owner, at)
-            later = order[~first]
+            later = _first_of(np.concatenate(parts))[1]
             for k in range(0, len(later), 200_000):
-                yield _marks(owner[later[k : k + 200_000]], at[later[k : k + 200_000]], buckets)
+                yield _marks(later[k : k + 200_000], buckets)
 
-    exchanged = id_and_text(docs).mapInArrow(spans, SCHEMA).repartition(buckets_for(spark), "bucket")
-    return exchanged.mapInArrow(settle, SCHEMA).select("doc_id", "blob")
+    named = _keyed(docs).where("doc_id IS NOT NULL").select("doc_id", "text", "text_key")
+    exchanged = named.mapInArrow(spans, SCHEMA).repartition(buckets_for(spark), "bucket")
+    return exchanged.mapInArrow(settle, SCHEMA).select("doc_id", "text_key", "blob")
 
 
-def sentence_dedup(docs: DataFrame, run: int = 2, min_words: int = 10, with_text: bool = True) -> DataFrame:
+def sentence_dedup(docs: DataFrame, run: int = RUN, with_text: bool = True) -> DataFrame:
     """One row per document: doc_id, n_sentences, n_removed (sentences), n_spans, removed_bytes, kept_sha256, kept_text."""
-    gone = repeated_runs(docs, run, min_words).groupBy("doc_id").agg(F.collect_list("blob").alias("blobs"))
-    both = id_and_text(docs).join(gone, "doc_id", "left")
+    gone = repeated_runs(docs, run).groupBy("doc_id", "text_key").agg(F.collect_list("blob").alias("blobs"))
+    both = _keyed(docs).join(gone, ["doc_id", "text_key"], "left").select("doc_id", "text", "blobs")
     schema = "doc_id long, n_sentences long, n_removed long, n_spans long, removed_bytes long, kept_sha256 string" + ", kept_text string" * with_text
 
     def remove(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
