@@ -1,4 +1,4 @@
-"""Connected components by smallest label, as DataFrame jobs over written tables."""
+"""Connected components by contraction, as DataFrame jobs over written tables."""
 
 from __future__ import annotations
 
@@ -8,34 +8,35 @@ from pyspark.sql import functions as F
 from .common import discard, written
 
 
-def components(edges: DataFrame, left: str, right: str, name: str = "components") -> DataFrame:
-    """(node, component): for each value of `left`, the smallest `left` value that it is connected with.
+def components(edges: DataFrame, left: str, right: str, name: str = "components", smallest: bool = True) -> DataFrame:
+    """(node, component): for each value of `left`, one value of `left` that all it is connected with share, and with
+    `smallest` the smallest of them.
 
-    `edges` links left nodes through right nodes (which may be of another kind, such as tokens). Labels travel from
-    left to right and back; every third round they also jump to the label of the own label, so that long chains take
-    few rounds. Labels only fall, so an unchanged sum ends the rounds. Every aggregation combines on the map side
-    first, so a right node of any degree costs a row per task.
+    `edges` links left nodes through right nodes (which may be of another kind, such as tokens). In each round every
+    left node goes over into the lowest node that it shares a right node with, and that one's own lowest; low is by
+    hash, so that long chains contract by a share of their length whatever their order. Edges of right nodes that
+    hold a single left node leave, so a round costs what is still undecided, and no edges left ends the rounds. Every
+    aggregation combines on the map side first, so a right node of any degree costs a row per task.
     """
-    edges = written(edges.select(F.col(left).alias("a"), F.col(right).alias("b")).distinct(), f"{name}-edges")
-    labels = written(edges.select("a", F.col("a").alias("c")).distinct(), f"{name}-labels")
-    total, rounds = None, 0
+    edges = written(edges.select(F.col(left).alias("a"), F.col(right).alias("b")), f"{name}-edges")
+    found = edges.select(F.col("a").alias("node"), F.col("a").alias("component")).distinct()
+    now, used = edges, [edges]
+    lowest = lambda c: F.min_by(c, F.xxhash64(c))
     while True:
-        was, total = total, labels.agg(F.sum(F.col("c").cast("decimal(38,0)"))).first()[0]
-        if total == was:
-            discard(edges)
-            out = labels.select(F.col("a").alias("node"), F.col("c").alias("component"))
-            out._shared_path = labels._shared_path
-            return out
-        lows = edges.join(labels, "a").groupBy("b").agg(F.min("c").alias("c"))
-        after = edges.join(lows, "b").groupBy("a").agg(F.min("c").alias("c"))
-        rounds += 1
-        if rounds % 3 == 0:
-            held = written(after, f"{name}-labels")
-            other = held.select(F.col("a").alias("c"), F.col("c").alias("jump"))
-            after = held.join(other, "c", "left").select("a", F.least("c", F.coalesce("jump", "c")).alias("c"))
-            after, before = written(after, f"{name}-labels"), labels
-            discard(held)
-        else:
-            after, before = written(after, f"{name}-labels"), labels
-        discard(before)
-        labels = after
+        ends = now.groupBy("b").agg(lowest("a").alias("low"), F.min("a").alias("first"), F.max("a").alias("last"))
+        live = written(now.join(ends.where("first <> last").select("b", "low"), "b"), f"{name}-live")
+        used.append(live)
+        if live.isEmpty():
+            break
+        hook = live.groupBy("a").agg(lowest("low").alias("to"))
+        jump = hook.join(hook.select(F.col("a").alias("to"), F.col("to").alias("next")), "to", "left")
+        step = written(jump.select("a", F.coalesce("next", "to").alias("to")).where("a <> to"), f"{name}-step")
+        used.append(step)
+        now = live.join(step, "a", "left").select(F.coalesce("to", "a").alias("a"), "b").distinct()
+        found = found.join(step.withColumnRenamed("a", "component"), "component", "left").select("node", F.coalesce("to", "component").alias("component"))
+    if smallest:
+        least = found.groupBy("component").agg(F.min("node").alias("least"))
+        found = found.join(least, "component").select("node", F.col("least").alias("component"))
+    found = written(found, f"{name}-found")
+    discard(*used)
+    return found

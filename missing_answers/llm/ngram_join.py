@@ -24,8 +24,8 @@ from __future__ import annotations
 
 import hashlib
 import heapq
-from bisect import bisect_left
 from collections.abc import Iterator
+from itertools import groupby
 
 import numpy as np
 import pyarrow as pa
@@ -37,6 +37,7 @@ from .components import components
 from .hashing import LOWER, U, shingle_sets
 
 WIDTH, SIMILARITY = 5, 75
+SALTS = 16
 
 
 def least_overlap(n: int, percent: int = SIMILARITY) -> int:
@@ -48,6 +49,12 @@ def linked(common: int, a: int, b: int, percent: int = SIMILARITY) -> bool:
     return 100 * common >= percent * (a + b - common) and common > 0
 
 
+def _runs(x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Where the runs of equal values begin and end."""
+    begins = np.flatnonzero(np.append(True, x[1:] != x[:-1])) if len(x) else np.zeros(0, np.int64)
+    return begins, np.append(begins[1:], len(x)).astype(np.int64)[: len(begins)]
+
+
 # ---- the search inside a pool --------------------------------------------------------------------------------------
 
 
@@ -68,78 +75,139 @@ class Forest:
             self.up[max(a, b)] = min(a, b)
 
 
-def divide_skip(lists: list[list[int]], overlap: int) -> list[int]:
-    """Members of `overlap` lists or more. Lists are ascending; the longest are probed, the others heap-merged."""
+def _merged(lists: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    """Members of ascending lists in order, and how many lists hold each: by a heap, or a merge sort of the runs."""
+    if sum(map(len, lists)) <= 256:
+        got = [(m, sum(1 for _ in same)) for m, same in groupby(heapq.merge(*(x.tolist() for x in lists)))]
+        return np.array([m for m, _ in got], np.int64), np.array([c for _, c in got], np.int64)
+    runs = np.sort(np.concatenate(lists), kind="stable")
+    begins, ends = _runs(runs)
+    return runs[begins].astype(np.int64), ends - begins
+
+
+def t_occurrence(lists: list[np.ndarray], overlap: int) -> tuple[np.ndarray, np.ndarray]:
+    """Members of `overlap` lists or more, and their numbers of lists. Lists are ascending and not empty; the longest
+    are probed by binary search, the others merged."""
     if len(lists) < overlap:
-        return []
+        return np.zeros(0, np.int64), np.zeros(0, np.int64)
     lists = sorted(lists, key=len)
     n_long = min(overlap - 1, int(overlap / (0.01 * np.log2(len(lists[-1]) + 2) + 1)))
-    short, long_lists = lists[: len(lists) - n_long], lists[len(lists) - n_long :]
-    found, last, count = [], -1, 0
-    for member in heapq.merge(*short):
-        if member == last:
-            count += 1
-            continue
-        if count and count >= overlap - n_long:
-            found.append((last, count))
-        last, count = member, 1
-    if count and count >= overlap - n_long:
-        found.append((last, count))
-    out = []
-    for member, count in found:
-        for k, held in enumerate(long_lists):
-            if count >= overlap or count + len(long_lists) - k < overlap:
-                break
-            at = bisect_left(held, member)
-            count += at < len(held) and held[at] == member
-        if count >= overlap:
-            out.append(member)
-    return out
+    members, counts = _merged(lists[: len(lists) - n_long])
+    for left in range(n_long, -1, -1):
+        hopeful = counts >= overlap - left
+        if not hopeful.all():
+            members, counts = members[hopeful], counts[hopeful]
+        if not left or not len(members):
+            break
+        held = lists[len(lists) - left]
+        at = np.searchsorted(held, members)
+        counts = counts + (held[np.minimum(at, len(held) - 1)] == members)
+    return members, counts
+
+
+def divide_skip(lists: list[list[int]], overlap: int) -> list[int]:
+    """Members of `overlap` lists or more."""
+    return t_occurrence([np.array(x, np.int64) for x in lists], overlap)[0].tolist()
+
+
+class Pool:
+    """Sets over the shingles that two of them share, with an inverted index."""
+
+    def __init__(self, sets: list[np.ndarray], percent: int):
+        self.percent = percent
+        self.sizes = np.array([len(s) for s in sets])
+        owner = np.repeat(np.arange(len(sets)), self.sizes)
+        _, number, often = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)
+        shared = often[number] > 1  # what one set alone holds adds to no overlap
+        rank = np.empty(len(often), np.int64)
+        rank[np.argsort(often, kind="stable")] = np.arange(len(often))
+        self.token, self.owner = rank[number[shared]], owner[shared]  # numbered from rare to frequent
+        order = np.lexsort((self.token, self.owner))
+        self.token, self.owner = self.token[order], self.owner[order]
+        self.edges = np.searchsorted(self.owner, np.arange(len(sets) + 1))
+        self.least = np.array([least_overlap(n, percent) for n in self.sizes.tolist()])
+        self.mark = np.zeros(len(often), bool)
+        self.open_only(np.ones(len(sets), bool))
+
+    def tokens(self, x: int) -> np.ndarray:
+        return self.token[self.edges[x] : self.edges[x + 1]]
+
+    def open_only(self, is_open: np.ndarray) -> None:
+        """Index the open sets only."""
+        mine = is_open[self.owner]
+        token, owner = self.token[mine], self.owner[mine]
+        order = np.argsort(token, kind="stable")
+        self.posted, self.members = token[order], owner[order]
+        self.begins, self.ends = _runs(self.posted)
+        self.place = np.full(len(self.mark), -1, np.int64)
+        self.place[self.posted[self.begins]] = np.arange(len(self.begins))
+
+    def held(self, token: int) -> np.ndarray:
+        k = self.place[token]
+        return self.members[self.begins[k] : self.ends[k]]
+
+    def linked(self, x: int, y: int) -> bool:
+        self.mark[self.tokens(x)] = True
+        common = int(np.count_nonzero(self.mark[self.tokens(y)]))
+        self.mark[self.tokens(x)] = False
+        return linked(common, int(self.sizes[x]), int(self.sizes[y]), self.percent)
+
+    def likely_links(self, forest: Forest) -> None:
+        """Join each set with the first and the last set before it in some of its lists, where they link."""
+        for x in range(len(self.sizes)):
+            mine = self.tokens(x)
+            if len(mine) < self.least[x]:
+                continue
+            tried: set[int] = set()
+            for t in mine[:: max(1, len(mine) // 6)].tolist():
+                held = self.held(t)
+                at = int(np.searchsorted(held, x))
+                for y in {int(held[0]), int(held[at - 1])} if at else ():
+                    if y not in tried and forest.root(x) != forest.root(y):
+                        tried.add(y)
+                        if self.linked(x, y):
+                            forest.join(x, y)
+
+    def open_sets(self, label: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Which sets may still link with another component, and which shingles several components hold.
+
+        What links two components is held by both of them, so a set with fewer than its least overlap in such shingles
+        is done; without it other shingles may be held by one component only, and so on until nothing changes.
+        """
+        is_open, mixed = np.ones(len(label), bool), np.zeros(len(self.mark), bool)
+        while True:
+            self.open_only(is_open)
+            mixed[:] = False
+            if len(self.begins):
+                found = label[self.members]
+                several = np.minimum.reduceat(found, self.begins) != np.maximum.reduceat(found, self.begins)
+                mixed[self.posted[self.begins[several]]] = True
+            after = is_open & (np.bincount(self.owner, mixed[self.token], len(label)) >= np.maximum(self.least, 1))
+            if (after == is_open).all():
+                return is_open, mixed
+            is_open = after
 
 
 def pool_components(sets: list[np.ndarray], percent: int = SIMILARITY) -> list[int]:
     """For each set, the smallest number of a set that it is connected with by links."""
-    forest = Forest(len(sets))
-    index: dict[int, list[int]] = {}
-    alike: dict[int, int] = {}  # a member if all members of the list are known to be connected, else -1
-    pooled = np.sort(np.concatenate(sets))
-    shared = np.unique(pooled[1:][pooled[1:] == pooled[:-1]])  # what one set alone holds adds to no overlap
-    for x, mine in enumerate(sets):
-        tokens = mine[np.isin(mine, shared, assume_unique=True)].tolist()
-        lists = [(t, index[t]) for t in tokens if t in index]
-        overlap = least_overlap(len(mine), percent)
-        if len(lists) >= overlap > 0:
-            checked: set[int] = set()
-
-            def check(y: int) -> bool:
-                if y in checked:
-                    return False
-                checked.add(y)
-                common = len(np.intersect1d(mine, sets[y], assume_unique=True))
-                if linked(common, len(mine), len(sets[y]), percent):
-                    forest.join(x, y)
-                    return True
-                return False
-
-            for _, held in lists[:: max(1, len(lists) // 4)]:  # the likeliest first: what stands in many lists
-                if forest.root(x) != x:
-                    break
-                for y in (held[0], held[-1]):
-                    if check(y):
-                        break
-            own = forest.root(x)
-            rest = [held for t, held in lists if alike[t] < 0 or forest.root(alike[t]) != own]
-            for y in divide_skip(rest, overlap):
-                if forest.root(y) != forest.root(x):
-                    check(y)
-        for t in tokens:
-            held = index.setdefault(t, [])
-            if not held:
-                alike[t] = x
-            elif alike[t] >= 0 and forest.root(alike[t]) != forest.root(x):
-                alike[t] = -1
-            held.append(x)
-    return [forest.root(x) for x in range(len(sets))]
+    forest, pool = Forest(len(sets)), Pool(sets, percent)
+    pool.likely_links(forest)
+    label = np.array([forest.root(x) for x in range(len(sets))])
+    is_open, mixed = pool.open_sets(label)
+    wanted = np.flatnonzero(is_open)
+    if len(wanted):
+        members = np.bincount(label[wanted], minlength=len(sets))
+        wanted = wanted[label[wanted] != members.argmax()]  # the others find their links with the largest component
+        for x in wanted[np.argsort(members[label[wanted]], kind="stable")].tolist():
+            lists = [pool.held(t) for t in pool.tokens(x)[mixed[pool.tokens(x)]].tolist()]
+            found, common = t_occurrence(lists, int(pool.least[x]))
+            good = 100 * common >= percent * (pool.sizes[x] + pool.sizes[found] - common)
+            for other in np.unique(label[found[good]]).tolist():
+                if other != label[x]:
+                    forest.join(x, other)
+                    low, high = sorted((other, int(label[x])))
+                    label[label == high] = low
+    return label.tolist()
 
 
 # ---- stages --------------------------------------------------------------------------------------------------------
@@ -181,12 +249,6 @@ def _by_place(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, list[tup
         yield name, held
 
 
-def _runs(x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Where the runs of equal values begin and end."""
-    begins = np.flatnonzero(np.append(True, x[1:] != x[:-1])) if len(x) else np.zeros(0, np.int64)
-    return begins, np.append(begins[1:], len(x)).astype(np.int64)[: len(begins)]
-
-
 def _packed_sets(docs: DataFrame, places: int) -> DataFrame:
     """Per block of texts and place: the documents (id, n, digest) by set, and the shingles by their hashes as number
     of sets, keys, counts, then 40 bits of each shingle. A block holds a set once."""
@@ -370,27 +432,29 @@ def _split_links(sets: DataFrame, pool_sets: int, percent: int, tasks: int) -> D
     nothing new: a set that has fewer than its least overlap in shingles that several components hold is done, so a
     pool of near copies costs what its blocks cost. The sets that are left are searched in pairs of blocks.
     """
+    large = sets.where(F.col("members") > pool_sets)
     inside = sets.withColumn("pool", _in_pool("pool", _block(F.col("members"), pool_sets, 1).cast("string")))
-    links = written(_searched(inside, tasks, percent), "ngram-links")
-    labels = components(links, "rep", "root", "ngram-blocks")
-    known = sets.where(F.col("members") > pool_sets).join(labels.withColumnRenamed("node", "class_id"), "class_id")
-    roots = known.where("class_id = component")
+    blocks = written(_searched(inside, tasks, percent), "ngram-blocks")
+    roots = large.join(blocks.where("rep = root").select(F.col("rep").alias("class_id")), "class_id", "left_semi")
     n_roots = roots.groupBy("pool").agg(F.count("*").alias("n_roots"))
     again = roots.join(n_roots, "pool").withColumn("pool", _in_pool("pool", _block(F.col("n_roots"), pool_sets, 2).cast("string")))
-    links = written(links.unionByName(_searched(again, tasks, percent)), "ngram-links")
-    joined = components(links, "rep", "root", "ngram-roots")
-    known = sets.where(F.col("members") > pool_sets).join(joined.withColumnRenamed("node", "class_id"), "class_id")
-    tokens = known.select("pool", "class_id", "component", F.explode("tokens").alias("token"))
+    links = written(_searched(again, tasks, percent), "ngram-roots")
+    upper = links.select(F.col("rep").alias("root"), F.col("root").alias("upper"))
+    labels = blocks.join(upper, "root", "left").select(F.col("rep").alias("class_id"), F.coalesce("upper", "root").alias("component"))
+    known = large.join(labels, "class_id")
+    salt = F.pmod(F.xxhash64("class_id"), F.lit(SALTS)).cast("int").alias("salt")
+    tokens = known.select("pool", "class_id", "component", salt, F.explode("tokens").alias("token"))
     mixed = tokens.groupBy("pool", "token").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low <> high")
-    held = tokens.join(mixed.select("pool", "token"), ["pool", "token"]).groupBy("pool", "class_id").agg(F.count("*").alias("held"))
+    mixed = mixed.select("pool", "token", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("salt"))
+    held = tokens.join(mixed, ["pool", "token", "salt"]).groupBy("pool", "class_id").agg(F.count("*").alias("held"))
     rest = known.join(held, ["pool", "class_id"]).where(F.col("held") >= F.ceil(F.lit(percent) * F.size("tokens") / 100))
     rest = written(rest.select("pool", "class_id", "tokens"), "ngram-rest")
     left = rest.groupBy("pool").agg(F.count("*").alias("n"))
-    mine, blocks = _block(F.col("n"), pool_sets, 3), F.ceil(F.col("n") / pool_sets)
-    pairs = F.transform(F.sequence(F.lit(0), blocks - 1), lambda o: F.concat_ws("-", F.least(mine, o).cast("string"), F.greatest(mine, o).cast("string")))
+    mine, n_blocks = _block(F.col("n"), pool_sets, 3), F.ceil(F.col("n") / pool_sets)
+    pairs = F.transform(F.sequence(F.lit(0), n_blocks - 1), lambda o: F.concat_ws("-", F.least(mine, o).cast("string"), F.greatest(mine, o).cast("string")))
     dealt = rest.join(left, "pool").withColumn("pair", F.explode(pairs)).withColumn("pool", _in_pool("pool", "pair"))
-    found = written(links.unionByName(_searched(dealt, tasks, percent)), "ngram-links")
-    discard(rest, labels, joined)
+    found = written(blocks.unionByName(links).unionByName(_searched(dealt, tasks, percent)), "ngram-links")
+    discard(rest, blocks, links)
     return found
 
 
@@ -403,7 +467,7 @@ def jaccard_components(docs: DataFrame, percent: int = SIMILARITY, pool_sets: in
     stage = written(_dealt(counted, tasks).mapInArrow(_prefixes(percent), STAGE), "ngram-stage")
     meta = stage.where("digest IS NOT NULL").select("doc_id", "n", "digest", "set_key")
     postings = stage.where("digest IS NULL").select("set_key", F.explode("tokens").alias("token"))
-    pools = components(postings, "set_key", "token", "ngram-pools")
+    pools = components(postings, "set_key", "token", "ngram-pools", smallest=False)
     classes = meta.where("n > 0").groupBy("digest").agg(F.min("doc_id").alias("class_id"), F.min("set_key").alias("node"))
     wanted = written(classes.join(pools, "node").select("class_id", "digest", F.col("component").alias("pool")), "ngram-wanted")
     sizes = wanted.groupBy("pool").agg(F.count("*").alias("members")).where("members > 1")
