@@ -1,27 +1,31 @@
 """Token-ID output as a content-addressed store.
 
-File format (three Parquet datasets under one path):
-  chunks    one row per distinct chunk: key (16-byte BLAKE2b of its bytes), n (ids), payload (ids, little-endian,
-            2 bytes each if the vocabulary has at most 65,536 ids, else 4)
+File format (four Parquet datasets under one path):
+  body      kind=chunk: one row per distinct chunk, key (16-byte BLAKE2b of its bytes), n (ids), payload (ids,
+            little-endian, 2 bytes each if the vocabulary has at most 65,536 ids, else 4); kind=recipe: a document's
+            recipe as the encoding tasks made it
   recipes   one row per document in ascending doc_id order inside each part: part, local_start (ids before it in the
             part), n, chunk keys with their lengths, and a Merkle leaf
-  manifest  one row per part: base (ids before the part), n, documents, Merkle root of its leaves; the store's root is
-            the Merkle root of the parts' roots
+  manifest  one row per part: base (ids before the part), n, documents, Merkle root of its leaves
+  root      one row: width of an id, number of parts, and the Merkle root of the parts' roots
 
 A rolling hash over the last eight ids cuts a document where its low bits are zero, so equal runs of ids give equal
 chunks wherever they stand; `max_chunk` bounds a chunk. Map tasks store a chunk once, then an exchange by key stores
-it once globally. A chunk's key is checked when it is read, the leaves and roots when the store is verified.
+it once globally. Reading checks every chunk's key, every recipe's leaf, and all roots, so a lost, changed or swapped
+chunk, recipe or part is an error.
 
 Null texts count as empty; each document ends with the end id, so none is empty. Rows that repeat a doc_id are all
-stored. An empty table gives an empty store.
+stored, in the order of their recipes; rows without a doc_id come first. An empty table gives an empty store. Other
+columns are not read, whatever their names.
 """
 
 from __future__ import annotations
 
 import hashlib
 import os
+import re
 import zlib
-from collections.abc import Callable, Iterator
+from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -31,7 +35,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .bpe import PATTERN, byte_symbols
+from .bpe import byte_symbols
 from .common import buckets_for, byte_rows, fresh_path, id_and_text
 
 WINDOW = 8
@@ -39,67 +43,75 @@ KEY = 16
 ENTRY = KEY + 4
 
 
-class Generations:
-    """A memory of at most 2 * `most` short strings: when the young generation is full it replaces the old one."""
-
-    def __init__(self, most: int):
-        self.young: dict[str, bytes] = {}
-        self.old: dict[str, bytes] = {}
-        self.most = most
-
-    def get(self, key: str, make: Callable[[str], bytes]) -> bytes:
-        got = self.young.get(key)
-        if got is None:
-            got = self.old.get(key)
-            if got is None:
-                got = make(key)
-            if len(key) <= 64:
-                self.young[key] = got
-                if len(self.young) > self.most:
-                    self.old, self.young = self.young, {}
-        return got
+#: White space of any script, as UTF-8, before a space: there the pre-tokenizer's cut is not before the space.
+BLANK_BEFORE = re.compile(
+    rb"(?:[\x09-\x0d\x1c-\x20]|\xc2[\x85\xa0]|\xe1\x9a\x80|\xe2\x80[\x80-\x8a\xa8\xa9\xaf]|\xe2\x81\x9f|\xe3\x80\x80) "
+)
 
 
 class SegmentTokenizer:
-    """The tokenizers library with a memory. Texts are cut before single spaces, where this kind of pre-tokenizer
-    always cuts, and a block's distinct segments are found by Arrow. A segment not remembered is split by the
-    pre-tokenizer's pattern into words, and each word not remembered goes to the library's merge model. Texts with
-    double spaces and segments with a special token go to the library whole."""
+    """The tokenizers library with a memory. Texts are cut before spaces that follow other than white space, where
+    this kind of pre-tokenizer always cuts, and a block's distinct segments are found by Arrow. Segments not remembered
+    are laid end to end and go to the library as one text; its ids are told apart by the tokens that begin with a
+    space, which only a segment's first does. Texts with white space before a space, and segments with a special token,
+    go to the library by themselves. `most` segments are remembered, then the memory starts anew."""
 
-    def __init__(self, path: str, width: int, most: int = 250_000):
+    def __init__(self, path: str, width: int, most: int = 400_000):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        import regex
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
         self.library.no_truncation()
         self.library.no_padding()
-        self.merge = self.library.model.tokenize
-        self.special = [t.content for t in self.library.get_added_tokens_decoder().values()]
-        self.split = regex.compile(PATTERN).findall
-        self.shown = {b: c for c, b in byte_symbols().items()}
-        self.kind = f"<u{width}"
-        self.segments, self.words = Generations(most), Generations(2 * most)
-
-    def _pack(self, text: str) -> bytes:
-        return np.array(self.library.encode(text, add_special_tokens=False).ids, self.kind).tobytes()
-
-    def _word(self, word: str) -> bytes:
-        ids = [t.id for t in self.merge(word.encode().decode("latin-1").translate(self.shown))]
-        return np.array(ids, self.kind).tobytes()
-
-    def _segment(self, segment: str) -> bytes:
-        if any(s in segment for s in self.special):
-            return self._pack(segment)
-        return b"".join([self.words.get(w, self._word) for w in self.split(segment)])
-
-    def _known(self, segments: list[str]) -> list[bytes]:
-        get, make = self.segments.get, self._segment
-        return [get(s, make) for s in segments]
+        added = self.library.get_added_tokens_decoder()
+        self.special = re.compile("|".join(re.escape(t.content) for t in added.values()) or "(?!)").search
+        space = next(c for c, b in byte_symbols().items() if b == 32)
+        vocabulary = self.library.get_vocab(with_added_tokens=True)
+        self.begins_word = np.zeros(max(vocabulary.values()) + 1, bool)
+        self.begins_word[[i for t, i in vocabulary.items() if t.startswith(space) and i not in added]] = True
+        self.kind, self.most = np.dtype(f"<u{width}"), most
+        self._forget()
+
+    def _forget(self) -> None:
+        self.number: dict[str, int] = {}
+        self.ids, self.edges = np.zeros(1 << 16, self.kind), np.zeros(1 << 16, np.int64)
+
+    def _encode(self, text: str) -> np.ndarray:
+        return np.array(self.library.encode(text, add_special_tokens=False).ids, self.kind)
+
+    def _keep(self, names: list[str], ids: np.ndarray, sizes: np.ndarray | list[int]) -> None:
+        first = len(self.number)
+        used = int(self.edges[first])
+        while used + len(ids) > len(self.ids):
+            self.ids = np.concatenate([self.ids, np.zeros_like(self.ids)])
+        while first + len(names) >= len(self.edges):
+            self.edges = np.concatenate([self.edges, np.zeros_like(self.edges)])
+        self.ids[used : used + len(ids)] = ids
+        self.edges[first + 1 : first + 1 + len(names)] = used + np.cumsum(sizes)
+        self.number.update(zip(names, range(first, first + len(names))))
+
+    def _learn(self, names: list[str]) -> None:
+        """Remember segments: those that begin with a space together, the others one by one."""
+        special = self.special if self.special("\n".join(names)) else lambda x: None
+        alone = [x for x in names if x[:1] != " " or special(x)]
+        if len(alone) < len(names):
+            apart = set(alone)
+            together = [x for x in names if x not in apart]
+            ids = self._encode("".join(together))
+            starts = np.flatnonzero(self.begins_word[ids])
+            if len(starts) == len(together) and starts[0] == 0:
+                self._keep(together, ids, np.diff(np.append(starts, len(ids))))
+            else:
+                alone = names
+        for name in alone:
+            ids = self._encode(name)
+            self._keep([name], ids, [len(ids)])
 
     def encode_block(self, texts: list[bytes], end: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Ids of all texts end to end, each followed by `end`, and the number of ids of each."""
-        whole = {k: self._pack(t.decode("utf-8", "replace")) for k, t in enumerate(texts) if b"  " in t}
+        if len(self.number) > self.most:
+            self._forget()
+        whole = {k: self._encode(t.decode("utf-8", "replace")) for k, t in enumerate(texts) if BLANK_BEFORE.search(t)}
         column = pa.array([b"" if k in whole else t for k, t in enumerate(texts)], pa.binary()).cast(pa.string())
         parts = pc.split_pattern(column, " ")
         offsets = parts.offsets.to_numpy()
@@ -108,20 +120,29 @@ class SegmentTokenizer:
         place = values.indices.to_numpy().astype(np.int64)
         inner = values.dictionary.to_pylist()
         heads = [inner[i] for i in place[offsets[:-1]].tolist()]
-        seen = np.zeros(len(inner), bool)  # as another than the first segment of its text
+        names = [" " + x for x in inner] + heads
         later = np.ones(len(place), bool)
         later[offsets[:-1]] = False
+        seen = np.zeros(len(names), bool)  # as another than the first segment of its text, or as that
         seen[place[later]] = True
-        found = [b""] * len(inner)
-        wanted = np.flatnonzero(seen).tolist()
-        for i, got in zip(wanted, self._known([" " + inner[i] for i in wanted])):
-            found[i] = got
-        found += [whole.get(k, b) for k, b in enumerate(self._known(heads))] + [end.tobytes()]
-        place[offsets[:-1]] = len(inner) + np.arange(len(texts))
-        place = np.insert(place, offsets[1:], len(found) - 1)
-        width = end.dtype.itemsize
-        lengths = np.fromiter(map(len, found), np.int64, len(found)) // width
-        pool, begins = np.frombuffer(b"".join(found), self.kind), np.cumsum(lengths) - lengths
+        seen[len(inner) :] = True
+        wanted = names if seen.all() else [names[i] for i in np.flatnonzero(seen).tolist()]
+        get = self.number.get
+        unknown = list(dict.fromkeys(x for x in wanted if get(x) is None))
+        if unknown:
+            self._learn(unknown)
+        number = np.zeros(len(names), np.int64)
+        number[seen] = np.fromiter(map(self.number.__getitem__, wanted), np.int64, len(wanted))
+        edges = self.edges[: len(self.number) + 1]
+        extra = [*whole.values(), end]
+        pool = np.concatenate([self.ids[: edges[-1]], *extra])
+        begins = np.append(edges[:-1], edges[-1] + np.cumsum([0, *map(len, extra)])[:-1])
+        lengths = np.append(np.diff(edges), [len(x) for x in extra])
+        place[later] = number[place[later]]
+        first = number[len(inner) :]
+        first[list(whole)] = len(edges) - 1 + np.arange(len(whole))
+        place[offsets[:-1]] = first
+        place = np.insert(place, offsets[1:], len(lengths) - 1)
         n = lengths[place]
         ends = np.cumsum(n)
         flat = pool[np.repeat(begins[place] - (ends - n), n) + np.arange(ends[-1] if len(ends) else 0)]
@@ -190,7 +211,6 @@ def leaf_of(doc_id: int | None, n: int, recipe: bytes) -> bytes:
 class TokenStore:
     path: str
     width: int
-    root: bytes
 
     def chunks(self, spark: SparkSession) -> DataFrame:
         return spark.read.schema(BODY).parquet(f"{self.path}/body").where("kind = 'chunk'").select("key", "n", "payload")
@@ -199,9 +219,15 @@ class TokenStore:
         return spark.read.schema(RECIPES).parquet(f"{self.path}/recipes").where("entry = 'doc'")
 
     def manifest(self, spark: SparkSession) -> DataFrame:
-        return spark.read.schema("part int, base long, n long, documents long, root binary").parquet(f"{self.path}/manifest")
+        return spark.read.schema(MANIFEST).parquet(f"{self.path}/manifest")
+
 
+def open_store(spark: SparkSession, path: str) -> TokenStore:
+    return TokenStore(path, spark.read.schema(ROOT).parquet(f"{path}/root").first()["width"])
 
+
+MANIFEST = "part int, base long, n long, documents long, root binary"
+ROOT = "width int, parts int, root binary"
 BODY = "kind string, key binary, doc_id long, n long, payload binary"
 RECIPES = "entry string, part int, doc_id long, local_start long, n long, recipe binary, leaf binary"
 
@@ -288,8 +314,10 @@ def write_store(
     for p in parts:
         rows.append((p["part"], base, p["local_start"], p["n"], bytes(p["leaf"])))
         base += p["local_start"]
-    spark.createDataFrame(rows, "part int, base long, n long, documents long, root binary").coalesce(1).write.parquet(f"{path}/manifest")
-    return TokenStore(path, width, merkle(r[4] for r in rows)[0])
+    spark.createDataFrame(rows, MANIFEST).coalesce(1).write.parquet(f"{path}/manifest")
+    top = [(width, len(rows), merkle(r[4] for r in rows)[0])]
+    spark.createDataFrame(top, ROOT).coalesce(1).write.parquet(f"{path}/root")
+    return TokenStore(path, width)
 
 
 def _recipe_rows(entry, part, ids, starts, ns, payloads, leaves) -> pa.RecordBatch:
@@ -379,8 +407,10 @@ def _checked_chunks(store: TokenStore, spark: SparkSession) -> DataFrame:
 def read_back(store: TokenStore, spark: SparkSession) -> DataFrame:
     """Per document, from the files alone: doc_id, start, n_tokens, ids_crc32.
 
-    Each distinct chunk is read and summed once; a document's sum is joined from those of its chunks, so no ids move.
+    The roots are checked first. Each distinct chunk is read and summed once; a document's sum is joined from those of
+    its chunks, so no ids move.
     """
+    require_roots(store, spark)
     found = _places(store, spark).join(_checked_chunks(store, spark), "key", "left")
     grouped = found.groupBy("part", "local_start", "doc_id", "n").agg(
         F.sort_array(F.collect_list(F.struct("k", "crc", "chunk_n"))).alias("got")
@@ -406,6 +436,7 @@ def read_back(store: TokenStore, spark: SparkSession) -> DataFrame:
 
 def reconstruct(store: TokenStore, spark: SparkSession) -> DataFrame:
     """(doc_id, start, ids): the ids themselves, rebuilt from recipes and chunks."""
+    require_roots(store, spark)
     found = _places(store, spark).join(store.chunks(spark).select("key", "payload"), "key")
     grouped = found.groupBy("part", "local_start", "doc_id").agg(F.sort_array(F.collect_list(F.struct("k", "payload"))).alias("got"))
     based = grouped.join(F.broadcast(store.manifest(spark).select("part", "base")), "part").select(
@@ -421,18 +452,42 @@ def reconstruct(store: TokenStore, spark: SparkSession) -> DataFrame:
     return based.mapInArrow(run, "doc_id long, start long, ids array<int>")
 
 
+def require_roots(store: TokenStore, spark: SparkSession) -> None:
+    if not verify_roots(store, spark):
+        raise ValueError(f"the recipes or parts of {store.path} do not match their Merkle roots")
+
+
 def verify_roots(store: TokenStore, spark: SparkSession) -> bool:
-    """Recompute every part's Merkle root from its leaves, and the store's root from the parts'."""
+    """Whether the leaves give every part's root, number of documents and ids, and the parts the store's root."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        by_part: dict[int, list[bytes]] = {}
-        for b in batches:
-            for part, leaf in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
-                by_part.setdefault(part, []).append(leaf)
-        rows = [(p, merkle(iter(x))[0]) for p, x in by_part.items()]
-        yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.int32()), pa.array([r[1] for r in rows], pa.binary())], names=["part", "found"])
+        part, total = None, 0
+        levels: list[bytes] = []
+
+        def row() -> pa.RecordBatch:
+            root, leaves = merkle(iter(levels))
+            kinds = (pa.int32(), pa.int64(), pa.int64(), pa.binary())
+            return pa.RecordBatch.from_arrays([pa.array([v], t) for v, t in zip((part, total, leaves, root), kinds)], names=["part", "total", "leaves", "found"])
 
-    ordered = store.recipes(spark).select("part", "leaf", "local_start").repartition(buckets_for(spark), "part")
-    found = ordered.sortWithinPartitions("part", "local_start").select("part", "leaf").mapInArrow(run, "part int, found binary")
+        for b in batches:
+            for name, leaf, n in zip(*(c.to_pylist() for c in b.columns)):
+                if name != part and levels:
+                    yield row()
+                    levels, total = [], 0
+                part = name
+                levels.append(leaf)
+                total += n
+        if levels:
+            yield row()
+
+    ordered = store.recipes(spark).select("part", "leaf", "n", "local_start").repartition(buckets_for(spark), "part")
+    ordered = ordered.sortWithinPartitions("part", "local_start").select("part", "leaf", "n")
+    found = ordered.mapInArrow(run, "part int, total long, leaves long, found binary")
     rows = store.manifest(spark).join(found, "part", "full").orderBy("part").collect()  # one row for each part
-    return all(r["root"] == r["found"] for r in rows) and merkle(bytes(r["root"]) for r in rows)[0] == store.root
+    base = 0
+    for r in rows:
+        if r["root"] is None or r["root"] != r["found"] or (r["n"], r["documents"], r["base"]) != (r["total"], r["leaves"], base):
+            return False
+        base += r["n"]
+    top = spark.read.schema(ROOT).parquet(f"{store.path}/root").first()
+    return top is not None and top["parts"] == len(rows) and merkle(bytes(r["root"]) for r in rows)[0] == bytes(top["root"])

@@ -81,6 +81,35 @@ def test_bpe_and_store(docs, spark):
         at += len(ids)
 
 
+def test_store_reads_what_it_has_written_or_fails(docs, spark):
+    store = token_store.open_store(spark, token_store.write_store(docs, VOCABULARY).path)
+    assert token_store.read_back(store, spark).count() == docs.count()
+    kept = spark.read.schema(token_store.RECIPES).parquet(f"{store.path}/recipes").collect()
+    swap = {r.doc_id: r for r in kept if r.entry == "doc"}
+    a, b = swap[3], swap[6]
+    damaged = {
+        "lost": [r for r in kept if r.doc_id != 3],
+        "swapped": [dict(r.asDict(), doc_id={3: 6, 6: 3}.get(r.doc_id, r.doc_id)) for r in kept],
+        "changed": [dict(r.asDict(), recipe=b.recipe, n=b.n, leaf=token_store.leaf_of(3, b.n, bytes(b.recipe))) if r.doc_id == a.doc_id and r.entry == "doc" else r for r in kept],
+    }
+    for rows in damaged.values():
+        spark.createDataFrame([tuple((x if isinstance(x, dict) else x.asDict()).values()) for x in rows], token_store.RECIPES).write.mode("overwrite").parquet(f"{store.path}/recipes")
+        with pytest.raises(Exception, match="Merkle|leaf"):
+            token_store.read_back(store, spark).collect()
+
+
+def test_segments_end_to_end():
+    from tokenizers import Tokenizer
+
+    library, own = Tokenizer.from_file(VOCABULARY), token_store.SegmentTokenizer(VOCABULARY, 2, most=40)
+    rng = random.Random(5)
+    bits = [" ", "  ", "\n", " \n", "\n \n", "\t", "\u00a0 ", "\u3000", "a", "it's", "été", "42", "x" * 70, "<|endoftext|>", " <|endoftext|> ", "\U0001f600", "."]
+    for _ in range(60):
+        block = ["".join(rng.choice(bits) for _ in range(rng.randint(0, 25))) for _ in range(7)]
+        flat, sizes = own.encode_block([t.encode() for t in block], np.array([2], "<u2"))
+        assert [x.tolist() for x in np.split(flat, np.cumsum(sizes)[:-1])] == [[*library.encode(t, add_special_tokens=False).ids, 2] for t in block]
+
+
 def test_exact_dedup(docs):
     rows, by = got(exact_dedup.exact_dedup(docs)), collections.defaultdict(list)
     for i, t in plain().items():
@@ -146,16 +175,26 @@ def test_substring_dedup(docs):
 
 def test_sentences(docs):
     rows, seen = got(sentence_dedup.sentence_dedup(docs)), set()
+    run = sentence_dedup.RUN
     for i, t in sorted(plain().items()):
         p = sentence_dedup.sentences(t.encode())
         assert b"".join(p) == t.encode()
         gone = set()
-        for k in range(len(p) - 1):
-            key = tuple(b" ".join(x.split()) for x in p[k : k + 2])
-            if sum(x.count(b" ") + 1 for x in p[k : k + 2]) >= 10:
-                gone |= {k, k + 1} if key in seen else set()
-                seen.add(key)
-        assert rows[i].kept_text == b"".join(x for k, x in enumerate(p) if k not in gone).decode()
+        for k in range(len(p) - run + 1):
+            key = tuple(b" ".join(x.split()) for x in p[k : k + run])
+            gone |= set(range(k, k + run)) if key in seen else set()
+            seen.add(key)
+        kept = b"".join(x for k, x in enumerate(p) if k not in gone)
+        spans = sum(k in gone and k - 1 not in gone for k in range(len(p)))
+        r = rows[i]
+        assert (r.n_sentences, r.n_removed, r.n_spans, r.removed_bytes) == (len(p), len(gone), spans, len(t.encode()) - len(kept))
+        assert r.kept_text == kept.decode() and r.kept_sha256 == hashlib.sha256(kept).hexdigest()
+
+
+def test_short_sentences_are_spans_too(spark):
+    text = " ".join(f"Word {chr(97 + k % 26)}{k}." for k in range(40))
+    rows = got(sentence_dedup.sentence_dedup(spark.createDataFrame([(1, text), (2, text)], "doc_id long, text string")))
+    assert (rows[1].kept_text, rows[2].kept_text) == (text, "")
 
 
 def test_lines(docs):
@@ -188,7 +227,7 @@ def test_decontamination(docs, spark):
     items = [(1, plain()[6]), (2, "cc by"), (3, None), (4, ""), (2, "cc by")]
     bench = spark.createDataFrame(items, "item_id long, text string")
     rows = got(decontaminate.decontaminate(docs, bench))
-    blocks = got(decontaminate.find_hits(docs, bench, max_block_bytes=1))
+    blocks = got(decontaminate.find_hits(docs, bench, max_bytes=1))
     for i, t in plain().items():
         w, hit, who = words_of(t), set(), set()
         for item, text in items:
