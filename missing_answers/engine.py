@@ -3,12 +3,12 @@
 from __future__ import annotations
 
 import time
-from dataclasses import dataclass, field, replace
+from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame, SparkSession
 
 from .operators import aggregate, baselines, relax, schema_search, sharpen, tree
-from .operators.base import answers, is_refinement, unmatched
+from .operators.base import answers, unmatched, without_match
 from .operators.skyline import pareto
 from .plans.model import QuerySpec, Refinement, UnionSpec, WhyNot
 from .plans.parse import to_spec
@@ -73,31 +73,45 @@ class MissingAnswerEngine:
         ao = agg_options or aggregate.AggOptions(enumerator=enumerator, unselected="drop" if literal else "cover")
         if not spec.aggregate:
             self._refuse_present(spec, question)
+        if spec.aggregate and aggregate.loose_tuples(spec, question):
+            return self._each_group(spec, question, stage, so, co, ao, began)
         found: list[Refinement] = []
         if not unmatched(self.catalog, spec, question):
             found = aggregate.explain_agg(self.catalog, spec, question, ao) if spec.aggregate else relax.relax(self.catalog, spec, question, ro)
             if found and stage == "full":
                 found = sharpen.sharpen_all(self.catalog, spec, found, question, so, every=spec.aggregate is not None)
+        cut: schema_search.SearchLimit | None = None
         if not found:
-            found = self._other_schema(spec, question, co, so, ao)
+            try:
+                search = schema_search.search_grouped if spec.aggregate else schema_search.search
+                found = search(self.catalog, spec, question, co, so, *([ao] if spec.aggregate else []))
+            except schema_search.SearchLimit as e:
+                cut = e
         if not found and not spec.aggregate:
             found = schema_search.union_refine(self.catalog, spec, question, so)
+        if cut and not found:
+            raise cut
         stats = {"seconds": time.time() - began, "refined": len(found), "candidates": max([r.detail.get("candidates", 0) for r in found], default=0)}
         return Explanation(self.spark, self.catalog, spec, found, stats)
 
-    def _other_schema(self, spec, question, co, so, ao) -> list[Refinement]:
-        if not spec.aggregate:
-            return schema_search.search(self.catalog, spec, question, co, so)
-        for schema in schema_search.schemas(self.catalog, spec, co):
-            plain, q2 = replace(schema, aggregate=None), WhyNot(tuple(t[: len(spec.projection)] for t in question.tuples))
-            if schema_search.feasible(self.catalog, replace(spec, aggregate=None), plain, q2) and is_refinement(self.catalog, schema, spec, question)[0]:
-                return schema_search.explain_in_schema(self.catalog, spec, schema, question, so, co)
-        return []
+    def _each_group(self, spec: QuerySpec, question: WhyNot, stage: str, so, co, ao, began: float) -> Explanation:
+        """A grouped question with don't-care or variable components: every concrete group that fits is asked about,
+        and the best answers of all are kept."""
+        found: list[Refinement] = []
+        questions = aggregate.expand_groups(self.catalog, spec, question)
+        for q in questions:
+            one = aggregate.explain_agg(self.catalog, spec, q, ao)
+            found += sharpen.sharpen_all(self.catalog, spec, one, q, so, every=True) if one and stage == "full" else one
+        found = [found[k] for k in pareto([(r.d, r.i) for r in found])]
+        stats = {"seconds": time.time() - began, "refined": len(found), "questions": len(questions)}
+        return Explanation(self.spark, self.catalog, spec, found, stats)
 
     def _refuse_present(self, spec: QuerySpec, question: WhyNot) -> None:
         found = answers(self.catalog, spec)
-        for k in range(len(question.tuples)):
-            if len(question.constants(k)) == len(spec.projection) and found.where(schema_search._match(found.columns, question, k)).limit(1).count():
+        whole = [k for k in range(len(question.tuples)) if len(question.constants(k)) == len(spec.projection)]
+        missing = without_match(found, found.columns, question) if whole else []
+        for k in whole:
+            if k not in missing:
                 raise ValueError(f"tuple {k} of the question is in the answer already")
 
     def tree_refine(self, spec: QuerySpec, q: WhyNot, opts: tree.TreeOptions = tree.TreeOptions()) -> list[Refinement]:

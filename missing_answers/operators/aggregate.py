@@ -13,7 +13,7 @@ from ..plans.model import QuerySpec, Refinement, Var, WhyNot
 from ..plans.normalize import Axis, axes_of
 from ..sources.catalog import Catalog
 from .base import AGGS, answers, check_question, conditions, fixed, floors, match_sets, selected, universe
-from .evaluate import admitted, candidate_frame, index_column, indexed, threshold_lists
+from .evaluate import admitted, candidate_frame, counted, index_column, indexed, shapes, threshold_lists
 from .relax import to_query, with_policy
 from .skyline import pareto, skyline
 
@@ -136,28 +136,29 @@ def enumerate_grid(rows: DataFrame, doms: list[list[float]], chosen: list[int],
 
 def enumerate_anchored(rows: DataFrame, low, lb, chosen: list[int], q: WhyNot, n: int) -> tuple[DataFrame, int]:
     """Vectors whose first threshold is an anchor row's value and whose others come from rows up to the anchor, none
-    under the anchor's own value. Anchors begin where the running aggregate on the first axis passes K. Returns the distinct vectors, and how many combinations there were before merging."""
+    under the anchor's own value. Anchors begin where the running aggregate on the first axis passes K. Rows are
+    compared by their values on the chosen axes, then tuple and weight, so no numbering over all rows is needed; equal
+    rows are one anchor that counts as often as it stands. Returns the distinct vectors, and how many combinations
+    there were before merging."""
     first = chosen[0]
     names = [f"c{i}" for i in chosen]
-    rows = clamped(rows, low, lb, n)
-    # The pool is the match rows of the named groups; positions need one order over it.
-    place = F.row_number().over(Window.orderBy(f"a{first}", *(f"a{i}" for i in chosen[1:]), "tuple_id", "w"))
-    rows = rows.select(f"a{first}", *names, place.alias("pos")).persist()
+    place = F.struct(*(f"a{i}" for i in chosen), "tuple_id", "w").alias("place")
+    rows = clamped(rows, low, lb, n).select(place, F.col(f"a{first}").alias("at"), *names)
     anchors = rows
     if least_bound(q) is not None and lb[first] is not None:
-        anchors = rows.where(F.col(f"a{first}") >= F.lit(lb[first]))
-    anchors = anchors.select(F.col("pos").alias("anchor"), *(F.col(c).alias(f"own_{c}") for c in names))
-    vectors = anchors.select("anchor", F.col(f"own_c{first}").alias(f"c{first}"))
+        anchors = rows.where(F.col("at") >= F.lit(lb[first]))
+    anchors = anchors.groupBy(F.col("place").alias("anchor"), *(F.col(c).alias(f"own_{c}") for c in names)).agg(F.count("*").alias("times"))
+    vectors = anchors.select("anchor", "times", F.col(f"own_c{first}").alias(f"c{first}"))
     for i in chosen[1:]:
-        firsts = rows.groupBy(f"c{i}").agg(F.min("pos").alias("pos"))  # a value is an option from its first row on
+        firsts = rows.groupBy(f"c{i}").agg(F.min("place").alias("place"))  # a value is an option from its first row on
+        few = firsts.limit(MAX_POOL + 1).count() <= MAX_POOL
         options = (
-            anchors.join(F.broadcast(firsts) if rows.count() <= MAX_POOL else firsts, F.col("pos") <= F.col("anchor"))
+            anchors.join(F.broadcast(firsts) if few else firsts, F.col("place") <= F.col("anchor"))
             .select("anchor", F.greatest(f"c{i}", f"own_c{i}").alias(f"c{i}"))
             .distinct()
         )
         vectors = vectors.join(options, "anchor")
-    raw = vectors.count()
-    return vectors.select(*names).distinct(), raw
+    return vectors.select(*names).distinct(), vectors.agg(F.sum("times")).first()[0] or 0
 
 
 def canonical(vectors: list[tuple], rows: DataFrame, low, chosen: list[int], n: int) -> list[tuple]:
@@ -181,7 +182,6 @@ def check_pool(rows: DataFrame, spec: QuerySpec, q: WhyNot, vectors: list[tuple]
     lists = threshold_lists(vectors, len(chosen))
     cells = rows.select("tuple_id", "w", *(index_column(F.col(f"a{i}"), ts).alias(f"t{k}") for k, (i, ts) in enumerate(zip(chosen, lists))))
     func = spec.aggregate.func
-    parts = {"sum": ["sum"], "count": ["sum"], "avg": ["sum", "count"], "min": ["min"], "max": ["max"]}[func]
     cells = cells.groupBy("tuple_id", *(f"t{k}" for k in range(len(chosen)))).agg(
         F.sum("w").alias("s"), F.count("*").alias("c"), F.min("w").alias("lo"), F.max("w").alias("hi")
     )
@@ -193,7 +193,6 @@ def check_pool(rows: DataFrame, spec: QuerySpec, q: WhyNot, vectors: list[tuple]
         "min": F.min("lo"),
         "max": F.max("hi"),
     }[func]
-    assert parts
     per = pairs.groupBy("cand_id", "tuple_id").agg(total.alias("v"))
     names = {k: q.tuples[k][-1].name for k in range(len(q.tuples)) if isinstance(q.tuples[k][-1], Var)}
     wide = per.groupBy("cand_id").agg(
@@ -235,6 +234,41 @@ def keeps_groups(vectors: list[tuple], bad: list[tuple]) -> list[int]:
     return [k for k, v in enumerate(vectors) if not np.all(rows <= np.array(v, float), axis=1).any()]
 
 
+def keeps_values(catalog: Catalog, spec: QuerySpec, q: WhyNot, axes: list[Axis], chosen: list[int], vectors: list[tuple]) -> list[int]:
+    """Candidates under which every original group outside the question keeps its aggregate. Rows may come in, as long
+    as they leave the value as it was; the ban on rows is too strict for AVG, MIN and MAX."""
+    lists = threshold_lists(vectors, len(chosen))
+    a, key = spec.aggregate, list(spec.projection)
+    need = [*key, *(p.attr for p in spec.selections), *(x.attr for x in axes), a.attr]
+    old = answers(catalog, spec).where(~group_filter(spec, q)).withColumnRenamed(a.name(), "old")
+    rows = universe(catalog, spec, need).where(fixed(spec)).where(~group_filter(spec, q)).where(F.col(a.attr).isNotNull())
+    index = [index_column(axes[i].column(), ts).alias(f"t{k}") for k, (i, ts) in enumerate(zip(chosen, lists))]
+    w = F.col(a.attr).cast("decimal(38,2)")
+    cells = rows.select(*key, w.alias("w"), F.col(a.attr).alias("x"), *index).dropna(subset=[f"t{k}" for k in range(len(chosen))])
+    cells = cells.join(old, key).groupBy(*key, "old", *(f"t{k}" for k in range(len(chosen)))).agg(
+        F.sum("w").alias("s"), F.count("*").alias("c"), F.min("x").alias("lo"), F.max("x").alias("hi")
+    )
+    value = {
+        "sum": F.sum("s").cast("decimal(38,2)"),
+        "count": F.sum("c"),
+        "avg": (F.sum("s").cast("decimal(38,2)") / F.sum("c")).cast("decimal(38,6)"),
+        "min": F.min("lo"),
+        "max": F.max("hi"),
+    }[a.func]
+    pairs = admitted(cells, candidate_frame(rows, vectors, lists), len(chosen))
+    same = pairs.groupBy("cand_id", *key).agg(value.alias("new"), F.first("old").alias("old")).where(F.col("new") == F.col("old"))
+    got = {r["cand_id"]: r["n"] for r in same.groupBy("cand_id").agg(F.count("*").alias("n")).collect()}  # one row each
+    groups = old.count()
+    return [c for c in range(len(vectors)) if got.get(c, 0) == groups]
+
+
+def contained(catalog: Catalog, spec: QuerySpec, q: WhyNot, axes: list[Axis], chosen: list[int], vectors: list[tuple], how: str) -> list[int]:
+    if how == "values":
+        return keeps_values(catalog, spec, q, axes, chosen, vectors)
+    plain = [tuple(x[0] if isinstance(x, tuple) else x for x in v) for v in vectors]
+    return keeps_groups(plain, forbidden(catalog, spec, q, axes, chosen))
+
+
 def enumerate_candidates(catalog: Catalog, spec: QuerySpec, q: WhyNot, opts: AggOptions = AggOptions(), validate: bool = True) -> Enumeration:
     check_question(spec, q)
     axes = axes_of(spec)
@@ -257,8 +291,8 @@ def enumerate_candidates(catalog: Catalog, spec: QuerySpec, q: WhyNot, opts: Agg
     found = Enumeration(axes, chosen, vectors, raw)
     if validate and vectors:
         good = [vectors[k] for k in check_pool(rows, spec, q, vectors, chosen)]
-        bad = forbidden(catalog, spec, q, axes, chosen)
-        found.valid = [good[k] for k in keeps_groups(good, bad)]
+        found.valid = [good[k] for k in contained(catalog, spec, q, axes, chosen, good, opts.containment)] if good else []
+    rows.unpersist()
     return found
 
 
@@ -267,10 +301,9 @@ def group_imprecision(catalog: Catalog, spec: QuerySpec, q: WhyNot, axes: list[A
     lists = threshold_lists(vectors, len(axes))
     need = [*spec.projection, *(a.attr for a in axes), spec.aggregate.attr, *(p.attr for p in spec.selections)]
     u = universe(catalog, spec, need).where(fixed(spec)).where(F.col(spec.aggregate.attr).isNotNull()).where(~group_filter(spec, q))
-    cells = indexed(u, axes, lists, list(spec.projection)).distinct()
+    cells = indexed(u, axes, lists, list(spec.projection))
     cells = cells.join(answers(catalog, spec).select(*spec.projection), list(spec.projection), "left_anti")
-    pairs = admitted(cells, candidate_frame(u, vectors, lists), len(axes))
-    per = pairs.select("cand_id", *spec.projection).distinct().groupBy("cand_id").agg(F.count("*").alias("n"))
+    per = counted(shapes(cells, list(spec.projection), [], len(axes)), candidate_frame(u, vectors, lists), [], len(axes))
     got = {r["cand_id"]: r["n"] for r in per.collect()}  # one row per candidate
     return [got.get(c, 0) for c in range(len(vectors))]
 
@@ -292,8 +325,7 @@ def explain_agg(catalog: Catalog, spec: QuerySpec, q: WhyNot, opts: AggOptions =
     if opts.policy != "tight":  # a looser constant may admit more of a group
         at = [i for i in order]
         good = [vectors[k] for k in check_pool(rows, spec, q, vectors, at)]
-        plain = [tuple(x[0] if isinstance(x, tuple) else x for x in v) for v in good]
-        keep = set(keeps_groups(plain, forbidden(catalog, spec, q, e.axes, at)))
+        keep = set(contained(catalog, spec, q, e.axes, at, good, opts.containment)) if good else set()
         vectors = [v for k, v in enumerate(good) if k in keep or v in tight]
     scores = group_imprecision(catalog, spec, q, axes, vectors)
     found = []
@@ -304,11 +336,15 @@ def explain_agg(catalog: Catalog, spec: QuerySpec, q: WhyNot, opts: AggOptions =
     return found if all_candidates else [found[k] for k in pareto([(r.d, r.i) for r in found])]
 
 
+def loose_tuples(spec: QuerySpec, q: WhyNot) -> list[int]:
+    """Tuples of the question that do not name their group by constants."""
+    return [k for k in range(len(q.tuples)) if len([i for i in q.constants(k) if i < len(spec.projection)]) < len(spec.projection)]
+
+
 def expand_groups(catalog: Catalog, spec: QuerySpec, q: WhyNot, max_groups: int = 1000) -> list[WhyNot]:
     """Don't-care or variable group components: one question for each concrete group that fits."""
-    loose = [k for k in range(len(q.tuples)) if len([i for i in q.constants(k) if i < len(spec.projection)]) < len(spec.projection)]
     questions = [q]
-    for k in loose:
+    for k in loose_tuples(spec, q):
         same = [F.col(spec.projection[i]) == F.lit(v) for i, v in q.constants(k).items() if i < len(spec.projection)]
         got = universe(catalog, spec, list(spec.projection)).where(reduce(lambda a, b: a & b, same, F.lit(True)))
         groups = got.distinct().orderBy(*spec.projection).limit(max_groups + 1).collect()
@@ -318,10 +354,3 @@ def expand_groups(catalog: Catalog, spec: QuerySpec, q: WhyNot, max_groups: int
             WhyNot((*x.tuples[:k], (*tuple(g), x.tuples[k][-1]), *x.tuples[k + 1 :]), x.conds) for x in questions for g in groups
         ]
     return questions
-
-
-def group_values(catalog: Catalog, spec: QuerySpec) -> DataFrame:
-    """The grouped result with the aggregate as `value`."""
-    a = spec.aggregate
-    rows = universe(catalog, spec, [*spec.projection, a.attr, *(p.attr for p in spec.selections)]).where(selected(spec))
-    return rows.groupBy(*spec.projection).agg(AGGS[a.func](a.attr).alias("value"))

@@ -167,6 +167,19 @@ def unmatched(catalog: Catalog, spec: QuerySpec, q: WhyNot) -> list[int]:
     return [k for k in range(len(q.tuples)) if k not in got]
 
 
+def agrees(names: list[str], q: WhyNot, k: int) -> Column:
+    """Whether an answer has the constants of tuple k."""
+    return reduce(lambda a, b: a & b, (F.col(names[i]) == F.lit(v) for i, v in q.constants(k).items() if i < len(names)), F.lit(True))
+
+
+def without_match(found: DataFrame, names: list[str], q: WhyNot) -> list[int]:
+    """Tuples that no row of `found` agrees with: one job for all, which reads only rows that agree with one."""
+    which = [agrees(names, q, k) for k in range(len(q.tuples))]
+    flags = [F.max(c.cast("int")).alias(f"m{k}") for k, c in enumerate(which)]
+    row = found.where(reduce(lambda a, b: a | b, which)).agg(*flags).first()
+    return [k for k in range(len(which)) if not row[k]]
+
+
 def contains(catalog: Catalog, q2: QuerySpec, q1: QuerySpec) -> bool:
     """Whether every answer of q1 is one of q2."""
     return answers(catalog, q1).exceptAll(answers(catalog, q2)).limit(1).count() == 0
@@ -176,10 +189,9 @@ def is_refinement(catalog: Catalog, q2: QuerySpec, q1: QuerySpec, q: WhyNot) ->
     """Containment, a matching answer for each tuple, and the conditions; with the reason when not."""
     found = answers(catalog, q2)
     names = found.columns
-    for k in range(len(q.tuples)):
-        here = reduce(lambda a, b: a & b, (F.col(names[i]) == F.lit(v) for i, v in q.constants(k).items()), F.lit(True))
-        if found.where(here).limit(1).count() == 0:
-            return False, f"no answer matches tuple {k}"
+    missing = without_match(found, names, q)
+    if missing:
+        return False, f"no answer matches tuple {missing[0]}"
     if q.conds and not _conditions_hold(found, names, q):
         return False, "the conditions do not hold"
     old = answers(catalog, q1)

@@ -1,12 +1,13 @@
 """Imprecision of many candidates in one pass.
 
 A universe row is reduced to its answer and, for each axis, the index of the first threshold that admits it. Rows past
-the last threshold go, equal rows collapse, and the candidates (a bounded list that the driver holds) are joined by
-index. What is shuffled is distinct (answer, index vector) pairs, not universe rows.
+the last threshold go, and an answer's rows collapse to its set of index vectors. Answers with equal sets are counted
+together, so the candidates (a bounded list that the driver holds) meet distinct sets and their counts, not answers.
 """
 
 from __future__ import annotations
 
+import math
 from functools import reduce
 from itertools import combinations
 
@@ -32,11 +33,16 @@ def threshold_lists(vectors: list[Vector], n_axes: int) -> list[list[tuple[float
 
 
 def index_column(axis: Column, thresholds: list[tuple[float, bool]]) -> Column:
-    """How many thresholds do not admit the value; null stays null. Binary search over a literal array in the JVM."""
-    values = F.array(*(F.lit(t[0]) for t in thresholds))
-    strict = F.array(*(F.lit(t[1]) for t in thresholds))
-    refuses = F.zip_with(values, strict, lambda v, s: F.when((axis > v) | ((axis == v) & s), 1).otherwise(0))
-    return F.when(axis.isNotNull(), F.aggregate(refuses, F.lit(0), lambda a, x: a + x))
+    """How many thresholds do not admit the value; null stays null. A binary search over one constant array: a strict
+    bound is the next smaller number, so that both kinds refuse what is larger."""
+    bounds = [math.nextafter(float(v), -math.inf) if strict else float(v) for v, strict in thresholds]
+    values = F.split(F.lit(",".join(map(repr, bounds))), ",").cast("array<double>")  # folded to a constant
+    steps = F.array(*(F.lit(1 << k) for k in range(len(bounds).bit_length() - 1, -1, -1)))
+    x = axis.cast("double")
+    found = F.aggregate(
+        steps, F.lit(0), lambda at, p: F.when((at + p <= len(bounds)) & (F.get(values, at + p - 1) < x), at + p).otherwise(at)
+    )
+    return F.when(axis.isNotNull(), found)
 
 
 def indexed(df: DataFrame, axes: list[Axis], lists: list[list[tuple[float, bool]]], keep: list[str]) -> DataFrame:
@@ -61,6 +67,20 @@ def admitted(cells: DataFrame, cands: DataFrame, n_axes: int) -> DataFrame:
     return cells.join(F.broadcast(cands), cond)
 
 
+def shapes(cells: DataFrame, keys: list[str], also: list[str], n_axes: int) -> DataFrame:
+    """(cells, also, n): the distinct sets of index vectors that answers have, and how many answers have each."""
+    vector = F.struct(*(f"t{i}" for i in range(n_axes)))
+    per = cells.groupBy(*keys, *also).agg(F.sort_array(F.collect_set(vector)).alias("cells"))
+    return per.groupBy("cells", *also).agg(F.count("*").alias("n"))
+
+
+def counted(shaped: DataFrame, cands: DataFrame, also: list[str], n_axes: int) -> DataFrame:
+    """(cand_id, also, n): answers of which the candidate admits a row. The candidates are broadcast: their number is
+    checked, and every task adds up its own counts first."""
+    within = lambda c: reduce(lambda a, b: a & b, (c[f"t{i}"] <= F.col(f"p{i}") for i in range(n_axes)), F.lit(True))
+    return shaped.join(F.broadcast(cands), F.exists("cells", within)).groupBy("cand_id", *also).agg(F.sum("n").alias("n"))
+
+
 def matches_mask(spec: QuerySpec, q: WhyNot) -> Column:
     """Bit k: the answer agrees with the constants of tuple k."""
     mask = F.lit(0).cast("long")
@@ -99,11 +119,11 @@ def batch_imprecision(
     u = universe(catalog, spec, columns)
     if not any(a.extra is not None for a in axes):
         u = u.where(fixed(spec))
-    cells = indexed(u, axes, lists, list(spec.projection)).distinct()
+    cells = indexed(u, axes, lists, list(spec.projection))
     old = answers(catalog, base).select(*spec.projection).distinct()
     new = cells.join(old, list(spec.projection), "left_anti").withColumn("mask", matches_mask(spec, q))
-    pairs = admitted(new, candidate_frame(u, vectors, lists), len(axes))
-    per = pairs.select("cand_id", "mask", *spec.projection).distinct().groupBy("cand_id", "mask").agg(F.count("*").alias("n"))
+    shaped = shapes(new, list(spec.projection), ["mask"], len(axes))
+    per = counted(shaped, candidate_frame(u, vectors, lists), ["mask"], len(axes))
     got: dict[int, dict[int, int]] = {}
     for r in per.collect():  # candidates times the few distinct masks of the question's tuples
         got.setdefault(r["cand_id"], {})[r["mask"]] = r["n"]

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 from functools import reduce
 from itertools import product
 
@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.metrics import dissimilarity
-from ..plans.model import QuerySpec, Refinement, WhyNot
+from ..plans.model import Cond, QuerySpec, Refinement, Var, WhyNot
 from ..plans.normalize import Axis, axes_of, category_axes, fixed_preds, selections_from
 from ..sources.catalog import Catalog
 from .base import check_question, conditions, floors, match_sets
@@ -99,14 +99,27 @@ def combine(vectors: DataFrame, n: int, n_tuples: int, opts: Options) -> list[tu
 
 
 def combine_with_conditions(vectors: DataFrame, q: WhyNot, spec: QuerySpec, n: int) -> list[tuple]:
-    """As combine, for questions whose variables must satisfy conditions: a join of the tuples' vectors under them."""
+    """As combine, for questions whose variables must satisfy conditions. A tuple's vectors are joined under all
+    conditions whose variables are then known (range joins); tuples without a condition between them give the skylines
+    of their combinations only, whose number is checked."""
     joined: DataFrame | None = None
+    known: set[str] = set()
     for k in range(len(q.tuples)):
         renamed = [F.col(f"a{i}").alias(f"a{i}_{k}") for i in range(n)]
-        names = [F.col(spec.projection[i]).alias(f"v_{v}") for i, v in q.variables(k).items()]
+        mine = q.variables(k)
+        names = [F.col(spec.projection[i]).alias(f"v_{v}") for i, v in mine.items()]
         part = vectors.where(F.col("tuple_id") == k).select(*renamed, *names)
-        joined = part if joined is None else joined.join(part)
-    joined = joined.where(conditions(q))
+        new = known | set(mine.values())
+        ready = [c for c in q.conds if variables_of(c) <= new and not variables_of(c) <= known]
+        within = conditions(replace(q, conds=tuple(ready))) if ready else F.lit(True)
+        if joined is None:
+            joined = part.where(within)
+        else:
+            bridging = any(variables_of(c) & known for c in ready)
+            if not bridging and part.limit(MAX_VECTORS + 1).count() > MAX_VECTORS:
+                raise ValueError(f"more than {MAX_VECTORS} vectors of tuple {k}, which no condition ties to the others")
+            joined = joined.join(part, within)
+        known = new
     worst = [F.greatest(*(F.col(f"a{i}_{k}") for k in range(len(q.tuples)))) if len(q.tuples) > 1 else F.col(f"a{i}_0") for i in range(n)]
     got = joined.select(*(w.alias(f"a{i}") for i, w in enumerate(worst)))
     rows = skyline(got, [f"a{i}" for i in range(n)]).limit(MAX_VECTORS + 1).collect()
@@ -115,6 +128,10 @@ def combine_with_conditions(vectors: DataFrame, q: WhyNot, spec: QuerySpec, n: i
     return sorted(tuple(r) for r in rows)
 
 
+def variables_of(c: Cond) -> set[str]:
+    return {c.lhs.name} | ({c.rhs.name} if isinstance(c.rhs, Var) else set())
+
+
 def with_policy(vectors: list[tuple], axes: list[Axis], policy: str) -> list[tuple]:
     """`tight`: as computed. `keep`: the user's own constant where it is loose enough already. `both`: every mix."""
     out: dict[tuple, None] = {}

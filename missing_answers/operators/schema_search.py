@@ -3,8 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Iterator
-from dataclasses import dataclass
-from functools import reduce
+from dataclasses import dataclass, replace
 from itertools import combinations, product
 
 from pyspark.sql import DataFrame
@@ -13,14 +12,19 @@ from pyspark.sql import functions as F
 from ..functions.metrics import dissimilarity
 from ..plans.model import JoinPred, QuerySpec, Refinement, UnionSpec, WhyNot
 from ..sources.catalog import Catalog
-from .base import answers, universe
+from .aggregate import AggOptions, explain_agg
+from .base import answers, is_refinement, universe, without_match
 from .evaluate import imprecision
-from .sharpen import SharpenOptions, sharpen
+from .sharpen import SharpenOptions, sharpen, sharpen_all
 from .skyline import pareto
 
 MOVES = ("join", "drop", "swap", "add")
 
 
+class SearchLimit(ValueError):
+    """Raised when a search has tried as many candidates as its options allow and found no refinement."""
+
+
 @dataclass
 class SchemaOptions:
     moves: tuple[str, ...] = MOVES
@@ -120,16 +124,11 @@ def asked(catalog: Catalog, spec: QuerySpec, q: WhyNot) -> DataFrame:
     return old.unionByName(old.sparkSession.createDataFrame(rows, old.schema)).distinct()
 
 
-def _match(names: list[str], q: WhyNot, k: int):
-    same = [F.col(names[i]) == F.lit(v) for i, v in q.constants(k).items() if i < len(names)]
-    return reduce(lambda a, b: a & b, same, F.lit(True))
-
-
 def feasible(catalog: Catalog, spec: QuerySpec, schema: QuerySpec, q: WhyNot) -> bool:
-    """Whether the schema holds a match for each tuple of the question, then for each original answer."""
+    """Whether the schema holds a match for each tuple of the question (one job), and each original answer (another)."""
     names = list(spec.projection)
     u = universe(catalog, schema, names)
-    if any(u.where(_match(names, q, k)).limit(1).count() == 0 for k in range(len(q.tuples))):
+    if without_match(u, names, q):
         return False
     old = answers(catalog, spec).select(*names)
     return old.join(u, names, "left_anti").limit(1).count() == 0
@@ -154,16 +153,50 @@ def explain_in_schema(catalog: Catalog, spec: QuerySpec, schema: QuerySpec, q: W
     return [points[k] for k in pareto([(p.d, p.i) for p in points])]
 
 
-def search(catalog: Catalog, spec: QuerySpec, q: WhyNot, opts: SchemaOptions = SchemaOptions(), sharp: SharpenOptions = SharpenOptions()) -> list[Refinement]:
-    """All Pareto-optimal refinements of the first schema that has any."""
+def feasible_schemas(catalog: Catalog, spec: QuerySpec, q: WhyNot, opts: SchemaOptions) -> Iterator[QuerySpec]:
+    """The schemas that hold a match for all that is asked, nearest first; an error after opts.max_schemas others."""
+    plain, q2 = replace(spec, aggregate=None), replace(q, tuples=tuple(t[: len(spec.projection)] for t in q.tuples))
     for n, schema in enumerate(schemas(catalog, spec, opts)):
         if n >= opts.max_schemas:
-            break
-        if feasible(catalog, spec, schema, q):
-            return explain_in_schema(catalog, spec, schema, q, sharp, opts)
+            raise SearchLimit(f"no refinement in the {n} nearest schemas; raise max_schemas or lower max_moves")
+        if feasible(catalog, plain, replace(schema, aggregate=None), q2):
+            yield schema
+
+
+def search(catalog: Catalog, spec: QuerySpec, q: WhyNot, opts: SchemaOptions = SchemaOptions(), sharp: SharpenOptions = SharpenOptions()) -> list[Refinement]:
+    """All Pareto-optimal refinements of the first schema that has any."""
+    for schema in feasible_schemas(catalog, spec, q, opts):
+        return explain_in_schema(catalog, spec, schema, q, sharp, opts)
+    return []
+
+
+def search_grouped(
+    catalog: Catalog, spec: QuerySpec, q: WhyNot, opts: SchemaOptions = SchemaOptions(), sharp: SharpenOptions = SharpenOptions(), agg: AggOptions = AggOptions()
+) -> list[Refinement]:
+    """The same for a grouped query. In a feasible schema the query's selections on relations that stay are kept and
+    their constants moved; the schema without selections is tried too. Both must be refinements of the query, and are
+    sharpened."""
+    for schema in feasible_schemas(catalog, spec, q, opts):
+        here = set(catalog.attributes(schema.relations))
+        moved = schema.with_selections(tuple(p for p in spec.selections if p.attr in here))
+        found = []
+        if moved.selections:
+            for r in explain_agg(catalog, moved, q, agg):
+                if is_refinement(catalog, r.spec, spec, q)[0]:
+                    i = imprecision(catalog, replace(r.spec, aggregate=None), replace(spec, aggregate=None), _names_only(q, spec))
+                    found.append(Refinement(r.spec, dissimilarity(spec, r.spec, cascade=opts.cascade), i, "schema", r.detail))
+            found = sharpen_all(catalog, spec, found, q, sharp, every=True) if found else found
+        if is_refinement(catalog, schema, spec, q)[0]:
+            found += explain_in_schema(catalog, spec, schema, q, sharp, opts)
+        if found:
+            return [found[k] for k in pareto([(r.d, r.i) for r in found])]
     return []
 
 
+def _names_only(q: WhyNot, spec: QuerySpec) -> WhyNot:
+    return WhyNot(tuple(t[: len(spec.projection)] for t in q.tuples))
+
+
 def cover_columns(catalog: Catalog, spec: QuerySpec, q: WhyNot) -> list[list[str]]:
     """Per column of the question, the attributes whose values contain all its constants (one scan per attribute)."""
     kinds = {c: k for df in catalog.tables.values() for c, k in df.dtypes}
@@ -181,24 +214,33 @@ def cover_columns(catalog: Catalog, spec: QuerySpec, q: WhyNot) -> list[list[str
     return out
 
 
-def union_refine(catalog: Catalog, spec: QuerySpec, q: WhyNot, sharp: SharpenOptions = SharpenOptions(), max_tries: int = 50) -> list[Refinement]:
-    """Q UNION Q_s, where Q_s accounts for the question's tuples from other attributes, sharpened."""
-    for n, attrs in enumerate(product(*cover_columns(catalog, spec, q))):
-        if n >= max_tries:
-            break
+def union_refine(catalog: Catalog, spec: QuerySpec, q: WhyNot, sharp: SharpenOptions = SharpenOptions(), max_tries: int = 200) -> list[Refinement]:
+    """Q UNION Q_s, where Q_s accounts for the question's tuples from other attributes, sharpened. Choices of
+    attributes whose relations are not connected are left out; of the others, those with the fewest relations that
+    hold all tuples are answered together. An error after max_tries choices without an answer."""
+    choices: dict[int, list[tuple]] = {}
+    for attrs in product(*cover_columns(catalog, spec, q)):
         rels = {catalog.owner[a] for a in attrs}
         joins = tuple(j for a, b in combinations(sorted(rels), 2) for j in catalog.joins_between(a, b))
-        if not connected(catalog, rels, joins):
-            continue
-        second = QuerySpec(tuple(sorted(rels)), tuple(attrs), (), joins)
-        u = universe(catalog, second, list(attrs))
-        if any(u.where(_match(list(attrs), q, k)).limit(1).count() == 0 for k in range(len(q.tuples))):
-            continue
-        i = imprecision(catalog, second, spec, q)
-        first = Refinement(second, 0, i, "union", {})
-        points = sharpen(catalog, spec, first, q, sharp, base_rows=u.sparkSession.createDataFrame([], catalog_schema(catalog, second)), slots=sharp.max_pred_factor * max(1, len(spec.selections)))
-        found = [Refinement(UnionSpec(spec, p.spec), dissimilarity(spec, UnionSpec(spec, p.spec)), p.i, "union", p.detail) for p in points]
-        return [found[k] for k in pareto([(p.d, p.i) for p in found])]
+        if connected(catalog, rels, joins):
+            choices.setdefault(len(rels), []).append((attrs, rels, joins))
+    tried = 0
+    for n in sorted(choices):
+        found: list[Refinement] = []
+        for attrs, rels, joins in choices[n]:
+            if tried >= max_tries and not found:
+                raise SearchLimit(f"no union among the first {tried} choices of attributes; raise max_tries")
+            tried += 1
+            second = QuerySpec(tuple(sorted(rels)), tuple(attrs), (), joins)
+            u = universe(catalog, second, list(attrs))
+            if without_match(u, list(attrs), q):
+                continue
+            first = Refinement(second, 0, imprecision(catalog, second, spec, q), "union", {})
+            none = u.sparkSession.createDataFrame([], catalog_schema(catalog, second))
+            points = sharpen(catalog, spec, first, q, sharp, base_rows=none, slots=sharp.max_pred_factor * max(1, len(spec.selections)))
+            found += [Refinement(UnionSpec(spec, p.spec), dissimilarity(spec, UnionSpec(spec, p.spec)), p.i, "union", p.detail) for p in points]
+        if found:
+            return [found[k] for k in pareto([(p.d, p.i) for p in found])]
     return []
 
 

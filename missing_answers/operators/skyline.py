@@ -33,7 +33,7 @@ def skyline(df: DataFrame, axes: list[str], partition: str | None = None, mode:
         rows = local_skyline(rows, axes, keys)
         if keys:
             return rows.groupBy(*keys).applyInArrow(_reduce_table(axes), rows.schema)
-        return rows.coalesce(1).mapInArrow(_local(axes, []), rows.schema)
+        return rows.repartition(1).mapInArrow(_local(axes, []), rows.schema)  # an exchange, so that tasks prune first
     if mode == "anti":
         left, right = rows.distinct().alias("l"), rows.distinct().alias("r")
         beats = reduce(lambda a, b: a & b, (F.col(f"r.{a}") <= F.col(f"l.{a}") for a in axes))
@@ -52,18 +52,33 @@ def _matrix(columns: list[list]) -> np.ndarray:
     return np.array([[float(v) for v in c] for c in columns]).T
 
 
-def minimal(points: np.ndarray) -> np.ndarray:
-    """Indices of the skyline of distinct points: sorted by sum, so that only earlier points can dominate."""
+def _beaten(points: np.ndarray, by: np.ndarray, step: int = 2048) -> np.ndarray:
+    """Which points have one of `by` at or below them on all axes."""
+    out = np.zeros(len(points), bool)
+    for k in range(0, len(by), step):
+        left = np.flatnonzero(~out)
+        if not len(left):
+            break
+        out[left] = (by[None, k : k + step] <= points[left, None]).all(2).any(1)
+    return out
+
+
+def minimal(points: np.ndarray, block: int = 256) -> np.ndarray:
+    """Indices of the skyline of distinct points. They are taken in blocks by their sums, so only points of earlier
+    blocks, or earlier ones of the same block, can beat a point."""
     points, index = np.unique(points, axis=0, return_index=True)
     order = np.argsort(points.sum(1), kind="stable")
-    kept: list[int] = []
+    kept: list[np.ndarray] = []
     best = np.empty((0, points.shape[1]))
-    for k in order:
-        if len(best) and np.all(best <= points[k], axis=1).any():
-            continue
-        kept.append(k)
-        best = np.vstack([best, points[k]])
-    return index[np.array(kept, int)] if kept else np.zeros(0, int)
+    for k in range(0, len(order), block):
+        mine = order[k : k + block]
+        mine = mine[~_beaten(points[mine], best)]
+        inside = (points[mine][None] <= points[mine][:, None]).all(2)
+        np.fill_diagonal(inside, False)
+        mine = mine[~inside.any(1)]
+        kept.append(mine)
+        best = np.concatenate([best, points[mine]])
+    return index[np.concatenate(kept)] if kept else np.zeros(0, int)
 
 
 def _local(axes: list[str], keys: list[str]):
@@ -99,11 +114,14 @@ def _reduce_table(axes: list[str]):
 
 def pareto(points: list[tuple[float, int]]) -> list[int]:
     """Indices of the (dissimilarity, imprecision) points that no other point beats; equal points all stay."""
-    out = []
-    for k, (d, i) in enumerate(points):
-        if not any((d2 <= d and i2 <= i) and (d2 < d or i2 < i) for d2, i2 in points):
-            out.append(k)
-    return out
+    low: dict[float, int] = {}
+    for d, i in points:
+        low[d] = min(i, low.get(d, i))
+    front, best = {}, None
+    for d in sorted(low):
+        if best is None or low[d] < best:
+            front[d] = best = low[d]
+    return [k for k, (d, i) in enumerate(points) if front.get(d) == i]
 
 
 def pareto_frame(df: DataFrame, d: str = "d", i: str = "i") -> DataFrame:

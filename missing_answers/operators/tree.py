@@ -2,7 +2,9 @@
 
 Rows of required answers are positive. A linear tree keeps one side of every split, and a side may be kept only while
 every required answer still has a row in it; a free tree keeps both sides and its positive leaves are OR-ed. Statistics
-come from one grouped histogram per level (attribute, bin, label), with bin edges from approximate quantiles.
+come from one grouped histogram per level (attribute, bin, label), with bin edges from approximate quantiles, and one
+of the bins of the answers' extremes, which tells how many answers a split keeps. Of a grouped query only the rows of
+required groups that a split keeps change a value, so the tree is read on rows and its result checked as a whole.
 """
 
 from __future__ import annotations
@@ -10,14 +12,14 @@ from __future__ import annotations
 from dataclasses import dataclass
 from functools import reduce
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.metrics import dissimilarity
 from ..plans.model import Pred, QuerySpec, Refinement, WhyNot
 from ..sources.catalog import Catalog
-from .base import answers, is_refinement, pred_column, universe
-from .evaluate import imprecision
+from .base import answers, is_refinement, pred_column, selected, universe
+from .evaluate import imprecision, index_column
 from .schema_search import asked
 
 
@@ -33,11 +35,23 @@ class TreeOptions:
 
 
 def labelled(catalog: Catalog, spec: QuerySpec, required: DataFrame, attrs: list[str]) -> DataFrame:
-    """(projection, attrs, label): label 1 for rows of required answers."""
+    """(projection, attrs, label): label 1 for rows of required answers.
+
+    A grouped query must keep the values of its original groups, so of their rows only the ones it admits now are
+    positive, and the others negative; a group that the question names may take any of its rows.
+    """
     names = list(spec.projection)
-    u = universe(catalog, spec.with_selections(()), [*names, *attrs])
+    more = [p.attr for p in spec.selections] if spec.aggregate else []
+    u = universe(catalog, spec.with_selections(()), list(dict.fromkeys([*names, *attrs, *more])))
     marks = required.select(*names).distinct().withColumn("label", F.lit(1))
-    return u.join(marks, names, "left").withColumn("label", F.coalesce("label", F.lit(0)))
+    if spec.aggregate:
+        old = answers(catalog, spec).select(*names).distinct().withColumn("original", F.lit(1))
+        marks = marks.join(old, names, "left")
+    rows = u.join(marks, names, "left")
+    label = F.coalesce("label", F.lit(0))
+    if spec.aggregate:
+        label = F.when(F.col("original").isNotNull() & ~F.coalesce(selected(spec), F.lit(False)), 0).otherwise(label)
+    return rows.withColumn("label", label).select(*names, *attrs, "label")
 
 
 def _edges(rows: DataFrame, attrs: list[str], bins: int) -> dict[str, list[float]]:
@@ -51,26 +65,50 @@ def gini(pos: int, neg: int) -> float:
     return 0.0 if n == 0 else 2 * pos * neg / n
 
 
+def _bins(edges: dict[str, list[float]]) -> list[Column]:
+    """Per attribute, how many edges lie below the value, and how many do not lie above it."""
+    out = []
+    for k, a in enumerate(sorted(edges)):
+        out += [index_column(F.col(a), [(e, False) for e in edges[a]]).alias(f"lt{k}"), index_column(F.col(a), [(e, True) for e in edges[a]]).alias(f"le{k}")]
+    return out
+
+
+def _histogram(rows: DataFrame, columns: dict[str, str], label: Column) -> dict[str, dict[tuple[int, int], int]]:
+    """Per column, the number of rows by (bin, label): one grouped count; a row per column, bin and label comes back."""
+    pairs = F.array(*(F.struct(F.lit(name).alias("name"), F.col(c).alias("bin")) for name, c in columns.items()))
+    counts = rows.select(label.alias("y"), F.explode(pairs).alias("b")).where("b.bin IS NOT NULL").groupBy("b.name", "b.bin", "y").count()
+    out: dict[str, dict[tuple[int, int], int]] = {name: {} for name in columns}
+    for r in counts.collect():
+        out[r["name"]][r["bin"], r["y"]] = r["count"]
+    return out
+
+
 def split_scores(rows: DataFrame, names: list[str], edges: dict[str, list[float]], required: int, linear: bool) -> list[tuple[float, Pred, int, int]]:
-    """(impurity decrease, predicate, positives, negatives inside) of every admissible split; one job for all."""
-    tests = [Pred(a, op, e) for a in sorted(edges) for e in edges[a] for op in ("<=", ">=")]
-    if not tests:
+    """(impurity decrease, predicate, positives, negatives inside) of every admissible split, from two histograms."""
+    edges = {a: e for a, e in edges.items() if e}
+    if not edges:
         return []
-    counts = []
-    for k, p in enumerate(tests):
-        inside = pred_column(p)
-        counts.append(F.count(F.when(inside & (F.col("label") == 1), 1)).alias(f"p{k}"))
-        counts.append(F.count(F.when(inside & (F.col("label") == 0), 1)).alias(f"n{k}"))
-    total = rows.agg(F.sum("label").alias("pos"), F.count("*").alias("all"), *counts).first()
-    per = rows.where("label = 1").groupBy(*names).agg(*(F.max(F.when(pred_column(p), 1).otherwise(0)).alias(f"c{k}") for k, p in enumerate(tests)))
-    cover = per.agg(*(F.sum(f"c{k}").alias(f"c{k}") for k in range(len(tests)))).first()
-    pos, neg = total["pos"] or 0, total["all"] - (total["pos"] or 0)
+    attrs = sorted(edges)
+    binned = rows.select(*names, "label", *_bins(edges))
+    sides = {f"{side}{k}": f"{side}{k}" for k in range(len(attrs)) for side in ("lt", "le")}
+    inside = _histogram(binned.withColumn("all", F.lit(0)), {**sides, "all": "all"}, F.col("label"))
+    extremes = [f(f"{side}{k}").alias(f"{side}{k}") for k in range(len(attrs)) for side, f in (("lt", F.min), ("le", F.max))]
+    best = binned.where("label = 1").groupBy(*names).agg(*extremes) if linear else None
+    cover = _histogram(best, sides, F.lit(1)) if linear else None
+    pos, neg = inside["all"].get((0, 1), 0), inside["all"].get((0, 0), 0)
+
+    def total(counts: dict[tuple[int, int], int], y: int, op: str, j: int) -> int:
+        """Rows that pass `op` at edge j: at most j edges lie below the value, or more than j do not lie above it."""
+        return sum(n for (b, label), n in counts.items() if label == y and (b <= j if op == "<=" else b > j))
+
     out = []
-    for k, p in enumerate(tests):
-        a, b = total[f"p{k}"], total[f"n{k}"]
-        if a == 0 or (a, b) == (pos, neg) or (linear and (cover[f"c{k}"] or 0) < required):
-            continue
-        out.append((gini(pos, neg) - gini(a, b) - gini(pos - a, neg - b), p, a, b))
+    for k, a in enumerate(attrs):
+        for j, e in enumerate(edges[a]):
+            for op, side in (("<=", "lt"), (">=", "le")):
+                p, n = (total(inside[f"{side}{k}"], y, op, j) for y in (1, 0))
+                if p == 0 or (p, n) == (pos, neg) or (linear and total(cover[f"{side}{k}"], 1, op, j) < required):
+                    continue
+                out.append((gini(pos, neg) - gini(p, n) - gini(pos - p, neg - n), Pred(a, op, e), p, n))
     return sorted(out, key=lambda x: (-x[0], x[1].attr, x[1].op, x[1].value))
 
 
@@ -128,9 +166,7 @@ def tree_refine(catalog: Catalog, spec: QuerySpec, q: WhyNot, opts: TreeOptions
         attrs = _attrs(catalog, spec, opts, used)
         if not attrs:
             break
-        rows = labelled(catalog, spec, required, attrs).persist()
-        path = grow_linear(rows, list(spec.projection), attrs, limit, opts)
-        rows.unpersist()
+        path = grow_linear(labelled(catalog, spec, required, attrs), list(spec.projection), attrs, limit, opts)
         if not path:
             break
         used |= {p.attr for p in path}
@@ -145,8 +181,19 @@ def tree_refine(catalog: Catalog, spec: QuerySpec, q: WhyNot, opts: TreeOptions
 def tree_disjunction(catalog: Catalog, spec: QuerySpec, q: WhyNot, opts: TreeOptions = TreeOptions(shape="free")) -> list[list[Pred]]:
     """The free shape: a disjunction of conjunctions whose rows hold the required answers."""
     attrs = _attrs(catalog, spec, opts, set())
-    rows = labelled(catalog, spec, asked(catalog, spec, q), attrs).persist()
-    return grow_free(rows, list(spec.projection), attrs, opts.max_pred_factor * max(1, len(spec.selections)), opts)
+    rows = labelled(catalog, spec, asked(catalog, spec, q), attrs)
+    leaves = grow_free(rows, list(spec.projection), attrs, opts.max_pred_factor * max(1, len(spec.selections)), opts)
+    return leaves if covers(rows, list(spec.projection), leaves) else []
+
+
+def disjunction_scores(catalog: Catalog, spec: QuerySpec, q: WhyNot, leaves: list[list[Pred]]) -> tuple[float, int]:
+    """Edits (a constant for each predicate of each leaf beyond the query's own) and unrelated answers of a free tree."""
+    rows = universe(catalog, spec.with_selections(()), [*spec.projection, *{p.attr for leaf in leaves for p in leaf}])
+    inside = reduce(lambda a, b: a | b, (reduce(lambda x, y: x & y, map(pred_column, leaf), F.lit(True)) for leaf in leaves))
+    found = rows.where(inside).select(*spec.projection).distinct()
+    extra = found.join(asked(catalog, spec, q).select(*spec.projection), list(spec.projection), "left_anti").count()
+    d = sum(dissimilarity(spec, spec.with_selections(tuple(leaf))) for leaf in leaves)
+    return float(d), extra
 
 
 def tree_equivalents(catalog: Catalog, spec: QuerySpec, opts: TreeOptions = TreeOptions(max_trees=3)) -> list[QuerySpec]:
@@ -159,7 +206,7 @@ def tree_equivalents(catalog: Catalog, spec: QuerySpec, opts: TreeOptions = Tree
         attrs = _attrs(catalog, spec, opts, used)
         if not attrs:
             break
-        path = grow_linear(labelled(catalog, spec, old, attrs).persist(), list(spec.projection), attrs, limit, opts)
+        path = grow_linear(labelled(catalog, spec, old, attrs), list(spec.projection), attrs, limit, opts)
         if not path:
             break
         used |= {p.attr for p in path}

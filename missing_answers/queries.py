@@ -19,7 +19,7 @@ from .operators import sharpen as P
 from .operators import tree as T
 from .operators.base import answers, contains, floors, is_refinement, kept_rows, match_sets, universe
 from .operators.evaluate import batch_imprecision, each_imprecision
-from .operators.skyline import pareto, skyline
+from .operators.skyline import skyline
 from .plans.model import ANY, Cond, JoinPred, Pred, QuerySpec, Var, WhyNot
 from .plans.normalize import axes_of
 from .plans.parse import to_spec
@@ -129,6 +129,12 @@ def vector_frame(spark: SparkSession, vectors: list[tuple], n: int) -> DataFrame
 TIGHT = R.Options(policy="tight")
 
 
+def asked_at(spark: SparkSession, d: str, name: str) -> tuple[Catalog, QuerySpec, WhyNot]:
+    """The catalog, and the workload with constants that fit its tables."""
+    cat = catalog(spark, d, name)
+    return cat, *W.fitted(cat, name)
+
+
 def _spj(name: str) -> None:
     spec, q = W.ALL[name]
     n = len(axes_of(spec))
@@ -164,7 +170,7 @@ def _spj(name: str) -> None:
             return vector_frame(spark, R.candidate_vectors(catalog(spark, d, name), spec, q, R.Options(policy="tight", combine=combine))[1], n)
 
     def scored(spark, d, opts):
-        cat = catalog(spark, d, name)
+        cat, spec, q = asked_at(spark, d, name)
         rows = [(*(float(x) for x in r.detail["vector"]), float(r.d), int(r.i)) for r in R.relax(cat, spec, q, opts, all_candidates=True)]
         return spark.createDataFrame(rows, ", ".join(f"a{i} double" for i in range(n)) + ", d double, i long")
 
@@ -185,29 +191,33 @@ def _spj(name: str) -> None:
 
     @register(f"relax_{name}")
     def _relax(spark, d):
-        return MissingAnswerEngine(spark, catalog(spark, d, name)).explain(spec, q, stage="relax").refinements
+        cat, spec, q = asked_at(spark, d, name)
+        return MissingAnswerEngine(spark, cat).explain(spec, q, stage="relax").refinements
 
     @register(f"relax_keep_{name}")
     def _keep(spark, d):
-        return MissingAnswerEngine(spark, catalog(spark, d, name)).explain(spec, q, stage="relax", relax_options=R.Options(policy="keep")).refinements
+        cat, spec, q = asked_at(spark, d, name)
+        return MissingAnswerEngine(spark, cat).explain(spec, q, stage="relax", relax_options=R.Options(policy="keep")).refinements
 
     @register(f"relax_unpruned_{name}")
     def _unpruned(spark, d):
         opts = R.Options(policy="tight", prune="raw")
-        return MissingAnswerEngine(spark, catalog(spark, d, name)).explain(spec, q, stage="relax", relax_options=opts).refinements
+        cat, spec, q = asked_at(spark, d, name)
+        return MissingAnswerEngine(spark, cat).explain(spec, q, stage="relax", relax_options=opts).refinements
 
     @register(f"full_{name}")
     def _full(spark, d):
-        return MissingAnswerEngine(spark, catalog(spark, d, name)).explain(spec, q).refinements
+        cat, spec, q = asked_at(spark, d, name)
+        return MissingAnswerEngine(spark, cat).explain(spec, q).refinements
 
     @register(f"one_axis_{name}")
     def _one(spark, d):
-        return B.one_axis_relax(catalog(spark, d, name), spec, q)
+        return B.one_axis_relax(*asked_at(spark, d, name))
 
     @register(f"tree_{name}")
     def _tree(spark, d):
-        eng = MissingAnswerEngine(spark, catalog(spark, d, name))
-        return _refinement_frame(spark, eng.tree_refine(spec, q))
+        cat, spec, q = asked_at(spark, d, name)
+        return _refinement_frame(spark, MissingAnswerEngine(spark, cat).tree_refine(spec, q))
 
 
 def _refinement_frame(spark, found) -> DataFrame:
@@ -311,7 +321,7 @@ def _spja(name: str) -> None:
     @register(f"canonical_{name}")
     def _canonical(spark, d):
         """Both enumerators' valid sets in canonical form, side by side."""
-        cat = catalog(spark, d)
+        cat, spec, q = asked_at(spark, d, name)
         rows = []
         for kind in ("grid", "anchored"):
             e = A.enumerate_candidates(cat, spec, q, A.AggOptions(enumerator=kind))
@@ -321,15 +331,18 @@ def _spja(name: str) -> None:
 
     @register(f"explain_{name}")
     def _explain(spark, d):
-        return MissingAnswerEngine(spark, catalog(spark, d)).explain(spec, q, stage="relax").refinements
+        cat, spec, q = asked_at(spark, d, name)
+        return MissingAnswerEngine(spark, cat).explain(spec, q, stage="relax").refinements
 
     @register(f"explain_grid_{name}")
     def _explain_grid(spark, d):
-        return MissingAnswerEngine(spark, catalog(spark, d)).explain(spec, q, stage="relax", enumerator="grid").refinements
+        cat, spec, q = asked_at(spark, d, name)
+        return MissingAnswerEngine(spark, cat).explain(spec, q, stage="relax", enumerator="grid").refinements
 
     @register(f"full_{name}")
     def _full(spark, d):
-        return MissingAnswerEngine(spark, catalog(spark, d)).explain(spec, q).refinements
+        cat, spec, q = asked_at(spark, d, name)
+        return MissingAnswerEngine(spark, cat).explain(spec, q).refinements
 
 
 def _in_order(spark, e, vectors, n) -> DataFrame:
@@ -723,10 +736,6 @@ def _watch(spark, d):
     return w.state()
 
 
-def dominance_points(d_i: list[tuple[float, int]]) -> list[int]:
-    return pareto(d_i)
-
-
 @register("evaluation_forms_w6")
 def _forms(spark, d):
     """Batched and one-by-one evaluation of the same candidates."""

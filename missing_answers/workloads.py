@@ -2,7 +2,13 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
+
+from pyspark.sql import functions as F
+
+from .operators.base import kept_rows
 from .plans.model import Agg, Cond, JoinPred, Pred, QuerySpec, Var, WhyNot
+from .sources.catalog import Catalog
 
 X, Y, Z = Var("x"), Var("y"), Var("z")
 CO = (JoinPred("o_custkey", "=", "c_custkey"),)
@@ -99,6 +105,45 @@ W8 = (
 )
 W9 = (QuerySpec(("customer",), ("c_name",), (Pred("c_acctbal", ">", 9900),)), WhyNot(((_s(37),),)))
 
-ALL = {"w1": W1, "w2": W2, "w2b": W2B, "w2d": W2D, "w3": W3, "w3s": W3S, "w4": W4, "w5": W5, "w6": W6, "w7": W7, "w8": W8, "w9": W9}
+ALL = {"w1": W1, "w2": W2, "w2c": W2C, "w2b": W2B, "w2d": W2D, "w3": W3, "w3s": W3S, "w4": W4, "w5": W5, "w6": W6, "w7": W7, "w8": W8, "w9": W9}
 SPJ = ("w1", "w6", "w7", "w8")
 SPJA = ("w3", "w3s", "w4", "w5")
+
+
+#: Per workload the selection whose constant is chosen anew on other tables, the number of answers it shall leave, and
+#: for grouped questions K as a share of the constant.
+FITTED = {
+    "w1": ("o_totalprice", 34, None),
+    "w6": ("s_acctbal", 29, None),
+    "w7": ("c_acctbal", 18, None),
+    "w8": ("l_extendedprice", 20, None),
+    "w3": ("o_totalprice", 4, 0.8),
+    "w3s": ("o_totalprice", 4, 1.4),
+    "w4": ("o_totalprice", 2, None),
+    "w5": ("value", 2, None),
+}
+#: The constants above are those of tables with so many customers.
+CUSTOMERS = 1_500
+
+
+def fitted(catalog: Catalog, name: str) -> tuple[QuerySpec, WhyNot]:
+    """The workload as it stands on the tables that it was written for; on others, the constant of its main selection
+    leaves as many answers, and the question asks for the keys that just fall short. A few ranked keys come to the
+    driver."""
+    spec, q = ALL[name]
+    if name not in FITTED or catalog.tables["customer"].count() == CUSTOMERS:
+        return spec, q
+    attr, size, share = FITTED[name]
+    main = next(p for p in spec.selections if p.attr == attr)
+    others = spec.with_selections(tuple(p for p in spec.selections if p != main))
+    rows = kept_rows(catalog, others, [*spec.projection, attr]).groupBy(*spec.projection).agg(F.max(attr).alias("best"))
+    ranked = rows.orderBy(F.desc("best"), *spec.projection).limit(size + len(q.tuples)).collect()
+    missing = ranked[size:]
+    constant = missing[0]["best"]
+    selections = tuple(replace(p, value=constant) if p == main else p for p in spec.selections)
+    if spec.aggregate:  # conditions ask for sums in ascending order
+        missing = missing[::-1]
+        conds = tuple(replace(c, rhs=round(share * constant, 2)) if share else c for c in q.conds)
+        tuples = tuple((r[0], t[-1]) for r, t in zip(missing, q.tuples))
+        return replace(spec, selections=selections), WhyNot(tuples, conds)
+    return replace(spec, selections=selections), WhyNot(tuple((r[0],) for r in missing), q.conds)
