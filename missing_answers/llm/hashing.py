@@ -55,6 +55,17 @@ def word_hashes(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     return found, np.diff(np.r_[0, upto])
 
 
+def range_hashes(buf: np.ndarray, begins: np.ndarray, sizes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Two independent hashes, of 64 and 32 bits, of parts of a byte array."""
+    up, down = powers(len(buf) + 1)
+    out = []
+    for table in (_BYTES, mix(_BYTES)):
+        total = np.zeros(len(buf) + 1, U)
+        np.cumsum(table[buf] * up[: len(buf)], out=total[1:])
+        out.append(mix((total[begins + sizes] - total[begins]) * down[begins] + sizes.astype(U)))
+    return out[0], (out[1] >> U(32)).astype(np.uint32)
+
+
 def shingle_sets(texts: list[bytes], width: int = 5) -> list[np.ndarray]:
     """Each text's distinct shingles as sorted hashes. Fewer words than `width` make one shingle; none, the empty set."""
     words, counts = word_hashes(texts)

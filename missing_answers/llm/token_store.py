@@ -30,33 +30,82 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-import pyarrow.compute as pc
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .bpe import byte_symbols
 from .common import buckets_for, byte_rows, fresh_path, id_and_text
+from .hashing import U, range_hashes
 
 WINDOW = 8
 KEY = 16
 ENTRY = KEY + 4
 
 
-#: White space of any script, as UTF-8, before a space: there the pre-tokenizer's cut is not before the space.
-BLANK_BEFORE = re.compile(
-    rb"(?:[\x09-\x0d\x1c-\x20]|\xc2[\x85\xa0]|\xe1\x9a\x80|\xe2\x80[\x80-\x8a\xa8\xa9\xaf]|\xe2\x81\x9f|\xe3\x80\x80) "
-)
+LONGEST = 64
+
+
+class SegmentMemory:
+    """Numbers by 96-bit hashes, in arrays with open addressing; at most five eighths of the slots are used."""
+
+    def __init__(self, bits: int):
+        self.bits, self.most, self.n = bits, 5 << (bits - 3), 0
+        self.high, self.low = np.zeros(1 << bits, U), np.zeros(1 << bits, np.uint32)
+        self.value = np.full(1 << bits, -1, np.int32)
+
+    def find(self, high: np.ndarray, low: np.ndarray) -> np.ndarray:
+        """The number of each hash, -1 where it has none."""
+        out = np.full(len(high), -1, np.int64)
+        left, slot = np.arange(len(high)), (high >> U(64 - self.bits)).astype(np.int64)
+        while len(left):
+            value = self.value[slot]
+            same = (self.high[slot] == high[left]) & (self.low[slot] == low[left])
+            out[left] = np.where(same, value, -1)
+            on = (value >= 0) & ~same
+            left, slot = left[on], (slot[on] + 1) & ((1 << self.bits) - 1)
+        return out
+
+    def put(self, high: np.ndarray, low: np.ndarray, value: np.ndarray) -> None:
+        """Hashes that are not in yet, each once."""
+        self.n += len(high)
+        left, slot = np.arange(len(high)), (high >> U(64 - self.bits)).astype(np.int64)
+        while len(left):
+            free = np.flatnonzero(self.value[slot] < 0)
+            free = free[np.unique(slot[free], return_index=True)[1]]
+            at, who = slot[free], left[free]
+            self.high[at], self.low[at], self.value[at] = high[who], low[who], value[who]
+            on = np.ones(len(left), bool)
+            on[free] = False
+            left, slot = left[on], (slot[on] + 1) & ((1 << self.bits) - 1)
+
+
+def _pieces(buf: np.ndarray, begins: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """Parts of an array, end to end."""
+    stops = np.cumsum(sizes)
+    return buf[np.repeat(begins - (stops - sizes), sizes) + np.arange(stops[-1] if len(stops) else 0)]
+
+
+def blank_before(buf: np.ndarray, at: np.ndarray) -> np.ndarray:
+    """Whether white space of any script, in UTF-8, ends before each place."""
+    one, two, three = (buf[np.maximum(at - k, 0)] for k in (1, 2, 3))
+    found = ((one >= 9) & (one <= 13)) | ((one >= 28) & (one <= 32))
+    found |= (two == 0xC2) & ((one == 0x85) | (one == 0xA0))
+    found |= (three == 0xE1) & (two == 0x9A) & (one == 0x80)
+    found |= (three == 0xE2) & (two == 0x80) & (((one >= 0x80) & (one <= 0x8A)) | (one == 0xA8) | (one == 0xA9) | (one == 0xAF))
+    found |= (three == 0xE2) & (two == 0x81) & (one == 0x9F)
+    return found | ((three == 0xE3) & (two == 0x80) & (one == 0x80))
 
 
 class SegmentTokenizer:
     """The tokenizers library with a memory. Texts are cut before spaces that follow other than white space, where
-    this kind of pre-tokenizer always cuts, and a block's distinct segments are found by Arrow. Segments not remembered
-    are laid end to end and go to the library as one text; its ids are told apart by the tokens that begin with a
-    space, which only a segment's first does. Texts with white space before a space, and segments with a special token,
-    go to the library by themselves. `most` segments are remembered, then the memory starts anew."""
+    this kind of pre-tokenizer always cuts, and segments are looked up by hash, all of a block at once. Segments not
+    remembered are laid end to end and go to the library as one text; its ids are told apart by the tokens that begin
+    with a space, which only a segment's first does. First segments of a text, and segments over LONGEST bytes, which
+    are not remembered, go to the library one by one; texts with white space before a space, or with a special token,
+    go there whole. When its slots are used up, the memory starts anew, with more of them if a block needs them."""
 
-    def __init__(self, path: str, width: int, most: int = 400_000):
+    def __init__(self, path: str, width: int, bits: int = 22):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
@@ -64,90 +113,102 @@ class SegmentTokenizer:
         self.library.no_truncation()
         self.library.no_padding()
         added = self.library.get_added_tokens_decoder()
-        self.special = re.compile("|".join(re.escape(t.content) for t in added.values()) or "(?!)").search
+        self.special = re.compile(b"|".join(re.escape(t.content.encode()) for t in added.values()) or b"(?!)").search
         space = next(c for c, b in byte_symbols().items() if b == 32)
         vocabulary = self.library.get_vocab(with_added_tokens=True)
         self.begins_word = np.zeros(max(vocabulary.values()) + 1, bool)
         self.begins_word[[i for t, i in vocabulary.items() if t.startswith(space) and i not in added]] = True
-        self.kind, self.most = np.dtype(f"<u{width}"), most
+        self.kind, self.bits = np.dtype(f"<u{width}"), bits
         self._forget()
 
-    def _forget(self) -> None:
-        self.number: dict[str, int] = {}
-        self.ids, self.edges = np.zeros(1 << 16, self.kind), np.zeros(1 << 16, np.int64)
+    def _forget(self, room: int = 0) -> None:
+        self.memory = SegmentMemory(max(self.bits, (2 * room).bit_length()))
+        self.ids, self.edges, self.n = np.zeros(1 << 16, self.kind), np.zeros(1 << 16, np.int64), 1  # number 0: no ids
 
-    def _encode(self, text: str) -> np.ndarray:
-        return np.array(self.library.encode(text, add_special_tokens=False).ids, self.kind)
+    def _encode(self, text: bytes) -> np.ndarray:
+        return np.array(self.library.encode(text.decode("utf-8", "replace"), add_special_tokens=False).ids, self.kind)
 
-    def _keep(self, names: list[str], ids: np.ndarray, sizes: np.ndarray | list[int]) -> None:
-        first = len(self.number)
-        used = int(self.edges[first])
+    def _keep(self, ids: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+        """Store the ids of some segments, end to end; their numbers."""
+        used = int(self.edges[self.n])
         while used + len(ids) > len(self.ids):
             self.ids = np.concatenate([self.ids, np.zeros_like(self.ids)])
-        while first + len(names) >= len(self.edges):
+        while self.n + len(sizes) >= len(self.edges):
             self.edges = np.concatenate([self.edges, np.zeros_like(self.edges)])
         self.ids[used : used + len(ids)] = ids
-        self.edges[first + 1 : first + 1 + len(names)] = used + np.cumsum(sizes)
-        self.number.update(zip(names, range(first, first + len(names))))
-
-    def _learn(self, names: list[str]) -> None:
-        """Remember segments: those that begin with a space together, the others one by one."""
-        special = self.special if self.special("\n".join(names)) else lambda x: None
-        alone = [x for x in names if x[:1] != " " or special(x)]
-        if len(alone) < len(names):
-            apart = set(alone)
-            together = [x for x in names if x not in apart]
-            ids = self._encode("".join(together))
+        self.edges[self.n + 1 : self.n + 1 + len(sizes)] = used + np.cumsum(sizes)
+        self.n += len(sizes)
+        return np.arange(self.n - len(sizes), self.n)
+
+    def _one_by_one(self, buf: np.ndarray, begins: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+        found = [self._encode(buf[b : b + n].tobytes()) for b, n in zip(begins.tolist(), sizes.tolist())]
+        return self._keep(np.concatenate([*found, np.zeros(0, self.kind)]), np.array([len(x) for x in found], np.int64))
+
+    def _learn(self, buf: np.ndarray, begins: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+        """Numbers of segments that the memory lacks: those that begin with a space together, the others one by one."""
+        out = np.zeros(len(begins), np.int64)
+        spaced = buf[begins] == 32
+        if spaced.any():
+            ids = self._encode(_pieces(buf, begins[spaced], sizes[spaced]).tobytes())
             starts = np.flatnonzero(self.begins_word[ids])
-            if len(starts) == len(together) and starts[0] == 0:
-                self._keep(together, ids, np.diff(np.append(starts, len(ids))))
+            if len(starts) == np.count_nonzero(spaced) and starts[0] == 0:
+                out[spaced] = self._keep(ids, np.diff(np.append(starts, len(ids))))
             else:
-                alone = names
-        for name in alone:
-            ids = self._encode(name)
-            self._keep([name], ids, [len(ids)])
+                out[spaced] = self._one_by_one(buf, begins[spaced], sizes[spaced])
+        out[~spaced] = self._one_by_one(buf, begins[~spaced], sizes[~spaced])
+        return out
+
+    def _whole(self, texts: list[bytes], buf: np.ndarray, starts: np.ndarray, spaces: np.ndarray) -> list[int]:
+        """Texts that the library gets as they are."""
+        inner = spaces[~np.isin(spaces, starts)] if len(spaces) else spaces
+        found = set((np.searchsorted(starts, inner[blank_before(buf, inner)], side="right") - 1).tolist())
+        if self.special(b"\n".join(texts)):
+            found |= {k for k, t in enumerate(texts) if self.special(t)}
+        return sorted(found)
 
     def encode_block(self, texts: list[bytes], end: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Ids of all texts end to end, each followed by `end`, and the number of ids of each."""
-        if len(self.number) > self.most:
-            self._forget()
-        whole = {k: self._encode(t.decode("utf-8", "replace")) for k, t in enumerate(texts) if BLANK_BEFORE.search(t)}
-        column = pa.array([b"" if k in whole else t for k, t in enumerate(texts)], pa.binary()).cast(pa.string())
-        parts = pc.split_pattern(column, " ")
-        offsets = parts.offsets.to_numpy()
-        values = parts.values.slice(offsets[0], offsets[-1] - offsets[0]).dictionary_encode()
-        offsets = offsets - offsets[0]
-        place = values.indices.to_numpy().astype(np.int64)
-        inner = values.dictionary.to_pylist()
-        heads = [inner[i] for i in place[offsets[:-1]].tolist()]
-        names = [" " + x for x in inner] + heads
-        later = np.ones(len(place), bool)
-        later[offsets[:-1]] = False
-        seen = np.zeros(len(names), bool)  # as another than the first segment of its text, or as that
-        seen[place[later]] = True
-        seen[len(inner) :] = True
-        wanted = names if seen.all() else [names[i] for i in np.flatnonzero(seen).tolist()]
-        get = self.number.get
-        unknown = list(dict.fromkeys(x for x in wanted if get(x) is None))
-        if unknown:
-            self._learn(unknown)
-        number = np.zeros(len(names), np.int64)
-        number[seen] = np.fromiter(map(self.number.__getitem__, wanted), np.int64, len(wanted))
-        edges = self.edges[: len(self.number) + 1]
-        extra = [*whole.values(), end]
+        buf = np.frombuffer(b"".join(texts), np.uint8)
+        starts = np.cumsum([0, *map(len, texts)])[:-1]
+        spaces = np.flatnonzero(buf == 32)
+        whole = self._whole(texts, buf, starts, spaces)
+        if whole:
+            spaces = spaces[~np.isin(np.searchsorted(starts, spaces, side="right") - 1, whole)]
+        before = np.searchsorted(spaces, starts)
+        begins = np.insert(spaces, before, starts)
+        heads = before + np.arange(len(texts))
+        sizes = np.diff(np.append(begins, len(buf)))
+        number = np.zeros(len(begins), np.int64)
+        known = (sizes > 0) & (sizes <= LONGEST)
+        known[heads[whole]] = False
+        wanted = np.flatnonzero(known)
+        high, low = range_hashes(buf, begins[wanted], sizes[wanted])
+        if self.memory.n + len(wanted) > self.memory.most:  # all that a block may add must have room
+            room = len(np.unique(high))
+            if self.memory.n + room > self.memory.most:
+                self._forget(room)
+        got = self.memory.find(high, low)
+        while (new := np.flatnonzero(got < 0)).size:
+            new = new[np.unique(high[new], return_index=True)[1]]
+            self.memory.put(high[new], low[new], self._learn(buf, begins[wanted[new]], sizes[wanted[new]]).astype(np.int32))
+            left = np.flatnonzero(got < 0)
+            got[left] = self.memory.find(high[left], low[left])
+        number[wanted] = got
+        alone = np.flatnonzero((sizes > LONGEST) & ~known)
+        extra = [self._encode(buf[b : b + n].tobytes()) for b, n in zip(begins[alone].tolist(), sizes[alone].tolist())]
+        short = heads[whole][sizes[heads[whole]] <= LONGEST]
+        extra += [self._encode(buf[b : b + n].tobytes()) for b, n in zip(begins[short].tolist(), sizes[short].tolist())]
+        extra.append(end)
+        edges = self.edges[: self.n + 1]
+        number[alone], number[short] = self.n + np.arange(len(alone)), self.n + len(alone) + np.arange(len(short))
+        number = np.insert(number, np.append(heads[1:], len(begins)), self.n + len(extra) - 1)
         pool = np.concatenate([self.ids[: edges[-1]], *extra])
-        begins = np.append(edges[:-1], edges[-1] + np.cumsum([0, *map(len, extra)])[:-1])
+        places = np.append(edges[:-1], edges[-1] + np.cumsum([0, *map(len, extra)])[:-1])
         lengths = np.append(np.diff(edges), [len(x) for x in extra])
-        place[later] = number[place[later]]
-        first = number[len(inner) :]
-        first[list(whole)] = len(edges) - 1 + np.arange(len(whole))
-        place[offsets[:-1]] = first
-        place = np.insert(place, offsets[1:], len(lengths) - 1)
-        n = lengths[place]
-        ends = np.cumsum(n)
-        flat = pool[np.repeat(begins[place] - (ends - n), n) + np.arange(ends[-1] if len(ends) else 0)]
-        last = offsets[1:] + np.arange(len(texts))
-        return flat, np.diff(np.r_[0, ends[last]])
+        n = lengths[number]
+        stops = np.cumsum(n)
+        last = np.append(heads[1:], len(begins)) + np.arange(len(texts))
+        return _pieces(pool, places[number], n), np.diff(np.r_[0, stops[last]])
 
 
 _TOKENIZERS: dict[tuple[str, int], SegmentTokenizer] = {}

@@ -101,7 +101,7 @@ def test_store_reads_what_it_has_written_or_fails(docs, spark):
 def test_segments_end_to_end():
     from tokenizers import Tokenizer
 
-    library, own = Tokenizer.from_file(VOCABULARY), token_store.SegmentTokenizer(VOCABULARY, 2, most=40)
+    library, own = Tokenizer.from_file(VOCABULARY), token_store.SegmentTokenizer(VOCABULARY, 2, bits=7)
     rng = random.Random(5)
     bits = [" ", "  ", "\n", " \n", "\n \n", "\t", "\u00a0 ", "\u3000", "a", "it's", "été", "42", "x" * 70, "<|endoftext|>", " <|endoftext|> ", "\U0001f600", "."]
     for _ in range(60):
