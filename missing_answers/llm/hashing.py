@@ -55,6 +55,12 @@ def word_hashes(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     return found, np.diff(np.r_[0, upto])
 
 
+def pieces(buf: np.ndarray, begins: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """Parts of an array, end to end."""
+    stops = np.cumsum(sizes)
+    return buf[np.repeat(begins - (stops - sizes), sizes) + np.arange(stops[-1] if len(stops) else 0)]
+
+
 def range_hashes(buf: np.ndarray, begins: np.ndarray, sizes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Two independent hashes, of 64 and 32 bits, of parts of a byte array."""
     up, down = powers(len(buf) + 1)

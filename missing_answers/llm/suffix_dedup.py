@@ -4,35 +4,41 @@
    have equal anchors at equal places, so a string that two documents share shows in an anchor that they share.
    Anchors are exchanged, packed; a map task settles what repeats inside a block and sends each anchor once.
 2. Around every anchor that two documents hold, the snippet of all windows that have it as their anchor is cut.
-   Snippets of one content collapse onto the smallest doc_id, in the block and then in their shard; the others are
-   covered whole.
-3. A shard is the anchors of one bucket. Where an anchor has several contents, these are laid end to end and their
-   suffixes sorted externally by induction (induced_sort). Runs of suffixes that share 50 bytes or more give, by their
-   smallest doc_id, the windows that are covered.
+   Snippets of one content (by 96 bits) collapse onto the smallest doc_id, in the block and then in their shard; the
+   others are covered whole.
+3. A shard is the anchors of some buckets. Where an anchor has several contents, these are laid end to end and their
+   suffixes sorted externally by induction, common prefixes carried along (induced_sort). Runs of suffixes that share
+   50 bytes or more give, by their smallest doc_id, the windows that are covered. A shard's text, queues and order go
+   to files of the task when they are larger than `memory`, so a hot anchor only makes a shard long.
 4. Covered ranges are gathered per document and cut from its bytes.
 
-Everything is judged on the input. Null counts as empty. Rows that repeat a doc_id share their ranges' end only: ids
-are meant to be unique. Extra columns are not read.
+Everything is judged on the input. Null counts as empty. Rows without a doc_id take no part and lose nothing. Where
+doc_ids repeat, rows are documents in the order of (doc_id, hash of their text), and rows that repeat both are one. An
+empty table gives an empty result. Other columns are not read, whatever their names.
 """
 
 from __future__ import annotations
 
 import hashlib
+import tempfile
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 from .common import buckets_for, byte_rows, discard, id_and_text, written
-from .hashing import U, eight_bytes, mix
-from .induced_sort import common_prefixes, suffix_array
+from .hashing import U, eight_bytes, mix, pieces, range_hashes
+from .induced_sort import Scratch, sort_suffixes
 
 GRAM = 16
 MARKS = "kind int, bucket int, blob binary"
 ARROW = pa.schema([("kind", pa.int32()), ("bucket", pa.int32()), ("blob", pa.binary())])
 BY_CONTENT, BY_DOCUMENT = 0, 1
-SHARD_BYTES = 2 << 20
+SHARD_BYTES = 16 << 20
+MEMORY = 64 << 20
 KEPT_BITS = U((1 << 48) - 1)
 
 
@@ -183,7 +189,7 @@ def repeated_anchors(docs: DataFrame, width: int) -> DataFrame:
         for ids, texts in byte_rows(batches, 1 << 20):
             got = [anchors(t, width)[1] for t in texts]
             tokens = np.concatenate(got)
-            owner = np.repeat(np.array([i or 0 for i in ids], np.int64), list(map(len, got)))
+            owner = np.repeat(np.array(ids, np.int64), list(map(len, got)))
             tokens, owner, several, first = _groups(tokens, owner)
             if several.any():
                 yield _anchor_marks(owner[several], tokens[several], buckets)
@@ -209,41 +215,112 @@ def repeated_anchors(docs: DataFrame, width: int) -> DataFrame:
 RANGE = np.dtype([("start", "<i4"), ("stop", "<i4")])
 
 
-def _ranges(rows: list[tuple[int, int, int]], buckets: int) -> pa.RecordBatch:
-    docs = np.array([r[0] for r in rows], np.int64)
-    values = np.zeros(len(rows), RANGE)
-    values["start"], values["stop"] = [r[1] for r in rows], [r[2] for r in rows]
-    return _marks(docs, values, buckets)
-
-
-def covered_ranges(docs: DataFrame, marked: DataFrame, width: int) -> DataFrame:
+def _ranges(docs: np.ndarray, starts: np.ndarray, stops: np.ndarray, buckets: int) -> Iterator[pa.RecordBatch]:
+    for k in range(0, len(docs), 500_000):
+        values = np.zeros(len(docs[k : k + 500_000]), RANGE)
+        values["start"], values["stop"] = starts[k : k + 500_000], stops[k : k + 500_000]
+        yield _marks(docs[k : k + 500_000], values, buckets)
+
+
+class Snippets:
+    """Contents with the documents that hold them and where: parallel arrays, and starts and bytes end to end."""
+
+    def __init__(self, token: np.ndarray, doc: np.ndarray, size: np.ndarray, n_starts: np.ndarray, starts: np.ndarray, text: np.ndarray):
+        self.token, self.doc, self.size, self.n_starts, self.starts, self.text = token, doc, size, n_starts, starts, text
+
+    def pack(self, rows: slice, starts: slice, text: slice) -> bytes:
+        head = np.array([rows.stop - rows.start, starts.stop - starts.start, text.stop - text.start], np.int32)
+        parts = (head, self.token[rows], self.doc[rows], self.size[rows].astype(np.uint16), self.n_starts[rows].astype(np.int32), self.starts[starts].astype(np.int32), self.text[text])
+        return b"".join(p.tobytes() for p in parts)
+
+    def by_bucket(self, buckets: int) -> tuple[np.ndarray, list[bytes]]:
+        """The snippets, packed by bucket of their anchors."""
+        bucket = (self.token % U(buckets)).astype(np.int32)
+        order = np.argsort(bucket, kind="stable")
+        dealt, bucket = self.take(order), bucket[order]
+        begins, ends = _runs(bucket)
+        to_start, to_text = (np.append(0, np.cumsum(x)).tolist() for x in (dealt.n_starts, dealt.size))
+        blobs = [dealt.pack(slice(a, b), slice(to_start[a], to_start[b]), slice(to_text[a], to_text[b])) for a, b in zip(begins.tolist(), ends.tolist())]
+        return bucket[begins], blobs
+
+    @staticmethod
+    def unpack(blobs: list[bytes]) -> "Snippets":
+        columns: list[list] = [[] for _ in range(6)]
+        for blob in blobs:
+            n, m, size = np.frombuffer(blob, np.int32, 3).tolist()
+            at = 12
+            for column, kind, k in zip(columns, (U, np.int64, np.uint16, np.int32, np.int32, np.uint8), (n, n, n, n, m, size)):
+                column.append(np.frombuffer(blob, kind, k, at))
+                at += column[-1].nbytes
+        token, doc, sizes, n_starts, starts, text = (np.concatenate(c) for c in columns)
+        return Snippets(token, doc, sizes.astype(np.int64), n_starts.astype(np.int64), starts, text)
+
+    def take(self, rows: np.ndarray) -> "Snippets":
+        to_start, to_text = np.cumsum(self.n_starts) - self.n_starts, np.cumsum(self.size) - self.size
+        starts, text = pieces(self.starts, to_start[rows], self.n_starts[rows]), pieces(self.text, to_text[rows], self.size[rows])
+        return Snippets(self.token[rows], self.doc[rows], self.size[rows], self.n_starts[rows], starts, text)
+
+    def settled(self) -> tuple["Snippets", tuple[np.ndarray, np.ndarray, np.ndarray]]:
+        """Each content once per document that may be its smallest, and the ranges of all others, covered whole."""
+        high, low = range_hashes(self.text, np.cumsum(self.size) - self.size, self.size)
+        order = np.lexsort((self.doc, low, high))
+        h, w, docs = high[order], low[order], self.doc[order]
+        new = np.ones(len(order), bool)
+        new[1:] = (h[1:] != h[:-1]) | (w[1:] != w[:-1])
+        least = docs[np.flatnonzero(new)][np.cumsum(new) - 1]
+        stays = docs == least
+        gone = order[~stays]
+        sizes = self.n_starts[gone]
+        starts = pieces(self.starts, (np.cumsum(self.n_starts) - self.n_starts)[gone], sizes)
+        covered = (np.repeat(self.doc[gone], sizes), starts, starts + np.repeat(self.size[gone], sizes))
+        kept, first = order[stays], np.flatnonzero(new[stays])
+        if not len(kept):
+            return self, covered
+        to_start, to_text = np.cumsum(self.n_starts) - self.n_starts, np.cumsum(self.size) - self.size
+        one = kept[first]  # of a document's rows of one content the first carries the text, and all starts stay
+        starts = pieces(self.starts, to_start[kept], self.n_starts[kept])
+        text = pieces(self.text, to_text[one], self.size[one])
+        return Snippets(self.token[one], self.doc[one], self.size[one], np.add.reduceat(self.n_starts[kept], first), starts, text), covered
+
+
+def cut_snippets(ids: np.ndarray, texts: list[bytes], wanted: list[bytes], width: int) -> Snippets:
+    """The snippets of a block's documents around the anchors whose codes are wanted."""
+    tokens, docs, starts, stops = [], [], [], []
+    offset = 0
+    for doc_id, text, blob in zip(ids.tolist(), texts, wanted):
+        codes = np.unique(np.frombuffer(blob, np.uint32))
+        at, token, h, low = anchors(text, width)
+        mine = token.astype(np.uint32)
+        inside = codes[np.minimum(np.searchsorted(codes, mine), len(codes) - 1)] == mine
+        at, token = at[inside], token[inside]
+        if len(at):
+            start, stop = snippet_edges(at, h, low, width)
+            tokens.append(token), docs.append(np.full(len(at), doc_id)), starts.append(start + offset), stops.append(stop + offset)
+        offset += len(text)
+    if not tokens:
+        none = np.zeros(0, np.int64)
+        return Snippets(none.astype(U), none, none, none, none, none.astype(np.uint8))
+    token, doc, start, stop = (np.concatenate(x) for x in (tokens, docs, starts, stops))
+    buf = np.frombuffer(b"".join(texts), np.uint8)
+    begins = np.cumsum([0, *map(len, texts)])
+    inner = start - begins[np.searchsorted(begins, start, side="right") - 1]
+    return Snippets(token, doc, stop - start, np.ones(len(token), np.int64), inner, pieces(buf, start, stop - start))
+
+
+def covered_ranges(docs: DataFrame, marked: DataFrame, width: int, memory: int) -> DataFrame:
     """(doc_id, blob): byte ranges covered by strings that start in a smaller doc_id, one row per document."""
     spark = docs.sparkSession
     buckets = 4 * buckets_for(spark)
     both = id_and_text(docs).join(marked, "doc_id")
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        """Snippets by bucket: 16-byte rows (doc_id, position, length) and the contents, after the anchor's hash."""
         for whole in batches:
             for b in (whole.slice(k, 300) for k in range(0, len(whole), 300)):
-                best: dict[bytes, list[int]] = {}
-                covered: list[tuple[int, int, int]] = []
-                for doc_id, text, blob in zip(b.column(0).to_pylist(), b.column(1).cast(pa.binary()).to_pylist(), b.column(2).to_pylist()):
-                    wanted = np.unique(np.frombuffer(blob, np.uint32))
-                    at, tokens, h, low = anchors(text, width)
-                    codes = tokens.astype(np.uint32)
-                    inside = wanted[np.minimum(np.searchsorted(wanted, codes), len(wanted) - 1)] == codes
-                    at, raw = at[inside], tokens[inside].tobytes()
-                    for k, (p, start, stop) in enumerate(zip(at.tolist(), *(x.tolist() for x in snippet_edges(at, h, low, width)))):
-                        key = raw[8 * k : 8 * k + 8] + (p - start).to_bytes(2, "little") + text[start:stop]
-                        covered += _settle(best, key, doc_id, start)
-                parts: dict[int, list[bytes]] = {}
-                for key, (d, *starts) in best.items():
-                    head = d.to_bytes(8, "little", signed=True) + len(key).to_bytes(4, "little") + len(starts).to_bytes(4, "little")
-                    parts.setdefault(int.from_bytes(key[:8], "little") % buckets, []).append(head + np.array(starts, "<i4").tobytes() + key)
-                yield _rows(BY_CONTENT, list(parts), [b"".join(x) for x in parts.values()])
-                if covered:
-                    yield _ranges(covered, buckets)
+                ids, texts = b.column(0).to_numpy(zero_copy_only=False), b.column(1).cast(pa.binary()).to_pylist()
+                rest, covered = cut_snippets(ids, texts, b.column(2).to_pylist(), width).settled()
+                yield from _ranges(*covered, buckets)
+                if len(rest.doc):
+                    yield _rows(BY_CONTENT, *rest.by_bucket(buckets))
 
     def shard(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         by_bucket: dict[int, list[bytes]] = {}
@@ -253,102 +330,139 @@ def covered_ranges(docs: DataFrame, marked: DataFrame, width: int) -> DataFrame:
             part = b.filter(packed)
             for bucket, blob in zip(part.column(1).to_pylist(), part.column(2).to_pylist()):
                 by_bucket.setdefault(bucket, []).append(blob)
+        several: list[Snippets] = []
         while by_bucket:
-            blobs: list[bytes] = []
-            while by_bucket and sum(map(len, blobs)) < SHARD_BYTES:  # small shards share a sort
-                blobs += by_bucket.popitem()[1]
-            covered = list(shard_ranges(blobs, width))
-            for k in range(0, len(covered), 100_000):
-                yield _ranges(covered[k : k + 100_000], buckets)
+            rest, covered = Snippets.unpack(by_bucket.popitem()[1]).settled()
+            yield from _ranges(*covered, buckets)
+            order = np.argsort(rest.token, kind="stable")
+            begins, ends = _runs(rest.token[order])
+            shared = order[np.repeat(ends - begins > 1, ends - begins)]
+            if len(shared):
+                several.append(rest.take(np.sort(shared)))
+            if several and (not by_bucket or sum(len(x.text) for x in several) >= SHARD_BYTES):
+                yield from _ranges_of_shard(several, width, memory, buckets)
+                several = []
+        if several:
+            yield from _ranges_of_shard(several, width, memory, buckets)
 
     return _gathered(both.mapInArrow(cut, MARKS).repartition(buckets_for(spark), "bucket").mapInArrow(shard, MARKS), RANGE)
 
 
-def _settle(best: dict[bytes, list[int]], key: bytes, doc_id: int, start: int) -> list[tuple[int, int, int]]:
-    """Keep the places of a snippet in its smallest document; places in others are covered whole."""
-    n, held = len(key) - 10, best.get(key)
-    if held is None or doc_id < held[0]:
-        best[key] = [doc_id, start]
-        return [(held[0], s, s + n) for s in held[1:]] if held else []
-    if doc_id == held[0]:
-        held.append(start)
-        return []
-    return [(doc_id, start, start + n)]
-
-
-def shard_ranges(blobs: list[bytes], width: int) -> Iterator[tuple[int, int, int]]:
-    """Covered (doc_id, start, stop) of one shard's snippets."""
-    best: dict[bytes, list[int]] = {}
-    for blob in blobs:
-        at = 0
-        while at < len(blob):
-            doc_id = int.from_bytes(blob[at : at + 8], "little", signed=True)
-            n, m = np.frombuffer(blob, "<i4", 2, at + 8).tolist()
-            starts = np.frombuffer(blob, "<i4", m, at + 16).tolist()
-            at += 16 + 4 * m
-            key = blob[at : at + n]
-            at += n
-            for start in starts:
-                yield from _settle(best, key, doc_id, start)
-    tokens: dict[bytes, int] = {}
-    for key in best:
-        tokens[key[:8]] = tokens.get(key[:8], 0) + 1
-    rows = [(key[10:], *where) for key, where in best.items() if tokens[key[:8]] > 1 and len(key) - 10 >= width]
-    best.clear()
-    for k, a, b in sorted_ranges([(r[0], r[1]) for r in rows], width) if rows else ():
-        for start in rows[k][2:]:
-            yield rows[k][1], start + a, start + b
-
-
-def sorted_ranges(rows: list[tuple[bytes, int]], width: int) -> Iterator[tuple[int, int, int]]:
-    """Covered (row, start, stop) among snippets (content, doc_id): suffixes sorted, then runs of common prefixes."""
-    text = np.frombuffer(b"\xff".join(r[0] for r in rows) + b"\xff", np.uint8)  # a byte that UTF-8 never has
-    sizes = np.array([len(r[0]) for r in rows])
-    begins = np.cumsum(sizes + 1) - (sizes + 1)
-    owner = np.repeat(np.arange(len(rows)), sizes + 1)
-    place = np.arange(len(text)) - begins[owner]
-    order = suffix_array(text, 256)
-    fits = (place + width <= sizes[owner])[order]
-    run = np.cumsum(common_prefixes(text, order, width) < width)
-    order, run = order[fits], run[fits]  # a window that leaves its snippet matches nothing here
-    docs = np.array([r[1] for r in rows], np.int64)[owner[order]]
-    edge = np.flatnonzero(np.append(True, run[1:] != run[:-1]))
-    least = np.repeat(np.minimum.reduceat(docs, edge), np.diff(np.append(edge, len(run))))
-    late = np.sort(order[docs > least])  # by snippet, then by place
-    if not len(late):
-        return
-    row, start = owner[late], place[late]
-    at = np.flatnonzero(np.append(True, (row[1:] != row[:-1]) | (start[1:] > start[:-1] + width)))
-    for a, b in zip(at.tolist(), np.append(at[1:], len(late)).tolist()):
-        yield int(row[a]), int(start[a]), int(start[b - 1]) + width
-
-
-def substring_dedup(docs: DataFrame, width: int = 50, with_text: bool = True) -> DataFrame:
+def _ranges_of_shard(parts: list[Snippets], width: int, memory: int, buckets: int) -> Iterator[pa.RecordBatch]:
+    """Marks of the ranges that a shard's snippets cover in one another."""
+    doc, size, n_starts, starts, text = (np.concatenate([getattr(p, c) for p in parts]) for c in ("doc", "size", "n_starts", "starts", "text"))
+    parts.clear()
+    to_start = np.cumsum(n_starts) - n_starts
+    for row, a, b in sorted_ranges(doc, size, text, width, memory):
+        times = n_starts[row]
+        at = pieces(starts, to_start[row], times)
+        yield from _ranges(np.repeat(doc[row], times), at + np.repeat(a, times), at + np.repeat(b, times), buckets)
+
+
+def sorted_ranges(doc: np.ndarray, size: np.ndarray, text: np.ndarray, width: int, memory: int) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """Covered (row, start, stop) among snippets, from the sorted suffixes of their contents laid end to end; what
+    several blocks of the order find of one snippet may overlap."""
+    begins = np.cumsum(size + 1) - (size + 1)
+    with tempfile.TemporaryDirectory(prefix="induced-") as folder:
+        scratch = Scratch(folder, memory)
+        t = scratch.array(int(begins[-1] + size[-1] + 1), np.uint8)
+        t[:] = 255  # a byte that UTF-8 never has parts them
+        inner = np.cumsum(size) - size
+        for k in range(0, len(size), 100_000):
+            rows = slice(k, k + 100_000)
+            places = np.repeat(begins[rows] - inner[rows], size[rows]) + np.arange(inner[k], inner[k] + size[rows].sum())
+            t[places] = text[inner[k] : inner[k] + size[rows].sum()]
+        order, shared = sort_suffixes(t, 256, width, scratch)
+        a, n = 0, len(order)
+        while a < n:
+            b = min(n, a + (4 << 20))
+            while b < n and shared[b] >= width:  # a run stays whole
+                more = np.flatnonzero(np.asarray(shared[b : b + (1 << 16)]) < width)
+                b += int(more[0]) if len(more) else len(shared[b : b + (1 << 16)])
+            at, run = np.asarray(order[a:b]), np.cumsum(np.asarray(shared[a:b]) < width)
+            alone = np.append(run[1:] != run[:-1], True) & np.append(True, run[1:] != run[:-1])
+            at, run = at[~alone], run[~alone]
+            a = b
+            owner = np.searchsorted(begins, at, side="right") - 1
+            fits = at - begins[owner] + width <= size[owner]  # a window that leaves its snippet matches nothing here
+            at, run, owner = at[fits], run[fits], owner[fits]
+            if not len(at):
+                continue
+            docs = doc[owner]
+            edge, ends = _runs(run)
+            late = docs > np.repeat(np.minimum.reduceat(docs, edge), ends - edge)
+            place = np.sort(at[late])  # by snippet, then by place
+            if not len(place):
+                continue
+            row = np.searchsorted(begins, place, side="right") - 1
+            start = place - begins[row]
+            first = np.ones(len(row), bool)
+            first[1:] = (row[1:] != row[:-1]) | (start[1:] > start[:-1] + width)
+            head = np.flatnonzero(first)
+            tail = np.append(head[1:], len(row)) - 1
+            yield row[head], start[head], start[tail] + width
+
+
+def in_order(docs: DataFrame) -> DataFrame | None:
+    """(doc_id, text_key, number) where doc_ids repeat: distinct rows numbered in order. None where none does."""
+    ids = docs.where(F.col("doc_id").isNotNull()).groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(F.count("*").alias("n"))
+    if not ids.where("n > 1").limit(1).count():
+        return None
+    spark = docs.sparkSession
+    keys = id_and_text(docs).where("doc_id IS NOT NULL").select("doc_id", F.xxhash64("text").alias("text_key")).distinct()
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        at, part = 0, TaskContext.get().partitionId()
+        for b in batches:
+            columns = [*b.columns, pa.array([part] * len(b), pa.int32()), pa.array(range(at, at + len(b)), pa.int64())]
+            yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "text_key", "part", "place"])
+            at += len(b)
+
+    dealt = keys.repartitionByRange(buckets_for(spark), "doc_id", "text_key").sortWithinPartitions("doc_id", "text_key")
+    placed = written(dealt.mapInArrow(count, "doc_id long, text_key long, part int, place long"), "places")
+    base, bases = 0, []
+    for r in placed.groupBy("part").agg(F.count("*").alias("n")).orderBy("part").collect():  # a row for each task
+        bases.append((r["part"], base))
+        base += r["n"]
+    based = placed.join(F.broadcast(spark.createDataFrame(bases, "part int, base long")), "part")
+    return based.select("doc_id", "text_key", (F.col("base") + F.col("place")).alias("number"))
+
+
+def _numbered(docs: DataFrame) -> DataFrame:
+    """(doc_id, text, number): the number stands for the document below; the doc_id itself, unless doc_ids repeat."""
+    rows = id_and_text(docs)
+    numbers = in_order(docs)
+    if numbers is None:
+        return rows.withColumn("number", F.col("doc_id"))
+    return rows.withColumn("text_key", F.xxhash64("text")).join(numbers, ["doc_id", "text_key"], "left").select("doc_id", "text", "number")
+
+
+def substring_dedup(docs: DataFrame, width: int = 50, with_text: bool = True, memory: int = MEMORY) -> DataFrame:
     """One row per document: doc_id, n_bytes, n_removed, n_spans, kept_sha256 (and kept, the remaining bytes)."""
-    marked = written(repeated_anchors(docs, width), "anchors")
-    ranges = written(covered_ranges(docs, marked, width), "ranges")
+    rows = _numbered(docs)
+    known = rows.where("number IS NOT NULL").select(F.col("number").alias("doc_id"), "text")
+    marked = written(repeated_anchors(known, width), "anchors")
+    ranges = written(covered_ranges(known, marked, width, memory), "ranges")
     discard(marked)
-    both = id_and_text(docs).join(ranges, "doc_id", "left")
+    both = rows.join(ranges.withColumnRenamed("doc_id", "number"), "number", "left").select("doc_id", "text", "blob")
     names = ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept"][: 5 + with_text]
     kinds = [pa.int64()] * 4 + [pa.string(), pa.binary()][: 1 + with_text]
 
     def remove(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            rows = []
+            out = []
             for doc_id, text, blob in zip(b.column(0).to_pylist(), b.column(1).cast(pa.binary()).to_pylist(), b.column(2).to_pylist()):
                 kept, n_spans = text, 0
                 if blob:
                     r = np.frombuffer(blob, RANGE)
-                    step = np.zeros(len(text) + 1, np.int32)
-                    np.add.at(step, r["start"], 1)
-                    np.add.at(step, r["stop"], -1)
+                    step = np.bincount(r["start"], minlength=len(text) + 1) - np.bincount(r["stop"], minlength=len(text) + 1)
                     gone = np.cumsum(step[:-1]) > 0
                     n_spans = int(np.count_nonzero(gone & ~np.append(False, gone[:-1])))
                     kept = np.frombuffer(text, np.uint8)[~gone].tobytes()
                 row = (doc_id, len(text), len(text) - len(kept), n_spans, hashlib.sha256(kept).hexdigest())
-                rows.append((*row, kept) if with_text else row)
-            if rows:
-                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows), kinds)], names=names)
+                out.append((*row, kept) if with_text else row)
+            if out:
+                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out), kinds)], names=names)
 
     schema = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", kept binary" * with_text
     return both.mapInArrow(remove, schema)

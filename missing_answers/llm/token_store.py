@@ -36,7 +36,7 @@ from pyspark.sql import functions as F
 
 from .bpe import byte_symbols
 from .common import buckets_for, byte_rows, fresh_path, id_and_text
-from .hashing import U, range_hashes
+from .hashing import U, pieces, range_hashes
 
 WINDOW = 8
 KEY = 16
@@ -80,12 +80,6 @@ class SegmentMemory:
             left, slot = left[on], (slot[on] + 1) & ((1 << self.bits) - 1)
 
 
-def _pieces(buf: np.ndarray, begins: np.ndarray, sizes: np.ndarray) -> np.ndarray:
-    """Parts of an array, end to end."""
-    stops = np.cumsum(sizes)
-    return buf[np.repeat(begins - (stops - sizes), sizes) + np.arange(stops[-1] if len(stops) else 0)]
-
-
 def blank_before(buf: np.ndarray, at: np.ndarray) -> np.ndarray:
     """Whether white space of any script, in UTF-8, ends before each place."""
     one, two, three = (buf[np.maximum(at - k, 0)] for k in (1, 2, 3))
@@ -149,7 +143,7 @@ class SegmentTokenizer:
         out = np.zeros(len(begins), np.int64)
         spaced = buf[begins] == 32
         if spaced.any():
-            ids = self._encode(_pieces(buf, begins[spaced], sizes[spaced]).tobytes())
+            ids = self._encode(pieces(buf, begins[spaced], sizes[spaced]).tobytes())
             starts = np.flatnonzero(self.begins_word[ids])
             if len(starts) == np.count_nonzero(spaced) and starts[0] == 0:
                 out[spaced] = self._keep(ids, np.diff(np.append(starts, len(ids))))
@@ -208,7 +202,7 @@ class SegmentTokenizer:
         n = lengths[number]
         stops = np.cumsum(n)
         last = np.append(heads[1:], len(begins)) + np.arange(len(texts))
-        return _pieces(pool, places[number], n), np.diff(np.r_[0, stops[last]])
+        return pieces(pool, places[number], n), np.diff(np.r_[0, stops[last]])
 
 
 _TOKENIZERS: dict[tuple[str, int], SegmentTokenizer] = {}
