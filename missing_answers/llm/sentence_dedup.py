@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 from .common import buckets_for, id_and_text, keyed_rows
 from .hashing import BASE, U, mix
 
-RUN = 2
+RUN = 3  # two sentences of a word each often stand side by side by chance
 CUT = re.compile(rb"[.!?]+[ \t]+|[ \t]*\n\s*")
 SCHEMA = "bucket int, doc_id long, text_key long, blob binary"
 ARROW = pa.schema([("bucket", pa.int32()), ("doc_id", pa.int64()), ("text_key", pa.int64()), ("blob", pa.binary())])
