@@ -27,23 +27,29 @@ from pyspark.sql import functions as F
 
 from .common import discard, free_name, written
 
-VARIABLE = "[^ \t]*([0-9@]|://)[^ \t]*"
+VARIABLE = "(?<![^ \t])[^ \t]*([0-9@]|://)[^ \t]*"  # tried where a token begins only
 
 WORDS = 1 << 20
 
 
 def masked(line: Column) -> Column:
     """Cheap tests first: most lines hold nothing to mask and single spaces only."""
-    variables = F.when(line.rlike("[0-9@]|://"), F.regexp_replace(line, VARIABLE, "<*>")).otherwise(line)
-    return F.trim(F.when(variables.rlike("\t|  "), F.regexp_replace(variables, "[ \t]+", " ")).otherwise(variables))
+    variables = F.when(line.rlike("[0-9@:]"), F.regexp_replace(line, VARIABLE, "<*>")).otherwise(line)
+    blanks = variables.contains("\t") | variables.contains("  ")
+    return F.trim(F.when(blanks, F.regexp_replace(variables, "[ \t]+", " ")).otherwise(variables))
 
 
 def _lines(text: Column) -> Column:
     return F.split(F.coalesce(text, F.lit("")), "\n")
 
 
+def _hashes(m: Column) -> tuple[Column, Column]:
+    return F.xxhash64(m), F.xxhash64(F.lit(1), m)
+
+
 def line_id(m: Column) -> Column:
-    return F.struct(F.xxhash64(m).alias("a"), F.xxhash64(F.lit(1), m).alias("b"))
+    a, b = _hashes(m)
+    return F.struct(a.alias("a"), b.alias("b"))
 
 
 def _masked_lines(docs: DataFrame, depth: int, min_tokens: int) -> DataFrame:
@@ -51,7 +57,7 @@ def _masked_lines(docs: DataFrame, depth: int, min_tokens: int) -> DataFrame:
     of its leaf."""
     lines = F.array_distinct(F.transform(_lines(F.col("text")), masked))
     spaces = lambda m: F.length(m) - F.length(F.replace(m, F.lit(" "), F.lit("")))
-    kept = F.filter(lines, lambda m: (m != "") & (spaces(m) >= min_tokens - 1))
+    kept = F.filter(lines, lambda m: (m != "") & (spaces(m) >= min_tokens - 1) if min_tokens > 1 else m != "")
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.explode(kept).alias("m"))
     leaf = F.xxhash64(spaces(F.col("m")), F.substring_index("m", " ", depth))
     return rows.select("doc_id", line_id(F.col("m")).alias("line"), leaf.alias("leaf"), "m")
@@ -92,7 +98,7 @@ def recurring_lines(
     keep_first: bool = False,
     salts: int = 16,
 ) -> DataFrame:
-    """(doc_id, drop): for each document that loses lines, the hashes of its masked lines that go."""
+    """(doc_id, drop_a, drop_b): for each document that loses lines, both hashes of its masked lines that go."""
     parsed = written(_masked_lines(docs, depth, min_tokens), "lines")  # read twice, so texts are parsed once
     rows = written(_in_full_leaves(parsed, min_docs), "full-leaves")
     discard(parsed)
@@ -113,17 +119,22 @@ def recurring_lines(
     gone = placed.join(salted, ["template", "salt"])
     if keep_first:
         gone = gone.where(~F.col("doc_id").eqNullSafe(F.col("first_doc")))
-    return gone.groupBy("doc_id").agg(F.collect_set("line").alias("drop"))
+    return gone.groupBy("doc_id").agg(F.collect_set("line.a").alias("drop_a"), F.collect_set("line.b").alias("drop_b"))
 
 
 def _deduplicated(docs: DataFrame, options: dict) -> tuple[DataFrame, str]:
     """docs with the kept lines as text and one more column, the kept lines of documents that lose some; its name."""
     name = free_name(docs, "kept_lines")
-    gone = recurring_lines(docs, **options).select(F.struct("doc_id", "drop").alias(name))
+    gone = recurring_lines(docs, **options).select(F.struct("doc_id", "drop_a", "drop_b").alias(name))
     both = docs.join(gone, docs["doc_id"].cast("long").eqNullSafe(F.col(f"{name}.doc_id")), "left")
-    kept = F.filter(_lines(docs["text"]), lambda x: ~F.array_contains(F.col(f"{name}.drop"), line_id(masked(x))))
+
+    def stays(line: Column) -> Column:
+        a, b = _hashes(masked(line))  # the second hash is taken of lines that the first one finds
+        return ~(F.array_contains(F.col(f"{name}.drop_a"), a) & F.array_contains(F.col(f"{name}.drop_b"), b))
+
     rest = [F.col(f"`{c}`") for c in docs.columns]
-    return both.select(*rest, F.when(F.col(f"{name}.drop").isNotNull(), kept).alias(name)), name
+    kept = F.filter(_lines(docs["text"]), stays)
+    return both.select(*rest, F.when(F.col(f"{name}.drop_a").isNotNull(), kept).alias(name)), name
 
 
 def _joined(docs: DataFrame, name: str) -> Column:
