@@ -1,8 +1,8 @@
 """Benchmark decontamination with one Aho-Corasick automaton.
 
 Every window of ten consecutive words of a normalised test item (or the whole item, if shorter) is a pattern; the
-automaton reads each normalised document once. Match ends are mapped to word numbers and, for documents with hits, to
-character offsets in the original text. A worker builds the automaton once and keeps it.
+automaton, over numbers of words, reads each normalised document once. Matches are runs of word numbers and, for
+documents with hits, spans of character offsets in the original text. A worker builds the automaton once and keeps it.
 
 The items are broadcast, and their size is checked first: `max_bytes` bounds the texts of one automaton. A test set
 beyond that is cut into parts of that size; the documents pass the parts' automata one after the other, written in
@@ -45,42 +45,37 @@ def normalised(text: bytes) -> list[bytes]:
     return text.translate(WORD_BYTES).split()
 
 
-def patterns(items: list[tuple[str, bytes]], width: int) -> dict[str, tuple[int, list[str]]]:
-    """Pattern text (words joined and fenced by spaces) to (its number of words, the items that hold it)."""
-    found: dict[str, tuple[int, list[str]]] = {}
-    for item_id, text in items:
-        words = normalised(text)
-        n = min(width, len(words))
-        for i in range(len(words) - n + 1) if n else ():
-            key = (b" " + b" ".join(words[i : i + n]) + b" ").decode("utf-8", "surrogateescape")
-            held = found.setdefault(key, (n, []))[1]
-            if not held or held[-1] != item_id:
-                held.append(item_id)
-    return found
-
-
-def automaton(items: list[tuple[str, bytes]], width: int):
-    import ahocorasick
-
-    a = ahocorasick.Automaton()
-    for key, value in patterns(items, width).items():
-        a.add_word(key, value)
-    a.make_automaton()
-    return a
-
-
-def scan(words: list[bytes], machine) -> tuple[set[int], set[str]]:
-    """Word numbers inside any occurrence, and the items that occur."""
-    text = (b" " + b" ".join(words) + b" ").decode("utf-8", "surrogateescape")
-    hit: set[int] = set()
-    items: set[str] = set()
-    at = seen = 0
-    for end, (n, ids) in machine.iter(text):
-        seen += text.count(" ", at, end)  # spaces before the closing one: the number of words up to here
-        at = end
-        hit.update(range(seen - n, seen))
-        items.update(ids)
-    return hit, items
+class Matcher:
+    """One Aho-Corasick automaton over the numbers of the items' words; a word that no item holds has the number 0."""
+
+    def __init__(self, items: list[tuple[str, bytes]], width: int):
+        import ahocorasick
+
+        self.numbers: dict[bytes, int] = {}
+        found: dict[tuple[int, ...], list[str]] = {}
+        for item_id, text in items:
+            words = [self.numbers.setdefault(w, len(self.numbers) + 1) for w in normalised(text)]
+            n = min(width, len(words))
+            for i in range(len(words) - n + 1) if n else ():
+                held = found.setdefault(tuple(words[i : i + n]), [])
+                if not held or held[-1] != item_id:
+                    held.append(item_id)
+        self.automaton = ahocorasick.Automaton(ahocorasick.STORE_ANY, ahocorasick.KEY_SEQUENCE)
+        for key, ids in found.items():
+            self.automaton.add_word(key, (len(key), ids))
+        self.empty = not found
+        if found:
+            self.automaton.make_automaton()
+
+    def scan(self, words: list[bytes]) -> tuple[set[int], set[str]]:
+        """Word numbers inside any occurrence, and the items that occur, from one pass over the words."""
+        hit: set[int] = set()
+        items: set[str] = set()
+        get = self.numbers.get
+        for end, (n, ids) in self.automaton.iter(tuple([get(w, 0) for w in words])) if words and not self.empty else ():
+            hit.update(range(end + 1 - n, end + 1))
+            items.update(ids)
+        return hit, items
 
 
 def original_spans(text: bytes, hit: list[int]) -> list[dict]:
@@ -117,7 +112,7 @@ def parts_of(benchmark: DataFrame, max_bytes: int) -> list[list[tuple[str, bytes
     return parts
 
 
-_MACHINES: dict[tuple[str, int], object] = {}
+_MACHINES: dict[tuple[str, int], Matcher] = {}
 
 
 class SharedItems:
@@ -126,10 +121,10 @@ class SharedItems:
     def __init__(self, spark: SparkSession, part: list[tuple[str, bytes]], width: int):
         self.items, self.key = spark.sparkContext.broadcast(part), (uuid.uuid4().hex, width)
 
-    def machine(self):
+    def machine(self) -> Matcher:
         if self.key not in _MACHINES:
             _MACHINES.clear()
-            _MACHINES[self.key] = automaton(self.items.value, self.key[1])
+            _MACHINES[self.key] = Matcher(self.items.value, self.key[1])
         return _MACHINES[self.key]
 
 
@@ -153,7 +148,7 @@ def _reader(shared: SharedItems, last: bool):
                 ids, texts = b.column(0), b.column(1).cast(pa.binary()).to_pylist()
                 before = [c.to_pylist() for c in b.columns[2:4]] if b.num_columns > 2 else [[()] * len(b)] * 2
                 words = [normalised(t) for t in texts]
-                found = [scan(w, machine) if w and len(machine) else ((), ()) for w in words]
+                found = [machine.scan(w) for w in words]
                 hits, items = ([sorted({*old, *new[at]}) for old, new in zip(before[at], found)] for at in (0, 1))
                 columns = [pa.array(hits, ARROW.field(2).type), pa.array(items, ARROW.field(3).type)]
                 if last:
@@ -189,7 +184,7 @@ def without_contaminated(docs: DataFrame, benchmark: DataFrame, width: int = 10,
             machine = shared.machine()
             for batch in small(batches):
                 words = (normalised(t or b"") for t in batch.column(at).cast(pa.binary()).to_pylist())
-                clean = [not w or not len(machine) or not scan(w, machine)[0] for w in words]
+                clean = [not machine.scan(w)[0] for w in words]
                 yield batch.filter(pa.array(clean, pa.bool_()))
 
         return run
