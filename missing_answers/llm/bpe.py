@@ -6,7 +6,9 @@ be joined. Words beyond `LONG` bytes use a heap over linked parts, so that one e
 Merged words are remembered in two bounded generations. Special tokens in a text become their ids, as the reference
 tokenizer does by default. Decoding joins the tokens' bytes and replaces invalid UTF-8.
 
-Null texts count as empty, and an empty text has no ids.
+Null texts count as empty, and an empty text has no ids. Every row is encoded by itself, so repeated rows, repeated ids
+and rows without a doc_id are too; an empty table gives an empty result. Other columns are not read, whatever their
+names.
 """
 
 from __future__ import annotations
@@ -40,7 +42,7 @@ def byte_symbols() -> dict[str, int]:
 class BytePairEncoder:
     """Encoder and decoder for one vocabulary file (tokenizers JSON, byte level)."""
 
-    def __init__(self, path: str, max_words: int = 250_000):
+    def __init__(self, path: str, max_words: int = 100_000):
         import regex
 
         with open(path, encoding="utf-8") as f:
@@ -144,7 +146,7 @@ class _Remembered(dict):
 _ENCODERS: dict[tuple[str, int], BytePairEncoder] = {}
 
 
-def encoder_for(path: str, max_words: int = 250_000) -> BytePairEncoder:
+def encoder_for(path: str, max_words: int = 100_000) -> BytePairEncoder:
     """One encoder for each worker process and vocabulary; later tasks of the worker find its words merged."""
     key = (path, max_words)
     if key not in _ENCODERS:

@@ -3,6 +3,8 @@
 from __future__ import annotations
 
 import atexit
+import contextlib
+import ctypes
 import tempfile
 import uuid
 from collections.abc import Iterator
@@ -47,7 +49,7 @@ def written(df: DataFrame, name: str, partition_by: str | None = None) -> DataFr
     """Write df to the shared folder and read it back: lineage is cut and lost executors lose nothing."""
     spark = df.sparkSession
     path = fresh_path(spark, name)
-    w = df.write
+    w = df.write.option("parquet.block.size", 32 << 20)  # what a task that writes holds in memory
     (w.partitionBy(partition_by) if partition_by else w).parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
     out._shared_path = path
@@ -82,6 +84,14 @@ def small(batches: Iterator[pa.RecordBatch], rows: int = 500) -> Iterator[pa.Rec
     for whole in batches:
         for k in range(0, len(whole), rows):
             yield whole.slice(k, rows)
+    give_back()
+
+
+def give_back() -> None:
+    """Return to the system what a task has freed: an idle worker keeps it otherwise, beside the next stage's."""
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # another C library than glibc
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
 
 
 def byte_rows(batches: Iterator[pa.RecordBatch], size: int = 2 << 20) -> Iterator[tuple[list, list[bytes]]]:

@@ -5,7 +5,9 @@ A template is licence wording with marked regions: `<<beginOptional>> ... <<endO
 (states over words; optional regions are skips, replaceable ones are bounded chains of any-word steps). A text is
 accepted where the mandatory wording stands word for word.
 
-Null and wordless texts have no matches. Matches may overlap; every start counts once for a template.
+Null and wordless texts have no matches. Matches may overlap; every start counts once for a template. Every row is
+reported by itself, so repeated rows, repeated ids and rows without a doc_id are too; an empty table gives an empty
+result. Other columns are not read, whatever their names.
 """
 
 from __future__ import annotations

@@ -32,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import buckets_for, byte_rows, discard, id_and_text, written
+from .common import buckets_for, byte_rows, discard, give_back, id_and_text, written
 from .components import components
 from .hashing import LOWER, U, shingle_sets
 
@@ -247,6 +247,7 @@ def _by_place(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, list[tup
                 held.append((kind, blob))
     if held:
         yield name, held
+    give_back()
 
 
 def _packed_sets(docs: DataFrame, places: int) -> DataFrame:
@@ -396,6 +397,7 @@ def _pools(percent: int):
                     sets.append(mine)
         if reps:
             yield search()
+        give_back()
 
     return run
 

@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 _tokenizer_assets = pytest.importorskip("missing_answers._tokenizer_assets")
 from missing_answers.llm import bpe, decontaminate, exact_dedup, license_scan, line_dedup, ngram_join, quality, sentence_dedup, suffix_dedup, token_store  # noqa: E402
-from missing_answers.llm.induced_sort import common_prefixes, suffix_array  # noqa: E402
+from missing_answers.llm import induced_sort  # noqa: E402
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, bucket int, n int, keep boolean"
 VOCABULARY = _tokenizer_assets.path("byte_bpe_50k.json")
@@ -146,20 +146,27 @@ def test_divide_skip():
         assert ngram_join.divide_skip(lists, t) == [x for x in range(30) if sum(x in y for y in lists) >= t]
 
 
-def test_suffix_sorting():
+@pytest.mark.parametrize("block", [3, 1 << 20])
+def test_suffix_sorting(block, monkeypatch):
+    """Order and common prefixes, with strings many times as long as `memory`, so that queues, names and results go to
+    files and the names of names are induced again."""
+    monkeypatch.setattr(induced_sort, "BLOCK", block)
     rng = random.Random(1)
-    for _ in range(200):
-        t = bytes(rng.randrange(rng.randint(1, 4)) for _ in range(rng.randint(1, 80)))
-        a = np.frombuffer(t, np.uint8)
-        order = suffix_array(a, 4, memory=64, per_name=rng.choice((1, 64)))
-        assert order.tolist() == sorted(range(len(t)), key=lambda i: t[i:])
-        for k, n in enumerate(common_prefixes(a, order, 7).tolist()):
+    for _ in range(150):
+        t = bytes(rng.randrange(rng.randint(1, 4)) for _ in range(rng.randint(1, 90)))
+        a, cap = np.frombuffer(t, np.uint8), rng.choice((3, 7, 100))
+        order, shared = induced_sort.suffix_array(a, 4, cap, memory=rng.choice((16, 200, 1 << 20)))
+        assert sorted(order.tolist()) == list(range(len(t)))
+        if cap == 100:
+            assert order.tolist() == sorted(range(len(t)), key=lambda i: t[i:])
+        for k, n in enumerate(shared.tolist()):
             x, y = (t[order[k - 1] :], t[order[k] :]) if k else (b"", b"")
-            assert n == next((j for j in range(7) if x[j : j + 1] != y[j : j + 1] or j >= len(x)), 7) if k else n == 0
+            assert x[:cap] <= y[:cap] and n == next((j for j in range(min(cap, len(x), len(y))) if x[j] != y[j]), min(cap, len(x), len(y)))
 
 
-def test_substring_dedup(docs):
-    rows, seen = got(suffix_dedup.substring_dedup(docs)), set()
+@pytest.mark.parametrize("memory", [suffix_dedup.MEMORY, 300])
+def test_substring_dedup(docs, memory):
+    rows, seen = got(suffix_dedup.substring_dedup(docs, memory=memory)), set()
     for i, t in sorted(plain().items()):
         b = t.encode()
         gone = np.zeros(len(b), bool)
