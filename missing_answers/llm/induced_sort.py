@@ -2,8 +2,8 @@
 
 Suffixes travel as tuples (position, common prefix with the tuple before). They wait in queues by first symbol, each
 filled in rank order, so that the front of the lowest queue is the lowest tuple left: together the queues are a
-priority queue. What waits for symbols not yet reached lies in spools, one for a range of symbols, which go to a file
-when they pass their share of `memory`; only the range being read is held as queues.
+priority queue. What waits for symbols not yet reached lies in spools, one for a range of symbols, which go to files when they
+hold more than `memory` together; only the range being read is held as queues.
 
 Inducing takes a block of tuples, deals their predecessors to the queues by a stable sort, and gives each the smallest
 common prefix since the tuple before it in its queue, plus one. Left-type suffixes are induced from the sorted LMS
@@ -31,10 +31,11 @@ BLOCK = 1 << 20
 
 
 class Scratch:
-    """Arrays and files of one sort; large ones in a folder of the task, which goes at the end."""
+    """Arrays and files of one sort. Arrays over `memory` are mapped; spools are written when all of them together hold
+    more than that. A file loses its name once it is mapped, so it goes with the last array that needs it."""
 
     def __init__(self, folder: str, memory: int):
-        self.folder, self.memory, self.n = folder, memory, 0
+        self.folder, self.memory, self.held, self.n = folder, memory, 0, 0
 
     def path(self) -> str:
         self.n += 1
@@ -43,14 +44,17 @@ class Scratch:
     def array(self, n: int, kind) -> np.ndarray:
         if n * np.dtype(kind).itemsize <= self.memory:
             return np.zeros(n, kind)
-        return np.memmap(self.path(), kind, "w+", shape=(n,))
+        path = self.path()
+        out = np.memmap(path, kind, "w+", shape=(n,))
+        os.unlink(path)
+        return out
 
 
 class Spool:
-    """Arrays of some kinds in order of arrival; a large spool lives in files."""
+    """Arrays of some kinds in order of arrival."""
 
-    def __init__(self, scratch: Scratch, kinds: tuple, share: int):
-        self.scratch, self.kinds, self.share = scratch, kinds, share
+    def __init__(self, scratch: Scratch, kinds: tuple, least: int = 0):
+        self.scratch, self.kinds, self.least = scratch, kinds, least  # fewer bytes than `least` are not worth a write
         self.parts: list[tuple[np.ndarray, ...]] = []
         self.held = self.n = 0
         self.paths: list[str] = []
@@ -59,23 +63,32 @@ class Spool:
         if len(arrays[0]):
             self.parts.append(arrays)
             self.n += len(arrays[0])
-            self.held += sum(a.nbytes for a in arrays)
-            if self.held > self.share:
+            self._hold(sum(len(arrays[0]) * np.dtype(k).itemsize for k in self.kinds))
+            if self.scratch.held > self.scratch.memory and self.held > self.least:
                 self._write()
 
+    def _hold(self, more: int) -> None:
+        self.held += more
+        self.scratch.held += more
+
     def _write(self) -> None:
         self.paths = self.paths or [self.scratch.path() for _ in self.kinds]
         for k, path in enumerate(self.paths):
             with open(path, "ab") as f:
                 for p in self.parts:
                     f.write(np.ascontiguousarray(p[k], self.kinds[k]).data)
-        self.parts, self.held = [], 0
+        self.parts = []
+        self._hold(-self.held)
 
     def take(self) -> list[np.ndarray]:
         """All that has arrived, mapped if some of it is in files."""
         if self.paths:
             self._write()
-            return [np.memmap(p, k, "r", shape=(self.n,)) for p, k in zip(self.paths, self.kinds)]
+            out = [np.memmap(p, k, "r", shape=(self.n,)) for p, k in zip(self.paths, self.kinds)]
+            for p in self.paths:
+                os.unlink(p)
+            return out
+        self._hold(-self.held)
         if len(self.parts) == 1:
             return list(self.parts[0])
         return [np.concatenate([p[k] for p in self.parts] or [np.zeros(0, kind)]) for k, kind in enumerate(self.kinds)]
@@ -252,7 +265,7 @@ def induce(
     end = int(t[n - 1])
     queues.put(end, np.array([n - 1]), np.zeros(1, np.uint8))  # it follows the end, the smallest of all
     queues.last_block[end], queues.clock = 1, 1
-    left = Spool(scratch, kinds, scratch.memory)
+    left = Spool(scratch, kinds)
     for k in range(queues.n_ranges):
         queues.read(k)
         if lms_only:
@@ -273,7 +286,7 @@ def induce(
     left_pos, left_lcp = left.take()
     np.cumsum(counts, out=counts)
     queues = Queues(t, size, True, cap, scratch)
-    out = Spool(scratch, kinds, scratch.memory)
+    out = Spool(scratch, kinds)
 
     def give(pos: np.ndarray, pre: np.ndarray) -> None:
         if lms_only:
@@ -383,7 +396,7 @@ def sort_suffixes(t: np.ndarray, size: int, cap: int, scratch: Scratch) -> tuple
     """Positions of the suffixes of t (symbols 0..size-1) in order, and what each shares with the one before, up to
     cap; a suffix that is a prefix of another comes first."""
     right = right_types(t, scratch)
-    found = Spool(scratch, (np.int64,), scratch.memory)
+    found = Spool(scratch, (np.int64,))
     for a in range(0, len(t), BLOCK):
         part = np.asarray(right[max(0, a - 1) : a + BLOCK])
         found.put(np.flatnonzero(part[1:] & ~part[:-1]) + max(0, a - 1) + 1)

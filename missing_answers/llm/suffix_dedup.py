@@ -37,7 +37,7 @@ GRAM = 16
 MARKS = "kind int, bucket int, blob binary"
 ARROW = pa.schema([("kind", pa.int32()), ("bucket", pa.int32()), ("blob", pa.binary())])
 BY_CONTENT, BY_DOCUMENT = 0, 1
-SHARD_BYTES = 16 << 20
+SHARD_BYTES = 4 << 20
 MEMORY = 64 << 20
 KEPT_BITS = U((1 << 48) - 1)
 
