@@ -366,7 +366,7 @@ def by_doubling(names: np.ndarray, cap: int) -> np.ndarray:
         second = np.zeros(n, np.int64)
         second[: n - step] = rank[step:] if step < n else rank[:0]
         key = rank * (n + 2) + second
-        order = np.argsort(key, kind="stable")
+        order = np.argsort(key)
         fresh = np.append(True, key[order][1:] != key[order][:-1])
         rank = np.empty(n, np.int64)
         rank[order] = np.cumsum(fresh)

@@ -29,7 +29,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import buckets_for, byte_rows, discard, id_and_text, written
+from .common import buckets_for, byte_rows, discard, give_back, id_and_text, written
 from .hashing import U, eight_bytes, mix, pieces, range_hashes
 from .induced_sort import Scratch, sort_suffixes
 
@@ -263,19 +263,20 @@ class Snippets:
     def settled(self) -> tuple["Snippets", tuple[np.ndarray, np.ndarray, np.ndarray]]:
         """Each content once per document that may be its smallest, and the ranges of all others, covered whole."""
         high, low = range_hashes(self.text, np.cumsum(self.size) - self.size, self.size)
-        order = np.lexsort((self.doc, low, high))
+        order = np.argsort(high)
         h, w, docs = high[order], low[order], self.doc[order]
         new = np.ones(len(order), bool)
         new[1:] = (h[1:] != h[:-1]) | (w[1:] != w[:-1])
-        least = docs[np.flatnonzero(new)][np.cumsum(new) - 1]
-        stays = docs == least
+        group = np.cumsum(new) - 1
+        stays = docs == np.minimum.reduceat(docs, np.flatnonzero(new))[group] if len(docs) else new
         gone = order[~stays]
         sizes = self.n_starts[gone]
         starts = pieces(self.starts, (np.cumsum(self.n_starts) - self.n_starts)[gone], sizes)
         covered = (np.repeat(self.doc[gone], sizes), starts, starts + np.repeat(self.size[gone], sizes))
-        kept, first = order[stays], np.flatnonzero(new[stays])
+        kept, group = order[stays], group[stays]
         if not len(kept):
             return self, covered
+        first = _runs(group)[0]
         to_start, to_text = np.cumsum(self.n_starts) - self.n_starts, np.cumsum(self.size) - self.size
         one = kept[first]  # of a document's rows of one content the first carries the text, and all starts stay
         starts = pieces(self.starts, to_start[kept], self.n_starts[kept])
@@ -331,32 +332,37 @@ def covered_ranges(docs: DataFrame, marked: DataFrame, width: int, memory: int)
             for bucket, blob in zip(part.column(1).to_pylist(), part.column(2).to_pylist()):
                 by_bucket.setdefault(bucket, []).append(blob)
         several: list[Snippets] = []
-        while by_bucket:
-            rest, covered = Snippets.unpack(by_bucket.popitem()[1]).settled()
-            yield from _ranges(*covered, buckets)
-            order = np.argsort(rest.token, kind="stable")
-            begins, ends = _runs(rest.token[order])
-            shared = order[np.repeat(ends - begins > 1, ends - begins)]
-            if len(shared):
-                several.append(rest.take(np.sort(shared)))
+        found: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
+        while by_bucket or several:
+            if by_bucket:
+                rest, covered = Snippets.unpack(by_bucket.popitem()[1]).settled()
+                found.append(covered)
+                order = np.argsort(rest.token, kind="stable")
+                begins, ends = _runs(rest.token[order])
+                shared = order[np.repeat(ends - begins > 1, ends - begins)]
+                if len(shared):
+                    several.append(rest.take(np.sort(shared)))
             if several and (not by_bucket or sum(len(x.text) for x in several) >= SHARD_BYTES):
-                yield from _ranges_of_shard(several, width, memory, buckets)
+                found += ranges_of_shard(several, width, memory)
                 several = []
-        if several:
-            yield from _ranges_of_shard(several, width, memory, buckets)
+            if sum(len(x[0]) for x in found) >= 500_000:  # marks of many buckets share their rows
+                yield from _ranges(*(np.concatenate(x) for x in zip(*found)), buckets)
+                found = []
+        if found:
+            yield from _ranges(*(np.concatenate(x) for x in zip(*found)), buckets)
+        give_back()
 
     return _gathered(both.mapInArrow(cut, MARKS).repartition(buckets_for(spark), "bucket").mapInArrow(shard, MARKS), RANGE)
 
 
-def _ranges_of_shard(parts: list[Snippets], width: int, memory: int, buckets: int) -> Iterator[pa.RecordBatch]:
-    """Marks of the ranges that a shard's snippets cover in one another."""
+def ranges_of_shard(parts: list[Snippets], width: int, memory: int) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """The ranges (document, start, stop) that a shard's snippets cover in one another."""
     doc, size, n_starts, starts, text = (np.concatenate([getattr(p, c) for p in parts]) for c in ("doc", "size", "n_starts", "starts", "text"))
-    parts.clear()
     to_start = np.cumsum(n_starts) - n_starts
     for row, a, b in sorted_ranges(doc, size, text, width, memory):
         times = n_starts[row]
         at = pieces(starts, to_start[row], times)
-        yield from _ranges(np.repeat(doc[row], times), at + np.repeat(a, times), at + np.repeat(b, times), buckets)
+        yield np.repeat(doc[row], times), at + np.repeat(a, times), at + np.repeat(b, times)
 
 
 def sorted_ranges(doc: np.ndarray, size: np.ndarray, text: np.ndarray, width: int, memory: int) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
