@@ -19,6 +19,7 @@ from __future__ import annotations
 import re
 import uuid
 from collections.abc import Iterator
+from itertools import repeat
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -72,7 +73,7 @@ class Matcher:
         hit: set[int] = set()
         items: set[str] = set()
         get = self.numbers.get
-        for end, (n, ids) in self.automaton.iter(tuple([get(w, 0) for w in words])) if words and not self.empty else ():
+        for end, (n, ids) in self.automaton.iter(tuple(map(get, words, repeat(0)))) if words and not self.empty else ():
             hit.update(range(end + 1 - n, end + 1))
             items.update(ids)
         return hit, items

@@ -361,7 +361,7 @@ def new_names(t: np.ndarray, ordered: np.ndarray, stops: np.ndarray) -> Iterator
 def by_doubling(names: np.ndarray, cap: int) -> np.ndarray:
     """Order of the suffixes of a string, exact for what they share within cap symbols, by ranks of doubled length."""
     n = len(names)
-    rank, step = np.unique(names, return_inverse=True)[1].astype(np.int64) + 1, 1
+    rank, step = names.astype(np.int64) + 1, 1
     while True:
         second = np.zeros(n, np.int64)
         second[: n - step] = rank[step:] if step < n else rank[:0]
@@ -405,7 +405,7 @@ def sort_suffixes(t: np.ndarray, size: int, cap: int, scratch: Scratch) -> tuple
     if m < 2:
         return induce(t, right, size, lms, np.zeros(m, np.uint8), cap, scratch)
     guess, _ = induce(t, right, size, lms, np.zeros(m, np.uint8), cap, scratch, lms_only=True)
-    number = np.searchsorted(lms, guess) if m * 8 <= scratch.memory else _numbers(lms, guess, scratch)
+    number = _numbers(lms, guess, len(t), scratch)
     names, stops, n_names = scratch.array(m, np.int64), scratch.array(m, np.int64), -1
     for a in range(0, m, BLOCK):
         k = np.asarray(number[a : a + BLOCK])
@@ -439,7 +439,12 @@ def sort_suffixes(t: np.ndarray, size: int, cap: int, scratch: Scratch) -> tuple
     return induce(t, right, size, sorted_lms, lcp, cap, scratch)
 
 
-def _numbers(lms: np.ndarray, guess: np.ndarray, scratch: Scratch) -> np.ndarray:
+def _numbers(lms: np.ndarray, guess: np.ndarray, n: int, scratch: Scratch) -> np.ndarray:
+    """Which LMS suffix, by position, stands at each place of the guess: from a table if that fits, else by search."""
+    if n * 4 <= scratch.memory:
+        table = np.empty(n, np.int32)
+        table[lms] = np.arange(len(lms), dtype=np.int32)
+        return table[guess].astype(np.int64)
     out = scratch.array(len(guess), np.int64)
     for a in range(0, len(guess), BLOCK):
         out[a : a + BLOCK] = np.searchsorted(lms, np.asarray(guess[a : a + BLOCK]))

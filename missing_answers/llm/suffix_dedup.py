@@ -379,6 +379,8 @@ def sorted_ranges(doc: np.ndarray, size: np.ndarray, text: np.ndarray, width: in
             places = np.repeat(begins[rows] - inner[rows], size[rows]) + np.arange(inner[k], inner[k] + size[rows].sum())
             t[places] = text[inner[k] : inner[k] + size[rows].sum()]
         order, shared = sort_suffixes(t, 256, width, scratch)
+        owners = np.repeat(np.arange(len(size), dtype=np.int32), size + 1) if len(t) * 4 <= memory else None
+        owner_of = lambda at: np.searchsorted(begins, at, side="right") - 1 if owners is None else owners[at]
         a, n = 0, len(order)
         while a < n:
             b = min(n, a + (4 << 20))
@@ -389,7 +391,7 @@ def sorted_ranges(doc: np.ndarray, size: np.ndarray, text: np.ndarray, width: in
             alone = np.append(run[1:] != run[:-1], True) & np.append(True, run[1:] != run[:-1])
             at, run = at[~alone], run[~alone]
             a = b
-            owner = np.searchsorted(begins, at, side="right") - 1
+            owner = owner_of(at)
             fits = at - begins[owner] + width <= size[owner]  # a window that leaves its snippet matches nothing here
             at, run, owner = at[fits], run[fits], owner[fits]
             if not len(at):
@@ -400,7 +402,7 @@ def sorted_ranges(doc: np.ndarray, size: np.ndarray, text: np.ndarray, width: in
             place = np.sort(at[late])  # by snippet, then by place
             if not len(place):
                 continue
-            row = np.searchsorted(begins, place, side="right") - 1
+            row = owner_of(place)
             start = place - begins[row]
             first = np.ones(len(row), bool)
             first[1:] = (row[1:] != row[:-1]) | (start[1:] > start[:-1] + width)
