@@ -39,14 +39,17 @@ class Enumeration:
     vectors: list[tuple]
     raw: int
     valid: list[tuple] = field(default_factory=list)
+    banned: dict[tuple, list[tuple]] = field(default_factory=dict)  # by axes, what no candidate may admit
 
 
 def pool(catalog: Catalog, spec: QuerySpec, q: WhyNot, axes: list[Axis]) -> DataFrame:
-    """(tuple_id, a0.., w): match rows of the named groups and their aggregated values."""
-    a = spec.aggregate.attr
-    m = match_sets(catalog, spec, q, axes, [a])
-    w = F.lit(1) if spec.aggregate.func == "count" else F.col(a).cast("decimal(18,2)")
-    return m.where(F.col(a).isNotNull()).select("tuple_id", *(f"a{i}" for i in range(len(axes))), w.cast("decimal(18,2)").alias("w"))
+    """(tuple_id, a0.., w): match rows of the named groups and their aggregated values (w1.. for further aggregates)."""
+    attrs = [a.attr for a in spec.aggregates()]
+    m = match_sets(catalog, spec, q, axes, list(dict.fromkeys(attrs)))
+    some = reduce(lambda x, y: x | y, (F.col(a).isNotNull() for a in attrs))
+    weights = [(F.lit(1) if a.func == "count" else F.col(a.attr)).cast("decimal(18,2)") for a in spec.aggregates()]
+    weights = [F.when(F.col(a.attr).isNotNull(), w).alias(f"w{k}" if k else "w") for k, (a, w) in enumerate(zip(spec.aggregates(), weights))]
+    return m.where(some).select("tuple_id", *(f"a{i}" for i in range(len(axes))), *weights)
 
 
 def monotone(spec: QuerySpec, rows: DataFrame) -> bool:
@@ -60,8 +63,8 @@ def monotone(spec: QuerySpec, rows: DataFrame) -> bool:
 
 
 def least_bound(q: WhyNot) -> float | None:
-    """K of a basic question (one tuple whose aggregate must exceed K)."""
-    if len(q.tuples) == 1 and len(q.conds) == 1 and q.conds[0].op in (">", ">=") and not isinstance(q.conds[0].rhs, Var):
+    """K of a basic question (one tuple whose only aggregate must exceed K)."""
+    if sum(isinstance(x, Var) for t in q.tuples for x in t) == len(q.tuples) == 1 and len(q.conds) == 1 and q.conds[0].op in (">", ">=") and not isinstance(q.conds[0].rhs, Var):
         return q.conds[0].rhs
     return None
 
@@ -78,10 +81,13 @@ def cumulative(rows: DataFrame, axis: str) -> DataFrame:
 
 
 def lower_bounds(rows: DataFrame, q: WhyNot, n: int) -> list[float | None]:
-    """Per axis the smallest match value whose cumulative aggregate passes K; none for other questions."""
-    if least_bound(q) is None:
+    """Per axis the smallest match value whose cumulative aggregate passes K (one job); none for other questions."""
+    if least_bound(q) is None or not n:
         return [None] * n
-    return [cumulative(rows, f"a{i}").where(_passes(F.col("total"), q)).agg(F.min(f"a{i}")).first()[0] for i in range(n)]
+    one = lambda i: cumulative(rows, f"a{i}").where(_passes(F.col("total"), q)).agg(F.min(F.col(f"a{i}").cast("double")).alias("v"))
+    found = reduce(DataFrame.unionAll, (one(i).select(F.lit(i).alias("axis"), "v") for i in range(n)))
+    got = dict(map(tuple, found.collect()))  # one row per axis
+    return [got.get(i) for i in range(n)]
 
 
 def clamped(rows: DataFrame, low: list[float | None], lb: list[float | None], n: int) -> DataFrame:
@@ -93,15 +99,18 @@ def clamped(rows: DataFrame, low: list[float | None], lb: list[float | None], n:
 
 
 def domains(rows: DataFrame, low, lb, n: int) -> list[list[float]]:
-    """Threshold values per axis: distinct match values, none under floor or lower bound (checked size)."""
-    out = []
-    for i in range(n):
-        values = clamped(rows, low, lb, n).select(f"c{i}").distinct().orderBy(f"c{i}").limit(1_000_001)
-        got = [r[0] for r in values.collect()]
-        if len(got) > 1_000_000:
-            raise ValueError("a threshold domain over a million values")
-        out.append(got)
-    return out
+    """Threshold values per axis: distinct match values, none under floor or lower bound (one job, of checked size)."""
+    if not n:
+        return []
+    pairs = F.array(*(F.struct(F.lit(i).alias("axis"), F.col(f"c{i}").cast("double").alias("v")) for i in range(n)))
+    values = clamped(rows, low, lb, n).select(F.explode(pairs).alias("p")).select("p.axis", "p.v").distinct().limit(MAX_POOL + 1)
+    out: list[list[float]] = [[] for _ in range(n)]
+    got = values.collect()
+    if len(got) > MAX_POOL:
+        raise ValueError(f"threshold domains of over {MAX_POOL} values")
+    for r in got:
+        out[r["axis"]].append(r["v"])
+    return [sorted(v) for v in out]
 
 
 def choose_axes(sizes: list[int], theta: int = THETA) -> list[int]:
@@ -177,26 +186,26 @@ def canonical(vectors: list[tuple], rows: DataFrame, low, chosen: list[int], n:
 
 
 def check_pool(rows: DataFrame, spec: QuerySpec, q: WhyNot, vectors: list[tuple], chosen: list[int]) -> list[int]:
-    """Candidates under which the named groups' aggregates meet the conditions. Only match rows are read: they are
-    indexed, aggregated per (tuple, cell), and cells at or below a candidate are summed."""
+    """Candidates under which the named groups' aggregates meet the conditions, all of them together. Only match rows
+    are read: they are indexed, aggregated per (tuple, cell), and cells at or below a candidate are summed."""
     lists = threshold_lists(vectors, len(chosen))
-    cells = rows.select("tuple_id", "w", *(index_column(F.col(f"a{i}"), ts).alias(f"t{k}") for k, (i, ts) in enumerate(zip(chosen, lists))))
-    func = spec.aggregate.func
-    cells = cells.groupBy("tuple_id", *(f"t{k}" for k in range(len(chosen)))).agg(
-        F.sum("w").alias("s"), F.count("*").alias("c"), F.min("w").alias("lo"), F.max("w").alias("hi")
-    )
+    weights = [f"w{j}" if j else "w" for j in range(len(spec.aggregates()))]
+    cells = rows.select("tuple_id", *weights, *(index_column(F.col(f"a{i}"), ts).alias(f"t{k}") for k, (i, ts) in enumerate(zip(chosen, lists))))
+    parts = [f(w).alias(f"{n}_{w}") for w in weights for n, f in (("s", F.sum), ("c", F.count), ("lo", F.min), ("hi", F.max))]
+    cells = cells.groupBy("tuple_id", *(f"t{k}" for k in range(len(chosen)))).agg(*parts)
     pairs = admitted(cells, candidate_frame(rows, vectors, lists), len(chosen))
-    total = {
-        "sum": F.sum("s"),
-        "count": F.sum("s"),
-        "avg": (F.sum("s") / F.sum("c")).cast("decimal(38,6)"),
-        "min": F.min("lo"),
-        "max": F.max("hi"),
-    }[func]
-    per = pairs.groupBy("cand_id", "tuple_id").agg(total.alias("v"))
-    names = {k: q.tuples[k][-1].name for k in range(len(q.tuples)) if isinstance(q.tuples[k][-1], Var)}
+    value = {
+        "sum": lambda w: F.sum(f"s_{w}"),
+        "count": lambda w: F.sum(f"s_{w}"),
+        "avg": lambda w: (F.sum(f"s_{w}") / F.sum(f"c_{w}")).cast("decimal(38,6)"),
+        "min": lambda w: F.min(f"lo_{w}"),
+        "max": lambda w: F.max(f"hi_{w}"),
+    }
+    per = pairs.groupBy("cand_id", "tuple_id").agg(*(value[a.func](w).alias(f"v_{w}") for a, w in zip(spec.aggregates(), weights)))
+    at = len(spec.projection)
+    names = {(k, j): q.tuples[k][at + j].name for k in range(len(q.tuples)) for j in range(len(weights)) if isinstance(q.tuples[k][at + j], Var)}
     wide = per.groupBy("cand_id").agg(
-        F.count("*").alias("n"), *(F.max(F.when(F.col("tuple_id") == k, F.col("v"))).alias(f"v_{v}") for k, v in names.items())
+        F.count("*").alias("n"), *(F.max(F.when(F.col("tuple_id") == k, F.col(f"v_{weights[j]}"))).alias(f"v_{v}") for (k, j), v in names.items())
     )
     good = wide.where((F.col("n") == len(q.tuples)) & conditions(q)).select("cand_id")
     return sorted(r[0] for r in good.collect())  # at most as many as there are candidates
@@ -213,10 +222,12 @@ def group_filter(spec: QuerySpec, q: WhyNot):
 
 def forbidden(catalog: Catalog, spec: QuerySpec, q: WhyNot, axes: list[Axis], chosen: list[int]) -> list[tuple]:
     """Minimal rows that would change an original group outside the question: a candidate is bad if it admits one."""
-    need = [*spec.projection, *(p.attr for p in spec.selections), *(a.attr for a in axes), spec.aggregate.attr]
+    attrs = [a.attr for a in spec.aggregates()]
+    need = [*spec.projection, *(p.attr for p in spec.selections), *(a.attr for a in axes), *attrs]
     groups = answers(catalog, spec).select(*spec.projection)
     rows = universe(catalog, spec, need).where(fixed(spec)).where(~group_filter(spec, q)).where(~F.coalesce(selected(spec), F.lit(False)))
-    rows = rows.where(F.col(spec.aggregate.attr).isNotNull()).join(groups, list(spec.projection), "left_semi")
+    some = reduce(lambda x, y: x | y, (F.col(a).isNotNull() for a in attrs))
+    rows = rows.where(some).join(groups, list(spec.projection), "left_semi")
     names = [f"a{i}" for i in chosen]
     sky = skyline(rows.select(*(axes[i].column().alias(f"a{i}") for i in chosen)), names)
     got = sky.limit(1_000_001).collect()
@@ -237,6 +248,8 @@ def keeps_groups(vectors: list[tuple], bad: list[tuple]) -> list[int]:
 def keeps_values(catalog: Catalog, spec: QuerySpec, q: WhyNot, axes: list[Axis], chosen: list[int], vectors: list[tuple]) -> list[int]:
     """Candidates under which every original group outside the question keeps its aggregate. Rows may come in, as long
     as they leave the value as it was; the ban on rows is too strict for AVG, MIN and MAX."""
+    if spec.also:
+        raise ValueError("values are compared for one aggregate; use containment='rows' for several")
     lists = threshold_lists(vectors, len(chosen))
     a, key = spec.aggregate, list(spec.projection)
     need = [*key, *(p.attr for p in spec.selections), *(x.attr for x in axes), a.attr]
@@ -262,11 +275,16 @@ def keeps_values(catalog: Catalog, spec: QuerySpec, q: WhyNot, axes: list[Axis],
     return [c for c in range(len(vectors)) if got.get(c, 0) == groups]
 
 
-def contained(catalog: Catalog, spec: QuerySpec, q: WhyNot, axes: list[Axis], chosen: list[int], vectors: list[tuple], how: str) -> list[int]:
+def contained(catalog: Catalog, spec: QuerySpec, q: WhyNot, e: Enumeration, chosen: list[int], vectors: list[tuple], how: str) -> list[int]:
+    """Candidates that keep the original groups; what no candidate may admit is found once for a set of axes."""
     if how == "values":
-        return keeps_values(catalog, spec, q, axes, chosen, vectors)
+        return keeps_values(catalog, spec, q, e.axes, chosen, vectors)
+    order = tuple(sorted(chosen))
+    if order not in e.banned:
+        e.banned[order] = forbidden(catalog, spec, q, e.axes, list(order))
+    bad = [tuple(r[order.index(i)] for i in chosen) for r in e.banned[order]]
     plain = [tuple(x[0] if isinstance(x, tuple) else x for x in v) for v in vectors]
-    return keeps_groups(plain, forbidden(catalog, spec, q, axes, chosen))
+    return keeps_groups(plain, bad)
 
 
 def enumerate_candidates(catalog: Catalog, spec: QuerySpec, q: WhyNot, opts: AggOptions = AggOptions(), validate: bool = True) -> Enumeration:
@@ -291,7 +309,7 @@ def enumerate_candidates(catalog: Catalog, spec: QuerySpec, q: WhyNot, opts: Agg
     found = Enumeration(axes, chosen, vectors, raw)
     if validate and vectors:
         good = [vectors[k] for k in check_pool(rows, spec, q, vectors, chosen)]
-        found.valid = [good[k] for k in contained(catalog, spec, q, axes, chosen, good, opts.containment)] if good else []
+        found.valid = [good[k] for k in contained(catalog, spec, q, found, chosen, good, opts.containment)] if good else []
     rows.unpersist()
     return found
 
@@ -324,8 +342,10 @@ def explain_agg(catalog: Catalog, spec: QuerySpec, q: WhyNot, opts: AggOptions =
     vectors = with_policy(vectors, axes, opts.policy)
     if opts.policy != "tight":  # a looser constant may admit more of a group
         at = [i for i in order]
-        good = [vectors[k] for k in check_pool(rows, spec, q, vectors, at)]
-        keep = set(contained(catalog, spec, q, e.axes, at, good, opts.containment)) if good else set()
+        mixed = [v for v in vectors if v not in tight]  # the others have been checked
+        passing = {mixed[k] for k in check_pool(rows, spec, q, mixed, at)} if mixed else set()
+        good = [v for v in vectors if v in tight or v in passing]
+        keep = set(contained(catalog, spec, q, e, at, good, opts.containment)) if good else set()
         vectors = [v for k, v in enumerate(good) if k in keep or v in tight]
     scores = group_imprecision(catalog, spec, q, axes, vectors)
     found = []
@@ -351,6 +371,6 @@ def expand_groups(catalog: Catalog, spec: QuerySpec, q: WhyNot, max_groups: int
         if len(groups) > max_groups:
             raise ValueError(f"more than {max_groups} groups fit tuple {k}")
         questions = [
-            WhyNot((*x.tuples[:k], (*tuple(g), x.tuples[k][-1]), *x.tuples[k + 1 :]), x.conds) for x in questions for g in groups
+            WhyNot((*x.tuples[:k], (*tuple(g), *x.tuples[k][len(spec.projection) :]), *x.tuples[k + 1 :]), x.conds) for x in questions for g in groups
         ]
     return questions

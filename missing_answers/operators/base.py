@@ -86,11 +86,9 @@ AGGS = {
 
 def answers(catalog: Catalog, spec: QuerySpec, bag: bool = False) -> DataFrame:
     """The query's result: a set by default; grouped when it aggregates."""
-    columns = [*spec.projection, *([spec.aggregate.attr] if spec.aggregate else [])]
-    df = kept_rows(catalog, spec, columns)
+    df = kept_rows(catalog, spec, [*spec.projection, *(a.attr for a in spec.aggregates())])
     if spec.aggregate:
-        a = spec.aggregate
-        return df.groupBy(*spec.projection).agg(AGGS[a.func](a.attr).alias(a.name()))
+        return df.groupBy(*spec.projection).agg(*(AGGS[a.func](a.attr).alias(a.name()) for a in spec.aggregates()))
     df = df.select(*spec.projection)
     return df if bag else df.distinct()
 
@@ -113,7 +111,7 @@ def axis_columns(axes: list[Axis]) -> list[Column]:
 
 
 def check_question(spec: QuerySpec, q: WhyNot) -> None:
-    width = len(spec.projection) + bool(spec.aggregate)
+    width = len(spec.projection) + len(spec.aggregates())
     for t in q.tuples:
         if len(t) != width:
             raise ValueError(f"a why-not tuple needs {width} components")

@@ -136,6 +136,24 @@ def batch_imprecision(
     return out
 
 
+def in_sample(names: list[str], percent: int) -> Column:
+    """Whether an answer belongs to a fixed share of all answers, by a hash of its key; all its rows do or none."""
+    digest = F.md5(F.concat_ws("|", *(F.col(c).cast("string") for c in names)))
+    return F.pmod(F.conv(F.substring(digest, 1, 8), 16, 10).cast("long"), F.lit(100)) < percent
+
+
+def sampled_imprecision(catalog: Catalog, spec: QuerySpec, q: WhyNot, axes: list[Axis], vectors: list[Vector], percent: int) -> list[float]:
+    """Estimates from a share of the answers, to order candidates before the exact pass: new answers of the sample,
+    scaled up. They are estimates only; what is returned to a user is always counted in full."""
+    lists = threshold_lists(vectors, len(axes))
+    key = list(spec.projection)
+    u = universe(catalog, spec, [*key, *(a.attr for a in axes)]).where(fixed(spec)).where(in_sample(key, percent))
+    cells = indexed(u, axes, lists, key).join(answers(catalog, spec).select(*key).distinct(), key, "left_anti")
+    per = counted(shapes(cells, key, [], len(axes)), candidate_frame(u, vectors, lists), [], len(axes))
+    got = {r["cand_id"]: r["n"] for r in per.collect()}  # one row per candidate
+    return [got.get(c, 0) * 100 / percent for c in range(len(vectors))]
+
+
 def _old_masks(old: DataFrame, spec: QuerySpec, q: WhyNot) -> int:
     """Tuples that an original answer matches already: with don't-cares, no new answer is needed for them."""
     if all(len(q.constants(k)) >= len(spec.projection) for k in range(len(q.tuples))):

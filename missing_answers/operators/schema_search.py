@@ -36,7 +36,7 @@ class SchemaOptions:
 
 def fixed_relations(catalog: Catalog, spec: QuerySpec) -> set[str]:
     """Relations that own projected attributes; they stay."""
-    names = [*spec.projection, *([spec.aggregate.attr] if spec.aggregate else [])]
+    names = [*spec.projection, *(a.attr for a in spec.aggregates())]
     return {catalog.owner[c] for c in names}
 
 
@@ -60,7 +60,7 @@ def attachments(catalog: Catalog, relation: str, to: set[str]) -> Iterator[tuple
 
 def _ordered(catalog: Catalog, spec: QuerySpec, relations: set[str], joins) -> QuerySpec:
     keep = [r for r in spec.relations if r in relations] + sorted(relations - set(spec.relations))
-    return QuerySpec(tuple(keep), spec.projection, (), tuple(joins), spec.aggregate)
+    return QuerySpec(tuple(keep), spec.projection, (), tuple(joins), spec.aggregate, spec.also)
 
 
 def schemas(catalog: Catalog, spec: QuerySpec, opts: SchemaOptions = SchemaOptions()) -> Iterator[QuerySpec]:
@@ -155,11 +155,11 @@ def explain_in_schema(catalog: Catalog, spec: QuerySpec, schema: QuerySpec, q: W
 
 def feasible_schemas(catalog: Catalog, spec: QuerySpec, q: WhyNot, opts: SchemaOptions) -> Iterator[QuerySpec]:
     """The schemas that hold a match for all that is asked, nearest first; an error after opts.max_schemas others."""
-    plain, q2 = replace(spec, aggregate=None), replace(q, tuples=tuple(t[: len(spec.projection)] for t in q.tuples))
+    plain, q2 = replace(spec, aggregate=None, also=()), replace(q, tuples=tuple(t[: len(spec.projection)] for t in q.tuples))
     for n, schema in enumerate(schemas(catalog, spec, opts)):
         if n >= opts.max_schemas:
             raise SearchLimit(f"no refinement in the {n} nearest schemas; raise max_schemas or lower max_moves")
-        if feasible(catalog, plain, replace(schema, aggregate=None), q2):
+        if feasible(catalog, plain, replace(schema, aggregate=None, also=()), q2):
             yield schema
 
 
@@ -183,7 +183,7 @@ def search_grouped(
         if moved.selections:
             for r in explain_agg(catalog, moved, q, agg):
                 if is_refinement(catalog, r.spec, spec, q)[0]:
-                    i = imprecision(catalog, replace(r.spec, aggregate=None), replace(spec, aggregate=None), _names_only(q, spec))
+                    i = imprecision(catalog, replace(r.spec, aggregate=None, also=()), replace(spec, aggregate=None, also=()), _names_only(q, spec))
                     found.append(Refinement(r.spec, dissimilarity(spec, r.spec, cascade=opts.cascade), i, "schema", r.detail))
             found = sharpen_all(catalog, spec, found, q, sharp, every=True) if found else found
         if is_refinement(catalog, schema, spec, q)[0]:

@@ -50,8 +50,7 @@ def bounds(catalog: Catalog, spec: QuerySpec, refined: QuerySpec, q: WhyNot, opt
     used = {p.attr for p in refined.selections}
     held = {p.attr for p in spec.selections}
     attrs = sorted(a for a in catalog.numeric(refined.relations) if a not in used and (not opts.exclude_keys or a not in catalog.keys or a in held))
-    if refined.aggregate:
-        attrs = [a for a in attrs if a != refined.aggregate.attr]
+    attrs = [a for a in attrs if a not in {x.attr for x in refined.aggregates()}]
     attrs = [a for a in attrs if a not in refined.projection]
     found: list[Pred] = []
     if attrs:

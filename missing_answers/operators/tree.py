@@ -83,8 +83,9 @@ def _histogram(rows: DataFrame, columns: dict[str, str], label: Column) -> dict[
     return out
 
 
-def split_scores(rows: DataFrame, names: list[str], edges: dict[str, list[float]], required: int, linear: bool) -> list[tuple[float, Pred, int, int]]:
-    """(impurity decrease, predicate, positives, negatives inside) of every admissible split, from two histograms."""
+def split_scores(rows: DataFrame, names: list[str], edges: dict[str, list[float]], required: int, linear: bool, every: bool = False) -> list[tuple[float, Pred, int, int]]:
+    """(impurity decrease, predicate, positives, negatives inside) of every admissible split, from two histograms: one
+    that keeps a row of each required answer (linear), or all positive rows (every), whose sums then stay whole."""
     edges = {a: e for a, e in edges.items() if e}
     if not edges:
         return []
@@ -93,8 +94,7 @@ def split_scores(rows: DataFrame, names: list[str], edges: dict[str, list[float]
     sides = {f"{side}{k}": f"{side}{k}" for k in range(len(attrs)) for side in ("lt", "le")}
     inside = _histogram(binned.withColumn("all", F.lit(0)), {**sides, "all": "all"}, F.col("label"))
     extremes = [f(f"{side}{k}").alias(f"{side}{k}") for k in range(len(attrs)) for side, f in (("lt", F.min), ("le", F.max))]
-    best = binned.where("label = 1").groupBy(*names).agg(*extremes) if linear else None
-    cover = _histogram(best, sides, F.lit(1)) if linear else None
+    cover = _histogram(binned.where("label = 1").groupBy(*names).agg(*extremes), sides, F.lit(1)) if linear and not every else None
     pos, neg = inside["all"].get((0, 1), 0), inside["all"].get((0, 0), 0)
 
     def total(counts: dict[tuple[int, int], int], y: int, op: str, j: int) -> int:
@@ -106,13 +106,13 @@ def split_scores(rows: DataFrame, names: list[str], edges: dict[str, list[float]
         for j, e in enumerate(edges[a]):
             for op, side in (("<=", "lt"), (">=", "le")):
                 p, n = (total(inside[f"{side}{k}"], y, op, j) for y in (1, 0))
-                if p == 0 or (p, n) == (pos, neg) or (linear and total(cover[f"{side}{k}"], 1, op, j) < required):
+                if p == 0 or (p, n) == (pos, neg) or (every and p < pos) or (cover and total(cover[f"{side}{k}"], 1, op, j) < required):
                     continue
                 out.append((gini(pos, neg) - gini(p, n) - gini(pos - p, neg - n), Pred(a, op, e), p, n))
     return sorted(out, key=lambda x: (-x[0], x[1].attr, x[1].op, x[1].value))
 
 
-def grow_linear(rows: DataFrame, names: list[str], attrs: list[str], limit: int, opts: TreeOptions) -> list[Pred]:
+def grow_linear(rows: DataFrame, names: list[str], attrs: list[str], limit: int, opts: TreeOptions, every: bool = False) -> list[Pred]:
     required = rows.where("label = 1").select(*names).distinct().count()
     path: list[Pred] = []
     while len(path) < limit:
@@ -120,7 +120,7 @@ def grow_linear(rows: DataFrame, names: list[str], attrs: list[str], limit: int,
         pos = stats["p"] or 0
         if not pos or (stats["n"] - pos) / pos < opts.leaf_ratio:
             break
-        scores = split_scores(rows, names, _edges(rows, attrs, opts.bins), required, True)
+        scores = split_scores(rows, names, _edges(rows, attrs, opts.bins), required, True, every)
         useful = [s for s in scores if s[3] < stats["n"] - pos]  # the kept side must lose negatives
         if not useful:
             break
@@ -166,7 +166,7 @@ def tree_refine(catalog: Catalog, spec: QuerySpec, q: WhyNot, opts: TreeOptions
         attrs = _attrs(catalog, spec, opts, used)
         if not attrs:
             break
-        path = grow_linear(labelled(catalog, spec, required, attrs), list(spec.projection), attrs, limit, opts)
+        path = grow_linear(labelled(catalog, spec, required, attrs), list(spec.projection), attrs, limit, opts, spec.aggregate is not None)
         if not path:
             break
         used |= {p.attr for p in path}

@@ -55,6 +55,10 @@ class QuerySpec:
     selections: tuple[Pred, ...] = ()
     joins: tuple[JoinPred, ...] = ()
     aggregate: Agg | None = None  # grouped by the projection
+    also: tuple[Agg, ...] = ()  # more aggregates of the same groups
+
+    def aggregates(self) -> tuple[Agg, ...]:
+        return (*([self.aggregate] if self.aggregate else []), *self.also)
 
     def schema(self) -> tuple:
         return frozenset(self.relations), frozenset(j.key() for j in self.joins)

@@ -8,7 +8,7 @@ from .model import QuerySpec, UnionSpec
 def render_sql(spec: QuerySpec | UnionSpec) -> str:
     if isinstance(spec, UnionSpec):
         return f"{render_sql(spec.first)} UNION {render_sql(spec.second)}"
-    cols = list(spec.projection) + ([f"{spec.aggregate.func}({spec.aggregate.attr}) AS {spec.aggregate.name()}"] if spec.aggregate else [])
+    cols = list(spec.projection) + [f"{a.func}({a.attr}) AS {a.name()}" for a in spec.aggregates()]
     where = [j.sql() for j in spec.joins] + [p.sql() for p in spec.selections]
     text = f"SELECT {'' if spec.aggregate else 'DISTINCT '}{', '.join(cols)} FROM {', '.join(spec.relations)}"
     if where:

@@ -2,7 +2,11 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable
+import tempfile
+import time
+import uuid
+from collections.abc import Callable, Iterator
+from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -17,12 +21,14 @@ from .operators import relax as R
 from .operators import schema_search as S
 from .operators import sharpen as P
 from .operators import tree as T
-from .operators.base import answers, contains, floors, is_refinement, kept_rows, match_sets, universe
-from .operators.evaluate import batch_imprecision, each_imprecision
+from .expected import EXPECTED
+from .operators.base import answers, contains, floors, is_refinement, kept_rows, match_sets, universe, unmatched, without_match
+from .operators.evaluate import batch_imprecision, each_imprecision, sampled_imprecision
 from .operators.skyline import skyline
-from .plans.model import ANY, Cond, JoinPred, Pred, QuerySpec, Var, WhyNot
+from .plans.model import ANY, Agg, Cond, JoinPred, Pred, QuerySpec, UnionSpec, Var, WhyNot
 from .plans.normalize import axes_of
 from .plans.parse import to_spec
+from .plans.render import render_sql
 from .sources.catalog import DERIVED, Catalog, load
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -91,8 +97,8 @@ def sql_clamped(spec: QuerySpec, q: WhyNot) -> str:
     return f"SELECT DISTINCT tuple_id, {cols} FROM ({sql_match(spec, q)}) x, ({sql_floors(spec)}) f"
 
 
-def sql_vectors(spec: QuerySpec, q: WhyNot) -> str:
-    """Tight vectors: the skyline of all combinations (which the fold also gives)."""
+def sql_vectors(spec: QuerySpec, q: WhyNot, combine: str = "fold") -> str:
+    """Tight vectors: the skyline of all combinations (which the fold also gives), or all of them (product)."""
     n, m = len(axes_of(spec)), len(q.tuples)
     sky = sql_skyline(sql_clamped(spec, q), n)
     step = f"f0 AS (SELECT {', '.join(f'a{i}' for i in range(n))} FROM sky WHERE tuple_id = 0)"
@@ -101,6 +107,8 @@ def sql_vectors(spec: QuerySpec, q: WhyNot) -> str:
         step += f", f{k} AS (SELECT DISTINCT {cols} FROM f{k - 1} x, sky y WHERE y.tuple_id = {k})"
     le = " AND ".join(f"r.a{i} <= l.a{i}" for i in range(n))
     lt = " OR ".join(f"r.a{i} < l.a{i}" for i in range(n))
+    if combine == "product":
+        return f"WITH sky AS ({sky}), {step} SELECT DISTINCT * FROM f{m - 1}"
     return f"WITH sky AS ({sky}), {step} SELECT l.* FROM f{m - 1} l WHERE NOT EXISTS (SELECT 1 FROM f{m - 1} r WHERE {le} AND ({lt}))"
 
 
@@ -126,6 +134,94 @@ def vector_frame(spark: SparkSession, vectors: list[tuple], n: int) -> DataFrame
     return spark.createDataFrame([tuple(float(x) for x in v) for v in vectors], ", ".join(f"a{i} double" for i in range(n)))
 
 
+def sql_relaxed(spec: QuerySpec, q: WhyNot, policy: str) -> str:
+    """The Pareto-optimal candidates under a policy: thresholds, whether they are strict, d and i."""
+    axes = axes_of(spec)
+    n, key = len(axes), ", ".join(spec.projection)
+    parts = []
+    for keep in [k for k in range(1 << n) if policy != "tight" or not k]:
+        cols, conds = [], []
+        for i, a in enumerate(axes):
+            own = keep >> i & 1
+            cols += [f"CAST({a.value!r} AS DOUBLE) AS a{i}, {str(a.strict).lower()} AS s{i}" if own else f"a{i}, false AS s{i}"]
+            conds += [f"a{i} < {a.value!r}"] if own else [f"NOT a{i} < {a.value!r}"] if policy == "keep" else []
+        parts.append(f"SELECT {', '.join(cols)} FROM v WHERE {' AND '.join(conds) or 'true'}")
+    inside = " AND ".join(f"(u.a{i} < c.a{i} OR (NOT c.s{i} AND u.a{i} = c.a{i}))" for i in range(n))
+    named = " AND ".join("NOT (" + " AND ".join(Pred("u." + spec.projection[i], "=", x).sql() for i, x in q.constants(k).items()) + ")" for k in range(len(q.tuples)))
+    moved = " + ".join(f"CASE WHEN c.a{i} = {a.value!r} AND c.s{i} = {str(a.strict).lower()} THEN 0 ELSE 1 END" for i, a in enumerate(axes))
+    outer = ", ".join(f"c.a{i}, c.s{i}" for i in range(n))
+    return (
+        f"WITH v AS ({sql_vectors(spec, q)}), c AS ({' UNION '.join(parts)}), u AS (SELECT {key}, {sql_axes(spec)} FROM {sql_from(spec)}),"
+        f" old AS (SELECT DISTINCT {key} FROM {sql_from(spec)} AND {sql_sel(spec)}), fresh AS (SELECT * FROM u ANTI JOIN old USING ({key})),"
+        f" p AS (SELECT {outer}, CAST({moved} AS DOUBLE) AS d, (SELECT count(DISTINCT ({', '.join('u.' + c for c in spec.projection)})) FROM fresh u WHERE {inside} AND {named}) AS i FROM c)"
+        " SELECT * FROM p l WHERE NOT EXISTS (SELECT 1 FROM p r WHERE r.d <= l.d AND r.i <= l.i AND (r.d < l.d OR r.i < l.i))"
+    )
+
+
+def sql_checked(spec: QuerySpec, q: WhyNot, expected: list[tuple]) -> str:
+    """What the expected refinements of a question give in SQL: unrelated answers, and whether each is a refinement.
+
+    An expected refinement is (stage, relations, projection, WHERE, its SQL text, d); for a union the parts are those
+    of the second query."""
+    key = ", ".join(spec.projection)
+    agg = spec.aggregate
+    cast = f"CAST({agg.attr} AS DECIMAL(18,2))" if agg else ""
+    value = "" if not agg else f", CAST({f'sum({cast}) / count({cast})' if agg.func == 'avg' else f'{agg.func}({cast})'} AS DECIMAL(38,6)) AS v"
+    group = f" GROUP BY {key}" if agg else ""
+    same = lambda t, k: " AND ".join(Pred(f"{t}.{spec.projection[i]}", "=", x).sql() for i, x in q.constants(k).items()) or "true"
+    ids = range(len(q.tuples))
+    named = " OR ".join(f"({same('old', k)})" for k in ids)
+    column = {v: f"n{k}.{(*spec.projection, 'v')[i]}" for k in ids for i, v in q.variables(k).items()}
+    conds = [f"{column[c.lhs.name]} {c.op} {column[c.rhs.name] if isinstance(c.rhs, Var) else c.rhs}" for c in q.conds]
+    found = f"EXISTS (SELECT 1 FROM {', '.join(f'new n{k}' for k in ids)} WHERE {' AND '.join([*(same(f'n{k}', k) for k in ids), *conds])})"
+    asked = " + ".join(
+        f"CASE WHEN EXISTS (SELECT 1 FROM fresh WHERE {same('fresh', k)}) AND NOT EXISTS (SELECT 1 FROM old WHERE {same('old', k)}) THEN 1 ELSE 0 END" for k in ids
+    )
+    parts = []
+    for k, (stage, relations, projection, where, text, d) in enumerate(expected):
+        cols = ", ".join(f"{a} AS {b}" for a, b in zip(projection, spec.projection))
+        origin = sql_from(QuerySpec(tuple(relations), tuple(projection)))
+        new = f"SELECT {'' if agg else 'DISTINCT '}{cols}{value} FROM {origin} AND {where}{group}"
+        if stage == "union":
+            new += f" UNION SELECT {key} FROM {sql_from(spec)} AND {sql_sel(spec)}"
+        parts.append(
+            f"SELECT * FROM (WITH old AS (SELECT {'' if agg else 'DISTINCT '}{key}{value} FROM {sql_from(spec)} AND {sql_sel(spec)}{group}), new AS ({new}),"
+            f" fresh AS (SELECT {key} FROM new EXCEPT SELECT {key} FROM old)"
+            f" SELECT CAST({k} AS INT) AS cand_id, '{stage}' AS stage, {_quoted(text)} AS sql, CAST({d} AS DOUBLE) AS d,"
+            f" CAST((SELECT count(*) FROM fresh) - ({asked}) AS BIGINT) AS i,"
+            f" {found} AND NOT EXISTS (SELECT * FROM old{f' WHERE NOT ({named})' if agg else ''} EXCEPT SELECT * FROM new) AS valid)"
+        )
+    return " UNION ALL ".join(parts)
+
+
+def checked_frame(spark: SparkSession, cat: Catalog, spec: QuerySpec, q: WhyNot, found: list) -> DataFrame:
+    """cand_id, stage, sql, d, i, and whether each is a refinement: answers kept, tuples and conditions met."""
+    rows = []
+    for k, r in enumerate(found):
+        if isinstance(r.spec, UnionSpec):
+            valid = not without_match(answers(cat, r.spec.second), list(r.spec.second.projection), q)
+        else:
+            valid = is_refinement(cat, r.spec, spec, q)[0]
+        rows.append((k, r.stage, render_sql(r.spec), float(r.d), int(r.i), valid))
+    return spark.createDataFrame(rows, "cand_id int, stage string, sql string, d double, i long, valid boolean")
+
+
+def register_checked(name: str, ask: Callable[[SparkSession, str], tuple[Catalog, QuerySpec, WhyNot]], fixed: tuple[QuerySpec, WhyNot]):
+    """A query that gives refinements (found by the decorated function), checked one by one; its SQL judges the
+    refinements that EXPECTED names."""
+
+    def put(f: Callable[[Catalog, QuerySpec, WhyNot], list]) -> Query:
+        def run(spark: SparkSession, d: str) -> DataFrame:
+            cat, spec, q = ask(spark, d)
+            return checked_frame(spark, cat, spec, q, f(cat, spec, q))
+
+        REFINERS[name] = (ask, f)
+        return register(name, sql_checked(*fixed, EXPECTED[name]) if name in EXPECTED else None)(run)
+
+    return put
+
+
+REFINERS: dict[str, tuple] = {}
 TIGHT = R.Options(policy="tight")
 
 
@@ -165,7 +261,7 @@ def _spj(name: str) -> None:
         if combine == "product" and len(q.tuples) > 2:
             continue
 
-        @register(f"vectors_{combine}_{name}", sql_vectors(spec, q) if combine == "fold" else None)
+        @register(f"vectors_{combine}_{name}", sql_vectors(spec, q, combine))
         def _vectors(spark, d, combine=combine):
             return vector_frame(spark, R.candidate_vectors(catalog(spark, d, name), spec, q, R.Options(policy="tight", combine=combine))[1], n)
 
@@ -189,41 +285,39 @@ def _spj(name: str) -> None:
         found = R.relax(catalog(spark, d, name), spec, q, TIGHT)
         return spark.createDataFrame(sorted({(float(r.d), int(r.i)) for r in found}), "d double, i long")
 
-    @register(f"relax_{name}")
-    def _relax(spark, d):
-        cat, spec, q = asked_at(spark, d, name)
-        return MissingAnswerEngine(spark, cat).explain(spec, q, stage="relax").refinements
-
-    @register(f"relax_keep_{name}")
-    def _keep(spark, d):
-        cat, spec, q = asked_at(spark, d, name)
-        return MissingAnswerEngine(spark, cat).explain(spec, q, stage="relax", relax_options=R.Options(policy="keep")).refinements
+    for policy, query in (("both", f"relax_{name}"), ("keep", f"relax_keep_{name}")):
 
-    @register(f"relax_unpruned_{name}")
-    def _unpruned(spark, d):
-        opts = R.Options(policy="tight", prune="raw")
-        cat, spec, q = asked_at(spark, d, name)
-        return MissingAnswerEngine(spark, cat).explain(spec, q, stage="relax", relax_options=opts).refinements
+        @register(query, sql_relaxed(spec, q, policy))
+        def _relax(spark, d, policy=policy):
+            cat, spec, q = asked_at(spark, d, name)
+            found = MissingAnswerEngine(spark, cat).explain(spec, q, stage="relax", relax_options=R.Options(policy=policy)).found
+            vectors = [[x if isinstance(x, tuple) else (x, False) for x in r.detail["vector"]] for r in found]
+            rows = [(*(y for x in v for y in (float(x[0]), x[1])), float(r.d), int(r.i)) for v, r in zip(vectors, found)]
+            return spark.createDataFrame(rows, ", ".join(f"a{i} double, s{i} boolean" for i in range(n)) + ", d double, i long")
 
-    @register(f"full_{name}")
-    def _full(spark, d):
-        cat, spec, q = asked_at(spark, d, name)
-        return MissingAnswerEngine(spark, cat).explain(spec, q).refinements
+    ask = lambda spark, d: asked_at(spark, d, name)
 
-    @register(f"one_axis_{name}")
-    def _one(spark, d):
-        return B.one_axis_relax(*asked_at(spark, d, name))
+    @register_checked(f"relax_unpruned_{name}", ask, (spec, q))
+    def _unpruned(cat, spec, q):
+        return MissingAnswerEngine(cat.spark(), cat).explain(spec, q, stage="relax", relax_options=R.Options(policy="tight", prune="raw")).found
 
-    @register(f"tree_{name}")
-    def _tree(spark, d):
-        cat, spec, q = asked_at(spark, d, name)
-        return _refinement_frame(spark, MissingAnswerEngine(spark, cat).tree_refine(spec, q))
+    @register_checked(f"full_{name}", ask, (spec, q))
+    def _full(cat, spec, q):
+        return MissingAnswerEngine(cat.spark(), cat).explain(spec, q).found
 
+    one = []
+    for i, a in enumerate(axes_of(spec)):
+        others = " AND ".join(f"x.a{j} {'<' if b.strict else '<='} {b.value!r}" for j, b in enumerate(axes_of(spec)) if j != i) or "true"
+        one.append(f"min(CASE WHEN {others} THEN greatest(x.a{i}, f.a{i}) END) * {a.sign} AS {a.attr}_{i}")
 
-def _refinement_frame(spark, found) -> DataFrame:
-    from .engine import Explanation
+    @register(f"one_axis_{name}", f"SELECT tuple_id, {', '.join(one)} FROM ({sql_match(spec, q)}) x, ({sql_floors(spec)}) f GROUP BY tuple_id")
+    def _one(spark, d):
+        got = B.one_axis_relax(*asked_at(spark, d, name))
+        return got.select("tuple_id", *(F.col(c).cast("double").alias(c) for c in got.columns[1:]))
 
-    return Explanation(spark, None, None, found).refinements
+    @register_checked(f"tree_{name}", ask, (spec, q))
+    def _tree(cat, spec, q):
+        return MissingAnswerEngine(cat.spark(), cat).tree_refine(spec, q)
 
 
 def _blame_sql(spec: QuerySpec, q: WhyNot) -> str:
@@ -248,6 +342,10 @@ def _repairs_sql(spec: QuerySpec, q: WhyNot) -> str:
     return f"WITH m AS ({sql_match(spec, q)}) SELECT CAST(t.k AS INT) AS tuple_id, count(m.tuple_id) AS ways FROM (VALUES {ids}) t(k) LEFT JOIN m ON m.tuple_id = t.k GROUP BY t.k"
 
 
+#: The axes that the enumerators choose on the tables the workloads are written for, by ascending size of domain.
+ANCHORED = {"w3": (0, 1), "w3s": (0, 1), "w4": (0, 2, 1), "w5": (0, 1, 2)}
+
+
 def _spja(name: str) -> None:
     spec, q = W.ALL[name]
     n = len(axes_of(spec))
@@ -308,7 +406,17 @@ def _spja(name: str) -> None:
         e = A.enumerate_candidates(catalog(spark, d), spec, q, A.AggOptions(enumerator="grid"), validate=False)
         return _in_order(spark, e, e.vectors, n)
 
-    @register(f"anchored_{name}")
+    first = ANCHORED[name][0]
+    place = lambda t: "(" + ", ".join(f"{t}.a{i}" for i in ANCHORED[name]) + f", {t}.tuple_id, {t}.w)"
+    others = ANCHORED[name][1:]
+    columns = [f"o.c{i} AS a{i}" if i == first else f"greatest(x{i}.c{i}, o.c{i}) AS a{i}" for i in sorted(ANCHORED[name])]
+    anchored_sql = (
+        f"WITH pool AS ({pool_sql}), f AS ({sql_floors(spec)}){lb_sql}, r AS (SELECT pool.*, {', '.join(f'greatest(pool.a{i}, {floor[i]}) AS c{i}' for i in range(n))} FROM pool, f{extra}),"
+        f" o AS (SELECT DISTINCT r.* FROM r{extra} WHERE {f'r.a{first} >= lb.l{first}' if lb_sql else 'true'})"
+        f" SELECT DISTINCT {', '.join(columns)} FROM o " + " ".join(f"JOIN r x{i} ON {place(f'x{i}')} <= {place('o')}" for i in others)
+    )
+
+    @register(f"anchored_{name}", anchored_sql)
     def _anchored(spark, d):
         e = A.enumerate_candidates(catalog(spark, d), spec, q, validate=False)
         return _in_order(spark, e, e.vectors, n)
@@ -318,7 +426,22 @@ def _spja(name: str) -> None:
         e = A.enumerate_candidates(catalog(spark, d), spec, q, A.AggOptions(enumerator="grid"))
         return _in_order(spark, e, e.valid, n)
 
-    @register(f"canonical_{name}")
+    rows = f"r AS (SELECT pool.*, {', '.join(f'greatest(pool.a{i}, {floor[i]}) AS c{i}' for i in range(n))} FROM pool, f{extra})"
+    starts = f"o AS (SELECT r.*, count(*) AS times FROM r{extra} WHERE {f'r.a{first} >= lb.l{first}' if lb_sql else 'true'} GROUP BY ALL)"
+    options = " * ".join(f"(SELECT count(DISTINCT greatest(x.c{i}, o.c{i})) FROM r x WHERE {place('x')} <= {place('o')})" for i in others)
+    passing = lambda t: f"SELECT {', '.join(f'a{i}' for i in range(n))} FROM (SELECT v.*, {values} FROM {t} v WHERE {no_bad}) WHERE {cond}"
+    pulled = lambda t: f"SELECT DISTINCT {', '.join(f'greatest(f.a{i}, (SELECT max(pool.a{i}) FROM pool WHERE {inside})) AS a{i}' for i in range(n))} FROM {t} v, f"
+    size = lambda t: f"(SELECT count(*) FROM ({t}))"
+    canonical_sql = (
+        f"WITH pool AS ({pool_sql}), f AS ({sql_floors(spec)}){lb_sql}, c AS (SELECT {', '.join(f'greatest(pool.a{i}, {floor[i]}) AS a{i}' for i in range(n))} FROM pool, f{extra}),"
+        f" {bad}, {rows}, {starts.replace('r.*', ', '.join([*(f'r.a{i}' for i in range(n)), *(f'r.c{i}' for i in range(n)), 'r.tuple_id', 'r.w']))},"
+        f" grid AS (SELECT {', '.join(f'd{i}.a{i}' for i in range(n))} FROM {grid}), anchored AS (SELECT DISTINCT {', '.join(columns)} FROM o " + " ".join(f"JOIN r x{i} ON {place(f'x{i}')} <= {place('o')}" for i in others) + "),"
+        f" grid_valid AS ({passing('grid')}), anchored_valid AS ({passing('anchored')})"
+        f" SELECT 'grid' AS enumerator, {size('SELECT * FROM grid')} AS raw, {size('SELECT * FROM grid')} AS candidates, {size('SELECT * FROM grid_valid')} AS valid, {size(pulled('grid_valid'))} AS canonical"
+        f" UNION ALL SELECT 'anchored', CAST((SELECT coalesce(sum(times * {options}), 0) FROM o) AS BIGINT), {size('SELECT * FROM anchored')}, {size('SELECT * FROM anchored_valid')}, {size(pulled('anchored_valid'))}"
+    )
+
+    @register(f"canonical_{name}", canonical_sql)
     def _canonical(spark, d):
         """Both enumerators' valid sets in canonical form, side by side."""
         cat, spec, q = asked_at(spark, d, name)
@@ -329,20 +452,20 @@ def _spja(name: str) -> None:
             rows.append((kind, e.raw, len(e.vectors), len(e.valid), len(got)))
         return spark.createDataFrame(rows, "enumerator string, raw long, candidates long, valid long, canonical long")
 
-    @register(f"explain_{name}")
-    def _explain(spark, d):
-        cat, spec, q = asked_at(spark, d, name)
-        return MissingAnswerEngine(spark, cat).explain(spec, q, stage="relax").refinements
+    ask = lambda spark, d: asked_at(spark, d, name)
+    for query, options in ((f"explain_{name}", {"stage": "relax"}), (f"explain_grid_{name}", {"stage": "relax", "enumerator": "grid"}), (f"full_{name}", {})):
 
-    @register(f"explain_grid_{name}")
-    def _explain_grid(spark, d):
-        cat, spec, q = asked_at(spark, d, name)
-        return MissingAnswerEngine(spark, cat).explain(spec, q, stage="relax", enumerator="grid").refinements
+        @register_checked(query, ask, (spec, q))
+        def _explain(cat, spec, q, options=options):
+            return MissingAnswerEngine(cat.spark(), cat).explain(spec, q, **options).found
 
-    @register(f"full_{name}")
-    def _full(spark, d):
-        cat, spec, q = asked_at(spark, d, name)
-        return MissingAnswerEngine(spark, cat).explain(spec, q).refinements
+    @register_checked(f"explain_values_{name}", ask, (spec, q))
+    def _values(cat, spec, q):
+        return A.explain_agg(cat, spec, q, A.AggOptions(containment="values"))
+
+    @register_checked(f"tree_{name}", ask, (spec, q))
+    def _tree(cat, spec, q):
+        return MissingAnswerEngine(cat.spark(), cat).tree_refine(spec, q)
 
 
 def _in_order(spark, e, vectors, n) -> DataFrame:
@@ -360,7 +483,11 @@ for _name in ("w1", "w2", "w6", "w7", "w8"):
     register(f"repairs_{_name}", _repairs_sql(_spec, _q))(lambda spark, d, n=_name: B.count_repairs(catalog(spark, d), *W.ALL[n]))
 
 
-@register("repairs_projection_w2")
+_w2_spec, _w2_q = W.W2
+_w2_hits = " + ".join(f"CASE WHEN {Pred(c, '=', v).sql()} THEN 1 ELSE 0 END" for c, v in zip(_w2_spec.projection, _w2_q.tuples[0]))
+
+
+@register("repairs_projection_w2", f"SELECT CAST(0 AS INT) AS tuple_id, count(*) AS ways FROM {sql_from(_w2_spec)} AND {_w2_hits} = 1")
 def _repairs_projection(spark, d):
     return B.count_repairs(catalog(spark, d), *W.W2, modifiable="projection")
 
@@ -391,16 +518,32 @@ def _kill_counts(spark, d):
     return spark.createDataFrame([(left, *gains)], "n long" + "".join(f", k{i} long" for i in range(len(W1_PREDS))))
 
 
+def _at(name: str):
+    return lambda spark, d: (catalog(spark, d, name), *W.ALL[name])
+
+
 for _g in ("adaptive", "static", "exact"):
 
-    @register(f"sharpen_{_g}_w1")
-    def _sharpen(spark, d, g=_g):
-        cat = catalog(spark, d)
-        found = R.relax(cat, *W.W1, TIGHT)
-        return _refinement_frame(spark, P.sharpen_all(cat, W.W1[0], found, W.W1[1], P.SharpenOptions(greedy=g)))
+    @register_checked(f"sharpen_{_g}_w1", _at("w1"), W.W1)
+    def _sharpen(cat, spec, q, g=_g):
+        return P.sharpen_all(cat, spec, R.relax(cat, spec, q, TIGHT), q, P.SharpenOptions(greedy=g))
 
 
-@register("bounds_w1")
+_w1_attrs = ("c_acctbal", "o_day", "o_month")
+_w1_rows = (
+    f"SELECT {', '.join(_w1_attrs)} FROM {sql_from(W.W1[0])} AND {sql_sel(W.W1[0])} UNION ALL "
+    + " UNION ALL ".join(
+        f"SELECT * FROM (SELECT {', '.join(_w1_attrs)} FROM {sql_from(W1_REFINED)} AND {sql_sel(W1_REFINED)} AND {Pred('c_name', '=', t[0]).sql()} ORDER BY {', '.join(_w1_attrs)} LIMIT 1)"
+        for t in W.W1[1].tuples
+    )
+)
+
+
+@register(
+    "bounds_w1",
+    f"WITH r AS ({_w1_rows}) "
+    + " UNION ALL ".join(f"SELECT '{a}' AS attr, '{op}' AS op, CAST({f}({a}) AS DOUBLE) AS value FROM r" for a in _w1_attrs for op, f in (("<=", "max"), (">=", "min"))),
+)
 def _bounds(spark, d):
     preds = P.bounds(catalog(spark, d), W.W1[0], W1_REFINED, W.W1[1])
     return spark.createDataFrame([(p.attr, p.op, float(p.value)) for p in preds], "attr string, op string, value double")
@@ -418,24 +561,49 @@ def _schemas(spark, d):
 
 for _m in ("drop", "swap"):
 
-    @register(f"schema_{_m}_w2")
-    def _schema(spark, d, m=_m):
-        return _refinement_frame(spark, S.search(catalog(spark, d), *W.W2, S.SchemaOptions(moves=(m,))))
+    @register_checked(f"schema_{_m}_w2", _at("w2"), W.W2)
+    def _schema(cat, spec, q, m=_m):
+        return S.search(cat, spec, q, S.SchemaOptions(moves=(m,)))
+
 
+@register_checked("schema_w2b", _at("w2b"), W.W2B)
+def _w2b(cat, spec, q):
+    return S.search(cat, spec, q, S.SchemaOptions(moves=("drop", "swap", "add")))
 
-@register("schema_w2b")
-def _w2b(spark, d):
-    return _refinement_frame(spark, S.search(catalog(spark, d), *W.W2B, S.SchemaOptions(moves=("drop", "swap", "add"))))
 
+def _unsupplied(spark, d):
+    """The nation query, asked for the first nation (by name) that its answer lacks."""
+    cat, spec = catalog(spark, d), W.W2C[0]
+    names = cat.tables["nation"].select("n_name").join(answers(cat, spec), "n_name", "left_anti").agg(F.min("n_name")).first()[0]
+    return cat, spec, WhyNot(((names,),))
 
-@register("schema_w2d")
-def _w2d(spark, d):
-    return _refinement_frame(spark, S.search(catalog(spark, d, "w2d"), *W.W2D))
 
+@register_checked("schema_w2c", _unsupplied, (W.W2C[0], WhyNot((("NATION_10",),))))
+def _w2c(cat, spec, q):
+    """The supplier table is in the way of nations without one; where the nation has a supplier, a constant moves."""
+    return MissingAnswerEngine(cat.spark(), cat).explain(spec, q).found if q.tuples[0][0] else []
 
-@register("union_w9")
-def _w9(spark, d):
-    return _refinement_frame(spark, S.union_refine(catalog(spark, d), *W.W9))
+
+@register_checked("schema_w2d", _at("w2d"), W.W2D)
+def _w2d(cat, spec, q):
+    return S.search(cat, spec, q)
+
+
+#: A grouped question that the query's own schema cannot answer: customers without events.
+GROUPED = (
+    QuerySpec(("customer", "events"), ("c_name",), (Pred("c_acctbal", ">", 9900),), (JoinPred("user_id", "=", "c_custkey"),), Agg("max", "c_acctbal")),
+    WhyNot((("Customer#000000700", Var("x")),), (Cond(Var("x"), ">=", -1000),)),
+)
+
+
+@register_checked("schema_grouped", lambda spark, d: (catalog(spark, d), *GROUPED), GROUPED)
+def _grouped(cat, spec, q):
+    return MissingAnswerEngine(cat.spark(), cat).explain(spec, q, schema_options=S.SchemaOptions(moves=("swap",), max_moves=2)).found
+
+
+@register_checked("union_w9", _at("w9"), W.W9)
+def _w9(cat, spec, q):
+    return S.union_refine(cat, spec, q)
 
 
 @register(
@@ -450,14 +618,14 @@ def _w9_answer(spark, d):
 
 @register("tree_free_w6")
 def _tree_free(spark, d):
-    leaves = T.tree_disjunction(catalog(spark, d), *W.W6)
-    return spark.createDataFrame([(T.disjunction_sql(leaves), len(leaves))], "condition string, leaves int")
+    cat = catalog(spark, d)
+    leaves = T.tree_disjunction(cat, *W.W6)
+    edits, extra = T.disjunction_scores(cat, *W.W6, leaves)
+    return spark.createDataFrame([(T.disjunction_sql(leaves), len(leaves), edits, extra)], "condition string, leaves int, d double, i long")
 
 
 @register("tree_equivalents_w6")
 def _tree_equivalents(spark, d):
-    from .plans.render import render_sql
-
     found = T.tree_equivalents(catalog(spark, d), W.W6[0], T.TreeOptions(leaf_ratio=1e-9, bins=64))
     return spark.createDataFrame([(render_sql(s),) for s in found], "sql string")
 
@@ -480,7 +648,14 @@ ORACLES["tree_split_w6"] = (
 )
 
 
-@register("metrics_table")
+@register(
+    "metrics_table",
+    " UNION ALL ".join(
+        f"SELECT '{name}' AS workload, d, i, (SELECT count(*) FROM (SELECT DISTINCT {', '.join(W.ALL[name][0].projection)} FROM {sql_from(W.ALL[name][0])} AND {sql_sel(W.ALL[name][0])})) AS size,"
+        f" true AS valid FROM ({sql_relaxed(*W.ALL[name], 'both')})"
+        for name in W.SPJ
+    ),
+)
 def _metrics(spark, d):
     """Imprecision and validity of a chosen refinement of each workload."""
     cat = catalog(spark, d)
@@ -496,20 +671,20 @@ def _metrics(spark, d):
 
 @register("quality_table")
 def _quality(spark, d):
-    """d and i of relax, full and tree on two workloads (bench.py has the times)."""
+    """d and i of relax, full and tree on all workloads (bench.py has the times); null where a method has no answer."""
     cat = catalog(spark, d)
     eng = MissingAnswerEngine(spark, cat)
     out = None
-    for name in ("w6", "w7"):
-        part = eng.compare(*W.ALL[name]).drop("seconds").withColumn("workload", F.lit(name))
+    for name in (*W.SPJ, *W.SPJA):
+        part = eng.compare(*W.fitted(cat, name)).drop("seconds").withColumn("workload", F.lit(name))
         out = part if out is None else out.unionByName(part)
     return out
 
 
-@register("ablation_table")
+@register("ablation_table", " UNION ALL ".join(f"SELECT *, '{name}' AS workload FROM ({ORACLES[f'canonical_{name}']})" for name in W.SPJA))
 def _ablation(spark, d):
     out = None
-    for name in W.SPJA[:3]:
+    for name in W.SPJA:
         part = QUERIES[f"canonical_{name}"](spark, d).withColumn("workload", F.lit(name))
         out = part if out is None else out.unionByName(part)
     return out
@@ -524,14 +699,14 @@ VARIABLES = (
 ANYTHING = (VARIABLES[0], WhyNot((("Customer#000000026", ANY),)))
 
 
-@register("relax_variables")
-def _variables(spark, d):
-    return MissingAnswerEngine(spark, catalog(spark, d)).explain(*VARIABLES, stage="relax").refinements
+@register_checked("relax_variables", lambda spark, d: (catalog(spark, d), *VARIABLES), VARIABLES)
+def _variables(cat, spec, q):
+    return MissingAnswerEngine(cat.spark(), cat).explain(spec, q, stage="relax").found
 
 
-@register("relax_dont_care")
-def _dont_care(spark, d):
-    return MissingAnswerEngine(spark, catalog(spark, d)).explain(*ANYTHING, stage="relax").refinements
+@register_checked("relax_dont_care", lambda spark, d: (catalog(spark, d), *ANYTHING), ANYTHING)
+def _dont_care(cat, spec, q):
+    return MissingAnswerEngine(cat.spark(), cat).explain(spec, q, stage="relax").found
 
 
 @register("relax_category")
@@ -542,10 +717,10 @@ def _category(spark, d):
     return MissingAnswerEngine(spark, cat).explain(spec, WhyNot(((who,),)), stage="relax").refinements
 
 
-@register("explain_sql_text")
-def _text(spark, d):
+@register_checked("explain_sql_text", _at("w6"), W.W6)
+def _text(cat, spec, q):
     text = "SELECT s_name FROM supplier, nation WHERE s_nationkey = n_nationkey AND s_acctbal > 4000 AND n_regionkey < 3"
-    return MissingAnswerEngine(spark, catalog(spark, d)).explain(to_spec(text), W.W6[1], stage="relax").refinements
+    return MissingAnswerEngine(cat.spark(), cat).explain(to_spec(text), q, stage="relax").found
 
 
 @register("expand_groups_count", "SELECT count(DISTINCT c_name) AS n FROM customer JOIN events ON user_id = c_custkey")
@@ -726,16 +901,185 @@ def _window_counts(spark, d):
     sql_skyline("SELECT 0 AS tuple_id, -value AS a0, CAST(dayofmonth(ts) AS DOUBLE) AS a1 FROM events WHERE user_id = 42", 2),
 )
 def _watch(spark, d):
-    """Two batches through the incremental state give the skyline of all rows."""
-    from .streaming.watch import Watch
-
-    ev = catalog(spark, d).tables["events"].select("event_id", "user_id", "value", "ev_day")
-    w = Watch(spark, {"a0": "-value", "a1": "ev_day"}, "value > 360", {0: "user_id = 42"})
-    for part in (0, 1):
-        w.batch(ev.where(F.col("event_id") % 2 == part))
+    """The events as a stream: batches through the incremental state give the skyline of all rows."""
+    from .streaming.watch import Watch, replay, watch
+
+    schema = spark.read.parquet(f"{d}/events.parquet").schema
+    stream = replay(spark, d, "events.parquet", schema).withColumn("ts", F.col("ts").cast("timestamp"))
+    w = Watch(spark, {"a0": "-value", "a1": "dayofmonth(ts)"}, "value > 360", {0: "user_id = 42"})
+    with state_folder(spark) as folder:
+        watch(stream, w, folder).awaitTermination()
     return w.state()
 
 
+@contextmanager
+def state_folder(spark: SparkSession) -> Iterator[str]:
+    """A folder for a stream's progress: under spark.checkpoint.dir, or a temporary one on a local master."""
+    shared = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
+    if shared:
+        yield f"{shared.rstrip('/')}/watch-{uuid.uuid4().hex[:12]}"
+    elif spark.sparkContext.master.startswith("local") and "cluster" not in spark.sparkContext.master:
+        with tempfile.TemporaryDirectory(prefix="watch-") as own:
+            yield own
+    else:
+        raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
+
+
+@register(
+    "session_counts",
+    "WITH e AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER w < INTERVAL 6 HOUR THEN 0 ELSE 1 END AS fresh FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)),"
+    " s AS (SELECT user_id, ts, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM e)"
+    " SELECT user_id, min(ts)::TIMESTAMP AS start, count(*) AS n FROM s GROUP BY user_id, k",
+)
+def _sessions(spark, d):
+    from .streaming.watch import sessions
+
+    ev = catalog(spark, d).tables["events"].withColumn("ts", F.col("ts").cast("timestamp"))
+    return sessions(ev, "6 hours").select("user_id", F.col("s.start").cast("timestamp_ntz").alias("start"), "n")
+
+
+def _sampled_sql(spec: QuerySpec, q: WhyNot, percent: int) -> str:
+    key, n = ", ".join(spec.projection), len(axes_of(spec))
+    inside = " AND ".join(f"u.a{i} <= v.a{i}" for i in range(n))
+    chosen = f"CAST('0x' || substr(md5(concat_ws('|', {key})), 1, 8) AS BIGINT) % 100 < {percent}"
+    return (
+        f"WITH v AS ({sql_vectors(spec, q)}), old AS (SELECT DISTINCT {key} FROM {sql_from(spec)} AND {sql_sel(spec)}),"
+        f" u AS (SELECT * FROM (SELECT {key}, {sql_axes(spec)} FROM {sql_from(spec)} AND {chosen}) ANTI JOIN old USING ({key}))"
+        f" SELECT {', '.join(f'v.a{i}' for i in range(n))}, (SELECT count(DISTINCT {key}) FROM u WHERE {inside}) * 100.0 / {percent} AS estimate FROM v"
+    )
+
+
+@register("imprecision_sampled_w1", f"SELECT * REPLACE (CAST(estimate AS DOUBLE) AS estimate) FROM ({_sampled_sql(*W.W1, 20)})")
+def _estimates(spark, d):
+    """What a fifth of the answers says of the candidates' imprecision, before the exact pass."""
+    cat, spec, q = asked_at(spark, d, "w1")
+    axes, vectors = R.candidate_vectors(cat, spec, q, TIGHT)
+    rows = [(*map(float, v), float(e)) for v, e in zip(vectors, sampled_imprecision(cat, spec, q, axes, vectors, 20))]
+    return spark.createDataFrame(rows, ", ".join(f"a{i} double" for i in range(len(axes))) + ", estimate double")
+
+
+@register("threshold_options_w1", sql_relaxed(*W.W1, "both").replace(" SELECT * FROM p l WHERE NOT EXISTS (SELECT 1 FROM p r WHERE r.d <= l.d AND r.i <= l.i AND (r.d < l.d OR r.i < l.i))", " SELECT a0, s0, a1, s1 FROM p"))
+def _options(spark, d):
+    """Every mix of computed thresholds and own constants, as a table function over the vectors."""
+    from .functions.table_functions import ThresholdOptions
+
+    cat, spec, q = asked_at(spark, d, "w1")
+    axes, vectors = R.candidate_vectors(cat, spec, q, TIGHT)
+    own = [F.array(*(F.lit(float(a.value)) for a in axes)), F.array(*(F.lit(a.strict) for a in axes))]
+    rows = spark.createDataFrame([([float(x) for x in v],) for v in vectors], "v array<double>")
+    got = rows.lateralJoin(ThresholdOptions(F.col("v").outer(), *own))
+    return got.select(*(c for i in range(len(axes)) for c in (F.get("thresholds", F.lit(i)).alias(f"a{i}"), F.get("strict", F.lit(i)).alias(f"s{i}"))))
+
+
+@register(
+    "skyline_agg_orders",
+    sql_skyline("SELECT o_orderpriority AS tuple_id, -o_totalprice AS a0, CAST(month(o_orderdate) AS DOUBLE) AS a1, CAST(dayofmonth(o_orderdate) AS DOUBLE) AS a2 FROM orders", 3),
+)
+def _skyline_agg(spark, d):
+    """Each task's survivors of a group meet in a grouped aggregate."""
+    from .functions.table_functions import skyline_agg
+    from .operators.skyline import local_skyline
+
+    names = ["a0", "a1", "a2"]
+    columns = [(-F.col("o_totalprice")).alias("a0"), F.col("o_month").cast("double").alias("a1"), F.col("o_day").cast("double").alias("a2")]
+    rows = catalog(spark, d).tables["orders"].select(F.col("o_orderpriority").alias("tuple_id"), *columns)
+    got = local_skyline(rows, names, ["tuple_id"]).groupBy("tuple_id").agg(skyline_agg(*names).alias("points"))
+    return got.select("tuple_id", F.explode("points").alias("p")).select("tuple_id", *(F.get("p", F.lit(i)).alias(n) for i, n in enumerate(names)))
+
+
+def _cost_sql(name: str) -> str:
+    spec, q = W.ALL[name]
+    return (
+        f"SELECT '{name}' AS workload, (SELECT count(*) FROM ({ORACLES[f'pool_{name}']})) AS pool_rows, g.raw AS grid, a.raw AS anchored_raw, a.candidates AS anchored,"
+        f" 1 - a.candidates / CAST(g.raw AS DOUBLE) AS pruned FROM ({ORACLES[f'canonical_{name}']}) g, ({ORACLES[f'canonical_{name}']}) a WHERE g.enumerator = 'grid' AND a.enumerator = 'anchored'"
+    )
+
+
+@register("cost_table", " UNION ALL ".join(map(_cost_sql, W.SPJA)))
+def _costs(spark, d):
+    """What the enumerators have to consider: match rows, combinations, distinct candidates, and the share pruned."""
+    rows = []
+    for name in W.SPJA:
+        cat, spec, q = asked_at(spark, d, name)
+        got = {k: A.enumerate_candidates(cat, spec, q, A.AggOptions(enumerator=k), validate=False) for k in ("grid", "anchored")}
+        n, grid, few = A.pool(cat, spec, q, axes_of(spec)).count(), got["grid"].raw, len(got["anchored"].vectors)
+        rows.append((name, n, grid, got["anchored"].raw, few, 1 - few / grid if grid else 0.0))
+    return spark.createDataFrame(rows, "workload string, pool_rows long, grid long, anchored_raw long, anchored long, pruned double")
+
+
+@register("time_table")
+def _times(spark, d):
+    """Seconds of relax, full and tree on all workloads, and how much faster the full pipeline is than the tree."""
+    cat = catalog(spark, d)
+    eng, out = MissingAnswerEngine(spark, cat), None
+    for name in (*W.SPJ, *W.SPJA):
+        part = eng.compare(*W.fitted(cat, name)).select(F.lit(name).alias("workload"), "method", "seconds")
+        out = part if out is None else out.unionByName(part)
+    wide = out.groupBy("workload").pivot("method", ["relax", "full", "tree"]).agg(F.first("seconds"))
+    return wide.withColumn("tree_over_full", F.col("tree") / F.col("full"))
+
+
+@register("speedup_table")
+def _speedups(spark, d):
+    """Seconds of both enumerators on the grouped workloads, and their ratio."""
+    rows = []
+    for name in W.SPJA:
+        cat, spec, q = asked_at(spark, d, name)
+        took = {}
+        for kind in ("anchored", "grid"):
+            began = time.time()
+            A.explain_agg(cat, spec, q, A.AggOptions(enumerator=kind))
+            took[kind] = time.time() - began
+        rows.append((name, took["anchored"], took["grid"], took["grid"] / took["anchored"]))
+    return spark.createDataFrame(rows, "workload string, anchored double, grid double, grid_over_anchored double")
+
+
+def _comparison_sql(name: str) -> str:
+    best = f"(SELECT d, i FROM ({sql_relaxed(*W.ALL[name], 'both')}) ORDER BY d, i LIMIT 1)"
+    return (
+        f"SELECT '{name}' AS workload, b.tuple_id, culprit, ways, (SELECT d FROM {best}) AS d, (SELECT i FROM {best}) AS i"
+        f" FROM ({ORACLES[f'blame_{name}']}) b JOIN ({ORACLES[f'repairs_{name}']}) r ON r.tuple_id = b.tuple_id"
+    )
+
+
+@register("comparison_table", " UNION ALL ".join(map(_comparison_sql, ("w1", "w2", "w6", "w7", "w8"))))
+def _comparison(spark, d):
+    """Three kinds of explanation side by side: the selection to blame, the rows to repair, the nearest refinement of
+    constants (none where the tuple has no match)."""
+    out = None
+    for name in ("w1", "w2", "w6", "w7", "w8"):
+        cat, spec, q = asked_at(spark, d, name)
+        found = R.relax(cat, spec, q) if not unmatched(cat, spec, q) else []
+        best = min(((float(r.d), int(r.i)) for r in found), default=(None, None))
+        part = B.blame(cat, spec, q).join(B.count_repairs(cat, spec, q), "tuple_id")
+        part = part.select(F.lit(name).alias("workload"), "tuple_id", "culprit", "ways", F.lit(best[0]).cast("double").alias("d"), F.lit(best[1]).cast("long").alias("i"))
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+#: Two aggregates of a group at once.
+SEVERAL = (
+    QuerySpec(("customer", "orders"), ("c_name",), (Pred("o_totalprice", ">", 499000),), W.CO, Agg("sum", "o_totalprice"), (Agg("count", "o_orderkey"),)),
+    WhyNot((("Customer#000001018", Var("x"), Var("y")),), (Cond(Var("x"), ">", 400000), Cond(Var("y"), ">=", 1))),
+)
+
+
+@register(
+    "explain_several",
+    f"WITH v AS (SELECT DISTINCT greatest(m.a0, f.a0) AS a0 FROM ({sql_match(*SEVERAL)}) m, ({sql_floors(SEVERAL[0])}) f),"
+    f" g AS (SELECT c_name, -o_totalprice AS a0, CAST(o_totalprice AS DECIMAL(18,2)) AS p FROM {sql_from(SEVERAL[0])}),"
+    f" old AS (SELECT DISTINCT c_name FROM {sql_from(SEVERAL[0])} AND {sql_sel(SEVERAL[0])}),"
+    " ok AS (SELECT v.a0 FROM v WHERE (SELECT sum(p) FROM g WHERE c_name = 'Customer#000001018' AND g.a0 <= v.a0) > 400000"
+    " AND (SELECT count(*) FROM g WHERE c_name = 'Customer#000001018' AND g.a0 <= v.a0) >= 1"
+    " AND NOT EXISTS (SELECT 1 FROM g WHERE c_name IN (SELECT * FROM old) AND c_name <> 'Customer#000001018' AND -g.a0 <= 499000 AND g.a0 <= v.a0))"
+    " SELECT a0 FROM ok",
+)
+def _several(spark, d):
+    cat = catalog(spark, d)
+    e = A.enumerate_candidates(cat, *SEVERAL, A.AggOptions(enumerator="grid"))
+    return vector_frame(spark, e.valid, 1)
+
+
 @register("evaluation_forms_w6")
 def _forms(spark, d):
     """Batched and one-by-one evaluation of the same candidates."""

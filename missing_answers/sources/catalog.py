@@ -58,6 +58,9 @@ class Catalog:
                     raise ValueError(f"attribute {c} is in {self.owner[c]} and {name}")
         register_owners(self.owner)
 
+    def spark(self) -> SparkSession:
+        return next(iter(self.tables.values())).sparkSession
+
     def attributes(self, relations) -> list[str]:
         return [c for r in relations for c in self.tables[r].columns]
 

@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable
-
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -57,6 +55,7 @@ def sessions(events: DataFrame, gap: str = "30 minutes") -> DataFrame:
     return events.groupBy(F.session_window("ts", gap).alias("s"), "user_id").agg(F.count("*").alias("n"))
 
 
-def replay(spark: SparkSession, path: str, schema, checkpoint: str, write: Callable[[DataFrame, int], None]):
-    """A folder of Parquet files as a stream, for tests and backfills."""
-    return spark.readStream.schema(schema).parquet(path).writeStream.foreachBatch(write).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+def replay(spark: SparkSession, folder: str, name: str, schema, files_per_batch: int = 1) -> DataFrame:
+    """The Parquet files of a folder that have a name (or match it) as a stream."""
+    reader = spark.readStream.schema(schema).option("pathGlobFilter", name).option("maxFilesPerTrigger", files_per_batch)
+    return reader.parquet(folder)

@@ -138,6 +138,9 @@ def fitted(catalog: Catalog, name: str) -> tuple[QuerySpec, WhyNot]:
     others = spec.with_selections(tuple(p for p in spec.selections if p != main))
     rows = kept_rows(catalog, others, [*spec.projection, attr]).groupBy(*spec.projection).agg(F.max(attr).alias("best"))
     ranked = rows.orderBy(F.desc("best"), *spec.projection).limit(size + len(q.tuples)).collect()
+    size = min(size, len(ranked) - len(q.tuples))
+    if size < 1:  # too few keys to leave some out
+        return spec, q
     missing = ranked[size:]
     constant = missing[0]["best"]
     selections = tuple(replace(p, value=constant) if p == main else p for p in spec.selections)
