@@ -53,6 +53,9 @@ EXPECTED: dict[str, list[tuple]] = {
     "explain_values_w3": [
         ('relax', ('customer', 'orders'), ('c_name',), 'o_custkey = c_custkey AND o_year <= 1995.0 AND o_totalprice >= 497887.74', 'SELECT c_name, avg(o_totalprice) AS avg_o_totalprice FROM customer, orders WHERE o_custkey = c_custkey AND o_year <= 1995.0 AND o_totalprice >= 497887.74 GROUP BY c_name', 1.0),
     ],
+    "tree_w3": [
+        ('tree', ('customer', 'orders'), ('c_name',), 'o_custkey = c_custkey AND o_totalprice >= 497887.74 AND o_year <= 1995', 'SELECT c_name, avg(o_totalprice) AS avg_o_totalprice FROM customer, orders WHERE o_custkey = c_custkey AND o_totalprice >= 497887.74 AND o_year <= 1995 GROUP BY c_name', 1.0),
+    ],
     "explain_w3s": [
         ('relax', ('customer', 'orders'), ('c_name',), 'o_custkey = c_custkey AND o_year <= 2000.0 AND o_totalprice >= 478288.58', 'SELECT c_name, sum(o_totalprice) AS sum_o_totalprice FROM customer, orders WHERE o_custkey = c_custkey AND o_year <= 2000.0 AND o_totalprice >= 478288.58 GROUP BY c_name', 2.0),
     ],

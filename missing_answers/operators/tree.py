@@ -9,7 +9,7 @@ required groups that a split keeps change a value, so the tree is read on rows a
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 from functools import reduce
 
 from pyspark.sql import Column, DataFrame
@@ -155,6 +155,13 @@ def _attrs(catalog: Catalog, spec: QuerySpec, opts: TreeOptions, used: set[str])
     return sorted(a for a in catalog.numeric(spec.relations) if a not in skip and (not opts.exclude_keys or a not in catalog.keys or a in held))
 
 
+def _unrelated(catalog: Catalog, refined: QuerySpec, spec: QuerySpec, q: WhyNot) -> int:
+    """Imprecision by the names of answers, or of groups."""
+    names = WhyNot(tuple(t[: len(spec.projection)] for t in q.tuples))
+    plain = [replace(x, aggregate=None, also=()) for x in (refined, spec)]
+    return imprecision(catalog, *plain, names if spec.aggregate else q)
+
+
 def tree_refine(catalog: Catalog, spec: QuerySpec, q: WhyNot, opts: TreeOptions = TreeOptions()) -> list[Refinement]:
     """Refinements read from linear trees; later trees may not reuse attributes. All are validated; rejected ones are
     counted in the detail of the others."""
@@ -166,15 +173,17 @@ def tree_refine(catalog: Catalog, spec: QuerySpec, q: WhyNot, opts: TreeOptions
         attrs = _attrs(catalog, spec, opts, used)
         if not attrs:
             break
-        path = grow_linear(labelled(catalog, spec, required, attrs), list(spec.projection), attrs, limit, opts, spec.aggregate is not None)
+        rows, path = labelled(catalog, spec, required, attrs), []
+        for every in (True, False) if spec.aggregate else (False,):  # sums need all rows, averages may do with some
+            path = grow_linear(rows, list(spec.projection), attrs, limit, opts, every)
+            refined = spec.with_selections(tuple(path))
+            if path and is_refinement(catalog, refined, spec, q)[0]:
+                out.append(Refinement(refined, dissimilarity(spec, refined), _unrelated(catalog, refined, spec, q), "tree", {"rejected": rejected}))
+                break
+            rejected += bool(path)
         if not path:
             break
         used |= {p.attr for p in path}
-        refined = spec.with_selections(tuple(path))
-        if is_refinement(catalog, refined, spec, q)[0]:
-            out.append(Refinement(refined, dissimilarity(spec, refined), imprecision(catalog, refined, spec, q), "tree", {"rejected": rejected}))
-        else:
-            rejected += 1
     return out
 
 

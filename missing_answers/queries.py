@@ -343,7 +343,7 @@ def _repairs_sql(spec: QuerySpec, q: WhyNot) -> str:
 
 
 #: The axes that the enumerators choose on the tables the workloads are written for, by ascending size of domain.
-ANCHORED = {"w3": (0, 1), "w3s": (0, 1), "w4": (0, 2, 1), "w5": (0, 1, 2)}
+ANCHORED = {"w3": (0, 1), "w3s": (0, 1), "w4": (0, 2, 1), "w5": (1, 2, 0)}
 
 
 def _spja(name: str) -> None:
