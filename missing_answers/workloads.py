@@ -118,7 +118,7 @@ FITTED = {
     "w7": ("c_acctbal", 18, None),
     "w8": ("l_extendedprice", 20, None),
     "w3": ("o_totalprice", 4, 0.8),
-    "w3s": ("o_totalprice", 4, 1.4),
+    "w3s": ("o_totalprice", 4, 0.9),
     "w4": ("o_totalprice", 2, None),
     "w5": ("value", 2, None),
 }
