@@ -309,3 +309,21 @@ def test_join_stage_keeps_null_ids(spark):
     docs = spark.createDataFrame(rows, "doc_id long, text string")
     kept = P.join_stage(spark, docs, "").collect()
     assert sorted(map(str, kept)) == sorted(map(str, docs.where("doc_id IS NULL OR doc_id IN (3, 9)").collect()))
+
+
+def test_only_snippets_with_a_shared_window_are_sorted():
+    from missing_answers.llm.suffix_dedup import Snippets, _pack, _unpack
+
+    common = bytes(range(50))
+    texts = [b"abcd" + common + b"x", b"q" * 60, common + b"yz", b"p" * 30 + common[:25], b"pp" + common]
+    size = np.array([len(t) for t in texts])
+    own = Snippets(np.zeros(5, np.uint64), np.array([7, 7, 9, 9, 7]), size, np.array([1, 2, 1, 1, 1]), np.array([10, 1, 2, 5, 6, 8]), np.frombuffer(b"".join(texts), np.uint8))
+    left = own.sharing(50)
+    assert left.doc.tolist() == [7, 9, 7] and left.size.tolist() == [50] * 3 and left.text.tobytes() == common * 3
+    assert left.starts.tolist() == [14, 5, 10] and left.n_starts.tolist() == [1, 1, 1]
+    assert not len(own.take(np.array([0, 1, 4])).sharing(50).doc)  # one document only
+    rng = np.random.default_rng(2)
+    tokens, docs = rng.integers(0, 1 << 48, 5000).astype(np.uint64), rng.integers(-40, 40, 5000)
+    where, blobs = _pack(700, tokens, docs)
+    pairs = [(b, *p) for b, blob in zip(where.tolist(), blobs) for p in zip(*(x.tolist() for x in _unpack(blob)))]
+    assert sorted(pairs) == sorted((int(t) % 700, int(t), int(d)) for t, d in zip(tokens, docs))
