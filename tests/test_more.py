@@ -12,7 +12,8 @@ from missing_answers.operators.base import answers, is_refinement
 from missing_answers.operators.evaluate import index_column
 from missing_answers.operators.skyline import minimal, pareto, skyline
 from missing_answers.plans.model import ANY, Agg, Cond, JoinPred, Pred, QuerySpec, Var, WhyNot
-from missing_answers.sources.catalog import Catalog, load, read_table, write_explanations
+from missing_answers.queries import ORACLES, QUERIES
+from missing_answers.sources.catalog import TABLES, Catalog, load, read_table, write_explanations
 
 D = "/root/testdata/sf0.01"
 
@@ -127,3 +128,18 @@ def test_explanations_as_files(spark, cat, tmp_path):
     assert read_table(spark, f"{tmp_path}/json", "json", "cand_id int, sql string").count() == got.count()
     with pytest.raises(ValueError, match="schema"):
         read_table(spark, f"{tmp_path}/json", "json")
+
+
+def same_as_sql(spark, folder, name):
+    """Whether a query's rows on a folder are those of its SQL."""
+    duckdb = pytest.importorskip("duckdb")
+    con = duckdb.connect()
+    for t in (*TABLES, "documents", "labels"):
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM read_parquet('{folder}/{t}.parquet')")
+    rows = lambda found: sorted(tuple(round(float(x), 6) if isinstance(x, (int, float)) else x for x in r) for r in found)
+    return rows(QUERIES[name](spark, folder).collect()) == rows(con.execute(ORACLES[name]).fetchall())
+
+
+@pytest.mark.parametrize("name", ["canonical_w3", "canonical_w3s", "canonical_w4"])
+def test_canonical_forms_on_larger_tables(spark, name):
+    assert same_as_sql(spark, "/root/testdata/sf0.1", name)
