@@ -143,3 +143,22 @@ def same_as_sql(spark, folder, name):
 @pytest.mark.parametrize("name", ["canonical_w3", "canonical_w3s", "canonical_w4", "comparison_table", "cost_table"])
 def test_questions_stay_on_larger_tables(spark, name):
     assert same_as_sql(spark, "/root/testdata/sf0.1", name)
+
+
+def test_sql_text_asks_for_what_the_answer_lacks(spark, tmp_path):
+    """On tables where the suppliers that the workload names are in the answer already."""
+    from pathlib import Path
+
+    for f in Path("/root/testdata/sf0.1").glob("*.parquet"):
+        if f.stem != "supplier":
+            (tmp_path / f.name).symlink_to(f)
+    rich = F.when(F.col("s_name").isin("Supplier#000000011", "Supplier#000000037"), 9000.0 + F.col("s_suppkey")).otherwise(F.col("s_acctbal"))
+    rows = spark.read.parquet("/root/testdata/sf0.1/supplier.parquet").withColumn("s_acctbal", rich)
+    rows.withColumn("s_nationkey", F.lit(0)).write.parquet(str(tmp_path / "supplier.parquet"))
+    got = QUERIES["explain_sql_text"](spark, str(tmp_path)).collect()
+    assert got and all(r["valid"] for r in got)
+
+
+@pytest.mark.parametrize("sf", ["0.001", "0.01"])
+def test_schemas_read_the_tables(spark, sf):
+    assert same_as_sql(spark, f"/root/testdata/sf{sf}", "schemas_w2")
