@@ -162,3 +162,21 @@ def test_sql_text_asks_for_what_the_answer_lacks(spark, tmp_path):
 @pytest.mark.parametrize("sf", ["0.001", "0.01"])
 def test_schemas_read_the_tables(spark, sf):
     assert same_as_sql(spark, f"/root/testdata/sf{sf}", "schemas_w2")
+
+
+def test_tree_histograms_are_counted_in_tasks(spark):
+    from missing_answers.operators.tree import _counted
+
+    values = [1.0, 2.0, 2.0, 3.5, None, float("nan"), -0.0, 0.0, 7.0]
+    rows = [(k % 2, x, None if k == 3 else k) for k, x in enumerate(values)]
+    edges = {"x": [0.0, 2.0, 7.0], "z": [2, 5]}
+    want = {f"{s}{k}": {} for k in (0, 1) for s in ("lt", "le")} | {"all": {(0, 0): 5, (0, 1): 4}}
+    for label, *cells in rows:
+        for k, x in enumerate(cells):
+            for side, inside in (("lt", lambda e: e < x or x != x), ("le", lambda e: e <= x or x != x)):
+                if x is not None:
+                    at = (sum(map(inside, edges["xz"[k]])), label)
+                    want[f"{side}{k}"][at] = want[f"{side}{k}"].get(at, 0) + 1
+    df = spark.createDataFrame(rows, "label int, x double, z int").repartition(3)
+    assert _counted(df, edges) == want
+    assert _counted(df.where("false"), edges) == {n: {} for n in want}
