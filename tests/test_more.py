@@ -140,7 +140,7 @@ def same_as_sql(spark, folder, name):
     return rows(QUERIES[name](spark, folder).collect()) == rows(con.execute(ORACLES[name]).fetchall())
 
 
-@pytest.mark.parametrize("name", ["canonical_w3", "canonical_w3s", "canonical_w4", "comparison_table", "cost_table"])
+@pytest.mark.parametrize("name", ["canonical_w3", "canonical_w3s", "canonical_w4", "ablation_table", "comparison_table", "cost_table"])
 def test_questions_stay_on_larger_tables(spark, name):
     assert same_as_sql(spark, "/root/testdata/sf0.1", name)
 
