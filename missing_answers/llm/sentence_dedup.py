@@ -1,7 +1,8 @@
 """Substring dedup over sliding sentence spans.
 
-A text is cut after sentence ends and at line breaks, without losing a byte. Every run of `run` consecutive sentences
-is hashed to 64 bits. Occurrences are ordered by (doc_id, text hash, sentence number); all but the first of a repeated
+A text is cut after the ends of sentences and clauses and at line breaks, without losing a byte; pieces of fewer than
+`LEAST` words go with the next, and such a piece is a sentence below. Every run of `run` consecutive sentences is hashed
+to 64 bits. Occurrences are ordered by (doc_id, text hash, sentence number); all but the first of a repeated
 run lose their sentences. Map tasks keep the first occurrence of a run in a block and settle the others at once, so a
 run of any frequency reaches the exchange once per block.
 
@@ -24,8 +25,9 @@ from pyspark.sql import functions as F
 from .common import buckets_for, id_and_text, keyed_rows
 from .hashing import BASE, U, mix
 
-RUN = 3  # two sentences of a word each often stand side by side by chance
-CUT = re.compile(rb"[.!?]+[ \t]+|[ \t]*\n\s*")
+RUN = 3
+LEAST = 4  # sentences of a word or two often stand side by side by chance
+CUT = re.compile(rb"[.!?,;:]+[ \t]+|[ \t]*\n\s*")
 SCHEMA = "bucket int, doc_id long, text_key long, blob binary"
 ARROW = pa.schema([("bucket", pa.int32()), ("doc_id", pa.int64()), ("text_key", pa.int64()), ("blob", pa.binary())])
 ENTRY = np.dtype([("hash", "<u8"), ("doc_id", "<i8"), ("text_key", "<i8"), ("at", "<i4")])
@@ -34,12 +36,15 @@ PLACE = ["doc_id", "text_key", "at"]
 
 def sentences(text: bytes) -> list[bytes]:
     """Pieces that join to the text; each ends with what separates it from the next."""
-    out, at = [], 0
+    out, start, at, words = [], 0, 0, 0
     for m in CUT.finditer(text):
-        out.append(text[at : m.end()])
+        words += len(text[at : m.end()].split())
         at = m.end()
-    if at < len(text):
-        out.append(text[at:])
+        if words >= LEAST:
+            out.append(text[start:at])
+            start, words = at, 0
+    if start < len(text):
+        out.append(text[start:])
     return out
 
 

@@ -204,6 +204,18 @@ def test_short_sentences_are_spans_too(spark):
     assert (rows[1].kept_text, rows[2].kept_text) == (text, "")
 
 
+def test_passages_in_two_texts_and_chance_neighbours(spark):
+    """A passage of 52 words in two long sentences, each time in the midst of a sentence; and three one-word sentences."""
+    rng = random.Random(3)
+    word = lambda: "".join(rng.choice("abcdefgh") for _ in range(6))
+    clause = lambda n: " ".join(word() for _ in range(n))
+    passage = f"{clause(9)}, {clause(9)}, {clause(8)}. {clause(9)}; {clause(8)}, {clause(9)}"
+    rows = [(k, f"{clause(12)}. {clause(7)} {passage} {clause(5)}. {clause(11)}.") for k in (1, 2)]
+    rows += [(k, f"{clause(12)}. Is. The. By. {clause(11)}. {clause(9)}.") for k in (3, 4)]
+    rows = got(sentence_dedup.sentence_dedup(spark.createDataFrame(rows, "doc_id long, text string")))
+    assert [rows[k].n_removed > 0 for k in (1, 2, 3, 4)] == [False, True, False, False]
+
+
 def test_lines(docs):
     for first in (False, True):
         rows = got(line_dedup.line_dedup(docs, keep_first=first))
