@@ -145,6 +145,23 @@ def test_questions_stay_on_larger_tables(spark, name):
     assert same_as_sql(spark, "/root/testdata/sf0.1", name)
 
 
+@pytest.mark.parametrize("name", ["canonical_w3s", "ablation_table", "grid_w3s", "anchored_w3s"])
+def test_sums_out_of_reach(spark, tmp_path, name):
+    """On tables where all orders of the customer asked for come to less than K."""
+    from pathlib import Path
+
+    duckdb = pytest.importorskip("duckdb")
+    base = "/root/testdata/sf0.001" if name == "ablation_table" else "/root/testdata/sf0.01"
+    for f in Path(base).glob("*.parquet"):
+        if f.stem not in ("orders", "customer"):
+            (tmp_path / f.name).symlink_to(f)
+    who = "CASE c_custkey WHEN 9 THEN 'Customer#000000609' WHEN 609 THEN 'Customer#000000009' ELSE c_name END"
+    duckdb.execute(f"COPY (SELECT * REPLACE ({who} AS c_name) FROM '{base}/customer.parquet') TO '{tmp_path}/customer.parquet'")
+    price = "CASE WHEN o_custkey = 9 THEN o_totalprice / 100 ELSE o_totalprice END"
+    duckdb.execute(f"COPY (SELECT * REPLACE ({price} AS o_totalprice) FROM '{base}/orders.parquet') TO '{tmp_path}/orders.parquet'")
+    assert same_as_sql(spark, str(tmp_path), name)
+
+
 def test_sql_text_asks_for_what_the_answer_lacks(spark, tmp_path):
     """On tables where the suppliers that the workload names are in the answer already."""
     from pathlib import Path
