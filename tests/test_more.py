@@ -197,3 +197,24 @@ def test_tree_histograms_are_counted_in_tasks(spark):
     df = spark.createDataFrame(rows, "label int, x double, z int").repartition(3)
     assert _counted(df, edges) == want
     assert _counted(df.where("false"), edges) == {n: {} for n in want}
+
+
+def test_tree_levels_take_one_count(spark):
+    """The answers that each edge keeps are counted along with the histogram of all rows."""
+    from missing_answers.operators import tree as T
+
+    rows = [(f"n{k % 4}", float(k % 7), None if k % 5 == 0 else k, int(k % 4 < 2)) for k in range(40)] + [("n0", float("nan"), 3, 1)]
+    df = spark.createDataFrame(rows, "name string, x double, z int, label int").repartition(3)
+    edges = {"x": [1.0, 4.0], "z": [2, 20, 37]}
+    got = T._counted(df, edges, ["name"])
+    assert {k: v for k, v in got.items() if not k.startswith("cover_")} == T._counted(df, edges)
+    assert got["cover_all"] == {(0, 1): 2}
+    for k, a in enumerate("xz"):
+        for side, pick, inside in (("lt", min, lambda e, v: e < v or v != v), ("le", max, lambda e, v: e <= v or v != v)):
+            want = {}
+            for n in ("n0", "n1"):  # NaN is the largest number
+                values = [r["xz".index(a) + 1] for r in rows if r[0] == n and r[3] and r["xz".index(a) + 1] is not None]
+                end = pick(values, key=lambda v: (v != v, v))
+                at = (sum(inside(e, end) for e in edges[a]), 1)
+                want[at] = want.get(at, 0) + 1
+            assert got[f"cover_{side}{k}"] == want
