@@ -218,3 +218,17 @@ def test_tree_levels_take_one_count(spark):
                 at = (sum(inside(e, end) for e in edges[a]), 1)
                 want[at] = want.get(at, 0) + 1
             assert got[f"cover_{side}{k}"] == want
+
+
+def test_quality_table_compares_several_workloads_at_once(spark, monkeypatch):
+    from threading import Barrier
+
+    both = Barrier(2, timeout=60)
+
+    def compare(self, spec, q):
+        both.wait()
+        return self.spark.createDataFrame([("relax", 1.0, 0, 0.5, 1)], "method string, d double, i long, seconds double, refined int")
+
+    monkeypatch.setattr(MissingAnswerEngine, "compare", compare)
+    got = QUERIES["quality_table"](spark, "/root/testdata/sf0.001")
+    assert [r["workload"] for r in got.collect()] == [*W.SPJ, *W.SPJA] and got.columns == ["method", "d", "i", "refined", "workload"]
